@@ -25,9 +25,17 @@ def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_digests(load(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op9_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Near-duplicate components over all documents."""
+    from recurgraph.llm.minhash import near_duplicate_components
+
+    return near_duplicate_components(load(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_quality_rules": op1_quality_rules,
+        "op9_minhash": op9_minhash,
         "op10_line_dedup": op10_line_dedup,
     }
 
@@ -39,20 +47,20 @@ def oracle_sql() -> dict[str, str]:
 OP10_SQL = r"""
 WITH lines AS (
   SELECT doc_id, UNNEST(string_split(COALESCE(text, ''), chr(10))) AS line,
-         UNNEST(range(len(string_split(COALESCE(text, ''), chr(10))))) AS at
+         UNNEST(range(len(string_split(COALESCE(text, ''), chr(10))))) AS pos
   FROM documents
 ), keyed AS (
-  SELECT doc_id, line, at,
+  SELECT doc_id, line, pos,
          translate(trim(line, ' ' || chr(9) || chr(10) || chr(11) || chr(12) || chr(13)),
                    'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS k
   FROM lines
 ), firsts AS (
   SELECT k, MIN(doc_id) AS first_doc FROM keyed WHERE length(k) >= 10 GROUP BY k
 ), marked AS (
-  SELECT y.doc_id, y.line, y.at, COALESCE(f.first_doc < y.doc_id, FALSE) AS gone
+  SELECT y.doc_id, y.line, y.pos, COALESCE(f.first_doc < y.doc_id, FALSE) AS gone
   FROM keyed y LEFT JOIN firsts f ON y.k = f.k
 )
 SELECT doc_id, COUNT(*) AS n_lines, CAST(SUM(CASE WHEN gone THEN 1 ELSE 0 END) AS BIGINT) AS n_dropped,
-       sha256(COALESCE(string_agg(CASE WHEN NOT gone THEN line END, chr(10) ORDER BY at), '')) AS kept_sha256
+       sha256(COALESCE(string_agg(CASE WHEN NOT gone THEN line END, chr(10) ORDER BY pos), '')) AS kept_sha256
 FROM marked GROUP BY doc_id
 """
