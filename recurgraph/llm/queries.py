@@ -25,6 +25,20 @@ def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_digests(load(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op3_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents packed into sequences of 4096 tokens."""
+    from recurgraph.llm.packing import pack_documents
+
+    return pack_documents(load(spark, sf_dir, "documents", "doc_id", "text"))
+
+
+def op5_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What the mix takes of every document."""
+    from recurgraph.llm.mixing import mix_counts
+
+    return mix_counts(load(spark, sf_dir, "documents", "doc_id", "source", "text"))
+
+
 def op9_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Near-duplicate components over all documents."""
     from recurgraph.llm.minhash import near_duplicate_components
@@ -35,6 +49,8 @@ def op9_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_quality_rules": op1_quality_rules,
+        "op3_packing": op3_packing,
+        "op5_mixing": op5_mixing,
         "op9_minhash": op9_minhash,
         "op10_line_dedup": op10_line_dedup,
     }
