@@ -25,6 +25,13 @@ def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_digests(load(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op2_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Log10 probability of every text under a model of the training texts."""
+    from recurgraph.llm.lm_scoring import score_documents
+
+    return score_documents(load(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op3_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All documents packed into sequences of 4096 tokens."""
     from recurgraph.llm.packing import pack_documents
@@ -32,6 +39,13 @@ def op3_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack_documents(load(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op4_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Links and components of all embeddings."""
+    from recurgraph.llm.embedding_dedup import embedding_components
+
+    return embedding_components(load(spark, sf_dir, "embeddings", "vec_id", "embedding"))
+
+
 def op5_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     """What the mix takes of every document."""
     from recurgraph.llm.mixing import mix_counts
@@ -49,7 +63,9 @@ def op9_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_quality_rules": op1_quality_rules,
+        "op2_lm_scoring": op2_lm_scoring,
         "op3_packing": op3_packing,
+        "op4_embedding_dedup": op4_embedding_dedup,
         "op5_mixing": op5_mixing,
         "op9_minhash": op9_minhash,
         "op10_line_dedup": op10_line_dedup,
