@@ -129,7 +129,7 @@ def _sweep(percent: int, max_list: int):
     def sweep(batches):
         import numpy as np
 
-        last, held, first, hot = None, [], True, False
+        last, before, held, first, hot = None, None, [], True, False
         out: tuple[list, list, list] = ([], [], [])
 
         def put(is_hot, x, y):
@@ -158,6 +158,13 @@ def _sweep(percent: int, max_list: int):
             if not b.num_rows:
                 continue
             v, d, n = (b.column(i).to_numpy() for i in range(3))
+            new = np.ones(len(v), bool)  # a posting that comes twice counts once
+            new[1:] = (v[1:] != v[:-1]) | (d[1:] != d[:-1])
+            new[0] = (v[0], d[0]) != before
+            before = (v[-1], d[-1])
+            v, d, n = v[new], d[new], n[new]
+            if not len(v):
+                continue
             cuts = np.flatnonzero(v[1:] != v[:-1]) + 1
             edge = [0, *cuts.tolist(), len(v)]
             # lists of one posting inside the batch have nothing to say

@@ -53,6 +53,27 @@ def op5_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mix_counts(load(spark, sf_dir, "documents", "doc_id", "source", "text"))
 
 
+def op6_importance(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Importance of every document against the good ones, and the sample drawn."""
+    from recurgraph.llm.importance import importance_sample
+
+    return importance_sample(load(spark, sf_dir, "documents", "doc_id", "text"), load(spark, sf_dir, "labels", "doc_id", "quality"))
+
+
+def op7_substring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Passages of all documents that a smaller document holds too."""
+    from recurgraph.llm.substring import repeated_passages
+
+    return repeated_passages(load(spark, sf_dir, "documents", "doc_id", "text"))
+
+
+def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Toxicity of every text."""
+    from recurgraph.llm.toxicity import toxicity_scores
+
+    return toxicity_scores(load(spark, sf_dir, "documents", "doc_id", "text"), load(spark, sf_dir, "labels", "doc_id", "toxic"))
+
+
 def op9_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Near-duplicate components over all documents."""
     from recurgraph.llm.minhash import near_duplicate_components
@@ -67,6 +88,9 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op3_packing": op3_packing,
         "op4_embedding_dedup": op4_embedding_dedup,
         "op5_mixing": op5_mixing,
+        "op6_importance": op6_importance,
+        "op7_substring": op7_substring,
+        "op8_toxicity": op8_toxicity,
         "op9_minhash": op9_minhash,
         "op10_line_dedup": op10_line_dedup,
     }
