@@ -1,8 +1,9 @@
 """Toxicity by nearest labelled examples under exact TF-IDF cosine.
 
 The labelled examples are a bounded sample (``MOST_EXAMPLES``), so their index is small
-and is sent to every task.  Terms are those whose share of toxic examples stands far above
-the average; their document frequencies are counted over all documents.  The index keeps
+and is sent to every task.  Terms are words and word beginnings whose share of toxic examples
+stands far above the average; their document frequencies are counted over all documents.
+A third of the examples stays out of terms and index and calibrates the votes.  The index keeps
 postings by term and block of examples with the largest weight of each block; blocks are
 visited by their upper bound, and the search stops once no block can change the nearest
 ones, so the neighbours and their cosines are exact.
@@ -24,16 +25,36 @@ FOLDS, HELD_OUT = 3, 1
 MOST_EXAMPLES, MOST_TERMS = 10_000, 2_000
 #: A term needs this many examples, and this many deviations above the average toxic share.
 LEAST_EXAMPLES, DEVIATIONS = 8, 8.0
-NEIGHBOURS, BLOCK, PRIOR = 15, 64, 0.5
+NEIGHBOURS, BLOCK = 15, 64
+#: Lengths in bytes of the word beginnings that are terms too; one example in so many calibrates.
+BEGINNINGS, CALIBRATES = range(4, 10), 3
 #: ASCII punctuation parts words.
 MARKS = bytes.maketrans(b"!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~", b" " * 32)
 
 
-def terms_of(text: str | None) -> list[bytes]:
+def words_of(text: str | None) -> list[bytes]:
     """Words of a text, A-Z lowered, without ASCII punctuation."""
     return raw(text).lower().translate(MARKS).split()
 
 
+def terms_of(word: bytes) -> list[bytes]:
+    """A word and its beginnings, which end in a space to tell them from words."""
+    return [word, *(word[:k] + b" " for k in BEGINNINGS if k < len(word))]
+
+
+class WordTerms(dict):
+    """Numbers of the index terms of a word, looked up once per distinct word."""
+
+    def __init__(self, vocabulary: dict[bytes, int]):
+        self.vocabulary = vocabulary
+
+    def __missing__(self, word: bytes) -> tuple[int, ...]:
+        if len(self) > 500_000:
+            self.clear()
+        got = self[word] = tuple(self.vocabulary[t] for t in terms_of(word) if t in self.vocabulary)
+        return got
+
+
 class BlockMaxIndex:
     """Unit vectors of examples as postings in blocks with their largest weights."""
 
@@ -83,17 +104,34 @@ def weighted(counts: dict[int, int], idf: list[float]) -> dict[int, float]:
     return {t: w / norm for t, w in v.items()} if norm else {}
 
 
-def vote(near: list[tuple[float, int]], toxic: list[int], share: float, prior: float = PRIOR) -> float:
-    """Votes weighted by cosine, with the average toxic share as a vote of weight ``prior``."""
-    total = sum(c for c, _ in near)
-    return (sum(c * toxic[i] for c, i in near) + prior * share) / (total + prior)
+def votes(near: list[tuple[float, int]], toxic: list[int]) -> tuple[float, float]:
+    """Cosine-weighted votes for and against."""
+    for_ = sum(c * toxic[i] for c, i in near)
+    return for_, sum(c for c, _ in near) - for_
+
+
+def calibrate(votes_: list[tuple[float, float]], toxic: list[int], rounds: int = 30) -> list[float]:
+    """Logistic coefficients (intercept, for, against) by Newton steps with a weak ridge."""
+    import numpy as np
+
+    x = np.array([(1.0, a, b) for a, b in votes_]).reshape(-1, 3)
+    y, w = np.array(toxic, float), np.array([-2.0, 1.0, -1.0])
+    start = w.copy()
+    for _ in range(rounds):
+        p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
+        grad = x.T @ (y - p) - 0.1 * (w - start)
+        step = np.linalg.solve((x * (p * (1 - p))[:, None]).T @ x + 0.1 * np.eye(3), grad)
+        w = w + np.clip(step, -2, 2)
+        if np.abs(step).max() < 1e-9:
+            break
+    return [float(v) for v in w]
 
 
 def toxicity_scores(docs: DataFrame, labels: DataFrame, folds: int = FOLDS, held_out: int = HELD_OUT, examples: int = MOST_EXAMPLES, cutoff: float = 0.7) -> DataFrame:
     """(doc_id, held_out, score, predicted, neighbours, evidence) of every document.
 
     Learns from labelled documents outside the held-out fold.  A text without index
-    terms (empty and null texts too) has no neighbour and gets the average share; an
+    terms (empty and null texts too) has no neighbour and gets the score of no votes; an
     example's own row scores without itself.  ``evidence`` lists the nearest examples.
     Without usable labels every score is 0.
     """
@@ -103,6 +141,8 @@ def toxicity_scores(docs: DataFrame, labels: DataFrame, folds: int = FOLDS, held
     # at most ``examples`` rows, those of smallest id hash
     sample = spark.createDataFrame(usable.orderBy(F.xxhash64("_id"), "_id").limit(examples).collect(), "_id long, toxic int")
     texts = cut(docs.select("doc_id", "text").join(F.broadcast(sample), F.col("doc_id") == F.col("_id")).select("doc_id", "toxic", "text").dropDuplicates(["doc_id"]).mapInArrow(_example_terms, "doc_id long, toxic int, term binary"))
+    calibrates = F.pmod(F.xxhash64(F.col("doc_id"), F.lit(8)), F.lit(CALIBRATES)) == 0
+    texts = texts.where(~calibrates)
     totals = texts.groupBy().agg(F.countDistinct("doc_id").alias("n"), F.countDistinct(F.when(F.col("toxic") == 1, F.col("doc_id"))).alias("t")).first()
     n, share = totals["n"] or 0, (totals["t"] or 0) / max(1, totals["n"] or 0)
     by_term = texts.groupBy("term").agg(F.count(F.lit(1)).alias("c"), F.sum("toxic").alias("t")).where(F.col("c") >= LEAST_EXAMPLES)
@@ -112,22 +152,24 @@ def toxicity_scores(docs: DataFrame, labels: DataFrame, folds: int = FOLDS, held
 
     def count(batches):
         import collections
+        import itertools
+
 
+        terms = WordTerms(vocabulary)
         for ids, bodies in rows(batches, 500):
-            got = []
-            for body in bodies:
-                c = collections.Counter(t for t in terms_of(body) if t in vocabulary)
-                got.append({vocabulary[t]: k for t, k in c.items()})
+            got = [collections.Counter(itertools.chain.from_iterable(map(terms.__getitem__, words_of(body)))) for body in bodies]
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([list(g) for g in got], pa.list_(pa.int32())), pa.array([list(g.values()) for g in got], pa.list_(pa.int32()))], names=["doc_id", "terms", "counts"])
 
     counted = cut(docs.select("doc_id", "text").mapInArrow(count, "doc_id long, terms array<int>, counts array<int>"))
     all_docs = counted.count()
     df = {r["term"]: r["n"] for r in counted.select(F.explode("terms").alias("term")).groupBy("term").agg(F.count(F.lit(1)).alias("n")).collect()}  # one row per index term
     idf = [math.log(1 + all_docs / max(1, df.get(i, 0))) for i in range(len(vocabulary))]
-    known = counted.join(F.broadcast(sample), F.col("doc_id") == F.col("_id")).dropDuplicates(["doc_id"]).select("doc_id", "toxic", "terms", "counts").orderBy("doc_id").collect()
-    toxic, ids = [r["toxic"] for r in known], [r["doc_id"] for r in known]
-    vectors = [weighted(dict(zip(r["terms"], r["counts"], strict=True)), idf) for r in known]
-    place = {d: i for i, d in enumerate(ids)}
+    known = counted.join(F.broadcast(sample), F.col("doc_id") == F.col("_id")).dropDuplicates(["doc_id"]).select("doc_id", "toxic", "terms", "counts", calibrates.alias("test")).orderBy("doc_id").collect()
+    unit = lambda r: weighted(dict(zip(r["terms"], r["counts"], strict=True)), idf)
+    indexed, tests = [r for r in known if not r["test"]], [r for r in known if r["test"]]
+    toxic, ids, vectors = [r["toxic"] for r in indexed], [r["doc_id"] for r in indexed], [unit(r) for r in indexed]
+    place, tried = {d: i for i, d in enumerate(ids)}, BlockMaxIndex(vectors, len(idf))
+    fit = calibrate([votes(tried.nearest(unit(r), NEIGHBOURS), toxic) if r["terms"] else (0.0, 0.0) for r in tests], [r["toxic"] for r in tests])
 
     def score(batches):
         index = BlockMaxIndex(vectors, len(idf))
@@ -136,7 +178,8 @@ def toxicity_scores(docs: DataFrame, labels: DataFrame, folds: int = FOLDS, held
             for d, t, c in zip(doc, terms, counts, strict=True):
                 near = index.nearest(weighted(dict(zip(t, c, strict=True)), idf), NEIGHBOURS + 1) if t else []
                 near = [x for x in near if x[1] != place.get(d)][:NEIGHBOURS]
-                scores.append(vote(near, toxic, share) if n else 0.0)
+                yes, no = votes(near, toxic)
+                scores.append(1 / (1 + math.exp(-max(-30.0, min(30.0, fit[0] + fit[1] * yes + fit[2] * no)))) if n else 0.0)
                 evidence.append([ids[i] for _, i in near])
             yield pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()), pa.array(scores, pa.float64()), pa.array([len(e) for e in evidence], pa.int32()), pa.array(evidence, pa.list_(pa.int64()))], names=["doc_id", "score", "neighbours", "evidence"])
 
@@ -148,7 +191,7 @@ def _example_terms(batches):
     for ids, toxic, texts in rows(batches, 200):
         out: tuple[list, list, list] = ([], [], [])
         for d, y, t in zip(ids, toxic, texts, strict=True):
-            for w in set(terms_of(t)):
+            for w in {x for word in set(words_of(t)) for x in terms_of(word)}:
                 out[0].append(d)
                 out[1].append(y)
                 out[2].append(w)
