@@ -51,59 +51,83 @@ def _spread(data: bytes):
 
 
 class Block:
-    """Token keys of a block's texts; the end of a text is a token, its start a state."""
+    """Token keys of a block's texts; the end of a text is a token, its start a state.
 
-    def __init__(self, texts, train):
+    Texts are added a few at a time and only their 64-bit token keys are held.
+    """
+
+    def __init__(self):
         import numpy as np
         import xxhash
 
-        hashes = WordHashes()
-        end, begin = (np.uint64(xxhash.xxh3_64_intdigest(x, seed=1)) for x in (b"end", b"begin"))
-        parts, self.length = [], []
+        self.hashes, self.parts, self.length, self.train = WordHashes(), [], [], []
+        self.end, self.begin = (np.uint64(xxhash.xxh3_64_intdigest(x, seed=1)) for x in (b"end", b"begin"))
+
+    def add(self, texts, train) -> None:
+        import numpy as np
+
         for t in texts:
             w = raw(t).lower().split()
             a = np.empty(len(w) + 1, "uint64")
-            a[:-1] = np.fromiter(map(hashes.__getitem__, w), "uint64", len(w))
-            a[-1] = end
-            parts.append(a)
+            a[:-1] = np.fromiter(map(self.hashes.__getitem__, w), "uint64", len(w))
+            a[-1] = self.end
+            self.parts.append(a)
             self.length.append(len(a))
-            hashes.trim(1_000_000)
+        self.train += train
+        self.hashes.trim(200_000)
+
+    def close(self) -> None:
+        import numpy as np
+
+        self.hashes = None
         self.length = np.array(self.length, "int64")
-        self.token = np.concatenate(parts) if parts else np.empty(0, "uint64")
-        del parts, hashes
-        start = np.cumsum(self.length) - self.length
+        self.token = np.concatenate(self.parts) if self.parts else np.empty(0, "uint64")
+        self.parts = None
+        self.start = np.cumsum(self.length) - self.length
+        self.weight = np.repeat(np.array(self.train, bool), self.length)
+
+    def keys(self, kind: int):
+        import numpy as np
+
+        if kind == 0:
+            return self.token
         before = np.roll(self.token, 1)
-        before[start] = begin
-        self.weight = np.repeat(np.array(train, bool), self.length)
-        self.pair = _mix(before * np.uint64(0xD6E8FEB86659FD93) + _mix(self.token))
-        self.start, self.begin = start, begin
-        self.docs = len(self.length)
+        before[self.start] = self.begin
+        before *= np.uint64(0xD6E8FEB86659FD93)
+        before += _mix(self.token)
+        return _mix(before)
 
     def asked(self, kind: int, buckets: int):
         """Distinct keys ordered by (bucket, key), where each token's key is, training counts."""
         import numpy as np
 
-        keys, where = np.unique(self.token if kind == 0 else self.pair, return_inverse=True)
-        order = np.lexsort((keys, keys % np.uint64(buckets)))
-        at = np.empty(len(keys), "int64")
-        at[order] = np.arange(len(keys))
-        where = at[where]
-        return keys[order], where, np.bincount(where, self.weight, len(keys)).astype("int64")
+        given = self.keys(kind)
+        order = np.argsort(given)
+        given = given[order]
+        new = np.ones(len(given), bool)
+        new[1:] = given[1:] != given[:-1]
+        keys, place = given[new], (np.cumsum(new) - 1).astype("int32")
+        del given, new
+        by = np.lexsort((keys, keys % np.uint64(buckets)))
+        at = np.empty(len(keys), "int32")
+        at[by] = np.arange(len(keys), dtype="int32")
+        where = np.empty(len(place), "int32")
+        where[order] = at[place]
+        del order, place, at
+        return keys[by], where, np.bincount(where[self.weight], minlength=len(keys))
 
 
 def _texts(buckets: int, fold):
     def ask(batches):
         import numpy as np
 
-        block, texts, train = None, [], []
-        for blocks, text, learn in rows(batches, 500):
+        block, b = None, Block()
+        for blocks, text, learn in rows(batches, 300):
             block = blocks[0] if blocks else block
-            texts += text
-            train += learn
+            b.add(text, learn)
         if block is None:
             return
-        b = Block(texts, train)
-        del texts
+        b.close()
         for kind in (0, 1):
             keys, _, count = b.asked(kind, buckets)
             edge = np.searchsorted(keys % np.uint64(buckets), np.arange(buckets + 1, dtype="uint64"))
@@ -189,15 +213,17 @@ def _score(buckets: int, n: int, v: int, docs: int, seen_again: float):
     def run(batches):
         import numpy as np
 
-        def scored(held, ids, texts, train):
-            b = Block(texts, train)
+        def scored(held, ids, b):
+            b.close()
             count = []
             for kind in (0, 1):
                 keys, where, _ = b.asked(kind, buckets)
-                got = [np.frombuffer(zlib.decompress(p), "uint8") for k, _, p in sorted(held[kind], key=lambda x: x[1])]
+                n_keys = len(keys)
+                del keys
+                got = [np.frombuffer(zlib.decompress(p), "uint8") for _, p in sorted(held[kind], key=lambda x: x[0])]
                 got = [np.ascontiguousarray(a.reshape(4, -1).T).view(">u4").ravel() for a in got]
                 total = np.concatenate(got).astype("int64") if got else np.empty(0, "int64")
-                if len(total) != len(keys):
+                if len(total) != n_keys:
                     raise RuntimeError("a block's texts changed between two reads")
                 count.append(total[where])
             word, pair = count
@@ -209,21 +235,24 @@ def _score(buckets: int, n: int, v: int, docs: int, seen_again: float):
             types = (pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64())
             return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, types, strict=True)], names=["doc_id", "n_tokens", "n_known", "base_score", "score"])
 
-        block, held, ids, texts, train = None, ([], []), [], [], []
-        for blocks, kind, bucket, payload, doc, text, learn in rows(batches, 500):
-            for bl, k, bu, p, d, t, f in zip(blocks, kind, bucket, payload, doc, text, learn, strict=True):
-                if bl != block:
+        block, held, ids, b = None, ([], []), [], Block()
+        for blocks, kind, bucket, payload, doc, text, learn in rows(batches, 300):
+            edge = [0, *(i for i in range(1, len(blocks)) if blocks[i] != blocks[i - 1]), len(blocks)]
+            for lo, hi in zip(edge, edge[1:], strict=False):
+                if lo == hi:
+                    continue
+                if blocks[lo] != block:
                     if ids:
-                        yield scored(held, ids, texts, train)
-                    block, held, ids, texts, train = bl, ([], []), [], [], []
-                if k >= 0:
-                    held[k].append((k, bu, p))
-                else:
-                    ids.append(d)
-                    texts.append(t)
-                    train.append(f)
+                        yield scored(held, ids, b)
+                    block, held, ids, b = blocks[lo], ([], []), [], Block()
+                mine = [i for i in range(lo, hi) if kind[i] < 0]
+                for i in range(lo, hi):
+                    if kind[i] >= 0:
+                        held[kind[i]].append((bucket[i], payload[i]))
+                ids += [doc[i] for i in mine]
+                b.add([text[i] for i in mine], [learn[i] for i in mine])
         if ids:
-            yield scored(held, ids, texts, train)
+            yield scored(held, ids, b)
 
     return run
 
