@@ -26,15 +26,21 @@ TOKENIZER = "word_bpe_49k.json"
 
 
 class WordIds(dict):
-    """Token ids of white-space separated words as little-endian bytes.
+    """Token ids of white-space separated words (A-Z lowered) as little-endian bytes.
 
-    This vocabulary's rules never join characters across white space, so the ids of a
-    text are those of its words in order and each distinct word is encoded once.
-    Special tokens' strings in a text are ordinary text.
+    This vocabulary lowers case and its rules never join characters across white space,
+    nor a letter with a mark after it, so the ids of a text are those of its words in
+    order and each distinct word is encoded once.  Words of letters are encoded many at
+    a time: each is one run that ends in a token marked as a word's end.  Special
+    tokens' strings in a text are ordinary text.
     """
 
+    #: ASCII marks that part from a letter before them; the apostrophe has rules of its own.
+    MARKS = frozenset(b'!"#$%&()*+,-./:;<=>?@[]^_`{|}~')
+
     def __init__(self, name: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
+        import numpy as np
         from tokenizers import Tokenizer
 
         if not os.path.isabs(name):
@@ -43,17 +49,62 @@ class WordIds(dict):
             name = _tokenizer_assets.path(name)
         self.tokenizer = Tokenizer.from_file(name)
         self.tokenizer.encode_special_tokens = True
+        vocabulary = self.tokenizer.get_vocab()
+        self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.ends[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
 
-    def learn(self, words: set[bytes], most: int = 500_000) -> None:
+    def _encode(self, words: list[bytes]) -> None:
         import numpy as np
 
+        for lo in range(0, len(words), 4096):
+            part = words[lo : lo + 4096]
+            for w, e in zip(part, self.tokenizer.encode_batch_fast([x.decode("utf-8", "surrogatepass") for x in part], add_special_tokens=False), strict=True):
+                self[w] = np.asarray(e.ids, "<u4").tobytes()
+
+    def _encode_letters(self, words: list[bytes]) -> None:
+        import numpy as np
+
+        for lo in range(0, len(words), 512):
+            part = words[lo : lo + 512]
+            ids = np.asarray(self.tokenizer.encode_batch_fast([b" ".join(part).decode()], add_special_tokens=False)[0].ids, "<u4")
+            stop = (4 * (np.flatnonzero(self.ends[ids]) + 1)).tolist()
+            if len(stop) != len(part):
+                self._encode(part)
+                continue
+            data, at = ids.tobytes(), 0
+            for w, to in zip(part, stop, strict=True):
+                self[w] = data[at:to]
+                at = to
+
+    def learn(self, words: set[bytes], most: int = 600_000) -> None:
         if len(self) > most:
             self.clear()
-        new = [w for w in words if w not in self]
-        for lo in range(0, len(new), 4096):
-            part = new[lo : lo + 4096]
-            for w, e in zip(part, self.tokenizer.encode_batch([x.decode("utf-8", "surrogatepass") for x in part], add_special_tokens=False), strict=True):
-                self[w] = np.asarray(e.ids, "<u4").tobytes()
+        parted, whole = [], set()
+        for w in [w for w in words if w not in self]:
+            if len(w) > 1 and w[-1] in self.MARKS and 97 <= w[-2] <= 122:
+                parted.append(w)
+                whole.add(w[:-1])
+                whole.add(w[-1:])
+            else:
+                whole.add(w)
+        letters, rest = [], []
+        for w in [w for w in whole if w not in self]:
+            plain = w.isalpha() or (not w.isascii() and b"\xed" not in w and w.decode().isalpha() and w.decode().lower().isalpha())
+            (letters if plain else rest).append(w)
+        self._encode_letters(letters)
+        self._encode(rest)
+        for w in parted:
+            self[w] = self[w[:-1]] + self[w[-1:]]
+
+
+_KNOWN: dict[str, WordIds] = {}
+
+
+def word_ids(name: str) -> WordIds:
+    """One table per worker process, kept between tasks; ``learn`` bounds it."""
+    if name not in _KNOWN:
+        _KNOWN[name] = WordIds(name)
+    return _KNOWN[name]
 
 
 def token_pieces(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOKENIZER, end: int = END) -> DataFrame:
@@ -64,10 +115,10 @@ def token_pieces(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOK
     """
 
     def pieces(batches):
-        ids_of = WordIds(tokenizer)
+        ids_of = word_ids(tokenizer)
         stop = end.to_bytes(4, "little")
         for ids, texts in rows(batches, 250):
-            words = [raw(t).split() for t in texts]
+            words = [raw(t).lower().split() for t in texts]
             ids_of.learn(set().union(*words))
             out: tuple[list, ...] = ([], [], [], [], [])
             for doc, w in zip(ids, words, strict=True):
