@@ -48,7 +48,7 @@ def _prepare(bits: int, tables: int, seed: int):
                 if len(v) not in planes:
                     planes[len(v)] = np.random.default_rng((seed, len(v))).standard_normal((tables * bits, len(v)))
                 sign = (planes[len(v)] @ v >= 0).reshape(tables, bits)
-                keys = (sign << np.arange(bits)).sum(axis=1).astype("<i4")
+                keys = (sign << np.arange(bits)).sum(axis=1).astype(">i4")
                 f = xxhash.xxh3_128_digest(v.tobytes())
                 for o, e in zip(out, (vec, len(v), int.from_bytes(f[:8], "little", signed=True), int.from_bytes(f[8:], "little", signed=True), v.tobytes(), keys.tobytes()), strict=True):
                     o.append(e)
@@ -65,7 +65,7 @@ def _compare(cosine: float):
         import numpy as np
 
         x = np.frombuffer(b"".join(unit), "float64").reshape(len(vec), -1)
-        k = np.frombuffer(b"".join(keys), "<i4").reshape(len(vec), -1)
+        k = np.frombuffer(b"".join(keys), ">i4").reshape(len(vec), -1)
         m, vec, side = np.array(mult), np.array(vec), np.array(side)
         left = np.arange(len(vec)) if one else np.flatnonzero(side == side.min())
         right = left if one else np.flatnonzero(side != side.min())
@@ -131,7 +131,7 @@ def embedding_components(vectors: DataFrame, cosine: float = COSINE, recall: flo
     valid = cut(given.mapInArrow(_prepare(bits, tables, seed), "vec long, dim int, f1 long, f2 long, unit binary, keys binary"))
     classes = cut(valid.groupBy("dim", "f1", "f2").agg(F.min("vec").alias("rep"), F.count(F.lit(1)).alias("mult")))
     reps = valid.join(classes.select("rep", "mult"), F.col("vec") == F.col("rep")).select("dim", "vec", "mult", "unit", "keys")
-    key_at = lambda t: F.conv(F.hex(F.reverse(F.substring("keys", 4 * t + 1, 4))), 16, 10).cast("int")
+    key_at = lambda t: F.conv(F.hex(F.substring("keys", 4 * t + 1, 4)), 16, 10).cast("int")
     each = F.explode(F.array(*[F.struct(F.lit(t).alias("t"), key_at(t).alias("key")) for t in range(tables)]))
     posted = reps.select("dim", "vec", each.alias("e")).select("dim", "vec", "e.t", "e.key")
     parts = posted.groupBy("dim", "t", "key").agg(F.count(F.lit(1)).alias("c")).where("c > 1").withColumn("parts", F.ceil(F.col("c") / chunk))
