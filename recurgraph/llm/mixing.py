@@ -152,7 +152,8 @@ def mix_sources(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, share: floa
             yield pa.RecordBatch.from_arrays([pa.array(shard), pa.array(sid), pa.array(turn.astype("int32")), pa.array(where), pa.array(order)], names=["shard", "sid", "pass", "block", "slot"])
 
     drawn = uses.mapInArrow(slots, "shard int, sid int, pass int, block long, slot long")
-    mix = drawn.join(spans, ["sid", "block"]).select("shard", "slot", "pass", "row", "doc_id", "first_word", (F.col("_end") - F.col("first_word")).alias("n_words"))
+    mix = drawn.hint("merge").join(spans, ["sid", "block"])  # both grow with the data: no side is broadcast
+    mix = mix.select("shard", "slot", "pass", "row", "doc_id", "first_word", (F.col("_end") - F.col("first_word")).alias("n_words"))
     return mix, sized.select("row", "doc_id", "size", "source_size", "target")
 
 
