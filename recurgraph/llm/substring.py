@@ -24,92 +24,108 @@ BANDS, ROWS = 8, 3
 LEAST_WORDS = 8
 #: Touching repeated paragraphs are one passage; shorter passages stay.
 PASSAGE_WORDS = 25
-#: A sentence end cuts a line when its last words' hash is a multiple of this, or after so many words.
-EVERY, LONGEST = 2, 60
+#: A sentence end cuts a line when its last words' hash is a multiple of this.
+EVERY = 2
+
+
+class SentenceHashes(WordHashes):
+    """Word hashes whose lowest bit says that the word ends a sentence."""
+
+    def __missing__(self, word: bytes) -> int:
+        import xxhash
+
+        h = self[word] = xxhash.xxh3_64_intdigest(word) & ~1 | word.endswith((b".", b"!", b"?"))
+        return h
 
 
 class Paragraphs:
-    """The paragraphs of texts: row, first word, words, and their shingles in one array."""
+    """The paragraphs of texts, as arrays.
 
-    def __init__(self, texts, hashes: WordHashes, words: int = WORDS):
+    ``row`` (of the texts), ``first`` word and ``size`` in words of each paragraph; its
+    shingles are ``shingles[start : start + count]``, the distinct ones marked by ``new``.
+    """
+
+    def __init__(self, texts, hashes: SentenceHashes, words: int = WORDS):
         import numpy as np
 
-        self.row, self.first, self.size, shingles, self.count = [], [], [], [], []
-        for row, text in enumerate(texts):
-            at = 0
+        parts, lines, per_text = [], [], []
+        for text in texts:
+            total = 0
             for line in raw(text).lower().split(b"\n"):
-                w = line.split()
-                if len(w) >= LEAST_WORDS:
-                    h = np.fromiter(map(hashes.__getitem__, w), "uint64", len(w))
-                    for lo, hi in cuts(w, h):
-                        if hi - lo >= LEAST_WORDS:
-                            n = hi - lo - words + 1
-                            total = np.zeros(n, "uint64")
-                            for i in range(words):
-                                total = total * np.uint64(0xD6E8FEB86659FD93) + h[lo + i : lo + i + n]
-                            self.row.append(row)
-                            self.first.append(at + lo)
-                            self.size.append(hi - lo)
-                            shingles.append(total)
-                            self.count.append(n)
-                at += len(w)
-            hashes.trim()
-        self.count = np.array(self.count, "int64")
-        self.shingles = _mix(np.concatenate(shingles)) if shingles else np.empty(0, "uint64")
+                if w := line.split():
+                    parts.append(np.fromiter(map(hashes.__getitem__, w), "uint64", len(w)))
+                    lines.append(len(w))
+                    total += len(w)
+            per_text.append(total)
+        hashes.trim()
+        h = np.concatenate(parts) if parts else np.empty(0, "uint64")
+        n = len(h)
+        before = np.roll(h, 1)
+        stop = ((h & np.uint64(1)) == 1) & (((h >> np.uint64(5)) ^ (before >> np.uint64(7))) % np.uint64(EVERY) == 0)
+        ends = np.cumsum(lines)
+        if n:
+            stop[np.concatenate([[0], ends[:-1]])] = False  # a line's first word has no word before it
+            stop[ends - 1] = True
+        hi = np.flatnonzero(stop) + 1
+        lo = np.concatenate([[0], hi[:-1]]) if n else hi
+        keep = hi - lo >= LEAST_WORDS
+        lo, hi = lo[keep], hi[keep]
+        text_end = np.cumsum(per_text)
+        self.row = np.searchsorted(text_end, lo, "right")
+        self.first = lo - np.concatenate([[0], text_end[:-1]])[self.row].astype("int64") if len(lo) else lo
+        self.size = hi - lo
+        self.count = self.size - words + 1
         self.start = np.cumsum(self.count) - self.count
-
-    def distinct(self):
-        """Sorted distinct shingles of every paragraph: (owner, shingle)."""
-        import numpy as np
-
-        owner = np.repeat(np.arange(len(self.count)), self.count)
-        order = np.lexsort((self.shingles, owner))
-        owner, s = owner[order], self.shingles[order]
-        new = np.ones(len(s), bool)
-        new[1:] = (owner[1:] != owner[:-1]) | (s[1:] != s[:-1])
-        return owner[new], s[new]
-
-    def ids(self, owner, s):
+        if not len(lo):
+            self.shingles, self.new = np.empty(0, "uint64"), np.empty(0, bool)
+            return
+        total = np.zeros(n - words + 1, "uint64")
+        for i in range(words):
+            total = total * np.uint64(0xD6E8FEB86659FD93) + h[i : n - words + 1 + i]
+        owner = np.repeat(np.arange(len(lo)), self.count)
+        self.shingles = _mix(total[np.repeat(lo - self.start, self.count) + np.arange(int(self.count.sum()))])
+        own = self.shingles ^ _mix(owner.astype("uint64") + np.uint64(1))
+        ordered = np.sort(own)
+        twice = np.unique(ordered[1:][ordered[1:] == ordered[:-1]])
+        self.new = np.ones(len(own), bool)
+        if len(twice):
+            at = np.flatnonzero(np.isin(own, twice))
+            again = np.argsort(own[at], kind="stable")
+            o = own[at][again]
+            self.new[at[again][1:][o[1:] == o[:-1]]] = False
+
+    def ids(self):
         """A 64-bit hash of each paragraph's shingle set, and the set's size."""
         import numpy as np
 
-        n = np.bincount(owner, minlength=len(self.count))
-        at = np.cumsum(n) - n
-        mixed = np.add.reduceat(_mix(s + np.uint64(0xA0761D6478BD642F)), at) ^ np.bitwise_xor.reduceat(_mix(s ^ np.uint64(0x589965CC75374CC3)), at)
-        return _mix(mixed + n.astype("uint64")).view("int64"), n
-
-
-def cuts(words: list[bytes], hashes) -> list[tuple[int, int]]:
-    """Parts of a line: ends are sentence ends whose own words choose them."""
-    out, lo = [], 0
-    for i, w in enumerate(words):
-        if w.endswith((b".", b"!", b"?")) and i > 0 and (int(hashes[i] ^ (hashes[i - 1] >> 7)) % EVERY == 0 or i + 1 - lo >= LONGEST):
-            out.append((lo, i + 1))
-            lo = i + 1
-    if lo < len(words):
-        out.append((lo, len(words)))
-    return out
+        n = np.add.reduceat(self.new.astype("int64"), self.start)
+        zero = np.uint64(0)
+        a = np.add.reduceat(np.where(self.new, _mix(self.shingles + np.uint64(0xA0761D6478BD642F)), zero), self.start)
+        b = np.bitwise_xor.reduceat(np.where(self.new, _mix(self.shingles ^ np.uint64(0x589965CC75374CC3)), zero), self.start)
+        return _mix((a ^ b) + n.astype("uint64")).view("int64"), n
 
 
 def _listed(batches):
-    hashes = WordHashes()
-    for ids, texts in rows(batches, 200):
+    import numpy as np
+
+    hashes = SentenceHashes()
+    for ids, texts in rows(batches, 300):
         p = Paragraphs(texts, hashes)
         if len(p.count):
-            f, n = p.ids(*p.distinct())
-            yield pa.RecordBatch.from_arrays([pa.array(f), pa.array([ids[r] for r in p.row], pa.int64()), pa.array(p.first, pa.int32()), pa.array(p.size, pa.int32())], names=["id", "doc", "first", "words"])
+            f, _ = p.ids()
+            yield pa.RecordBatch.from_arrays([pa.array(f), pa.array(np.array(ids, "int64")[p.row]), pa.array(p.first.astype("int32")), pa.array(p.size.astype("int32"))], names=["id", "doc", "first", "words"])
 
 
 def _posted(bands: int, per: int):
     def post(batches):
         import numpy as np
 
-        hashes, (salt, factor) = WordHashes(), _coordinates(bands * per)
-        for _, texts in rows(batches, 100):
+        hashes, (salt, factor) = SentenceHashes(), _coordinates(bands * per)
+        for (texts,) in rows(batches, 150):
             p = Paragraphs(texts, hashes)
             if not len(p.count):
                 continue
-            f, n = p.ids(*p.distinct())
+            f, n = p.ids()
             for band in range(bands):
                 val = np.full(len(f), band + 1, "uint64")
                 for c in range(band * per, band * per + per):
@@ -122,16 +138,16 @@ def _posted(bands: int, per: int):
 def _sets(batches):
     import numpy as np
 
-    hashes = WordHashes()
+    hashes = SentenceHashes()
     for texts, wanted in rows(batches, 100):
         p = Paragraphs(texts, hashes)
         if not len(p.count):
             continue
-        owner, s = p.distinct()
-        f, n = p.ids(owner, s)
-        at = np.cumsum(n) - n
-        keep = [i for i in range(len(f)) if int(f[i]) in set(wanted[p.row[i]])]
-        yield pa.RecordBatch.from_arrays([pa.array([int(f[i]) for i in keep], pa.int64()), pa.array([int(n[i]) for i in keep], pa.int64()), pa.array([s[at[i] : at[i] + n[i]].tobytes() for i in keep], pa.binary())], names=["doc", "n", "items"])
+        f, n = p.ids()
+        want = [set(w) for w in wanted]
+        keep = [i for i, (x, r) in enumerate(zip(f.tolist(), p.row.tolist(), strict=True)) if x in want[r]]
+        items = [np.unique(p.shingles[p.start[i] : p.start[i] + p.count[i]]).tobytes() for i in keep]
+        yield pa.RecordBatch.from_arrays([pa.array(f[keep]), pa.array(n[keep]), pa.array(items, pa.binary())], names=["doc", "n", "items"])
 
 
 def repeated_paragraphs(docs: DataFrame, percent: int = PERCENT, bands: int = BANDS, per: int = ROWS, max_list: int = MAX_LIST, chunk: int = CHUNK_SHINGLES) -> DataFrame:
@@ -141,8 +157,8 @@ def repeated_paragraphs(docs: DataFrame, percent: int = PERCENT, bands: int = BA
     """
     n = width(docs.sparkSession)
     texts = docs.select("doc_id", "text").where("doc_id is not null and text is not null")
-    listed = texts.mapInArrow(_listed, "id long, doc long, first int, words int")
-    post = texts.mapInArrow(_posted(bands, per), "val long, id long, n long")
+    listed = cut(texts.mapInArrow(_listed, "id long, doc long, first int, words int"))
+    post = texts.select("text").mapInArrow(_posted(bands, per), "val long, id long, n long")
     met = cut(post.repartitionByRange(n, "val", "id").sortWithinPartitions("val", "id").mapInArrow(_sweep(percent, max_list), "hot boolean, x long, y long").distinct())
     pairs = met.where("not hot").select("x", "y")
     # skipped lists: what meets there is compared in clusters; a list of one has nothing to compare
