@@ -9,20 +9,24 @@ from pyspark.sql import DataFrame, SparkSession
 
 from recurgraph.llm.line_dedup import dedup_lines
 from recurgraph.llm.quality_rules import quality_filter
+from recurgraph.runtime import ensure_checkpoint_dir, ship_package
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the quality rules keep."""
+    ship_package(spark)
     return quality_filter(docs)
 
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without lines that an earlier document holds."""
+    ship_package(spark)
     return dedup_lines(docs)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near-duplicates."""
+    ship_package(spark)
     from recurgraph.llm.minhash import keep_one_of_each
 
     return keep_one_of_each(docs)
@@ -30,6 +34,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents as the mix takes them."""
+    ship_package(spark)
     from recurgraph.llm.mixing import mixed_documents
 
     return mixed_documents(docs)
@@ -37,6 +42,7 @@ def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of documents with their places in sequences."""
+    ship_package(spark)
     from recurgraph.llm.packing import pack_documents
 
     return pack_documents(docs)
@@ -50,8 +56,6 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over documents; each result is written as Parquet and read again."""
-    from recurgraph.runtime import ensure_checkpoint_dir
-
     ensure_checkpoint_dir(spark)
     base = os.path.join(spark.sparkContext.getCheckpointDir(), f"pipeline-{uuid.uuid4().hex}")
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
