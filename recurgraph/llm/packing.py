@@ -76,7 +76,7 @@ class WordIds(dict):
                 self[w] = data[at:to]
                 at = to
 
-    def learn(self, words: set[bytes], most: int = 600_000) -> None:
+    def learn(self, words: set[bytes], most: int = 1_400_000) -> None:
         if len(self) > most:
             self.clear()
         parted, whole = [], set()
