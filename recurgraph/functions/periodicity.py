@@ -106,8 +106,10 @@ def similar(a: frozenset, b: frozenset, eps: float) -> bool:
 def recurring_runs(ts: Series, length: int, eps: float, found: tuple[int, ...]) -> tuple[Run, ...]:
     """Maximal windows of at least two neighbouring blocks, pairwise similar, per period and phase."""
     runs: list[Run] = []
+    # neighbouring similar blocks share an offset, so two timestamps are one period apart
+    gaps = {b - a for i, a in enumerate(ts) for b in ts[i + 1 :] if b - a <= length // 2}
     for p in found:
-        if p < 1:
+        if p not in gaps:
             continue
         for phase in range(p):
             full = (length - phase) // p
