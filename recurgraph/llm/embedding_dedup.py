@@ -122,12 +122,13 @@ def embedding_components(vectors: DataFrame, cosine: float = COSINE, recall: flo
 
     Vectors that are null, empty, zero or hold null or non-finite components link with
     nothing; vectors of different lengths never link.  Other columns are not used.
-    Repeated vectors under different ids link with each other.
+    Repeated vectors under different ids link with each other; a row without an id links
+    with nothing and is not kept.
     """
     spark = vectors.sparkSession
     n, bits_tables = width(spark), tables_for(vectors.count(), cosine, recall)
     bits, tables = bits_tables
-    given = vectors.select("vec_id", F.col("embedding").cast("array<double>").alias("embedding"))
+    given = vectors.where("vec_id is not null").select("vec_id", F.col("embedding").cast("array<double>").alias("embedding"))
     valid = cut(given.mapInArrow(_prepare(bits, tables, seed), "vec long, dim int, f1 long, f2 long, unit binary, keys binary"))
     classes = cut(valid.groupBy("dim", "f1", "f2").agg(F.min("vec").alias("rep"), F.count(F.lit(1)).alias("mult")))
     reps = valid.join(classes.select("rep", "mult"), F.col("vec") == F.col("rep")).select("dim", "vec", "mult", "unit", "keys")
@@ -146,4 +147,4 @@ def embedding_components(vectors: DataFrame, cosine: float = COSINE, recall: flo
     mine = valid.select("vec", "dim", "f1", "f2").join(named, ["dim", "f1", "f2"]).select("vec", "n_links", "component")
     out = vectors.select("vec_id").join(mine, F.col("vec_id") == F.col("vec"), "left")
     component = F.coalesce("component", "vec_id")
-    return out.select("vec_id", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), component.alias("component_id"), (component == F.col("vec_id")).alias("kept"))
+    return out.select("vec_id", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), component.alias("component_id"), F.coalesce(component == F.col("vec_id"), F.lit(False)).alias("kept"))

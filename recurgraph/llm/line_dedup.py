@@ -203,4 +203,4 @@ def dedup_lines(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
                 yield pa.RecordBatch.from_arrays(cols, names=names)
 
     marks = keep_bitmaps(docs, min_chars).select(F.col("doc_id").alias("_doc"), F.col("drops").alias("_drops"))
-    return docs.join(marks, docs["doc_id"] == marks["_doc"], "left").drop("_doc").mapInArrow(apply, schema)
+    return docs.join(marks, docs["doc_id"] == marks["_doc"], "left").select(*[docs[c] for c in names], marks["_drops"]).mapInArrow(apply, schema)

@@ -345,7 +345,8 @@ def near_duplicate_components(docs: DataFrame, words: int = WORDS, percent: int
 
     Linked: 100 x intersection >= percent x union of the distinct shingles.  Texts
     without words (null, empty, blank) have an empty set and link with nothing; texts of
-    fewer words than a shingle are one shingle.  Repeated rows of one id count once.
+    fewer words than a shingle are one shingle.  Repeated rows of one id count once; rows
+    without an id have no result.
     ``kept`` marks the smallest document of each component.
     """
     n = width(docs.sparkSession)

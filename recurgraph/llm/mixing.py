@@ -187,7 +187,7 @@ def mixed_documents(docs: DataFrame, **options) -> DataFrame:
                     cols[where["n_chars"]] = pa.array([len(t) for t in texts], cols[where["n_chars"]].type)
                 yield pa.RecordBatch.from_arrays(cols, names=names)
 
-    return docs.join(spans, docs["doc_id"] == spans["_doc"]).drop("_doc").mapInArrow(take, schema)
+    return docs.join(spans, docs["doc_id"] == spans["_doc"]).select(*[docs[c] for c in names], spans["_spans"]).mapInArrow(take, schema)
 
 
 def taken_text(data: bytes, spans: list[tuple[int, int, int]]) -> str:

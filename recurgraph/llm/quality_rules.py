@@ -89,12 +89,12 @@ def fit_label_model(votes: DataFrame, names: list[str], rounds: int = 25, prior:
     """Expectation-maximisation over vote patterns.
 
     Each round is one small aggregation of the pattern table; the driver holds only two
-    numbers per rule.  Starts from rules that are right nine times in ten; counts are
+    numbers per rule.  Starts from rules that are right on 97 of 100 good and 9 of 10 bad documents; counts are
     smoothed by one vote, so a rule that never votes keeps its start.  An empty table
     returns the start.
     """
     patterns = cut(votes.groupBy(*names).agg(F.count(F.lit(1)).alias("n")))
-    right = {k: [0.9, 0.9] for k in names}  # good voted good; bad voted bad
+    right = {k: [0.97, 0.9] for k in names}  # good voted good; bad voted bad
     share = prior
     for _ in range(rounds):
         post = posterior(names, right, share)

@@ -220,4 +220,4 @@ def without_passages(docs: DataFrame, **options) -> DataFrame:
             cols[at] = pa.array(out, pa.string())
             yield pa.RecordBatch.from_arrays(cols, names=names)
 
-    return docs.join(spans, docs["doc_id"] == spans["_doc"], "left").drop("_doc").mapInArrow(apply, schema)
+    return docs.join(spans, docs["doc_id"] == spans["_doc"], "left").select(*[docs[c] for c in names], spans["_spans"]).mapInArrow(apply, schema)
