@@ -129,11 +129,11 @@ add("periodogram", lambda s, d: nation_series(s, d).withColumn("c", F.explode(F.
 
 
 @named(f"""SELECT u, CAST(p AS INTEGER) AS c, round(344 / (p + 1.0), 6) AS low, CASE WHEN p > 1 THEN round(344 / (p - 1.0), 6) END AS high FROM {_LAGS}
-WHERE pow(list_sum([cos(2 * pi() * p * t / 344) FOR t IN ts]), 2) + pow(list_sum([sin(2 * pi() * p * t / 344) FOR t IN ts]), 2) > 6.5 * len(ts)""")
+WHERE pow(list_sum([cos(2 * pi() * p * t / 344) FOR t IN ts]), 2) + pow(list_sum([sin(2 * pi() * p * t / 344) FOR t IN ts]), 2) > 4.0 * len(ts)""")
 def candidate_bands(spark: SparkSession, d: str) -> DataFrame:
-    """Bands of the cycles whose power is over 6.5 times the number of ones."""
+    """Bands of the cycles whose power is over 4 times the number of ones."""
     p = nation_series(spark, d).withColumn("c", F.explode(F.sequence(F.lit(1), F.lit(172))))
-    p = p.where(sr.periodogram_at(F.col("ts"), 344, F.col("c")) > 6.5 * F.size("ts"))
+    p = p.where(sr.periodogram_at(F.col("ts"), 344, F.col("c")) > 4.0 * F.size("ts"))
     return p.select("u", "c", F.round(344 / (F.col("c") + 1.0), 6).alias("low"), F.when(F.col("c") > 1, F.round(344 / (F.col("c") - 1.0), 6)).alias("high"))
 
 
