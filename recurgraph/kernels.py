@@ -60,8 +60,10 @@ class LocalGraph:
 
     def core(self, mask: int, times, k: int, q: int | None = None, connected: bool = False) -> int:
         """Largest subset that is a k-core at each of ``times``; 0 once it would lose q."""
-        held = [self.adj.get(t, {}) for t in times]
         keep = 1 << q if q is not None else 0
+        if times and (mask.bit_count() <= k or keep & ~mask):
+            return 0
+        held = [self.adj.get(t, {}) for t in times]
         todo = mask
         while True:
             while todo:
@@ -130,11 +132,15 @@ def pair_coreness(a: dict[int, int], b: dict[int, int]) -> dict[int, int]:
 class Search:
     """One query on one graph: parameters, work counters and the answer so far."""
 
-    def __init__(self, graph: LocalGraph, q: int, k: int, eps: float, objective: str = "local", gamma: float = 0.9, connectivity: str = "definition", detector: str = "all", rank: str = "literal", band: str = "hull", global_mode: str = "disjoint", min_period: int = 2, pairs: dict[int, set[int]] | None = None, first_only: bool = False, budget: int = 2_000_000):
+    def __init__(self, graph: LocalGraph, q: int, k: int, eps: float, objective: str = "local", gamma: float = 0.9, connectivity: str = "definition", detector: str = "all", rank: str = "literal", band: str = "hull", global_mode: str = "disjoint", min_period: int = 2, pairs: dict[int, set[int]] | None = None, first_only: bool = False, budget: int = 2_000_000, jump: bool = True, whole: bool = True):
         self.g, self.k, self.eps, self.objective, self.gamma = graph, k, eps, objective, gamma
         self.connected = connectivity == "query_component"
         self.detect = dict(detector=detector, rank=rank, band=band, least=min_period)
         self.global_mode, self.pairs, self.first_only, self.budget = global_mode, pairs, first_only, budget
+        #: jump: presence lists over tau are walked by the sublists that are all of a joint core's timestamps.
+        #: whole: an answer of the vertex search is a joint core of the whole graph; without,
+        #: of what deletion has left, which can recur more often than any joint core does.
+        self.jump, self.whole = jump, whole
         self.q = graph.at.get(q)
         self.calls = self.generated = self.candidates = 0
         self.status = "ok"
@@ -215,29 +221,38 @@ class Search:
             self.offer(m, ts)
         return out
 
-    # closed pairs, each visited once
+    # joint cores by the timestamps that shrink them
 
-    def by_closure(self) -> dict[int, Times]:
-        out: dict[int, Times] = {}
-        stack: list[tuple[int, Times, int]] = []
-        for t in self.at_q:
-            m = self.cores[t]
-            ts = self.series(m)
-            if ts and ts[0] == t:
-                stack.append((m, ts, t))
+    def shrinking(self, root: int, times: Times, cores: dict[int, int], need: int = -1) -> Iterator[tuple[int, Times]]:
+        """Every joint core over ``times``, with all of its active timestamps there.
+
+        A node is a joint core m of chosen timestamps.  Its own active timestamps leave it
+        as it is, so only others are chosen next; one that was tried is forbidden to later
+        branches, which splits what is below a node into what is active then and what is
+        not.  Any smaller joint core misses one of m's inactive timestamps, so none is
+        lost, while runs of timestamps that change nothing are never enumerated.  (Taking
+        all active timestamps as chosen would lose some: a subset of a core need not be
+        one, so activity does not grow as sets shrink.)  Branches without a vertex of
+        ``need`` end.
+        """
+        stack: list[tuple[int, Times, frozenset]] = [(root, (), frozenset())]
         while stack and not self.over_budget():
-            m, ts, last = stack.pop()
-            if len(ts) > 1:
-                out[m] = ts
-            have = set(ts)
-            for t in self.at_q:
-                if t <= last or t in have:
+            m, chosen, shut = stack.pop()
+            now = tuple(t for t in times if m & ~cores.get(t, 0) == 0 and self.g.is_core(m, t, self.k, self.q, self.connected)) if chosen else ()
+            if chosen:
+                yield m, now
+            have = set(now)
+            closed = set(shut)
+            for t in times:
+                if t in have or t in closed or not all(self.pair_may(x, t) for x in chosen):
                     continue
-                n = self.joint(m & self.cores[t], (*ts, t))
-                if n:
-                    grown = self.series(n)
-                    if all(x in have for x in grown if x < t):
-                        stack.append((n, grown, t))
+                n = self.joint(m & cores.get(t, 0), (*chosen, t))
+                if n and n & need:
+                    stack.append((n, (*chosen, t), frozenset(closed)))
+                    closed.add(t)
+
+    def by_closure(self) -> dict[int, Times]:
+        out = {m: ts for m, ts in self.shrinking(self.g.everything, tuple(self.at_q), self.cores) if len(ts) > 1}
         self.candidates = len(out)
         for m, ts in sorted(out.items(), key=lambda x: x[1]):
             self.offer(m, ts)
@@ -309,7 +324,9 @@ class Search:
             group = [i for i, x in lists.items() if x == ts] if batch else [shortest[0]]
             mask = sum(1 << i for i in group)
             hopeless = len(ts) < 2 or self.bound(ts) < self.best - 1e-12 or (self.first_only and self.bound(ts) <= self.best + 1e-12)
-            if not hopeless:
+            if not hopeless and self.jump and len(ts) > tau:
+                self._examine_closed(ts, mask, alive, cores)
+            elif not hopeless:
                 self._examine(ts, mask, alive, cores, deferred, tau)
             alive &= ~mask
             for t in ts:
@@ -344,11 +361,24 @@ class Search:
             if any(self.pair_may(sl[0], t) and self.joint(com, (*sl, t)) == com for t in fresh):
                 deferred.pop(sl, None)  # not the whole series of its joint core
             elif com & mask:
-                self.candidates += 1
-                self.offer(com, sl)
+                self._answer(com, sl)
             else:
                 deferred.setdefault(sl, set()).update(fresh)
 
+    def _answer(self, com: int, sl: Times) -> None:
+        if not self.whole or self.joint(self.g.everything, sl) == com:
+            self.candidates += 1
+            self.offer(com, sl)
+
+    def _examine_closed(self, ts: Times, mask: int, alive: int, cores: dict[int, int]) -> None:
+        """Only the sublists that pass the parent test, by ``shrinking``."""
+        seen = set()
+        for m, sl in self.shrinking(alive, ts, cores, mask):
+            self.generated += 1
+            if m not in seen and len(sl) > 1 and self.bound(sl) >= self.best - 1e-12 and self.score(sl) >= max(self.best, 1e-300) - 1e-12:
+                self._answer(m, sl)
+            seen.add(m)
+
     # all vertex sets
 
     def by_exhaustion(self, family: str = "closed") -> None:

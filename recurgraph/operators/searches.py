@@ -31,7 +31,10 @@ def _kernel(method: str, length: int, options: dict):
         from recurgraph.functions import periodicity as per
 
         g = kn.LocalGraph(zip(left["t"], left["u"], left["v"], strict=True), length)
-        coreness: dict[tuple[int, int], dict[int, int]] = {}
+        # what the pair-core index says at this k: members of the common core of two snapshots
+        k = int(right["k"].iloc[0]) if len(right) else 0
+        single = {t: g.core(g.everything, (t,), k) for t in g.adj} if method.startswith("i") else {}
+        common: dict[tuple[int, int], int] = {}
         out = []
         opts = {k: v for k, v in options.items() if k not in ("tau", "prune")}
         for r in right.sort_values("query_id").itertuples():
@@ -41,9 +44,9 @@ def _kernel(method: str, length: int, options: dict):
                 s.pairs = {}
                 for i, a in enumerate(s.at_q):
                     for b in s.at_q[i + 1 :]:
-                        if (a, b) not in coreness:
-                            coreness[a, b] = kn.pair_coreness(g.adj[a], g.adj[b])
-                        if coreness[a, b].get(s.q, 0) >= r.k:
+                        if (a, b) not in common:
+                            common[a, b] = g.core(single[a] & single[b], (a, b), k)
+                        if common[a, b] >> s.q & 1:
                             s.pairs.setdefault(a, set()).add(b)
                 began = time.perf_counter()  # the index is built before queries come
             if method in ("time", "i_time"):
