@@ -32,6 +32,14 @@ def rows(batches: Iterator[pa.RecordBatch], size: int = 2000) -> Iterator[tuple[
             yield tuple(part.column(i).to_pylist() for i in range(part.num_columns))
 
 
+def fresh(names: list[str], base: str) -> str:
+    """``base``, with underscores until no column has that name."""
+    taken = {n.lower() for n in names}
+    while base.lower() in taken:
+        base += "_"
+    return base
+
+
 def remainder(doc_id: Column, n: int) -> Column:
     """crc32 of the id as text, modulo n."""
     return F.pmod(F.crc32(doc_id.cast("string")), F.lit(n))

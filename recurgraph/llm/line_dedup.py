@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from recurgraph.llm.common import raw, rows
+from recurgraph.llm.common import fresh, raw, rows
 from recurgraph.runtime import cut, width
 
 MIN_CHARS = 10
@@ -202,5 +202,6 @@ def dedup_lines(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
                     cols[where["n_chars"]] = pa.array([len(t or "") for t in got], cols[where["n_chars"]].type)
                 yield pa.RecordBatch.from_arrays(cols, names=names)
 
-    marks = keep_bitmaps(docs, min_chars).select(F.col("doc_id").alias("_doc"), F.col("drops").alias("_drops"))
-    return docs.join(marks, docs["doc_id"] == marks["_doc"], "left").select(*[docs[c] for c in names], marks["_drops"]).mapInArrow(apply, schema)
+    drops = fresh(names, "_drops")
+    marks = keep_bitmaps(docs, min_chars).withColumnRenamed("drops", drops)
+    return docs.join(marks, docs["doc_id"] == marks["doc_id"], "left").select(*[docs[c] for c in names], marks[drops]).mapInArrow(apply, schema)

@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from recurgraph.llm.common import raw, rows, running_sums
+from recurgraph.llm.common import fresh, raw, rows, running_sums
 from recurgraph.runtime import cut
 
 WEIGHTS, SHARE, MOST = (5, 2, 1), 1.5, 2
@@ -172,7 +172,6 @@ def mixed_documents(docs: DataFrame, **options) -> DataFrame:
     of which nothing is taken go (without words among them).  Ids must tell rows apart.
     """
     mix, _ = mix_sources(docs, **options)
-    spans = mix.groupBy("doc_id").agg(F.sort_array(F.collect_list(F.struct("pass", "first_word", "n_words"))).alias("_spans")).withColumnRenamed("doc_id", "_doc")
     names, schema = docs.columns, docs.schema
     where = {c: i for i, c in enumerate(names)}
 
@@ -187,7 +186,9 @@ def mixed_documents(docs: DataFrame, **options) -> DataFrame:
                     cols[where["n_chars"]] = pa.array([len(t) for t in texts], cols[where["n_chars"]].type)
                 yield pa.RecordBatch.from_arrays(cols, names=names)
 
-    return docs.join(spans, docs["doc_id"] == spans["_doc"]).select(*[docs[c] for c in names], spans["_spans"]).mapInArrow(take, schema)
+    held = fresh(names, "_spans")
+    spans = mix.groupBy("doc_id").agg(F.sort_array(F.collect_list(F.struct("pass", "first_word", "n_words"))).alias(held))
+    return docs.join(spans, docs["doc_id"] == spans["doc_id"]).select(*[docs[c] for c in names], spans[held]).mapInArrow(take, schema)
 
 
 def taken_text(data: bytes, spans: list[tuple[int, int, int]]) -> str:

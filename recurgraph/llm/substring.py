@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from recurgraph.llm.common import raw, rows
+from recurgraph.llm.common import fresh, raw, rows
 from recurgraph.llm.components import connected_components
 from recurgraph.llm.minhash import CHUNK_SHINGLES, MAX_LIST, PERCENT, WORDS, WordHashes, _coordinates, _mix, _sweep, compare_clusters, verify_pairs
 from recurgraph.runtime import cut, width
@@ -198,7 +198,6 @@ def repeated_passages(docs: DataFrame, least: int = PASSAGE_WORDS, **options) ->
 
 def without_passages(docs: DataFrame, **options) -> DataFrame:
     """``docs`` with repeated passages cut out of ``text``; all rows and columns stay."""
-    spans = repeated_passages(docs, **options).groupBy("doc_id").agg(F.sort_array(F.collect_list(F.struct("first_word", "n_words"))).alias("_spans")).withColumnRenamed("doc_id", "_doc")
     names, schema = docs.columns, docs.schema
     at = names.index("text")
 
@@ -220,4 +219,6 @@ def without_passages(docs: DataFrame, **options) -> DataFrame:
             cols[at] = pa.array(out, pa.string())
             yield pa.RecordBatch.from_arrays(cols, names=names)
 
-    return docs.join(spans, docs["doc_id"] == spans["_doc"], "left").select(*[docs[c] for c in names], spans["_spans"]).mapInArrow(apply, schema)
+    held = fresh(names, "_spans")
+    spans = repeated_passages(docs, **options).groupBy("doc_id").agg(F.sort_array(F.collect_list(F.struct("first_word", "n_words"))).alias(held))
+    return docs.join(spans, docs["doc_id"] == spans["doc_id"], "left").select(*[docs[c] for c in names], spans[held]).mapInArrow(apply, schema)
