@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from recurgraph.operators.peeling import core_edges
+from recurgraph.runtime import cut
 
 SCHEMA = "query_id int, q long, k int, sigma int, progression array<int>, members array<long>, series array<int>, seconds double"
 
@@ -66,5 +67,6 @@ def search_progression(edges: DataFrame, queries: DataFrame, tolerance: float =
     for k in ks:
         p = core_edges(edges, k).withColumn("k", F.lit(k))
         reduced = p if reduced is None else reduced.union(p)
-    sent = reduced.join(F.broadcast(asked.select("k", "batch").distinct()), "k")
+    groups = cut(asked.select("k", "batch").distinct())  # a row per k and batch of queries
+    sent = reduced.join(F.broadcast(groups), "k")
     return sent.groupBy("k", "batch").cogroup(asked.groupBy("k", "batch")).applyInPandas(run, SCHEMA)
