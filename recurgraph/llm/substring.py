@@ -38,6 +38,9 @@ class SentenceHashes(WordHashes):
         return h
 
 
+_HASHES = SentenceHashes()  # one per worker process, kept between tasks
+
+
 class Paragraphs:
     """The paragraphs of texts, as arrays.
 
@@ -48,17 +51,17 @@ class Paragraphs:
     def __init__(self, texts, hashes: SentenceHashes, words: int = WORDS):
         import numpy as np
 
-        parts, lines, per_text = [], [], []
+        every, lines, per_text = [], [], []
         for text in texts:
-            total = 0
+            before = len(every)
             for line in raw(text).lower().split(b"\n"):
                 if w := line.split():
-                    parts.append(np.fromiter(map(hashes.__getitem__, w), "uint64", len(w)))
+                    every += w
                     lines.append(len(w))
-                    total += len(w)
-            per_text.append(total)
-        hashes.trim()
-        h = np.concatenate(parts) if parts else np.empty(0, "uint64")
+            per_text.append(len(every) - before)
+        h = np.fromiter(map(hashes.__getitem__, every), "uint64", len(every))
+        del every
+        hashes.trim(600_000)
         n = len(h)
         before = np.roll(h, 1)
         stop = ((h & np.uint64(1)) == 1) & (((h >> np.uint64(5)) ^ (before >> np.uint64(7))) % np.uint64(EVERY) == 0)
@@ -108,7 +111,7 @@ class Paragraphs:
 def _listed(batches):
     import numpy as np
 
-    hashes = SentenceHashes()
+    hashes = _HASHES
     for ids, texts in rows(batches, 300):
         p = Paragraphs(texts, hashes)
         if len(p.count):
@@ -120,7 +123,7 @@ def _posted(bands: int, per: int):
     def post(batches):
         import numpy as np
 
-        hashes, (salt, factor) = SentenceHashes(), _coordinates(bands * per)
+        hashes, (salt, factor) = _HASHES, _coordinates(bands * per)
         for (texts,) in rows(batches, 150):
             p = Paragraphs(texts, hashes)
             if not len(p.count):
@@ -138,7 +141,7 @@ def _posted(bands: int, per: int):
 def _sets(batches):
     import numpy as np
 
-    hashes = SentenceHashes()
+    hashes = _HASHES
     for texts, wanted in rows(batches, 100):
         p = Paragraphs(texts, hashes)
         if not len(p.count):
