@@ -153,4 +153,6 @@ def quality_filter(docs: DataFrame, **options) -> DataFrame:
     model = fit_label_model(votes, names)
     scored = text_measures(docs.select(F.struct("*").alias("_row"), F.col("text"))).withColumns(dict(zip(names, rules.values(), strict=True)))
     failed = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
-    return scored.where(~failed & (posterior(names, **model) >= options.get("keep_at", 0.5))).select("_row.*")
+    # the row number keeps the optimiser from moving the filter, and copies of every measure, below the measures
+    judged = scored.withColumns({"_keep": ~failed & (posterior(names, **model) >= options.get("keep_at", 0.5)), "_at": F.monotonically_increasing_id()})
+    return judged.where(F.col("_keep") & (F.col("_at") >= 0)).select("_row.*")
