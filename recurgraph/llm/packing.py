@@ -76,13 +76,17 @@ class WordIds(dict):
                 self[w] = data[at:to]
                 at = to
 
-    def learn(self, words: set[bytes], most: int = 1_400_000) -> None:
+    def _parts(self, w: bytes) -> bool:
+        """A letter and then one mark: the ids are those of the word and those of the mark."""
+        return len(w) > 1 and w[-1] in self.MARKS and 97 <= w[-2] <= 122
+
+    def learn(self, words: set[bytes], most: int = 900_000) -> None:
+        """Encode what is new; words that end in a mark are not kept, but their parts are."""
         if len(self) > most:
             self.clear()
-        parted, whole = [], set()
+        whole = set()
         for w in [w for w in words if w not in self]:
-            if len(w) > 1 and w[-1] in self.MARKS and 97 <= w[-2] <= 122:
-                parted.append(w)
+            if self._parts(w):
                 whole.add(w[:-1])
                 whole.add(w[-1:])
             else:
@@ -93,8 +97,15 @@ class WordIds(dict):
             (letters if plain else rest).append(w)
         self._encode_letters(letters)
         self._encode(rest)
-        for w in parted:
-            self[w] = self[w[:-1]] + self[w[-1:]]
+
+    def ids(self, words: list[bytes]) -> bytes:
+        """Ids of learnt words in order."""
+        got = list(map(self.get, words))
+        if None in got:
+            for i, x in enumerate(got):
+                if x is None:
+                    got[i] = self[words[i][:-1]] + self[words[i][-1:]]
+        return b"".join(got)
 
 
 _KNOWN: dict[str, WordIds] = {}
@@ -122,7 +133,7 @@ def token_pieces(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOK
             ids_of.learn(set().union(*words))
             out: tuple[list, ...] = ([], [], [], [], [])
             for doc, w in zip(ids, words, strict=True):
-                data = b"".join(map(ids_of.__getitem__, w)) + stop
+                data = ids_of.ids(w) + stop
                 for k, lo in enumerate(range(0, len(data), 4 * capacity)):
                     part = data[lo : lo + 4 * capacity]
                     for o, x in zip(out, (doc, k, lo // 4, len(part) // 4, zlib.crc32(part)), strict=True):

@@ -247,7 +247,7 @@ def test_word_ids_equal_whole_text():
     table = word_ids(TOKENIZER)
     w = raw(odd).lower().split()
     table.learn(set(w))
-    assert np.frombuffer(b"".join(map(table.__getitem__, w)), "<u4").tolist() == t.encode(odd, add_special_tokens=False).ids
+    assert np.frombuffer(table.ids(w), "<u4").tolist() == t.encode(odd, add_special_tokens=False).ids
 
 
 def test_plan_places_everything_once():
