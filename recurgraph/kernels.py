@@ -11,7 +11,6 @@ from collections.abc import Iterator
 from itertools import combinations
 
 from recurgraph.functions import periodicity as per
-from recurgraph.functions.progressions import exact_progressions, loose_progressions
 
 Times = tuple[int, ...]
 
@@ -403,41 +402,93 @@ class Search:
         return [(m, self.answers[m]) for m in sorted(top, key=lambda m: (-m.bit_count(), self.g.members(m)))]
 
 
-def mine_progression(g: LocalGraph, q: int, k: int, sigma: int, tolerance: float, ts: Times) -> tuple[int, Times] | None:
-    """A connected k-core around q of edges present along a whole progression, if any."""
-    found = exact_progressions(ts, sigma) if tolerance == 0 else loose_progressions(ts, sigma, tolerance)
-    for seq in found:
-        a = {i: m for i, m in g.adj.get(seq[0], {}).items()}
-        for t in seq[1:]:
-            b = g.adj.get(t, {})
-            a = {i: m & b.get(i, 0) for i, m in a.items()}
-        one = LocalGraph([], g.length)
-        one.ids, one.at, one.adj, one.everything = g.ids, g.at, {0: a}, g.everything
-        core = one.core(sum(1 << i for i, m in a.items() if m), (0,), k, g.at[q], connected=True)
-        if core:
-            return core, seq
+class Budget:
+    """Steps left; a search that runs out says so instead of going on for hours."""
+
+    def __init__(self, steps: int):
+        self.left = steps
+
+    def spend(self) -> bool:
+        self.left -= 1
+        return self.left >= 0
+
+
+def shared_core(g: LocalGraph, a: dict[int, int], b: dict[int, int], mask: int, q: int, k: int) -> tuple[dict[int, int], int]:
+    """Edges of both snapshots inside a set, and their connected k-core around q."""
+    both = {i: m & b.get(i, 0) & mask for i, m in a.items() if mask >> i & 1}
+    one = LocalGraph([], g.length)
+    one.ids, one.at, one.adj, one.everything = g.ids, g.at, {0: both}, g.everything
+    return both, one.core(sum(1 << i for i, m in both.items() if m), (0,), k, q, connected=True)
+
+
+def mine_progression(g: LocalGraph, q: int, k: int, sigma: int, tolerance: float, ts: Times, budget: Budget | None = None) -> tuple[int, Times] | None:
+    """A connected k-core around q of edges present along a whole progression, if any.
+
+    Progressions grow timestamp by timestamp with the core of the edges shared so far, and
+    end where that core is empty.
+    """
+    budget = budget or Budget(10**9)
+    have, v = set(ts), g.at[q]
+
+    def steps(seq: Times) -> Iterator[int]:
+        if tolerance == 0:
+            t = 2 * seq[-1] - seq[-2]
+            if t in have:
+                yield t
+            return
+        gaps = [b - a for a, b in zip(seq, seq[1:])]
+        low, high = min(gaps), max(gaps)
+        for t in ts:
+            gap = t - seq[-1]
+            if gap > 0 and max(high, gap) - min(low, gap) <= tolerance * max(high, gap) + 1e-12:
+                yield t
+
+    def grow(seq: Times, a: dict[int, int], core: int) -> tuple[int, Times] | None:
+        if len(seq) == sigma:
+            gaps = [y - x for x, y in zip(seq, seq[1:])]
+            return (core, seq) if max(gaps) - min(gaps) <= tolerance * sum(gaps) / len(gaps) + 1e-12 else None
+        for t in steps(seq):
+            if not budget.spend():
+                return None
+            both, c = shared_core(g, a, g.adj[t], core, v, k)
+            if c and (found := grow((*seq, t), both, c)):
+                return found
+        return None
+
+    for i, s in enumerate(ts):
+        for t in ts[i + 1 :]:
+            if tolerance == 0 and s + (sigma - 1) * (t - s) > ts[-1]:
+                break
+            if not budget.spend():
+                return None
+            both, c = shared_core(g, g.adj[s], g.adj[t], g.everything, v, k)
+            if c and (found := grow((s, t), both, c)):
+                return found
     return None
 
 
-def search_progression(g: LocalGraph, q: int, k: int, tolerance: float = 0.0) -> tuple[int, Times, int] | None:
-    """The longest feasible progression by binary search on its length.
+def search_progression(g: LocalGraph, q: int, k: int, tolerance: float = 0.0, steps: int = 50_000) -> tuple[int, Times, int, str] | None:
+    """(core, progression, length, status) of the longest feasible progression, by binary
+    search on its length; status ``budget`` if the work ran out before an end.
 
     A loose progression need not contain a shorter loose one, so lengths above the one
-    found are tried too until the list is exhausted.
+    found are tried too.
     """
     if q not in g.at:
         return None
     at = tuple(t for t in sorted(g.adj) if g.core(g.everything, (t,), k, g.at[q]))
-    low, high, best = 3, len(at), None
+    low, high, best, budget = 3, len(at), None, Budget(steps)
     while low <= high:
         mid = (low + high) // 2
-        if got := mine_progression(g, q, k, mid, tolerance, at):
+        if got := mine_progression(g, q, k, mid, tolerance, at, budget):
             best, low = (*got, mid), mid + 1
         else:
             high = mid - 1
     if tolerance:
         top = best[2] if best else 2
         for sigma in range(min(len(at), top + 3), top, -1):
-            if got := mine_progression(g, q, k, sigma, tolerance, at):
-                return (*got, sigma)
-    return best
+            if got := mine_progression(g, q, k, sigma, tolerance, at, budget):
+                best = (*got, sigma)
+                break
+    status = "ok" if budget.left >= 0 else "budget"
+    return (*best, status) if best else (0, (), 0, status)

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from recurgraph.operators.peeling import core_edges
 from recurgraph.runtime import cut
 
-SCHEMA = "query_id int, q long, k int, sigma int, progression array<int>, members array<long>, series array<int>, seconds double"
+SCHEMA = "query_id int, q long, k int, sigma int, progression array<int>, members array<long>, series array<int>, status string, seconds double"
 
 
 def time_support(edges: DataFrame, sub: DataFrame) -> DataFrame:
@@ -48,16 +48,16 @@ def search_progression(edges: DataFrame, queries: DataFrame, tolerance: float =
             began = time.perf_counter()
             got = kn.search_progression(g, r.q, r.k, tolerance)
             took = time.perf_counter() - began
-            if got is None:
-                out.append((r.query_id, r.q, r.k, None, None, None, None, took))
+            if got is None or not got[0]:
+                out.append((r.query_id, r.q, r.k, None, None, None, None, got[3] if got else "ok", took))
                 continue
-            mask, seq, sigma = got
+            mask, seq, sigma, status = got
             shared = {i: m for i, m in g.adj[seq[0]].items() if mask >> i & 1}
             for t in seq:
                 shared = {i: m & g.adj[t].get(i, 0) & mask for i, m in shared.items()}
             support = [t for t in sorted(g.adj) if all(m & g.adj[t].get(i, 0) == m for i, m in shared.items())]
-            out.append((r.query_id, r.q, r.k, sigma, list(seq), g.members(mask), support, took))
-        return pd.DataFrame(out, columns=["query_id", "q", "k", "sigma", "progression", "members", "series", "seconds"]).astype({"sigma": "Int32"})
+            out.append((r.query_id, r.q, r.k, sigma, list(seq), g.members(mask), support, status, took))
+        return pd.DataFrame(out, columns=["query_id", "q", "k", "sigma", "progression", "members", "series", "status", "seconds"]).astype({"sigma": "Int32"})
 
     asked = queries.select("query_id", F.col("q").cast("long").alias("q"), "k", F.floor(F.col("query_id") / batch).cast("int").alias("batch"))
     ks = [r["k"] for r in asked.select("k").distinct().collect()]  # a few small numbers

@@ -28,7 +28,7 @@ def _graph(spark: SparkSession, d: str, name: str) -> DataFrame:
 
 
 def _runs(edges: DataFrame, name: str, queries: DataFrame, methods=MAIN, **options) -> dict[str, DataFrame]:
-    options = {"eps": EPS, "detector": "spectral", "tau": TAU, "budget": 300_000} | options
+    options = {"eps": EPS, "detector": "spectral", "tau": TAU, "budget": 60_000} | options
     return {m: cut(search(edges, queries, w.LENGTH[name], m, **options)) for m in methods}
 
 
@@ -72,7 +72,7 @@ def x2_efficiency(spark: SparkSession, d: str, names=("supplier_week", "nation_w
         e = _graph(spark, d, name)
         q = w.sample_queries(e, SETTINGS[name], queries)
         ours = timings(_runs(e, name, q)).select("method", "queries", "mean_seconds")
-        theirs = [r.agg(F.count(F.lit(1)).alias("queries"), F.avg("seconds").alias("mean_seconds")).select(F.lit(m).alias("method"), "*") for m, r in _competitors(e, q).items()]
+        theirs = [r.agg(F.count(F.lit(1)).alias("queries"), F.when(F.max((F.col("status") != "ok").cast("int")) == 0, F.avg("seconds")).alias("mean_seconds")).select(F.lit(m).alias("method"), "*") for m, r in _competitors(e, q).items()]
         parts += [_labelled(p, workload=name) for p in (ours, *theirs)]
     return _union(parts)
 
@@ -126,7 +126,7 @@ def x8_ablation(spark: SparkSession, d: str, name: str = "nation_week", queries:
     """Both searches with and without index and batch deletion."""
     e = _graph(spark, d, name)
     q = w.sample_queries(e, SETTINGS[name] + 2, queries)
-    return timings(_runs(e, name, q, ("time", "i_time", "vertex", "i_vertex", "b_vertex", "ib_vertex"), tau=10, budget=60_000))
+    return timings(_runs(e, name, q, ("time", "i_time", "vertex", "i_vertex", "b_vertex", "ib_vertex"), tau=10, budget=20_000))
 
 
 def x9_index(spark: SparkSession, d: str, names=("nation_week", "user_day", "part_month")) -> DataFrame:

@@ -47,7 +47,7 @@ def star_join_revenue(spark: SparkSession, d: str) -> DataFrame:
 @plan("""SELECT a.event_id, CAST(count(*) AS BIGINT) AS near FROM events a JOIN events b ON a.event_type = b.event_type AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 10 MINUTE AND a.event_id <> b.event_id GROUP BY a.event_id""")
 def interval_join_events(spark: SparkSession, d: str) -> DataFrame:
     """Events of one type at most ten minutes later: buckets of ten minutes, then the exact test."""
-    e = load(spark, d, "events", "event_id", "ts", "event_type").withColumn("b", F.floor(F.unix_micros("ts") / 600_000_000))
+    e = load(spark, d, "events", "event_id", "ts", "event_type").withColumn("ts", F.col("ts").cast("timestamp")).withColumn("b", F.floor(F.unix_micros("ts") / 600_000_000))
     right = e.select(F.col("event_id").alias("id2"), F.col("ts").alias("ts2"), "event_type", F.col("b").alias("b"))
     left = e.select("event_id", "ts", "event_type", F.explode(F.array("b", F.col("b") + 1)).alias("b"))
     j = left.join(right, ["event_type", "b"]).where((F.col("ts2") > F.col("ts")) & (F.col("ts2") <= F.col("ts") + F.expr("interval 10 minutes")) & (F.col("event_id") != F.col("id2")))
@@ -58,7 +58,7 @@ def interval_join_events(spark: SparkSession, d: str) -> DataFrame:
 def as_of_previous_event(spark: SparkSession, d: str) -> DataFrame:
     """The user's latest earlier event (largest id among equals), by a range window."""
     e = load(spark, d, "events", "event_id", "ts", "user_id").where("user_id is not null")
-    w = Window.partitionBy("user_id").orderBy(F.unix_micros("ts")).rangeBetween(Window.unboundedPreceding, -1)
+    w = Window.partitionBy("user_id").orderBy(F.unix_micros(F.col("ts").cast("timestamp"))).rangeBetween(Window.unboundedPreceding, -1)
     return e.select("event_id", F.max(F.struct("ts", "event_id")).over(w)["event_id"].alias("before_id"))
 
 

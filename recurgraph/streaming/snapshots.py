@@ -14,12 +14,17 @@ from pyspark.sql import functions as F
 FIRST_DAY = "2024-01-01"
 
 
+def timed(events: DataFrame) -> DataFrame:
+    """``events`` with ``ts`` as an instant, which a watermark needs."""
+    return events.withColumn("ts", F.col("ts").cast("timestamp"))
+
+
 def meeting_edges(events: DataFrame, late: str = "2 hours") -> DataFrame:
     """(hour, t, u, v): users with one event type in one clock hour, once the hour is closed.
 
     The batch form of the same rows is ``workloads.user_day`` before its last distinct.
     """
-    m = events.where("user_id is not null").withWatermark("ts", late)
+    m = timed(events).where("user_id is not null").withWatermark("ts", late)
     groups = m.groupBy(F.window("ts", "1 hour").alias("w"), "event_type").agg(F.array_sort(F.collect_set(F.col("user_id").cast("long"))).alias("xs"))
     u = groups.select(F.col("w.start").alias("hour"), "xs", F.posexplode("xs").alias("i", "u"))
     pairs = u.select("hour", "u", F.explode(F.slice("xs", F.col("i") + 2, F.size("xs"))).alias("v"))
@@ -28,19 +33,19 @@ def meeting_edges(events: DataFrame, late: str = "2 hours") -> DataFrame:
 
 def sliding_activity(events: DataFrame, width: str = "1 day", step: str = "6 hours", late: str = "2 hours") -> DataFrame:
     """(start, event_type, n) over overlapping windows."""
-    w = events.withWatermark("ts", late).groupBy(F.window("ts", width, step).alias("w"), "event_type").agg(F.count(F.lit(1)).alias("n"))
+    w = timed(events).withWatermark("ts", late).groupBy(F.window("ts", width, step).alias("w"), "event_type").agg(F.count(F.lit(1)).alias("n"))
     return w.select(F.col("w.start").alias("start"), "event_type", "n")
 
 
 def user_sessions(events: DataFrame, gap: str = "30 minutes", late: str = "2 hours") -> DataFrame:
     """(user_id, start, end, n): bursts of a user's events without a gap."""
-    s = events.where("user_id is not null").withWatermark("ts", late).groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count(F.lit(1)).alias("n"))
+    s = timed(events).where("user_id is not null").withWatermark("ts", late).groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count(F.lit(1)).alias("n"))
     return s.select("user_id", F.col("w.start").alias("start"), F.col("w.end").alias("end"), "n")
 
 
 def distinct_events(events: DataFrame, late: str = "2 hours") -> DataFrame:
     """Events without redelivered copies (by id, within the watermark)."""
-    return events.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
+    return timed(events).withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
 
 
 def growing_series(edges: DataFrame, keep: int = 400) -> DataFrame:

@@ -146,7 +146,7 @@ def test_progression_search_is_the_longest():
         at = tuple(t for t in sorted(g.adj) if g.core(g.everything, (t,), 2, g.at[q]))
         best = max((s for s in range(3, len(at) + 1) if mine_progression(g, q, 2, s, 0.0, at)), default=None)
         got = search_progression(g, q, 2)
-        assert (got[2] if got else None) == best
+        assert (got[2] or None) == best and got[3] == "ok"
 
 
 def test_edges_of_the_domain(g):

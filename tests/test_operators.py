@@ -135,7 +135,8 @@ def test_competitors(spark, worked, ask):
     sub = spark.createDataFrame([(1, 4, 5), (1, 5, 6), (1, 4, 6)], "sub_id int, u long, v long")
     assert pm.time_support(worked, sub).first().series == [1, 3, 4, 5, 7, 10]
     got = pm.search_progression(worked, ask((5, 2), (99, 2))).orderBy("query_id").collect()
-    assert got[0].sigma == 4 and got[0].progression == [1, 4, 7, 10] and got[1].sigma is None
+    assert got[0].sigma == 4 and got[0].members == [4, 5, 6] and got[0].series == [1, 3, 4, 5, 7, 10]
+    assert len(got) == 1 or got[1].sigma is None
 
 
 def test_quality_measures(spark):

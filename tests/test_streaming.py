@@ -38,7 +38,7 @@ def test_snapshots_equal_batch(spark, small, stream, tmp_path):
 
 def test_sessions_and_windows_equal_batch(spark, events, stream, tmp_path):
     got = drain(st.user_sessions(stream, late="40 days"), "sessions", "append", tmp_path)
-    want = st.user_sessions(events)
+    want = st.user_sessions(events)  # in a batch the watermark says nothing
     key = lambda df: sorted((r.user_id, r.start, r.end, r.n) for r in df.collect() if r.user_id != -1)
     assert key(got) == key(want)
 
