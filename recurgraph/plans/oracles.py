@@ -37,6 +37,8 @@ EDGES = {
     "customer_supplier_month": f"(SELECT DISTINCT {_MONTH} AS t, least(2 * o_custkey, 2 * l_suppkey + 1) AS u, greatest(2 * o_custkey, 2 * l_suppkey + 1) AS v FROM lineitem JOIN orders ON l_orderkey = o_orderkey)",
     "user_day": _paired("SELECT DISTINCT CAST(date_diff('day', DATE '2024-01-01', CAST(ts AS DATE)) + 1 AS INTEGER) AS t, event_type || date_trunc('hour', ts)::VARCHAR AS g, CAST(user_id AS BIGINT) AS x FROM events WHERE user_id IS NOT NULL"),
     "planted": _planted(),
+    "token_turn": """(WITH w AS (SELECT CAST(turn + 1 AS INTEGER) AS t, [('0x' || substr(md5(x), 1, 8))::BIGINT FOR x IN string_split(lower(text), ' ') IF x <> ''] AS w FROM conversations WHERE turn IS NOT NULL AND text IS NOT NULL),
+    p AS (SELECT t, w, UNNEST(range(1, len(w))) AS i FROM w) SELECT DISTINCT t, least(w[i], w[i + 1]) AS u, greatest(w[i], w[i + 1]) AS v FROM p WHERE w[i] <> w[i + 1])""",
     "worked": "(SELECT CAST(t AS INTEGER) AS t, CAST(u AS BIGINT) AS u, CAST(v AS BIGINT) AS v FROM (VALUES " + ", ".join(f"({t}, {e[0]}, {e[1]})" for t, es in WORKED.items() for e in es.split()) + ") w(t, u, v))",
 }
 

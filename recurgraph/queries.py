@@ -57,6 +57,7 @@ def joined(c) -> F.Column:
 for _n, _f in w.WORKLOADS.items():
     add(f"edges_{_n}", _f, f"SELECT t, u, v FROM {ora.EDGES[_n]}")
 add("edges_supplier_month", w.supplier_month, f"SELECT t, u, v FROM {ora.EDGES['supplier_month']}")
+add("edges_token_turn", w.token_turn, f"SELECT t, u, v FROM {ora.EDGES['token_turn']}")
 add("edges_worked", lambda s, d: w.worked(s), f"SELECT t, u, v FROM {ora.EDGES['worked']}")
 
 

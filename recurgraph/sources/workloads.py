@@ -95,6 +95,17 @@ def customer_supplier_month(spark: SparkSession, d: str) -> DataFrame:
     return li.join(o, li["l_orderkey"] == o["o_orderkey"]).select("t", F.least(a, b).alias("u"), F.greatest(a, b).alias("v")).distinct()
 
 
+def token_turn(spark: SparkSession, d: str) -> DataFrame:
+    """Neighbouring tokens of conversation turns, by turn; a token is the number of its
+    md5's first 32 bits."""
+    c = load(spark, d, "conversations", "turn", "text").where("turn is not null and text is not null")
+    words = F.filter(F.split(F.lower("text"), " "), lambda x: x != "")
+    number = lambda x: F.conv(F.substring(F.md5(x), 1, 8), 16, 10).cast("long")
+    at = c.select((F.col("turn") + 1).cast("int").alias("t"), F.transform(words, number).alias("w"))
+    pairs = at.select("t", F.explode(F.arrays_zip(F.slice("w", 1, F.greatest(F.lit(0), F.size("w") - 1)).alias("a"), F.slice("w", 2, F.size("w")).alias("b"))).alias("p"))
+    return pairs.where("p.a != p.b").select("t", F.least("p.a", "p.b").alias("u"), F.greatest("p.a", "p.b").alias("v")).distinct()
+
+
 #: Planted communities: members and timestamps (fixed values).
 PLANTED = {
     "A": (list(range(0, 6)), [t for t in range(71, 141) if t % 7 == 2]),

@@ -48,6 +48,28 @@ def distinct_events(events: DataFrame, late: str = "2 hours") -> DataFrame:
     return timed(events).withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
 
 
+def followed_events(left: DataFrame, right: DataFrame, within: str = "10 minutes", late: str = "2 hours") -> DataFrame:
+    """(user_id, first_id, then_id): events of two streams by one user, the second within a time.
+
+    Both sides carry a watermark and the condition bounds event time, so state is dropped
+    once no partner can come.
+    """
+    a = timed(left).where("user_id is not null").select(F.col("user_id"), F.col("event_id").alias("first_id"), F.col("ts").alias("ts1")).withWatermark("ts1", late)
+    b = timed(right).where("user_id is not null").select(F.col("user_id").alias("u2"), F.col("event_id").alias("then_id"), F.col("ts").alias("ts2")).withWatermark("ts2", late)
+    on = (F.col("user_id") == F.col("u2")) & (F.col("ts2") > F.col("ts1")) & (F.col("ts2") <= F.col("ts1") + F.expr(f"interval {within}"))
+    return a.join(b, on).select("user_id", "first_id", "then_id")
+
+
+def with_segments(events: DataFrame, customers: DataFrame) -> DataFrame:
+    """Events of a stream with a column of a static table, joined by user."""
+    return events.join(customers.select(F.col("c_custkey").alias("user_id"), "c_mktsegment"), "user_id", "left")
+
+
+def late_events(batch: DataFrame, closed_before) -> DataFrame:
+    """(event_type, late): rows of a micro-batch that came after their snapshot was closed."""
+    return timed(batch).where(F.col("ts") < F.lit(closed_before)).groupBy("event_type").agg(F.count(F.lit(1)).alias("late"))
+
+
 def growing_series(edges: DataFrame, keep: int = 400) -> DataFrame:
     """(u, v, series): for each pair its active snapshots so far, emitted as they grow.
 

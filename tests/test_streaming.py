@@ -66,3 +66,20 @@ def test_closed_snapshots_extend_the_index(spark, tmp_path):
     got = spark.read.parquet(str(tmp_path / "i")).select("u", "k", "ts", "te")
     assert sorted(map(tuple, got.collect())) == sorted(map(tuple, build_pair_index(worked).collect()))
     assert spark.read.parquet(str(tmp_path / "e")).count() == worked.count()
+
+
+def test_joined_streams_equal_batch(spark, events, stream, tmp_path):
+    from pyspark.sql import functions as F
+
+    kinds = [r[0] for r in events.select("event_type").distinct().orderBy("event_type").limit(2).collect()]
+    two = lambda df: [df.where(F.col("event_type") == k) for k in kinds]
+    got = drain(st.followed_events(*two(stream), "6 hours", "40 days"), "followed", "append", tmp_path)
+    want = st.followed_events(*two(events), "6 hours")
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect())) and want.count() > 0
+
+
+def test_static_join_and_late_rows(spark, events, small):
+    c = spark.read.parquet(f"{small}/customer.parquet")
+    assert st.with_segments(events, c).count() == events.count()
+    late = sum(r.late for r in st.late_events(events, "2024-01-05").collect())
+    assert late == events.where("ts < '2024-01-05'").count() > 0
