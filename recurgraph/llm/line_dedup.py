@@ -84,15 +84,26 @@ def _sweep(batches):
         later = doc != own
         kind = np.where(later, 0, 1)
         keep = later | first
-        yield _decisions(h[keep], g[keep], doc[keep], at[keep], kind[keep])
+        yield _decisions(h[keep], g[keep], doc[keep], at[keep], kind[keep], own[keep])
         key, owner = (int(h[-1]), int(g[-1])), int(own[-1])
     if key is not None:
         ends = [head, (*key, owner)]
-        yield _decisions([e[0] for e in ends], [e[1] for e in ends], [e[2] for e in ends], [-1, -1], [2, 2])
+        yield _decisions([e[0] for e in ends], [e[1] for e in ends], [e[2] for e in ends], [-1, -1], [2, 2], [e[2] for e in ends])
 
 
-def _decisions(h, g, doc, at, kind):
-    return pa.RecordBatch.from_arrays([pa.array(h, pa.int64()), pa.array(g, pa.int64()), pa.array(doc, pa.int64()), pa.array(at, pa.int32()), pa.array(kind, pa.int32())], names=["h", "g", "doc", "at", "kind"])
+def _decisions(h, g, doc, at, kind, own):
+    return pa.RecordBatch.from_arrays([pa.array(h, pa.int64()), pa.array(g, pa.int64()), pa.array(doc, pa.int64()), pa.array(at, pa.int32()), pa.array(kind, pa.int32()), pa.array(own, pa.int64())], names=["h", "g", "doc", "at", "kind", "own"])
+
+
+def later_occurrences(posted: DataFrame) -> DataFrame:
+    """(doc, at, keeper) of the rows of ``posted(h, g, doc, at)`` whose key a smaller
+    document holds too; ``keeper`` is the smallest that does."""
+    n = width(posted.sparkSession)
+    ordered = posted.repartitionByRange(n, "h", "g", "doc").sortWithinPartitions("h", "g", "doc", "at")
+    found = cut(ordered.mapInArrow(_sweep, "h long, g long, doc long, at int, kind int, own long"))
+    border = F.broadcast(found.where("kind = 2").groupBy("h", "g").agg(F.min("doc").alias("least")))  # two rows per partition at most
+    open_ = found.where("kind = 1").join(border, ["h", "g"]).where("doc > least").select("doc", "at", F.col("least").alias("keeper"))
+    return found.where("kind = 0").join(border, ["h", "g"], "left").select("doc", "at", F.least("own", "least").alias("keeper")).union(open_)
 
 
 def dropped_lines(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
@@ -101,13 +112,8 @@ def dropped_lines(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
     The lines of the smallest document stay, repeats in it included.  Ids must tell
     rows apart; rows that share an id count as one document.
     """
-    n = width(docs.sparkSession)
     post = docs.select("doc_id", "text").where("doc_id is not null").mapInArrow(_post_lines(min_chars), "h long, g long, doc long, at int")
-    ordered = post.repartitionByRange(n, "h", "g", "doc").sortWithinPartitions("h", "g", "doc", "at")
-    found = cut(ordered.mapInArrow(_sweep, "h long, g long, doc long, at int, kind int"))
-    border = found.where("kind = 2").groupBy("h", "g").agg(F.min("doc").alias("least"))  # two rows per partition at most
-    open_ = found.where("kind = 1").join(F.broadcast(border), ["h", "g"]).where("doc > least")
-    return found.where("kind = 0").select("doc", "at").union(open_.select("doc", "at"))
+    return later_occurrences(post).select("doc", "at")
 
 
 def _pack(at: list[int]) -> bytes:

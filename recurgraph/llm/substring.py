@@ -1,11 +1,14 @@
 """Repeated passages: MinHash banding of paragraphs, exact verification, components.
 
-A paragraph is a line, or a part of a line between sentence ends that its own words
-choose, so that a passage is cut alike wherever it stands.  Equal shingle sets are one
-class, known by the set's 64-bit hash.  Bands are tuned for recall: at similarity 0.75 a
+A paragraph is a line.  Equal shingle sets are one class, known by the set's 64-bit hash.  Bands are tuned for recall: at similarity 0.75 a
 pair shares one of 8 bands of 3 rows with probability 0.987, at 0.85 with 0.9997.
 Colliding classes are compared on whole shingle sets, and components of what is confirmed
 name one document that keeps the passage.
+
+A passage may also stand inside a longer paragraph.  Runs of 25 words whose own hash
+chooses them (one in eight) are posted by that hash; those that a smaller document holds
+too are repeats, found by one ordered sweep.  A passage of over 50 words has 27 such runs
+or more, so it goes unseen with a probability of 0.03 at most.
 """
 
 from __future__ import annotations
@@ -16,6 +19,7 @@ from pyspark.sql import functions as F
 
 from recurgraph.llm.common import fresh, raw, rows
 from recurgraph.llm.components import connected_components
+from recurgraph.llm.line_dedup import later_occurrences
 from recurgraph.llm.minhash import CHUNK_SHINGLES, MAX_LIST, PERCENT, WORDS, WordHashes, _coordinates, _mix, _sweep, compare_clusters, verify_pairs
 from recurgraph.runtime import cut, width
 
@@ -24,21 +28,11 @@ BANDS, ROWS = 8, 3
 LEAST_WORDS = 8
 #: Touching repeated paragraphs are one passage; shorter passages stay.
 PASSAGE_WORDS = 25
-#: A sentence end cuts a line when its last words' hash is a multiple of this.
-EVERY = 2
-
-
-class SentenceHashes(WordHashes):
-    """Word hashes whose lowest bit says that the word ends a sentence."""
-
-    def __missing__(self, word: bytes) -> int:
-        import xxhash
+#: Words of a run that is looked for inside paragraphs, and one in so many is posted.
+RUN, EVERY = 25, 8
 
-        h = self[word] = xxhash.xxh3_64_intdigest(word) & ~1 | word.endswith((b".", b"!", b"?"))
-        return h
 
-
-_HASHES = SentenceHashes()  # one per worker process, kept between tasks
+_HASHES = WordHashes()  # one per worker process, kept between tasks
 
 
 class Paragraphs:
@@ -48,7 +42,7 @@ class Paragraphs:
     shingles are ``shingles[start : start + count]``, the distinct ones marked by ``new``.
     """
 
-    def __init__(self, texts, hashes: SentenceHashes, words: int = WORDS):
+    def __init__(self, texts, hashes: WordHashes, words: int = WORDS):
         import numpy as np
 
         every, lines, per_text = [], [], []
@@ -63,13 +57,7 @@ class Paragraphs:
         del every
         hashes.trim(600_000)
         n = len(h)
-        before = np.roll(h, 1)
-        stop = ((h & np.uint64(1)) == 1) & (((h >> np.uint64(5)) ^ (before >> np.uint64(7))) % np.uint64(EVERY) == 0)
-        ends = np.cumsum(lines)
-        if n:
-            stop[np.concatenate([[0], ends[:-1]])] = False  # a line's first word has no word before it
-            stop[ends - 1] = True
-        hi = np.flatnonzero(stop) + 1
+        hi = np.cumsum(lines, dtype="int64")
         lo = np.concatenate([[0], hi[:-1]]) if n else hi
         keep = hi - lo >= LEAST_WORDS
         lo, hi = lo[keep], hi[keep]
@@ -108,6 +96,38 @@ class Paragraphs:
         return _mix((a ^ b) + n.astype("uint64")).view("int64"), n
 
 
+def _anchors(batches):
+    """(h, g, doc, at): runs of words that their hash chooses, by two hashes."""
+    import numpy as np
+
+    for ids, texts in rows(batches, 300):
+        every, per_text = [], []
+        for text in texts:
+            w = raw(text).lower().split()
+            every += w
+            per_text.append(len(w))
+        h = np.fromiter(map(_HASHES.__getitem__, every), "uint64", len(every))
+        del every
+        _HASHES.trim(600_000)
+        out: tuple[list, ...] = ([], [], [], [])
+        if len(h) >= RUN:
+            keys = []
+            for factor in (0xD6E8FEB86659FD93, 0xA0761D6478BD642F):
+                total = np.zeros(len(h) - RUN + 1, "uint64")
+                for i in range(RUN):
+                    total = total * np.uint64(factor) + h[i : i + len(total)]
+                keys.append(_mix(total))
+            end = np.cumsum(per_text)
+            at = np.flatnonzero(keys[0] % np.uint64(EVERY) == 0)
+            row = np.searchsorted(end, at, "right")
+            inside = at + RUN <= end[row]
+            at, row = at[inside], row[inside]
+            first = at - (end[row] - np.array(per_text)[row])
+            out = (keys[0][at].view("int64"), keys[1][at].view("int64"), np.array(ids, "int64")[row], first)
+        types = (pa.int64(), pa.int64(), pa.int64(), pa.int32())
+        yield pa.RecordBatch.from_arrays([pa.array(o, t) for o, t in zip(out, types, strict=True)], names=["h", "g", "doc", "at"])
+
+
 def _listed(batches):
     import numpy as np
 
@@ -185,18 +205,24 @@ def repeated_paragraphs(docs: DataFrame, percent: int = PERCENT, bands: int = BA
 
 
 def repeated_passages(docs: DataFrame, least: int = PASSAGE_WORDS, **options) -> DataFrame:
-    """(doc_id, first_word, n_words, kept_doc_id, n_paragraphs): passages to remove.
+    """(doc_id, first_word, n_words, kept_doc_id, kept_doc_ids, n_parts): passages to remove.
 
-    A passage is a run of touching paragraphs that another, smaller document keeps, of
-    at least ``least`` words.  Texts without words, and repeats inside one document only,
+    A passage is a run of touching paragraphs, and runs inside them, that smaller
+    documents keep (``kept_doc_ids``; most of its parts by ``kept_doc_id``), of at least
+    ``least`` words.  Texts without words, and repeats inside one document only,
     have none.  Rows that share an id count as one document.
     """
-    gone = repeated_paragraphs(docs, **options).where("doc != keeper")
-    order = Window.partitionBy("doc").orderBy("first")
-    starts = F.coalesce((F.col("first") > F.lag(F.col("first") + F.col("words")).over(order)).cast("int"), F.lit(0))
-    runs = gone.withColumn("_new", starts).withColumn("_run", F.sum("_new").over(order))
-    spans = runs.groupBy("doc", "_run").agg(F.min("first").alias("first_word"), F.sum("words").alias("n_words"), F.min("keeper").alias("kept_doc_id"), F.count(F.lit(1)).alias("n_paragraphs"))
-    return spans.where(F.col("n_words") >= least).select(F.col("doc").alias("doc_id"), F.col("first_word").cast("long").alias("first_word"), F.col("n_words").cast("long").alias("n_words"), "kept_doc_id", "n_paragraphs")
+    texts = docs.select("doc_id", "text").where("doc_id is not null and text is not null")
+    inside = later_occurrences(texts.mapInArrow(_anchors, "h long, g long, doc long, at int"))
+    gone = repeated_paragraphs(docs, **options).where("doc != keeper").select("doc", "first", (F.col("first") + F.col("words")).alias("stop"), "keeper")
+    gone = gone.union(inside.select("doc", "at", F.col("at") + RUN, "keeper"))
+    order = Window.partitionBy("doc").orderBy("first", "stop")
+    reached = F.max("stop").over(order.rowsBetween(Window.unboundedPreceding, -1))
+    runs = gone.withColumn("_new", F.coalesce((F.col("first") > reached).cast("int"), F.lit(0)))
+    runs = runs.withColumn("_run", F.sum("_new").over(order.rowsBetween(Window.unboundedPreceding, 0)))
+    spans = runs.groupBy("doc", "_run").agg(F.min("first").alias("first_word"), F.max("stop").alias("stop"), F.mode("keeper", True).alias("kept_doc_id"), F.array_sort(F.collect_set("keeper")).alias("kept_doc_ids"), F.count(F.lit(1)).alias("n_parts"))
+    spans = spans.select(F.col("doc").alias("doc_id"), F.col("first_word").cast("long").alias("first_word"), (F.col("stop") - F.col("first_word")).cast("long").alias("n_words"), "kept_doc_id", "kept_doc_ids", "n_parts")
+    return spans.where(F.col("n_words") >= least)
 
 
 def without_passages(docs: DataFrame, **options) -> DataFrame:
