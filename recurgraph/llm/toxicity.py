@@ -24,7 +24,7 @@ FOLDS, HELD_OUT = 3, 1
 #: Bounds: labelled examples, and terms of the index.
 MOST_EXAMPLES, MOST_TERMS = 10_000, 2_000
 #: A term needs this many examples, and this many deviations above the average toxic share.
-LEAST_EXAMPLES, DEVIATIONS = 8, 8.0
+LEAST_EXAMPLES, DEVIATIONS = 6, 6.0
 NEIGHBOURS, BLOCK = 15, 64
 #: Lengths in bytes of the word beginnings that are terms too; one example in so many calibrates.
 BEGINNINGS, CALIBRATES = range(4, 10), 3
@@ -104,23 +104,28 @@ def weighted(counts: dict[int, int], idf: list[float]) -> dict[int, float]:
     return {t: w / norm for t, w in v.items()} if norm else {}
 
 
+def mass(counts: dict[int, int], idf: list[float]) -> float:
+    """How much of the index's terms a text holds: the logarithm of their weights' sum."""
+    return math.log1p(sum(c * idf[t] for t, c in counts.items()))
+
+
 def votes(near: list[tuple[float, int]], toxic: list[int]) -> tuple[float, float]:
     """Cosine-weighted votes for and against."""
     for_ = sum(c * toxic[i] for c, i in near)
     return for_, sum(c for c, _ in near) - for_
 
 
-def calibrate(votes_: list[tuple[float, float]], toxic: list[int], rounds: int = 30) -> list[float]:
-    """Logistic coefficients (intercept, for, against) by Newton steps with a weak ridge."""
+def calibrate(votes_: list[tuple[float, float, float]], toxic: list[int], rounds: int = 30) -> list[float]:
+    """Logistic coefficients (intercept, for, against, mass) by Newton steps with a weak ridge."""
     import numpy as np
 
-    x = np.array([(1.0, a, b) for a, b in votes_]).reshape(-1, 3)
-    y, w = np.array(toxic, float), np.array([-2.0, 1.0, -1.0])
+    x = np.array([(1.0, *v) for v in votes_]).reshape(-1, 4)
+    y, w = np.array(toxic, float), np.array([-2.0, 1.0, -1.0, 0.0])
     start = w.copy()
     for _ in range(rounds):
         p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
         grad = x.T @ (y - p) - 0.1 * (w - start)
-        step = np.linalg.solve((x * (p * (1 - p))[:, None]).T @ x + 0.1 * np.eye(3), grad)
+        step = np.linalg.solve((x * (p * (1 - p))[:, None]).T @ x + 0.1 * np.eye(4), grad)
         w = w + np.clip(step, -2, 2)
         if np.abs(step).max() < 1e-9:
             break
@@ -169,17 +174,19 @@ def toxicity_scores(docs: DataFrame, labels: DataFrame, folds: int = FOLDS, held
     indexed, tests = [r for r in known if not r["test"]], [r for r in known if r["test"]]
     toxic, ids, vectors = [r["toxic"] for r in indexed], [r["doc_id"] for r in indexed], [unit(r) for r in indexed]
     place, tried = {d: i for i, d in enumerate(ids)}, BlockMaxIndex(vectors, len(idf))
-    fit = calibrate([votes(tried.nearest(unit(r), NEIGHBOURS), toxic) if r["terms"] else (0.0, 0.0) for r in tests], [r["toxic"] for r in tests])
+    held = lambda r: mass(dict(zip(r["terms"], r["counts"], strict=True)), idf)
+    fit = calibrate([(*votes(tried.nearest(unit(r), NEIGHBOURS), toxic), held(r)) if r["terms"] else (0.0, 0.0, 0.0) for r in tests], [r["toxic"] for r in tests])
 
     def score(batches):
         index = BlockMaxIndex(vectors, len(idf))
         for doc, terms, counts in rows(batches):
             scores, evidence = [], []
             for d, t, c in zip(doc, terms, counts, strict=True):
-                near = index.nearest(weighted(dict(zip(t, c, strict=True)), idf), NEIGHBOURS + 1) if t else []
+                have = dict(zip(t, c, strict=True))
+                near = index.nearest(weighted(have, idf), NEIGHBOURS + 1) if t else []
                 near = [x for x in near if x[1] != place.get(d)][:NEIGHBOURS]
                 yes, no = votes(near, toxic)
-                scores.append(1 / (1 + math.exp(-max(-30.0, min(30.0, fit[0] + fit[1] * yes + fit[2] * no)))) if n else 0.0)
+                scores.append(1 / (1 + math.exp(-max(-30.0, min(30.0, fit[0] + fit[1] * yes + fit[2] * no + fit[3] * mass(have, idf))))) if n else 0.0)
                 evidence.append([ids[i] for _, i in near])
             yield pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()), pa.array(scores, pa.float64()), pa.array([len(e) for e in evidence], pa.int32()), pa.array(evidence, pa.list_(pa.int64()))], names=["doc_id", "score", "neighbours", "evidence"])
 
