@@ -85,14 +85,16 @@ def _coordinates(k: int):
 
 
 def signature(shingles, salt, factor):
-    """Posting values, one per coordinate: the coordinate mixed with its least hash."""
+    """Posting values, one per coordinate: its least hash, mixed, with the coordinate's
+    number in the lowest 6 bits."""
     import numpy as np
 
     least = None
     for lo in range(0, len(shingles), 8192):
         m = ((shingles[None, lo : lo + 8192] ^ salt) * factor).min(axis=1)
         least = m if least is None else np.minimum(least, m)
-    return _mix(least ^ _mix(np.arange(len(least), dtype="uint64") + np.uint64(1))).view("int64")
+    at = np.arange(len(least), dtype="uint64")
+    return (_mix(least ^ _mix(at + np.uint64(1))) & ~np.uint64(63) | at).view("int64")
 
 
 def document_signatures(docs: DataFrame, words: int = WORDS, k: int = COORDINATES) -> DataFrame:
@@ -349,6 +351,8 @@ def near_duplicate_components(docs: DataFrame, words: int = WORDS, percent: int
     without an id have no result.
     ``kept`` marks the smallest document of each component.
     """
+    if not 0 < matches <= k <= 64:
+        raise ValueError("0 < matches <= k <= 64")
     n = width(docs.sparkSession)
     signed = cut(document_signatures(docs, words, k))
     classes = cut(signed.where("n > 0").groupBy("f1", "f2").agg(F.min("doc").alias("rep")))
@@ -362,8 +366,9 @@ def near_duplicate_components(docs: DataFrame, words: int = WORDS, percent: int
     hx, hy = skipped.toDF("x", "hx"), skipped.toDF("y", "hy")
     counted = counted.join(hx, "x", "left").join(hy, "y", "left").fillna(0, ["hx", "hy"])
     pairs = cut(counted.where((F.col("c") + F.least("hx", "hy") >= matches) & (F.least("hx", "hy") < matches)).select("x", "y"))
-    # documents of skipped lists: clusters of those that meet there
-    theirs = hot.join(crowd, "doc", "left_semi")
+    # documents of skipped lists: clusters of those that meet there; two that share enough
+    # coordinates share one of the first k - matches + 1
+    theirs = hot.where(F.col("val").bitwiseAND(63) <= k - matches).join(crowd, "doc", "left_semi")
     centre = theirs.groupBy("val").agg(F.min("doc").alias("centre"))
     groups = connected_components(theirs.join(centre, "val").select(F.col("doc").alias("a"), F.col("centre").alias("b")).distinct())
     sizes = reps.select("doc", "n")
