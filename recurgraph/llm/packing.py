@@ -50,6 +50,7 @@ class WordIds(dict):
         self.tokenizer = Tokenizer.from_file(name)
         self.tokenizer.encode_special_tokens = True
         vocabulary = self.tokenizer.get_vocab()
+        self.old: dict[bytes, bytes] = {}
         self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
         self.ends[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
 
@@ -80,32 +81,54 @@ class WordIds(dict):
         """A letter and then one mark: the ids are those of the word and those of the mark."""
         return len(w) > 1 and w[-1] in self.MARKS and 97 <= w[-2] <= 122
 
-    def learn(self, words: set[bytes], most: int = 900_000) -> None:
-        """Encode what is new; words that end in a mark are not kept, but their parts are."""
+    def learn(self, words: set[bytes], most: int = 200_000) -> None:
+        """Encode what is new; a word that ends in a mark is put together from its parts.
+
+        Past ``most`` entries the table becomes the old one and a new one starts; words
+        that are asked for again move over, so the frequent ones stay.
+        """
         if len(self) > most:
+            self.old = dict(self)
             self.clear()
         whole = set()
-        for w in [w for w in words if w not in self]:
+        for w in words:
             if self._parts(w):
                 whole.add(w[:-1])
                 whole.add(w[-1:])
             else:
                 whole.add(w)
         letters, rest = [], []
-        for w in [w for w in whole if w not in self]:
-            plain = w.isalpha() or (not w.isascii() and b"\xed" not in w and w.decode().isalpha() and w.decode().lower().isalpha())
-            (letters if plain else rest).append(w)
+        for w in whole:
+            if w in self:
+                continue
+            if (known := self.old.get(w)) is not None:
+                self[w] = known
+            elif w.isalpha() or (not w.isascii() and b"\xed" not in w and w.decode().isalpha() and w.decode().lower().isalpha()):
+                letters.append(w)
+            else:
+                rest.append(w)
         self._encode_letters(letters)
         self._encode(rest)
 
-    def ids(self, words: list[bytes]) -> bytes:
-        """Ids of learnt words in order."""
-        got = list(map(self.get, words))
-        if None in got:
-            for i, x in enumerate(got):
-                if x is None:
-                    got[i] = self[words[i][:-1]] + self[words[i][-1:]]
-        return b"".join(got)
+    def ids(self, texts: list[list[bytes]]) -> list[bytes]:
+        """Ids of the words of each text, in order."""
+        got = [list(map(self.get, words)) for words in texts]
+        missing: set[bytes] = set()
+        for words, known in zip(texts, got, strict=True):
+            if None in known:
+                missing.update([w for w, x in zip(words, known, strict=True) if x is None])
+        self.learn(missing)
+        out = []
+        for words, known in zip(texts, got, strict=True):
+            if None in known:
+                for i, x in enumerate(known):
+                    if x is None:
+                        w = words[i]
+                        if w not in self:
+                            self[w] = self[w[:-1]] + self[w[-1:]]
+                        known[i] = self[w]
+            out.append(b"".join(known))
+        return out
 
 
 _KNOWN: dict[str, WordIds] = {}
@@ -129,11 +152,10 @@ def token_pieces(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOK
         ids_of = word_ids(tokenizer)
         stop = end.to_bytes(4, "little")
         for ids, texts in rows(batches, 250):
-            words = [raw(t).lower().split() for t in texts]
-            ids_of.learn(set().union(*words))
+            texts_ids = ids_of.ids([raw(t).lower().split() for t in texts])
             out: tuple[list, ...] = ([], [], [], [], [])
-            for doc, w in zip(ids, words, strict=True):
-                data = ids_of.ids(w) + stop
+            for doc, data in zip(ids, texts_ids, strict=True):
+                data += stop
                 for k, lo in enumerate(range(0, len(data), 4 * capacity)):
                     part = data[lo : lo + 4 * capacity]
                     for o, x in zip(out, (doc, k, lo // 4, len(part) // 4, zlib.crc32(part)), strict=True):

@@ -246,8 +246,7 @@ def test_word_ids_equal_whole_text():
     odd = "İstanbul Straße ΣΑΣ, don't can't, 'tis x…, é, naïve, éa á, Å ab12, <|endoftext|> ,.,. a-b 한국어 日本語。 \U0001f642, it’s  x y ﬁne ǅ, ª I'LL, a'' ab​c"
     table = word_ids(TOKENIZER)
     w = raw(odd).lower().split()
-    table.learn(set(w))
-    assert np.frombuffer(table.ids(w), "<u4").tolist() == t.encode(odd, add_special_tokens=False).ids
+    assert np.frombuffer(table.ids([w])[0], "<u4").tolist() == t.encode(odd, add_special_tokens=False).ids
 
 
 def test_plan_places_everything_once():
