@@ -95,11 +95,16 @@ def _decisions(h, g, doc, at, kind, own):
     return pa.RecordBatch.from_arrays([pa.array(h, pa.int64()), pa.array(g, pa.int64()), pa.array(doc, pa.int64()), pa.array(at, pa.int32()), pa.array(kind, pa.int32()), pa.array(own, pa.int64())], names=["h", "g", "doc", "at", "kind", "own"])
 
 
-def later_occurrences(posted: DataFrame) -> DataFrame:
+def later_occurrences(posted: DataFrame, ranges: bool = True) -> DataFrame:
     """(doc, at, keeper) of the rows of ``posted(h, g, doc, at)`` whose key a smaller
-    document holds too; ``keeper`` is the smallest that does."""
+    document holds too; ``keeper`` is the smallest that does.
+
+    Ranges spread a key of very many rows but run what is posted twice, once to sample;
+    without, keys are dealt by hash, for dear postings of which no key has a large share.
+    """
     n = width(posted.sparkSession)
-    ordered = posted.repartitionByRange(n, "h", "g", "doc").sortWithinPartitions("h", "g", "doc", "at")
+    dealt = posted.repartitionByRange(n, "h", "g", "doc") if ranges else posted.repartition(n, "h", "g")
+    ordered = dealt.sortWithinPartitions("h", "g", "doc", "at")
     found = cut(ordered.mapInArrow(_sweep, "h long, g long, doc long, at int, kind int, own long"))
     border = F.broadcast(found.where("kind = 2").groupBy("h", "g").agg(F.min("doc").alias("least")))  # two rows per partition at most
     open_ = found.where("kind = 1").join(border, ["h", "g"]).where("doc > least").select("doc", "at", F.col("least").alias("keeper"))

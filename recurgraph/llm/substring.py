@@ -96,6 +96,65 @@ class Paragraphs:
         return _mix((a ^ b) + n.astype("uint64")).view("int64"), n
 
 
+def rolling(h, n: int, factor: int):
+    """Polynomial hashes of all runs of n values, by doubling."""
+    import numpy as np
+
+    out, have, power = None, 0, h  # hashes of the low bits of n; of runs of 2^i
+    width_, f = 1, np.uint64(factor)
+    grow = f  # factor ** width_
+    while n:
+        if n & 1:
+            if out is None:
+                out, have = power, width_
+            else:
+                m = len(h) - have - width_ + 1
+                out, have = power[:m] * np.uint64(pow(factor, have, 2**64)) + out[width_ : width_ + m], have + width_
+        n >>= 1
+        if n:
+            m = len(h) - 2 * width_ + 1
+            power = power[:m] * grow + power[width_ : width_ + m]
+            width_, grow = 2 * width_, np.uint64(int(grow) ** 2 % 2**64)
+    return out
+
+
+def _listed(bands: int, per: int):
+    """(id, doc, first, words, n, vals): paragraphs with their sets' sizes and band values."""
+    def run(batches):
+        import numpy as np
+
+        salt, factor = _coordinates(bands * per)
+        for ids, texts in rows(batches, 200):
+            p = Paragraphs(texts, _HASHES)
+            if not len(p.count):
+                continue
+            f, n = p.ids()
+            vals = np.empty((len(f), bands), "uint64")
+            for band in range(bands):
+                val = np.full(len(f), band + 1, "uint64")
+                for c in range(band * per, band * per + per):
+                    val = _mix(val * np.uint64(0xD6E8FEB86659FD93) + np.minimum.reduceat((p.shingles ^ salt[c, 0]) * factor[c, 0], p.start))
+                vals[:, band] = val
+            lists = pa.ListArray.from_arrays(pa.array(np.arange(0, bands * len(f) + 1, bands, dtype="int32")), pa.array(vals.ravel().view("int64")))
+            yield pa.RecordBatch.from_arrays([pa.array(f), pa.array(np.array(ids, "int64")[p.row]), pa.array(p.first.astype("int32")), pa.array(p.size.astype("int32")), pa.array(n), lists], names=["id", "doc", "first", "words", "n", "vals"])
+
+    return run
+
+
+def _sets(batches):
+    import numpy as np
+
+    for texts, wanted in rows(batches, 100):
+        p = Paragraphs(texts, _HASHES)
+        if not len(p.count):
+            continue
+        f, n = p.ids()
+        want = [set(w) for w in wanted]
+        keep = [i for i, (x, r) in enumerate(zip(f.tolist(), p.row.tolist(), strict=True)) if x in want[r]]
+        items = [np.unique(p.shingles[p.start[i] : p.start[i] + p.count[i]]).tobytes() for i in keep]
+        yield pa.RecordBatch.from_arrays([pa.array(f[keep]), pa.array(n[keep]), pa.array(items, pa.binary())], names=["doc", "n", "items"])
+
+
 def _anchors(batches):
     """(h, g, doc, at): runs of words that their hash chooses, by two hashes."""
     import numpy as np
@@ -128,51 +187,6 @@ def _anchors(batches):
         yield pa.RecordBatch.from_arrays([pa.array(o, t) for o, t in zip(out, types, strict=True)], names=["h", "g", "doc", "at"])
 
 
-def _listed(batches):
-    import numpy as np
-
-    hashes = _HASHES
-    for ids, texts in rows(batches, 300):
-        p = Paragraphs(texts, hashes)
-        if len(p.count):
-            f, _ = p.ids()
-            yield pa.RecordBatch.from_arrays([pa.array(f), pa.array(np.array(ids, "int64")[p.row]), pa.array(p.first.astype("int32")), pa.array(p.size.astype("int32"))], names=["id", "doc", "first", "words"])
-
-
-def _posted(bands: int, per: int):
-    def post(batches):
-        import numpy as np
-
-        hashes, (salt, factor) = _HASHES, _coordinates(bands * per)
-        for (texts,) in rows(batches, 150):
-            p = Paragraphs(texts, hashes)
-            if not len(p.count):
-                continue
-            f, n = p.ids()
-            for band in range(bands):
-                val = np.full(len(f), band + 1, "uint64")
-                for c in range(band * per, band * per + per):
-                    val = _mix(val * np.uint64(0xD6E8FEB86659FD93) + np.minimum.reduceat((p.shingles ^ salt[c, 0]) * factor[c, 0], p.start))
-                yield pa.RecordBatch.from_arrays([pa.array(val.view("int64")), pa.array(f), pa.array(n)], names=["val", "id", "n"])
-
-    return post
-
-
-def _sets(batches):
-    import numpy as np
-
-    hashes = _HASHES
-    for texts, wanted in rows(batches, 100):
-        p = Paragraphs(texts, hashes)
-        if not len(p.count):
-            continue
-        f, n = p.ids()
-        want = [set(w) for w in wanted]
-        keep = [i for i, (x, r) in enumerate(zip(f.tolist(), p.row.tolist(), strict=True)) if x in want[r]]
-        items = [np.unique(p.shingles[p.start[i] : p.start[i] + p.count[i]]).tobytes() for i in keep]
-        yield pa.RecordBatch.from_arrays([pa.array(f[keep]), pa.array(n[keep]), pa.array(items, pa.binary())], names=["doc", "n", "items"])
-
-
 def repeated_paragraphs(docs: DataFrame, percent: int = PERCENT, bands: int = BANDS, per: int = ROWS, max_list: int = MAX_LIST, chunk: int = CHUNK_SHINGLES) -> DataFrame:
     """(doc, first, words, component, keeper): paragraphs similar to one of another document.
 
@@ -180,8 +194,8 @@ def repeated_paragraphs(docs: DataFrame, percent: int = PERCENT, bands: int = BA
     """
     n = width(docs.sparkSession)
     texts = docs.select("doc_id", "text").where("doc_id is not null and text is not null")
-    listed = cut(texts.mapInArrow(_listed, "id long, doc long, first int, words int"))
-    post = texts.select("text").mapInArrow(_posted(bands, per), "val long, id long, n long")
+    listed = cut(texts.mapInArrow(_listed(bands, per), "id long, doc long, first int, words int, n long, vals array<long>"))
+    post = listed.select(F.explode("vals").alias("val"), "id", "n")
     met = cut(post.repartitionByRange(n, "val", "id").sortWithinPartitions("val", "id").mapInArrow(_sweep(percent, max_list), "hot boolean, x long, y long").distinct())
     pairs = met.where("not hot").select("x", "y")
     # skipped lists: what meets there is compared in clusters; a list of one has nothing to compare
@@ -213,7 +227,7 @@ def repeated_passages(docs: DataFrame, least: int = PASSAGE_WORDS, **options) ->
     have none.  Rows that share an id count as one document.
     """
     texts = docs.select("doc_id", "text").where("doc_id is not null and text is not null")
-    inside = later_occurrences(texts.mapInArrow(_anchors, "h long, g long, doc long, at int"))
+    inside = later_occurrences(texts.mapInArrow(_anchors, "h long, g long, doc long, at int"), ranges=False)
     gone = repeated_paragraphs(docs, **options).where("doc != keeper").select("doc", "first", (F.col("first") + F.col("words")).alias("stop"), "keeper")
     gone = gone.union(inside.select("doc", "at", F.col("at") + RUN, "keeper"))
     order = Window.partitionBy("doc").orderBy("first", "stop")
