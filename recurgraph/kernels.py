@@ -6,6 +6,7 @@ bit counts.  Nothing here knows about Spark.
 
 from __future__ import annotations
 
+import heapq
 import math
 from collections.abc import Iterator
 from itertools import combinations
@@ -314,22 +315,40 @@ class Search:
         alive = self.g.everything
         cores = dict(self.cores)
         deferred: dict[Times, set[int]] = {}
-        while self.q is not None and alive >> self.q & 1 and not self.over_budget():
-            lists = self.presence(alive, cores)
-            if self.q not in lists:
-                break
-            shortest = min(lists.items(), key=lambda x: (len(x[1]), x[1], x[0]))
-            ts = shortest[1]
-            group = [i for i, x in lists.items() if x == ts] if batch else [shortest[0]]
-            mask = sum(1 << i for i in group)
+        lists = self.presence(alive, cores) if self.q is not None else {}
+        same: dict[Times, set[int]] = {}
+        for i, x in lists.items():
+            same.setdefault(x, set()).add(i)
+        heap = [(len(x), x, i) for i, x in lists.items()]
+        heapq.heapify(heap)
+        while heap and self.q in lists and not self.over_budget():
+            _, ts, i = heapq.heappop(heap)
+            if lists.get(i) != ts:  # its list has changed since
+                continue
+            group = sorted(same[ts]) if batch else [i]
+            mask = sum(1 << x for x in group)
             hopeless = len(ts) < 2 or self.bound(ts) < self.best - 1e-12 or (self.first_only and self.bound(ts) <= self.best + 1e-12)
             if not hopeless and self.jump and len(ts) > tau:
                 self._examine_closed(ts, mask, alive, cores)
             elif not hopeless:
                 self._examine(ts, mask, alive, cores, deferred, tau)
             alive &= ~mask
+            for x in group:
+                same[ts].discard(x)
+                del lists[x]
             for t in ts:
-                cores[t] = self.joint(cores.get(t, 0) & alive, (t,))
+                was = cores.get(t, 0)
+                cores[t] = self.joint(was & alive, (t,))
+                for x in bits(was & ~cores[t] & alive):
+                    old = lists[x]
+                    same[old].discard(x)
+                    new = tuple(y for y in old if y != t)
+                    if new:
+                        lists[x] = new
+                        same.setdefault(new, set()).add(x)
+                        heapq.heappush(heap, (len(new), new, x))
+                    else:
+                        del lists[x]
 
     def _examine(self, ts: Times, mask: int, alive: int, cores: dict[int, int], deferred: dict[Times, set[int]], tau: int) -> None:
         memo: dict[tuple[int, int], bool] = {}
