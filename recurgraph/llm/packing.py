@@ -23,6 +23,8 @@ from recurgraph.runtime import cut
 
 CAPACITY, END = 4096, 1
 TOKENIZER = "word_bpe_49k.json"
+#: Encoded words that a worker keeps, at about 30 bytes each.
+MOST_WORDS = 2_500_000
 
 
 class WordIds(dict):
@@ -50,7 +52,8 @@ class WordIds(dict):
         self.tokenizer = Tokenizer.from_file(name)
         self.tokenizer.encode_special_tokens = True
         vocabulary = self.tokenizer.get_vocab()
-        self.old: dict[bytes, bytes] = {}
+        self.fresh: list[tuple[int, bytes]] = []
+        self._forget()
         self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
         self.ends[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
 
@@ -81,14 +84,40 @@ class WordIds(dict):
         """A letter and then one mark: the ids are those of the word and those of the mark."""
         return len(w) > 1 and w[-1] in self.MARKS and 97 <= w[-2] <= 122
 
-    def learn(self, words: set[bytes], most: int = 200_000) -> None:
+    def _keep(self) -> None:
+        """Move what was encoded lately into the sorted arrays of the store."""
+        import numpy as np
+
+        if not self.fresh:
+            return
+        if len(self.keys) > MOST_WORDS:
+            self._forget()
+        h = np.fromiter((k for k, _ in self.fresh), "uint64", len(self.fresh))
+        n = np.fromiter((len(x) for _, x in self.fresh), "int64", len(self.fresh))
+        at = len(self.data) + np.cumsum(n) - n
+        self.data += b"".join(x for _, x in self.fresh)
+        self.fresh = []
+        keys = np.concatenate([self.keys, h])
+        order = np.argsort(keys, kind="stable")
+        self.keys = keys[order]
+        self.start, self.size = np.concatenate([self.start, at])[order], np.concatenate([self.size, n])[order]
+
+    def _forget(self) -> None:
+        import numpy as np
+
+        self.keys, self.start, self.size, self.data = np.empty(0, "uint64"), np.empty(0, "int64"), np.empty(0, "int64"), bytearray()
+
+    def learn(self, words: set[bytes], most: int = 150_000) -> None:
         """Encode what is new; a word that ends in a mark is put together from its parts.
 
-        Past ``most`` entries the table becomes the old one and a new one starts; words
-        that are asked for again move over, so the frequent ones stay.
+        The table holds the words of late; all encoded words are kept by hash in sorted
+        arrays, at a quarter of the memory, from where they come back.
         """
+        import numpy as np
+        import xxhash
+
         if len(self) > most:
-            self.old = dict(self)
+            self._keep()
             self.clear()
         whole = set()
         for w in words:
@@ -97,18 +126,27 @@ class WordIds(dict):
                 whole.add(w[-1:])
             else:
                 whole.add(w)
+        asked = [w for w in whole if w not in self]
+        if not asked:
+            return
+        h = np.fromiter(map(xxhash.xxh3_64_intdigest, asked), "uint64", len(asked))
+        hit = np.zeros(len(asked), bool)
+        if len(self.keys):
+            i = np.minimum(np.searchsorted(self.keys, h), len(self.keys) - 1)
+            hit = self.keys[i] == h
+            data = self.data
+            for j, lo, n in zip(np.flatnonzero(hit).tolist(), self.start[i[hit]].tolist(), self.size[i[hit]].tolist(), strict=True):
+                self[asked[j]] = bytes(data[lo : lo + n])
+        new = [(asked[j], k) for j, k in zip(np.flatnonzero(~hit).tolist(), h[~hit].tolist(), strict=True)]
         letters, rest = [], []
-        for w in whole:
-            if w in self:
-                continue
-            if (known := self.old.get(w)) is not None:
-                self[w] = known
-            elif w.isalpha() or (not w.isascii() and b"\xed" not in w and w.decode().isalpha() and w.decode().lower().isalpha()):
-                letters.append(w)
-            else:
-                rest.append(w)
+        for w, _ in new:
+            plain = w.isalpha() or (not w.isascii() and b"\xed" not in w and w.decode().isalpha() and w.decode().lower().isalpha())
+            (letters if plain else rest).append(w)
         self._encode_letters(letters)
         self._encode(rest)
+        self.fresh += [(k, self[w]) for w, k in new]
+        if len(self.fresh) > 60_000:
+            self._keep()
 
     def ids(self, texts: list[list[bytes]]) -> list[bytes]:
         """Ids of the words of each text, in order."""
