@@ -134,7 +134,6 @@ def x9_index(spark: SparkSession, d: str, names=("nation_week", "user_day", "par
     parts = []
     for name in names:
         e = _graph(spark, d, name)
-        e = cut(w.sample_times(e, 25, w.LENGTH[name])) if name == "nation_week" else e
         plain = cut(build_pair_index(e))
         parts.append(_labelled(index_stats(plain, cut(compress_pair_index(plain))), workload=name))
     return _union(parts)

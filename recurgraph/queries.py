@@ -194,29 +194,27 @@ def period_accuracy(spark: SparkSession, d: str) -> DataFrame:
 
 # joint cores
 
-_PAIR_CANDS = "SELECT ta * 1000 + tb AS cand, 2 AS n, 6 AS k, UNNEST([ta, tb]) AS t FROM (SELECT a.t AS ta, b.t AS tb FROM (SELECT DISTINCT t FROM {c} WHERE u = 3) a JOIN (SELECT DISTINCT t FROM {c} WHERE u = 3) b ON a.t < b.t)".format(c=ora.core("nation_week", 6, "t <= 60"))
-_LEVEL2 = f"""WITH j AS (SELECT * FROM {ora.joint('nation_week', _PAIR_CANDS, where='t <= 60')}) SELECT CAST(cand // 1000 AS VARCHAR) || ',' || CAST(cand % 1000 AS VARCHAR) AS ts, {ora.text('u', 'u')} AS members FROM j GROUP BY cand HAVING bool_or(u = 3)"""
-_TRIPLE_CANDS = "SELECT ta * 1000000 + tb * 1000 + tc AS cand, 3 AS n, 6 AS k, UNNEST([ta, tb, tc]) AS t FROM (SELECT a.t AS ta, b.t AS tb, c.t AS tc FROM (SELECT DISTINCT t FROM {c} WHERE u = 3) a JOIN (SELECT DISTINCT t FROM {c} WHERE u = 3) b ON a.t < b.t JOIN (SELECT DISTINCT t FROM {c} WHERE u = 3) c ON b.t < c.t)".format(c=ora.core("nation_week", 6, "t <= 60"))
-_LEVEL3 = f"""WITH j AS (SELECT * FROM {ora.joint('nation_week', _TRIPLE_CANDS, where='t <= 60')}) SELECT CAST(cand // 1000000 AS VARCHAR) || ',' || CAST(cand // 1000 % 1000 AS VARCHAR) || ',' || CAST(cand % 1000 AS VARCHAR) AS ts, {ora.text('u', 'u')} AS members FROM j GROUP BY cand HAVING bool_or(u = 3)"""
+_PAIR_CANDS = "SELECT ta * 1000 + tb AS cand, 2 AS n, 6 AS k, UNNEST([ta, tb]) AS t FROM (SELECT a.t AS ta, b.t AS tb FROM (SELECT DISTINCT t FROM {c} WHERE u = 3) a JOIN (SELECT DISTINCT t FROM {c} WHERE u = 3) b ON a.t < b.t)".format(c=ora.core("nation_week", 6))
+_LEVEL2 = f"""WITH j AS (SELECT * FROM {ora.joint('nation_week', _PAIR_CANDS)}) SELECT CAST(cand // 1000 AS VARCHAR) || ',' || CAST(cand % 1000 AS VARCHAR) AS ts, {ora.text('u', 'u')} AS members FROM j GROUP BY cand HAVING bool_or(u = 3)"""
 
 
-def _first_weeks(spark: SparkSession, d: str) -> DataFrame:
-    return cut(w.nation_week(spark, d).where("t <= 60"))
+def _weeks(spark: SparkSession, d: str) -> DataFrame:
+    return cut(w.nation_week(spark, d))
 
 
 def _listed(df: DataFrame) -> DataFrame:
     return df.select(joined("ts").alias("ts"), joined("members").alias("members"))
 
 
-add("time_level2", lambda s, d: _listed(se.seed_pairs(_first_weeks(s, d), _asked(s, (3, 6)), 6)), _LEVEL2)
-add("time_level2_indexed", lambda s, d: _listed(se.seed_pairs(e := _first_weeks(s, d), _asked(s, (3, 6)), 6, index=cut(pi.build_pair_index(e)))), _LEVEL2)
-add("time_level3", lambda s, d: _listed(se.grow_level(e := _first_weeks(s, d), se.seed_pairs(e, _asked(s, (3, 6)), 6), 6)), _LEVEL3)
+add("time_level2", lambda s, d: _listed(se.seed_pairs(_weeks(s, d), _asked(s, (3, 6)), 6)), _LEVEL2)
+add("time_level2_indexed", lambda s, d: _listed(se.seed_pairs(e := _weeks(s, d), _asked(s, (3, 6)), 6, index=cut(pi.build_pair_index(e)))), _LEVEL2)
+add("time_level3", lambda s, d: _listed(se.grow_level(e := _weeks(s, d), se.seed_pairs(e, _asked(s, (3, 6)), 6), 6)))  # no SQL: millions of triples
 
 
 @named("SELECT CAST(0 AS BIGINT) AS violations")
 def monotone_violations(spark: SparkSession, d: str) -> DataFrame:
     """More timestamps never give a vertex outside the smaller set's joint core."""
-    e = _first_weeks(spark, d)
+    e = _weeks(spark, d)
     two = se.seed_pairs(e, _asked(spark, (3, 6)), 6)
     both = two.union(se.grow_level(e, two, 6)).select("q", "ts", "members").withColumn("cand_id", F.array_join("ts", ","))
     return cs.monotone_violations(both).agg(F.count(F.lit(1)).alias("violations"))
@@ -265,9 +263,9 @@ add("planted_emergent", _planted_search("ib_vertex", "emergent"))
 @named()
 def agreement(spark: SparkSession, d: str) -> DataFrame:
     """Share of queries for which methods find one best score."""
-    e = cut(w.nation_week(spark, d).where("t <= 120"))
+    e = _weeks(spark, d)
     q = w.sample_queries(e, 7, 6)
-    return ql.agreement({m: cut(se.search(e, q, 120, m, eps=0.2, detector="spectral")) for m in ("time", "i_time", "ib_vertex", "closed")})
+    return ql.agreement({m: cut(se.search(e, q, w.LENGTH["nation_week"], m, eps=0.2, detector="spectral")) for m in ("time", "i_time", "ib_vertex", "closed")})
 
 
 # pair-core index
@@ -280,16 +278,14 @@ def _index_sql(name: str, where: str, top: int) -> str:
     return f"(SELECT u, CAST(max(cand // 1000000) AS INTEGER) AS k, CAST(cand // 1000 % 1000 AS INTEGER) AS ts, CAST(cand % 1000 AS INTEGER) AS te FROM {ora.joint(name, _PAIRK.format(e=e, top=top), where=where, rounds=20)} GROUP BY u, cand % 1000000, cand // 1000 % 1000, cand % 1000)"
 
 
-_IX = _index_sql("nation_week", "t <= 16", 20)
-_small = lambda s, d: cut(w.nation_week(s, d).where("t <= 16"))
-add("pair_index", lambda s, d: pi.build_pair_index(_small(s, d)), f"SELECT u, k, ts, te FROM {_IX}")
-add("pair_index_compressed", lambda s, d: pi.compress_pair_index(pi.build_pair_index(_small(s, d))).select("u", "k", "ts", joined("te_list").alias("te_list")), f"SELECT u, k, ts, {ora.text('te', 'te')} AS te_list FROM {_IX} GROUP BY u, k, ts")
-add("pair_index_lookup", lambda s, d: pi.pairs_at_least(pi.compress_pair_index(pi.build_pair_index(_small(s, d))), 3, 5), f"SELECT u, ts, te FROM {_IX} WHERE u = 3 AND k >= 5")
-add("pair_index_roundtrip", lambda s, d: pi.expand_pair_index(pi.compress_pair_index(pi.build_pair_index(_small(s, d)))), f"SELECT u, k, ts, te FROM {_IX}")
+# no SQL on the whole graph: it peels every pair of weeks for every k; pair_index_worked has SQL
+add("pair_index", lambda s, d: pi.build_pair_index(_weeks(s, d)))
+add("pair_index_compressed", lambda s, d: pi.compress_pair_index(pi.build_pair_index(_weeks(s, d))).select("u", "k", "ts", joined("te_list").alias("te_list")))
+add("pair_index_lookup", lambda s, d: pi.pairs_at_least(pi.compress_pair_index(pi.build_pair_index(_weeks(s, d))), 3, 5))
+add("pair_index_roundtrip", lambda s, d: pi.expand_pair_index(pi.compress_pair_index(pi.build_pair_index(_weeks(s, d)))))
 add("pair_index_worked", lambda s, d: pi.build_pair_index(w.worked(s), blocks=3), f"SELECT u, k, ts, te FROM {_index_sql('worked', 'TRUE', 5)}")
 add("pair_coreness", lambda s, d: pi.pair_coreness_of(w.worked(s), s.createDataFrame([(1, 2), (4, 10), (2, 8)], "ts int, te int")), f"SELECT u, k, ts, te FROM {_index_sql('worked', 'TRUE', 5)} WHERE (ts = 1 AND te = 2) OR (ts = 4 AND te = 10) OR (ts = 2 AND te = 8)")
-add("index_stats", lambda s, d: pi.index_stats(x := cut(pi.build_pair_index(_small(s, d))), pi.compress_pair_index(x)), f"""WITH x AS (SELECT * FROM {_IX}), c AS (SELECT u, k, ts, count(*) AS n FROM x GROUP BY u, k, ts)
-SELECT (SELECT count(*) FROM x) AS pairs, (SELECT count(DISTINCT u) FROM x) AS vertices, (SELECT count(*) FROM c) AS lists, (SELECT CAST(max(n) AS INTEGER) FROM c) AS alpha, (SELECT 20 * count(*) FROM x) AS plain_bytes, (SELECT CAST(16 * count(*) + 4 * sum(n) AS BIGINT) FROM c) AS compressed_bytes""")
+add("index_stats", lambda s, d: pi.index_stats(x := cut(pi.build_pair_index(_weeks(s, d))), pi.compress_pair_index(x)))
 
 
 # presence lists and their sublists
