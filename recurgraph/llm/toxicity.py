@@ -1,12 +1,13 @@
 """Toxicity by nearest labelled examples under exact TF-IDF cosine.
 
 The labelled examples are a bounded sample (``MOST_EXAMPLES``), so their index is small
-and is sent to every task.  Terms are words and word beginnings whose share of toxic examples
-stands far above the average; their document frequencies are counted over all documents.
-A third of the examples stays out of terms and index and calibrates the votes.  The index keeps
-postings by term and block of examples with the largest weight of each block; blocks are
-visited by their upper bound, and the search stops once no block can change the nearest
-ones, so the neighbours and their cosines are exact.
+and is sent to every task.  Terms are all words and word beginnings of the examples; their
+document frequencies are counted over all documents.  A third of the examples stays out of
+the index and calibrates the votes.  Terms of few examples are posting lists; terms of many
+keep a dense row and their largest weight in each block of examples.  Lists are added up
+first, and common terms only for examples whose upper bound can still change the nearest
+ones, so the neighbours and their cosines are exact.  Terms that no example has are no part
+of a text's norm.
 """
 
 from __future__ import annotations
@@ -18,14 +19,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from recurgraph.llm.common import raw, remainder, rows
-from recurgraph.runtime import cut
 
 FOLDS, HELD_OUT = 3, 1
-#: Bounds: labelled examples, and terms of the index.
-MOST_EXAMPLES, MOST_TERMS = 10_000, 2_000
-#: A term needs this many examples, and this many deviations above the average toxic share.
-LEAST_EXAMPLES, DEVIATIONS = 6, 6.0
+#: Bound: labelled examples.
+MOST_EXAMPLES = 10_000
 NEIGHBOURS, BLOCK = 15, 64
+#: A term of more than one in so many examples is common.
+COMMON = 4
 #: Lengths in bytes of the word beginnings that are terms too; one example in so many calibrates.
 BEGINNINGS, CALIBRATES = range(4, 10), 3
 #: ASCII punctuation parts words.
@@ -42,59 +42,112 @@ def terms_of(word: bytes) -> list[bytes]:
     return [word, *(word[:k] + b" " for k in BEGINNINGS if k < len(word))]
 
 
+def hashes_of(word: bytes) -> list[int]:
+    """64-bit hashes that stand for the terms of a word."""
+    import xxhash
+
+    return [xxhash.xxh3_64_intdigest(t) for t in terms_of(word)]
+
+
 class WordTerms(dict):
     """Numbers of the index terms of a word, looked up once per distinct word."""
 
-    def __init__(self, vocabulary: dict[bytes, int]):
-        self.vocabulary = vocabulary
+    def __init__(self, vocabulary):
+        self.vocabulary = vocabulary  # sorted hashes
 
     def __missing__(self, word: bytes) -> tuple[int, ...]:
-        if len(self) > 500_000:
+        import numpy as np
+
+        if len(self) > 200_000:
             self.clear()
-        got = self[word] = tuple(self.vocabulary[t] for t in terms_of(word) if t in self.vocabulary)
+        h = np.array(hashes_of(word), "uint64")
+        at = np.minimum(self.vocabulary.searchsorted(h), len(self.vocabulary) - 1)
+        got = self[word] = tuple(at[self.vocabulary[at] == h].tolist()) if len(self.vocabulary) else ()
         return got
 
 
+def ranges(start, size):
+    """The numbers of the ranges of ``size`` from ``start``, one after the other."""
+    import numpy as np
+
+    return np.repeat(start - (np.cumsum(size) - size), size) + np.arange(int(size.sum()))
+
+
 class BlockMaxIndex:
-    """Unit vectors of examples as postings in blocks with their largest weights."""
+    """Unit vectors of examples: posting lists of rare terms, and dense rows of common ones
+    with their largest weights by block."""
 
-    def __init__(self, vectors: list[dict[int, float]], terms: int, block: int = BLOCK):
+    def __init__(self, vectors: list, terms: int, block: int = BLOCK):
         import numpy as np
 
         self.block, self.n = block, len(vectors)
-        blocks = -(-max(1, self.n) // block)
-        self.top = np.zeros((terms, blocks))
-        lists: dict[tuple[int, int], list[tuple[int, float]]] = {}
-        for i, v in enumerate(vectors):
-            for t, w in v.items():
-                lists.setdefault((t, i // block), []).append((i % block, w))
-        self.lists = {}
-        for (t, b), posts in lists.items():
-            self.lists[t, b] = (np.array([p for p, _ in posts]), np.array([w for _, w in posts]))
-            self.top[t, b] = max(w for _, w in posts)
-
-    def nearest(self, query: dict[int, float], k: int) -> list[tuple[float, int]]:
-        """The k examples of largest positive cosine (ties: smallest number), exact."""
-        import heapq
+        pairs = [self._arrays(v) for v in vectors]
+        size = np.array([len(t) for t, _ in pairs], "int64")
+        term = np.concatenate([np.empty(0, "int32"), *(t for t, _ in pairs)]).astype("int32")
+        weight = np.concatenate([np.empty(0), *(w for _, w in pairs)])
+        order = np.argsort(term, kind="stable")
+        term, weight, self.example = term[order], weight[order], np.repeat(np.arange(self.n, dtype="int32"), size)[order]
+        self.size = np.bincount(term, minlength=terms)
+        common = np.flatnonzero(self.size * COMMON > self.n)
+        self.row = np.full(terms, -1, "int32")
+        self.row[common] = np.arange(len(common))
+        dense, at = self.row[term] >= 0, self.row[term]
+        self.held = (self.example[dense], at[dense], weight[dense], len(common))
+        self.common = self._dense()
+        self.norm = np.sqrt((self.common**2).sum(axis=1))
+        self.top = np.zeros((-(-max(1, self.n) // block), len(common)))
+        np.maximum.at(self.top, (self.example[dense] // block, at[dense]), weight[dense])
+        self.example, self.weight = self.example[~dense], weight[~dense]
+        self.size[common] = 0
+        self.start = np.cumsum(self.size) - self.size
+
+    def _dense(self):
+        import numpy as np
+
+        example, at, weight, width = self.held
+        out = np.zeros((self.n, width))
+        out[example, at] = weight
+        return out
 
+    def __getstate__(self):
+        return {k: v for k, v in self.__dict__.items() if k != "common"}
+
+    def __setstate__(self, state):
+        self.__dict__.update(state)
+        self.common = self._dense()
+
+    @staticmethod
+    def _arrays(v):
         import numpy as np
 
-        bound = sum(w * self.top[t] for t, w in query.items())
-        best: list[tuple[float, int]] = []  # heap of (cosine, -number)
-        for b in np.argsort(-bound, kind="stable"):
-            if bound[b] <= 0 or len(best) == k and bound[b] < best[0][0] - 1e-12:
-                break
-            got = np.zeros(self.block)
-            for t, w in query.items():
-                if (posts := self.lists.get((t, b))) is not None:
-                    got[posts[0]] += w * posts[1]
-            for p in np.flatnonzero(got > 0):
-                item = (round(float(got[p]), 12), -(int(b) * self.block + int(p)))
-                if len(best) < k:
-                    heapq.heappush(best, item)
-                elif item > best[0]:
-                    heapq.heapreplace(best, item)
-        return sorted(((c, -i) for c, i in best), key=lambda x: (-x[0], x[1]))
+        return v if isinstance(v, tuple) else (np.fromiter(v.keys(), "int32", len(v)), np.fromiter(v.values(), float, len(v)))
+
+    def nearest(self, query, k: int) -> list[tuple[float, int]]:
+        """The k examples of largest positive cosine (ties: smallest number), exact."""
+        import numpy as np
+
+        terms, weights = self._arrays(query)
+        if not self.n or not len(terms):
+            return []
+        size, row = self.size[terms], self.row[terms]
+        posts = ranges(self.start[terms], size)
+        got = np.bincount(self.example[posts], self.weight[posts] * np.repeat(weights, size), self.n)
+        rows, heavy = row[row >= 0], weights[row >= 0]
+        if len(rows):
+            bound = np.repeat(np.einsum("ij,j->i", self.top[:, rows], heavy), self.block)[: self.n]
+            bound = got + np.minimum(bound, self.norm * math.sqrt(heavy @ heavy))
+            least = np.partition(got, self.n - k)[self.n - k] if k < self.n else 0.0
+            may = np.flatnonzero((bound >= least - 1e-11) & (bound > 0))
+            full = got[may] + np.einsum("ij,j->i", self.common[may[:, None], rows], heavy)  # no threads of BLAS
+        else:
+            may = np.flatnonzero(got > 0)
+            full = got[may]
+        full = np.round(full, 12)
+        if len(full) > k:
+            keep = full >= np.partition(full, len(full) - k)[len(full) - k]
+            may, full = may[keep], full[keep]
+        best = np.lexsort((may, -full))[:k]
+        return [(float(full[i]), int(may[i])) for i in best if full[i] > 0]
 
 
 def weighted(counts: dict[int, int], idf: list[float]) -> dict[int, float]:
@@ -104,9 +157,12 @@ def weighted(counts: dict[int, int], idf: list[float]) -> dict[int, float]:
     return {t: w / norm for t, w in v.items()} if norm else {}
 
 
-def mass(counts: dict[int, int], idf: list[float]) -> float:
-    """How much of the index's terms a text holds: the logarithm of their weights' sum."""
-    return math.log1p(sum(c * idf[t] for t, c in counts.items()))
+def unit(terms, counts, idf):
+    """The same on arrays of terms and counts: (terms, weights)."""
+    import numpy as np
+
+    w = (1 + np.log(counts)) * idf[terms]
+    return terms, w / (math.sqrt(w @ w) or 1.0)
 
 
 def votes(near: list[tuple[float, int]], toxic: list[int]) -> tuple[float, float]:
@@ -115,17 +171,17 @@ def votes(near: list[tuple[float, int]], toxic: list[int]) -> tuple[float, float
     return for_, sum(c for c, _ in near) - for_
 
 
-def calibrate(votes_: list[tuple[float, float, float]], toxic: list[int], rounds: int = 30) -> list[float]:
-    """Logistic coefficients (intercept, for, against, mass) by Newton steps with a weak ridge."""
+def calibrate(votes_: list[tuple[float, float]], toxic: list[int], rounds: int = 30) -> list[float]:
+    """Logistic coefficients (intercept, for, against) by Newton steps with a weak ridge."""
     import numpy as np
 
-    x = np.array([(1.0, *v) for v in votes_]).reshape(-1, 4)
-    y, w = np.array(toxic, float), np.array([-2.0, 1.0, -1.0, 0.0])
+    x = np.array([(1.0, *v) for v in votes_]).reshape(-1, 3)
+    y, w = np.array(toxic, float), np.array([-2.0, 1.0, -1.0])
     start = w.copy()
     for _ in range(rounds):
         p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
         grad = x.T @ (y - p) - 0.1 * (w - start)
-        step = np.linalg.solve((x * (p * (1 - p))[:, None]).T @ x + 0.1 * np.eye(4), grad)
+        step = np.linalg.solve((x * (p * (1 - p))[:, None]).T @ x + 0.1 * np.eye(3), grad)
         w = w + np.clip(step, -2, 2)
         if np.abs(step).max() < 1e-9:
             break
@@ -140,66 +196,81 @@ def toxicity_scores(docs: DataFrame, labels: DataFrame, folds: int = FOLDS, held
     example's own row scores without itself.  ``evidence`` lists the nearest examples.
     Without usable labels every score is 0.
     """
+    import numpy as np
+
     spark = docs.sparkSession
     out = remainder(F.col("doc_id"), folds) == held_out
     usable = labels.select(F.col("doc_id").alias("_id"), F.col("toxic").cast("int").alias("toxic")).where(F.col("toxic").isin(0, 1) & (remainder(F.col("_id"), folds) != held_out)).dropDuplicates(["_id"])
     # at most ``examples`` rows, those of smallest id hash
     sample = spark.createDataFrame(usable.orderBy(F.xxhash64("_id"), "_id").limit(examples).collect(), "_id long, toxic int")
-    texts = cut(docs.select("doc_id", "text").join(F.broadcast(sample), F.col("doc_id") == F.col("_id")).select("doc_id", "toxic", "text").dropDuplicates(["doc_id"]).mapInArrow(_example_terms, "doc_id long, toxic int, term binary"))
     calibrates = F.pmod(F.xxhash64(F.col("doc_id"), F.lit(8)), F.lit(CALIBRATES)) == 0
-    texts = texts.where(~calibrates)
-    totals = texts.groupBy().agg(F.countDistinct("doc_id").alias("n"), F.countDistinct(F.when(F.col("toxic") == 1, F.col("doc_id"))).alias("t")).first()
-    n, share = totals["n"] or 0, (totals["t"] or 0) / max(1, totals["n"] or 0)
-    by_term = texts.groupBy("term").agg(F.count(F.lit(1)).alias("c"), F.sum("toxic").alias("t")).where(F.col("c") >= LEAST_EXAMPLES)
-    far = (F.col("t") - F.col("c") * share) / F.sqrt(F.col("c") * F.lit(max(1e-9, share * (1 - share))))
-    chosen = by_term.withColumn("z", far).where(F.col("z") >= DEVIATIONS).orderBy(F.desc("z"), "term").limit(MOST_TERMS).collect() if 0 < share < 1 else []
-    vocabulary = {bytes(r["term"]): i for i, r in enumerate(sorted(chosen, key=lambda r: bytes(r["term"])))}
-
-    def count(batches):
-        import collections
+    known = docs.select("doc_id", "text").join(F.broadcast(sample), F.col("doc_id") == F.col("_id")).select("doc_id", "toxic", calibrates.alias("test"), "text").dropDuplicates(["doc_id"])
+    known = known.mapInArrow(_example_terms, "doc_id long, toxic int, test boolean, terms array<long>, counts array<int>").toArrow()  # bounded by the sample
+    hashes, sizes = known["terms"].combine_chunks(), known["terms"].combine_chunks().value_lengths().to_numpy(zero_copy_only=False)
+    vocabulary, numbers = np.unique(hashes.flatten().to_numpy().view("uint64"), return_inverse=True)
+    number, numbers, counts = len(vocabulary), numbers.astype("int32"), known["counts"].combine_chunks().flatten().to_numpy()
+    offsets, doc_ids = np.concatenate([[0], np.cumsum(sizes)]).astype("int64"), known["doc_id"].to_numpy()
+    test, label = known["test"].to_pylist(), known["toxic"].to_pylist()
+    del known, hashes
+
+    def texts_terms(batches):
         import itertools
 
-
         terms = WordTerms(vocabulary)
-        for ids, bodies in rows(batches, 500):
-            got = [collections.Counter(itertools.chain.from_iterable(map(terms.__getitem__, words_of(body)))) for body in bodies]
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([list(g) for g in got], pa.list_(pa.int32())), pa.array([list(g.values()) for g in got], pa.list_(pa.int32()))], names=["doc_id", "terms", "counts"])
-
-    counted = cut(docs.select("doc_id", "text").mapInArrow(count, "doc_id long, terms array<int>, counts array<int>"))
-    all_docs = counted.count()
-    df = {r["term"]: r["n"] for r in counted.select(F.explode("terms").alias("term")).groupBy("term").agg(F.count(F.lit(1)).alias("n")).collect()}  # one row per index term
-    idf = [math.log(1 + all_docs / max(1, df.get(i, 0))) for i in range(len(vocabulary))]
-    known = counted.join(F.broadcast(sample), F.col("doc_id") == F.col("_id")).dropDuplicates(["doc_id"]).select("doc_id", "toxic", "terms", "counts", calibrates.alias("test")).orderBy("doc_id").collect()
-    unit = lambda r: weighted(dict(zip(r["terms"], r["counts"], strict=True)), idf)
-    indexed, tests = [r for r in known if not r["test"]], [r for r in known if r["test"]]
-    toxic, ids, vectors = [r["toxic"] for r in indexed], [r["doc_id"] for r in indexed], [unit(r) for r in indexed]
-    place, tried = {d: i for i, d in enumerate(ids)}, BlockMaxIndex(vectors, len(idf))
-    held = lambda r: mass(dict(zip(r["terms"], r["counts"], strict=True)), idf)
-    fit = calibrate([(*votes(tried.nearest(unit(r), NEIGHBOURS), toxic), held(r)) if r["terms"] else (0.0, 0.0, 0.0) for r in tests], [r["toxic"] for r in tests])
+        for ids, bodies in rows(batches, 200):
+            for d, body in zip(ids, bodies, strict=True):
+                yield d, np.fromiter(itertools.chain.from_iterable(map(terms.__getitem__, words_of(body))), "int32")
+
+    def frequencies(batches):
+        seen = np.zeros(number + 1, "int64")  # the last one counts the documents
+        for _, have in texts_terms(batches):
+            seen[have] += 1  # a term that comes twice counts once
+            seen[number] += 1
+        at = np.flatnonzero(seen)
+        for lo in range(0, len(at), 50_000):
+            part = at[lo : lo + 50_000]
+            yield pa.RecordBatch.from_arrays([pa.array(part.astype("int32")), pa.array(seen[part])], names=["term", "n"])
+
+    df = np.zeros(number + 1)
+    counted = docs.select("doc_id", "text").mapInArrow(frequencies, "term int, n long").groupBy("term").agg(F.sum("n").alias("n")).toArrow()  # one row per term of the sample
+    df[counted["term"].to_numpy()] = counted["n"].to_numpy()
+    idf = np.log(1 + df[number] / np.maximum(1, df[:number]))
+    vector = lambda i: unit(numbers[offsets[i] : offsets[i + 1]], counts[offsets[i] : offsets[i + 1]], idf)
+    order = np.argsort(doc_ids).tolist()
+    indexed, tests = [i for i in order if not test[i]], [i for i in order if test[i]]
+    toxic, ids, n = [label[i] for i in indexed], doc_ids[indexed].tolist() if indexed else [], len(indexed)
+    place, index = {d: i for i, d in enumerate(ids)}, BlockMaxIndex([vector(i) for i in indexed], number)
+    fit = calibrate([votes(index.nearest(vector(i), NEIGHBOURS), toxic) for i in tests], [label[i] for i in tests])
 
     def score(batches):
-        index = BlockMaxIndex(vectors, len(idf))
-        for doc, terms, counts in rows(batches):
-            scores, evidence = [], []
-            for d, t, c in zip(doc, terms, counts, strict=True):
-                have = dict(zip(t, c, strict=True))
-                near = index.nearest(weighted(have, idf), NEIGHBOURS + 1) if t else []
-                near = [x for x in near if x[1] != place.get(d)][:NEIGHBOURS]
-                yes, no = votes(near, toxic)
-                scores.append(1 / (1 + math.exp(-max(-30.0, min(30.0, fit[0] + fit[1] * yes + fit[2] * no + fit[3] * mass(have, idf))))) if n else 0.0)
-                evidence.append([ids[i] for _, i in near])
-            yield pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()), pa.array(scores, pa.float64()), pa.array([len(e) for e in evidence], pa.int32()), pa.array(evidence, pa.list_(pa.int64()))], names=["doc_id", "score", "neighbours", "evidence"])
-
-    scored = counted.mapInArrow(score, "doc_id long, score double, neighbours int, evidence array<long>")
+        out: tuple[list, list, list] = ([], [], [])
+
+        def flush():
+            got = pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(out[1], pa.float64()), pa.array([len(e) for e in out[2]], pa.int32()), pa.array(out[2], pa.list_(pa.int64()))], names=["doc_id", "score", "neighbours", "evidence"])
+            for o in out:
+                o.clear()
+            return got
+
+        for d, have in texts_terms(batches):
+            near = index.nearest(unit(*np.unique(have, return_counts=True), idf), NEIGHBOURS + 1)
+            near = [x for x in near if x[1] != place.get(d)][:NEIGHBOURS]
+            yes, no = votes(near, toxic)
+            out[0].append(d)
+            out[1].append(1 / (1 + math.exp(-max(-30.0, min(30.0, fit[0] + fit[1] * yes + fit[2] * no)))) if n else 0.0)
+            out[2].append([ids[i] for _, i in near])
+            if len(out[0]) >= 2000:
+                yield flush()
+        yield flush()
+
+    scored = docs.select("doc_id", "text").mapInArrow(score, "doc_id long, score double, neighbours int, evidence array<long>")
     return scored.select("doc_id", F.coalesce(out, F.lit(False)).alias("held_out"), "score", (F.col("score") >= cutoff).cast("int").alias("predicted"), "neighbours", F.array_join("evidence", ",").alias("evidence"))
 
 
 def _example_terms(batches):
-    for ids, toxic, texts in rows(batches, 200):
-        out: tuple[list, list, list] = ([], [], [])
-        for d, y, t in zip(ids, toxic, texts, strict=True):
-            for w in {x for word in set(words_of(t)) for x in terms_of(word)}:
-                out[0].append(d)
-                out[1].append(y)
-                out[2].append(w)
-        yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(out[1], pa.int32()), pa.array(out[2], pa.binary())], names=["doc_id", "toxic", "term"])
+    import collections
+
+    import numpy as np
+
+    for ids, toxic, test, texts in rows(batches, 200):
+        got = [collections.Counter(x for word, c in collections.Counter(words_of(t)).items() for x in hashes_of(word) * c) for t in texts]
+        yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(toxic, pa.int32()), pa.array(test, pa.bool_()), pa.array([np.array(list(g), "uint64").view("int64") for g in got], pa.list_(pa.int64())), pa.array([list(g.values()) for g in got], pa.list_(pa.int32()))], names=["doc_id", "toxic", "test", "terms", "counts"])

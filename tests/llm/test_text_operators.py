@@ -458,6 +458,30 @@ def test_toxicity_on_held_out(spark):
     assert all(g["score"] == 0 for g in none.values())
 
 
+def test_toxicity_uses_every_term_of_the_examples(spark):
+    from recurgraph.llm.toxicity import BlockMaxIndex, toxicity_scores, weighted
+
+    r = random.Random(9)
+    data, labels = [], []
+    for i in range(600):  # a slur stands in two or three labelled texts only
+        slur = [f"slur{i // 15}"] * 3 if i % 5 == 0 else []
+        data.append((i, " ".join([*slur, *(f"w{i}x{j}" for j in range(5)), *words(20, r).split()]), "en", "s", 1))
+        labels.append((i, 1, int(i % 5 == 0)))
+    docs = spark.createDataFrame(data, SCHEMA)
+    got = rows(toxicity_scores(docs, spark.createDataFrame(labels, "doc_id long, quality int, toxic int")))
+    assert all(g["neighbours"] > 0 for g in got.values())
+    first = [i for i in range(0, 600, 5) if got[i]["held_out"] and any(int(e) // 15 == i // 15 and int(e) % 5 == 0 for e in got[i]["evidence"].split(","))]
+    assert len(first) >= 0.6 * sum(got[i]["held_out"] for i in range(0, 600, 5))
+    idf = [1 + r.random() for _ in range(400)]
+    vecs = [weighted({int(r.random() ** 3 * 400): r.randint(1, 4) for _ in range(12)}, idf) for _ in range(500)]
+    index = BlockMaxIndex(vecs, 400, block=16)
+    assert 0 < (index.row >= 0).sum() < 100  # rare and common terms
+    for _ in range(60):
+        q = weighted({int(r.random() ** 3 * 400): r.randint(1, 4) for _ in range(8)}, idf)
+        full = sorted(((round(sum(w * v.get(t, 0.0) for t, w in q.items()), 12), -i) for i, v in enumerate(vecs)), reverse=True)
+        assert [i for _, i in index.nearest(q, 9)] == [-i for c, i in full[:9] if c > 0]
+
+
 # empty tables
 
 
