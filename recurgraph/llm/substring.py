@@ -6,9 +6,10 @@ Colliding classes are compared on whole shingle sets, and components of what is
 name one document that keeps the passage.
 
 A passage may also stand inside a longer paragraph.  Runs of 25 words whose own hash
-chooses them (one in eight) are posted by that hash; those that a smaller document holds
-too are repeats, found by one ordered sweep.  A passage of over 50 words has 27 such runs
-or more, so it goes unseen with a probability of 0.03 at most.
+chooses them (one in eight), and the run of least hash of every 25 neighbouring runs, are
+posted by that hash; those that a smaller document holds too are repeats, found by one
+ordered sweep.  Every passage of 49 words or more holds such a least run, and those of one
+passage touch each other; up to 24 words at either end of it can stay.
 """
 
 from __future__ import annotations
@@ -30,6 +31,8 @@ LEAST_WORDS = 8
 PASSAGE_WORDS = 25
 #: Words of a run that is looked for inside paragraphs, and one in so many is posted.
 RUN, EVERY = 25, 8
+#: Of so many neighbouring runs the one of least hash is posted; not over RUN, so that chosen runs touch.
+NEIGHBOURING = 25
 
 
 _HASHES = WordHashes()  # one per worker process, kept between tasks
@@ -177,7 +180,13 @@ def _anchors(batches):
                     total = total * np.uint64(factor) + h[i : i + len(total)]
                 keys.append(_mix(total))
             end = np.cumsum(per_text)
-            at = np.flatnonzero(keys[0] % np.uint64(EVERY) == 0)
+            chosen = keys[0] % np.uint64(EVERY) == 0
+            if len(h) >= RUN + NEIGHBOURING - 1:
+                window = np.arange(len(h) - RUN - NEIGHBOURING + 2)
+                window = window[window + RUN + NEIGHBOURING - 1 <= end[np.searchsorted(end, window, "right")]]  # inside one text
+                least = np.lib.stride_tricks.sliding_window_view(keys[0], NEIGHBOURING)[window].argmin(axis=1)
+                chosen[window + least] = True
+            at = np.flatnonzero(chosen)
             row = np.searchsorted(end, at, "right")
             inside = at + RUN <= end[row]
             at, row = at[inside], row[inside]

@@ -482,6 +482,31 @@ def test_toxicity_uses_every_term_of_the_examples(spark):
         assert [i for _, i in index.nearest(q, 9)] == [-i for c, i in full[:9] if c > 0]
 
 
+def test_every_passage_of_49_words_has_a_common_run():
+    import pyarrow as pa
+
+    from recurgraph.llm.substring import _anchors
+
+    r = random.Random(12)
+    for _ in range(200):
+        passage = words(49, r)
+        texts = [f"{words(r.randint(0, 60), r)} {passage} {words(r.randint(0, 60), r)}" for _ in range(2)]
+        (got,) = _anchors([pa.RecordBatch.from_arrays([pa.array([1, 2]), pa.array(texts)], names=["doc_id", "text"])])
+        h, doc = got.column("h").to_pylist(), got.column("doc").to_pylist()
+        assert {x for x, d in zip(h, doc) if d == 1} & {x for x, d in zip(h, doc) if d == 2}
+
+
+def test_chosen_runs_of_one_passage_touch():
+    import pyarrow as pa
+
+    from recurgraph.llm.substring import RUN, _anchors
+
+    r = random.Random(13)
+    (got,) = _anchors([pa.RecordBatch.from_arrays([pa.array([1]), pa.array([" ".join(f"{r.random()}" for _ in range(20_000))])], names=["doc_id", "text"])])
+    at = got.column("at").to_pylist()
+    assert max(b - a for a, b in zip(at, at[1:])) <= RUN
+
+
 # empty tables
 
 
