@@ -365,9 +365,9 @@ def near_duplicate_components(docs: DataFrame, words: int = WORDS, percent: int
     counted = met.where("not hot").groupBy("x", "y").agg(F.count(F.lit(1)).alias("c"))
     hx, hy = skipped.toDF("x", "hx"), skipped.toDF("y", "hy")
     counted = counted.join(hx, "x", "left").join(hy, "y", "left").fillna(0, ["hx", "hy"])
-    pairs = cut(counted.where((F.col("c") + F.least("hx", "hy") >= matches) & (F.least("hx", "hy") < matches)).select("x", "y"))
+    pairs = cut(counted.where(F.col("c") + F.least("hx", "hy") >= matches).select("x", "y"))
     # documents of skipped lists: clusters of those that meet there; two that share enough
-    # coordinates share one of the first k - matches + 1
+    # coordinates, all of them skipped, share one of the first k - matches + 1
     theirs = hot.where(F.col("val").bitwiseAND(63) <= k - matches).join(crowd, "doc", "left_semi")
     centre = theirs.groupBy("val").agg(F.min("doc").alias("centre"))
     groups = connected_components(theirs.join(centre, "val").select(F.col("doc").alias("a"), F.col("centre").alias("b")).distinct())

@@ -507,6 +507,36 @@ def test_chosen_runs_of_one_passage_touch():
     assert max(b - a for a, b in zip(at, at[1:])) <= RUN
 
 
+def test_short_lists_are_verified_inside_crowds(spark, monkeypatch):
+    from collections import defaultdict
+    from itertools import combinations
+
+    from recurgraph.llm import minhash
+
+    r = random.Random(14)
+    base, data = words(200, r).split(), []
+    for i in range(60):
+        w = list(base)
+        for _ in range(6):
+            w[r.randrange(len(w))] = f"z{r.randint(0, 9)}"
+        data.append((i, " ".join(w), "en", "s", 1))
+    docs, seen = spark.createDataFrame(data, SCHEMA), set()
+    lists = defaultdict(set)
+    for d in minhash.document_signatures(docs).collect():
+        for v in d.vals:
+            lists[v].add(d.doc)
+    want = {p for m in lists.values() if len(m) <= 10 for p in combinations(sorted(m), 2)}
+    real = minhash.verify_pairs
+
+    def watch(pairs, *rest):
+        seen.update((p.x, p.y) for p in pairs.collect())
+        return real(pairs, *rest)
+
+    monkeypatch.setattr(minhash, "verify_pairs", watch)
+    minhash.near_duplicate_components(docs, max_list=10).count()
+    assert want and len(want & seen) >= 0.8 * len(want)
+
+
 # empty tables
 
 
