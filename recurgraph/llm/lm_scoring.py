@@ -1,21 +1,24 @@
 """Language-model scores by a weighted backoff automaton.
 
-The model is a bigram over a smoothed unigram.  Each word with followers is a state with
-an arc, weighted by its log10 probability, to every follower seen in training, and a
-failure arc, weighted by its log10 backoff, to the root; the root has an arc for every
-word and one for unknown words.  One left-to-right traversal of a text carries the state
-and adds up weights.
-
-Nothing of the model's size gathers in one place.  Documents stay in blocks; a block asks
-for its distinct words and word pairs, as sorted 64-bit keys dealt by hash into buckets;
-a bucket adds up the training counts of a key over all blocks and answers every block in
-the order asked; the block builds the part of the automaton that its texts can reach.
-Counts cover all training documents, with no cut-off.
+The model is an n-gram model of order three.  A state is a context of up to two tokens
+that training texts hold; it has an arc, weighted by its log10 probability, to the next
+state for every token seen after it, and a failure arc, weighted by its log10 backoff, to
+the state of its last token less the first.  The root has an arc for every word and one
+for unknown words.  One left-to-right traversal of a text carries the state, follows
+failure arcs until the token has an arc, and adds up weights.
+
+Nothing of the model's size gathers in one place.  A task cuts its texts into blocks of
+bounded size; a block asks for its distinct n-grams, as sorted 64-bit keys in ranges that
+are dealt to buckets; a bucket adds up the training counts of a key over all blocks and
+answers every block in the order asked.  From the answers the block builds the states,
+arcs and failure arcs that its texts can reach, and traverses them.  Texts are read once:
+a block travels as word numbers.  Counts cover all training documents, with no cut-off.
 """
 
 from __future__ import annotations
 
 import math
+import struct
 import zlib
 
 import pyarrow as pa
@@ -26,271 +29,426 @@ from recurgraph.llm.common import raw, rows
 from recurgraph.llm.minhash import WordHashes, _mix
 from recurgraph.runtime import cut, width
 
-BLOCK_CHARS = 40_000_000
+ORDER = 3
+#: A block closes when it holds so many tokens; a bucket is meant to hold so many keys of a kind.
+BLOCK_TOKENS, BUCKET_KEYS = 2_500_000, 1_000_000
 FOLDS, HELD_OUT = 5, 1
-#: Followers are trusted once a word was seen a few times: the weight of a pair count c is
-#: the share of training pairs seen more than once, times c / (c + TRUST).
+#: What follows a context is trusted once the context was seen a few times: the weight of
+#: its own counts is the share of training n-grams seen more than once, times c / (c + TRUST).
 TRUST = 5.0
+#: Texts are traversed side by side, long ones in pieces of so many tokens.
+PIECE = 512
+_HEAD = struct.Struct("<IBBQI")
 
 
-def _squeeze(keys, counts) -> bytes:
-    """Sorted keys and their counts, deflated: differences by byte plane."""
+def _planes(a, size: int):
+    """Big-endian byte planes of whole numbers."""
+    return a.astype(">u8").view("uint8").reshape(-1, 8).T[8 - size :]
+
+
+def _numbers(planes):
     import numpy as np
 
-    step = np.diff(keys, prepend=np.uint64(0)).astype(">u8").view("uint8").reshape(-1, 8).T
-    return zlib.compress(step.tobytes() + counts.astype(">u4").view("uint8").reshape(-1, 4).T.tobytes(), 1)
+    wide = np.zeros((planes.shape[1], 8), "uint8")
+    wide[:, 8 - len(planes) :] = planes.T
+    return wide.view(">u8").ravel().astype("uint64")
+
+
+def _bytes_of(most: int) -> int:
+    return max(1, (int(most).bit_length() + 7) // 8)
 
 
-def _spread(data: bytes):
+def squeeze(keys, counts) -> bytes:
+    """Sorted keys, as steps, and their counts, by byte planes; only planes that shrink are deflated."""
     import numpy as np
 
-    a = np.frombuffer(zlib.decompress(data), "uint8")
-    n = len(a) // 12
-    keys = np.cumsum(np.ascontiguousarray(a[: 8 * n].reshape(8, n).T).view(">u8").ravel().astype("uint64"), dtype="uint64")
-    return keys, np.ascontiguousarray(a[8 * n :].reshape(4, n).T).view(">u4").ravel().astype("int64")
+    if not len(keys):
+        return b""
+    step = np.diff(keys)
+    m, c = _bytes_of(step.max() if len(step) else 0), _bytes_of(counts.max())
+    planes = _planes(step, m)
+    small = zlib.compress(planes[0].tobytes() + _planes(counts, c).tobytes(), 1)
+    return _HEAD.pack(len(keys), m, c, int(keys[0]), len(small)) + small + planes[1:].tobytes()
 
 
-class Block:
-    """Token keys of a block's texts; the end of a text is a token, its start a state.
+def spread(data: bytes):
+    """What ``squeeze`` was given."""
+    import numpy as np
 
-    Texts are added a few at a time and only their 64-bit token keys are held.
-    """
+    if not data:
+        return np.empty(0, "uint64"), np.empty(0, "int64")
+    n, m, c, first, size = _HEAD.unpack_from(data)
+    at = _HEAD.size
+    small = np.frombuffer(zlib.decompress(data[at : at + size]), "uint8")
+    low = np.frombuffer(data, "uint8", offset=at + size).reshape(m - 1, n - 1)
+    keys = np.empty(n, "uint64")
+    keys[0] = first
+    keys[1:] = _numbers(np.vstack([small[None, : n - 1], low]))
+    return np.cumsum(keys, dtype="uint64"), _numbers(small[n - 1 :].reshape(c, n)).astype("int64")
 
-    def __init__(self):
-        import numpy as np
-        import xxhash
 
-        self.hashes, self.parts, self.length, self.train = WordHashes(), [], [], []
-        self.end, self.begin = (np.uint64(xxhash.xxh3_64_intdigest(x, seed=1)) for x in (b"end", b"begin"))
+def squeeze_numbers(a) -> bytes:
+    import numpy as np
+
+    a = np.asarray(a, "int64")
+    size = _bytes_of(a.max() if len(a) else 0)
+    return bytes([size]) + zlib.compress(_planes(a, size).tobytes(), 1)
+
+
+def spread_numbers(data: bytes):
+    import numpy as np
+
+    a = np.frombuffer(zlib.decompress(data[1:]), "uint8")
+    return _numbers(a.reshape(data[0], -1)).astype("int64")
 
-    def add(self, texts, train) -> None:
-        import numpy as np
 
-        for t in texts:
-            w = raw(t).lower().split()
-            a = np.empty(len(w) + 1, "uint64")
-            a[:-1] = np.fromiter(map(self.hashes.__getitem__, w), "uint64", len(w))
-            a[-1] = self.end
-            self.parts.append(a)
-            self.length.append(len(a))
-        self.train += train
-        self.hashes.trim(200_000)
-
-    def close(self) -> None:
+def bucket_of(keys, buckets: int):
+    """Ranges of keys: buckets ascend with the keys."""
+    import numpy as np
+
+    return ((keys >> np.uint64(32)) * np.uint64(buckets)) >> np.uint64(32)
+
+
+class Block:
+    """Tokens of a block's texts as 64-bit keys; the end of a text is a token, its start a state."""
+
+    def __init__(self, ids, token, length, learn):
         import numpy as np
 
-        self.hashes = None
-        self.length = np.array(self.length, "int64")
-        self.token = np.concatenate(self.parts) if self.parts else np.empty(0, "uint64")
-        self.parts = None
-        self.start = np.cumsum(self.length) - self.length
-        self.weight = np.repeat(np.array(self.train, bool), self.length)
+        self.ids, self.token, self.length, self.learn = ids, token, length, learn
+        self.start = np.cumsum(length) - length
 
-    def keys(self, kind: int):
+    @classmethod
+    def of(cls, ids: list, parts: list, learn: list) -> Block:
         import numpy as np
 
-        if kind == 0:
-            return self.token
-        before = np.roll(self.token, 1)
-        before[self.start] = self.begin
-        before *= np.uint64(0xD6E8FEB86659FD93)
-        before += _mix(self.token)
-        return _mix(before)
+        return cls(ids, np.concatenate(parts), np.array([len(p) for p in parts], "int64"), np.array(learn, bool))
 
-    def asked(self, kind: int, buckets: int):
-        """Distinct keys ordered by (bucket, key), where each token's key is, training counts."""
+    def packed(self) -> list[bytes]:
+        """Words, most frequent first, and the tokens as their numbers."""
         import numpy as np
 
-        given = self.keys(kind)
-        order = np.argsort(given)
-        given = given[order]
+        order = np.argsort(self.token)
+        given = self.token[order]
         new = np.ones(len(given), bool)
         new[1:] = given[1:] != given[:-1]
-        keys, place = given[new], (np.cumsum(new) - 1).astype("int32")
-        del given, new
-        by = np.lexsort((keys, keys % np.uint64(buckets)))
-        at = np.empty(len(keys), "int32")
-        at[by] = np.arange(len(keys), dtype="int32")
-        where = np.empty(len(place), "int32")
-        where[order] = at[place]
-        del order, place, at
-        return keys[by], where, np.bincount(where[self.weight], minlength=len(keys))
-
-
-def _texts(buckets: int, fold):
-    def ask(batches):
+        edge = np.flatnonzero(new)
+        by = np.argsort(-np.diff(np.append(edge, len(given))), kind="stable")
+        rank = np.empty(len(edge), "int64")
+        rank[by] = np.arange(len(edge))
+        code = np.empty(len(given), "int64")
+        code[order] = rank[np.cumsum(new) - 1]
+        ids = np.array([i or 0 for i in self.ids], "int64")
+        return [given[edge][by].tobytes(), squeeze_numbers(code), squeeze_numbers(self.length), self.learn.tobytes(), ids.tobytes(), bytes(i is None for i in self.ids)]
+
+    @classmethod
+    def unpacked(cls, data: list[bytes]) -> Block:
         import numpy as np
 
-        block, b = None, Block()
-        for blocks, text, learn in rows(batches, 300):
-            block = blocks[0] if blocks else block
-            b.add(text, learn)
-        if block is None:
-            return
-        b.close()
-        for kind in (0, 1):
-            keys, _, count = b.asked(kind, buckets)
-            edge = np.searchsorted(keys % np.uint64(buckets), np.arange(buckets + 1, dtype="uint64"))
-            for bucket, (lo, hi) in enumerate(zip(edge, edge[1:], strict=False)):
-                if hi > lo:
-                    yield pa.RecordBatch.from_arrays([pa.array([bucket], pa.int32()), pa.array([kind], pa.int32()), pa.array([block], pa.int32()), pa.array([_squeeze(keys[lo:hi], count[lo:hi])], pa.binary())], names=["bucket", "kind", "block", "payload"])
+        ids = [None if gone else i for i, gone in zip(np.frombuffer(data[4], "int64").tolist(), data[5], strict=True)]
+        return cls(ids, np.frombuffer(data[0], "uint64")[spread_numbers(data[1])], spread_numbers(data[2]), np.frombuffer(data[3], bool))
 
-    return ask
+    def grams(self, order: int):
+        """(positions, keys) of the n-grams of 1 .. ``order`` tokens that end at a position.
 
+        A word pair may begin at the start of a text, longer ones begin at its tokens or
+        start.  Keys have their lowest bit free.
+        """
+        import numpy as np
+
+        place = np.arange(len(self.token)) - np.repeat(self.start, self.length)
+        word, key = _mix(self.token), self.token
+        for kind in range(order):
+            if kind:
+                before = np.empty_like(key)
+                before[1:] = key[:-1]
+                if kind == 1:
+                    before[self.start] = token_key(b"begin")
+                key = _mix(before * np.uint64(0xD6E8FEB86659FD93) + word)
+            at = np.flatnonzero(place >= kind - 1)
+            yield at, key[at] & ~np.uint64(1)
+
+    def asked(self, order: int):
+        """Per kind: the distinct keys, ascending, and their training counts in the block."""
+        import numpy as np
 
-def _answer(batches):
-    """Per bucket and kind: total counts, to every block in the order it asked.
+        learn = np.repeat(self.learn, self.length).astype("uint64")
+        for at, key in self.grams(order):
+            key |= learn[at]  # one sort orders the keys and tells what is learnt
+            key.sort()
+            bare = key >> np.uint64(1)
+            edge = np.flatnonzero(np.concatenate([[True], bare[1:] != bare[:-1]])) if len(key) else np.empty(0, "int64")
+            count = np.add.reduceat((key & np.uint64(1)).astype("int64"), edge) if len(edge) else np.empty(0, "int64")
+            yield key[edge] & ~np.uint64(1), count
 
-    Rows of block -1 carry (tokens, distinct keys, keys seen once) of the bucket.
-    """
+
+def token_key(mark: bytes):
+    """Keys of the marks that are no words."""
     import numpy as np
+    import xxhash
 
-    def settle(bucket, kind, held):
-        got = [_spread(p) for _, p in held]
-        keys, where = np.unique(np.concatenate([k for k, _ in got]), return_inverse=True)
-        total = np.bincount(where, np.concatenate([c for _, c in got]), len(keys)).astype("int64")
-        at = 0
-        for (block, _), (k, _) in zip(held, got, strict=True):
-            mine = total[where[at : at + len(k)]]
-            at += len(k)
-            yield _answered(block, kind, bucket, zlib.compress(mine.astype(">u4").view("uint8").reshape(-1, 4).T.tobytes(), 1), 0, 0, 0)
-        yield _answered(-1, kind, bucket, None, int(total.sum()), int((total > 0).sum()), int((total == 1).sum()))
-
-    key, held = None, []
-    for bucket, kind, block, payload in rows(batches, 64):
-        for now, b, p in zip(zip(bucket, kind, strict=True), block, payload, strict=True):
-            if now != key:
-                if held:
-                    yield from settle(*key, held)
-                key, held = now, []
-            held.append((b, p))
-    if held:
-        yield from settle(*key, held)
-
-
-def _answered(block, kind, bucket, payload, n, v, once):
-    return pa.RecordBatch.from_arrays(
-        [pa.array([block], pa.int32()), pa.array([kind], pa.int32()), pa.array([bucket], pa.int32()), pa.array([payload], pa.binary()), pa.array([n], pa.int64()), pa.array([v], pa.int64()), pa.array([once], pa.int64())],
-        names=["block", "kind", "bucket", "payload", "n", "v", "once"],
-    )
+    return np.uint64(xxhash.xxh3_64_intdigest(mark, seed=1))
 
 
 class BackoffAutomaton:
-    """States are the contexts; ``arcs`` holds (state, word) -> log10 weight of seen pairs,
-    ``failure`` a state's log10 backoff weight, ``root`` the words' log10 weights."""
-
-    def __init__(self, root: dict, unknown: float, failure: dict, arcs: dict):
-        self.root, self.unknown, self.failure, self.arcs = root, unknown, failure, arcs
-
-    def score(self, words: list, begin) -> float:
-        """One left-to-right traversal from the start state."""
-        state, total = begin, 0.0
-        for w in words:
-            if (state, w) in self.arcs:
-                total += self.arcs[state, w]
-            else:
-                total += self.failure.get(state, 0.0) + self.root.get(w, self.unknown)
-            state = w
-        return total
-
-
-def weights(c_pair, c_state, c_word, n: int, v: int, seen_again: float):
-    """Log10 weights of arcs, from counts (arrays): (base, score).
-
-    base: (c + 0.5) / (N + 0.5 (V + 1)).  A state seen c times mixes its followers'
-    shares, by t = seen_again c / (c + TRUST), with the root's (1 - t); where the pair is
-    unseen that is the failure arc's weight times the root arc's.  Every state's weights
-    add up to one over known words and the unknown one.
+    """The states and arcs that a block's texts can reach.
+
+    ``counts[k]`` are training counts of the block's distinct (k+1)-grams and
+    ``place[k][p]`` is the one that ends at position p (-1: none).  States are numbered:
+    0 is the root, then by level the contexts, those of one token first and the start of
+    a text the last of them.  A state of level k has an arc for every (k+1)-gram that
+    continues it and was seen in training, to the state of the longest context that the
+    gram ends in, and a failure arc.
     """
-    import numpy as np
-
-    root = (c_word + 0.5) / (n + 0.5 * (v + 1))
-    t = seen_again * c_state / (c_state + TRUST)
-    return np.log10(root), np.log10(t * c_pair / np.maximum(c_state, 1) + (1 - t) * root)
 
+    def __init__(self, block: Block, counts: list, place: list, n: int, v: int, starts: int, again: list[float]):
+        import numpy as np
 
-def _score(buckets: int, n: int, v: int, docs: int, seen_again: float):
-    def run(batches):
+        order = len(counts)
+        self.block, self.order, self.place, self.seen = block, order, place, [np.append(c > 0, False) for c in counts]
+        known = (counts[0] + 0.5) / (n + 0.5 * (v + 1))
+        #: first state of each level; level 1 has one more, the start of a text
+        self.first = np.cumsum([0, 1, *(len(c) + (i == 0) for i, c in enumerate(counts[: order - 1]))])
+        self.begin = int(self.first[2]) - 1 if order > 1 and starts else 0
+        states = int(self.first[-1])
+        self.failure_weight, self.failure_state = np.zeros(states), np.zeros(states, "int64")
+        self.weight, self.next = [np.log10(np.append(known, 0.5 / (n + 0.5 * (v + 1))))], []
+        self.base = self.weight[0][:-1]
+        share = known
+        for k in range(1, order):
+            here = np.flatnonzero(place[k] >= 0)
+            gram = place[k][here]
+            context, suffix = np.zeros(len(counts[k]), "int64"), np.zeros(len(counts[k]), "int64")
+            start = np.zeros(len(block.token), bool)
+            start[block.start] = True
+            before = np.where(start[here], len(counts[k - 1]) if k == 1 else 0, place[k - 1][here - 1])
+            context[gram], suffix[gram] = before, place[k - 1][here]
+            total = np.append(counts[k - 1], starts) if k == 1 else counts[k - 1]
+            trust = again[k] * total / (total + TRUST)
+            lo = int(self.first[k])
+            self.failure_weight[lo : lo + len(trust)] = np.log10(1 - trust)
+            if k > 1:  # the context less its first token
+                self.failure_state[lo : lo + len(trust)] = self.first[k - 1] + last
+            self.next.append(np.append(lo + np.arange(len(counts[k - 1])), 0))  # the gram is a state
+            share = trust[context] * counts[k] / np.maximum(total[context], 1) + (1 - trust[context]) * share[suffix]
+            with np.errstate(divide="ignore"):
+                self.weight.append(np.append(np.log10(share), 0.0))
+            last = suffix
+        # the longest grams lead to the state of their end
+        self.next.append(np.append(self.first[order - 1] + last, 0) if order > 1 else np.zeros(len(counts[0]) + 1, "int64"))
+
+    def traverse(self, piece: int = PIECE):
+        """Log10 weight of every text.
+
+        All texts are traversed side by side, token by token.  A long text is cut into
+        pieces; a piece starts at the root some tokens early, which is enough to reach the
+        state that a traversal from the start would carry.
+        """
         import numpy as np
 
-        def scored(held, ids, b):
-            b.close()
-            count = []
-            for kind in (0, 1):
-                keys, where, _ = b.asked(kind, buckets)
-                n_keys = len(keys)
-                del keys
-                got = [np.frombuffer(zlib.decompress(p), "uint8") for _, p in sorted(held[kind], key=lambda x: x[0])]
-                got = [np.ascontiguousarray(a.reshape(4, -1).T).view(">u4").ravel() for a in got]
-                total = np.concatenate(got).astype("int64") if got else np.empty(0, "int64")
-                if len(total) != n_keys:
-                    raise RuntimeError("a block's texts changed between two reads")
-                count.append(total[where])
-            word, pair = count
-            state = np.roll(word, 1)
-            state[b.start] = docs
-            base, score = weights(pair, state, word, n, v, seen_again)
-            add = lambda x: np.add.reduceat(x, b.start)
-            cols = (ids, b.length, add((word > 0).astype("int64")), add(base), add(score))
-            types = (pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64())
-            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, types, strict=True)], names=["doc_id", "n_tokens", "n_known", "base_score", "score"])
-
-        block, held, ids, b = None, ([], []), [], Block()
-        for blocks, kind, bucket, payload, doc, text, learn in rows(batches, 300):
-            edge = [0, *(i for i in range(1, len(blocks)) if blocks[i] != blocks[i - 1]), len(blocks)]
-            for lo, hi in zip(edge, edge[1:], strict=False):
-                if lo == hi:
+        b, warm = self.block, self.order - 1
+        pieces = -(-b.length // piece)
+        text = np.repeat(np.arange(len(b.length)), pieces)
+        nth = np.arange(len(text)) - np.repeat(np.cumsum(pieces) - pieces, pieces)
+        early = np.where(nth > 0, warm, 0)
+        at = b.start[text] + nth * piece - early
+        size = np.minimum(piece, b.length[text] - nth * piece) + early
+        order = np.argsort(-size, kind="stable")
+        text, at, size, early = text[order], at[order], size[order], early[order]
+        state = np.where(early > 0, 0, self.begin)
+        total = np.zeros(len(text))
+        ends = np.searchsorted(-size, -np.arange(int(size[0]) if len(size) else 0), "left")  # pieces longer than a step
+        for step, active in enumerate(ends.tolist()):
+            p, now = at[:active] + step, state[:active]
+            weight, to = np.zeros(active), np.zeros(active, "int64")
+            open_ = np.ones(active, bool)
+            for k in range(self.order - 1, 0, -1):
+                here = np.flatnonzero(open_ & (now >= self.first[k]))
+                if not len(here):
                     continue
-                if blocks[lo] != block:
-                    if ids:
-                        yield scored(held, ids, b)
-                    block, held, ids, b = blocks[lo], ([], []), [], Block()
-                mine = [i for i in range(lo, hi) if kind[i] < 0]
-                for i in range(lo, hi):
-                    if kind[i] >= 0:
-                        held[kind[i]].append((bucket[i], payload[i]))
-                ids += [doc[i] for i in mine]
-                b.add([text[i] for i in mine], [learn[i] for i in mine])
+                gram = self.place[k][p[here]]
+                hit = self.seen[k][gram]
+                arc, fail = here[hit], here[~hit]
+                weight[arc] += self.weight[k][gram[hit]]
+                to[arc] = self.next[k][gram[hit]]
+                open_[arc] = False
+                weight[fail] += self.failure_weight[now[fail]]
+                now[fail] = self.failure_state[now[fail]]
+            here = np.flatnonzero(open_)
+            word = self.place[0][p[here]]
+            weight[here] += self.weight[0][word]
+            to[here] = np.where(self.seen[0][word], self.next[0][word], 0)
+            state[:active] = to
+            if step < warm:
+                weight[step < early[:active]] = 0.0
+            total[:active] += weight
+        return np.bincount(text, total, len(b.length))
+
+
+def _ask(order: int, buckets: int, most: int):
+    def ask(batches):
+        import numpy as np
+        from pyspark import TaskContext
+
+        number, hashes = TaskContext.get().partitionId() << 24, WordHashes()
+        end = token_key(b"end")
+        ids, parts, learns, size = [], [], [], 0
+
+        def post():
+            nonlocal number
+            b = Block.of(ids, parts, learns)
+            cells: dict[int, list[bytes]] = {}
+            for kind, (keys, count) in enumerate(b.asked(order)):
+                edge = np.searchsorted(bucket_of(keys, buckets), np.arange(buckets + 1, dtype="uint64"))
+                for bucket, (lo, hi) in enumerate(zip(edge.tolist(), edge[1:].tolist(), strict=False)):
+                    if hi > lo:
+                        cells.setdefault(bucket, [b""] * order)[kind] = squeeze(keys[lo:hi], count[lo:hi])
+            yield _asked([number], [-1], [number], [b.packed()])
+            items = list(cells.items())
+            for lo in range(0, len(items), 64):
+                part = items[lo : lo + 64]
+                yield _asked([k for k, _ in part], [k for k, _ in part], [number] * len(part), [c for _, c in part])
+            number += 1
+
+        for doc, text, learn in rows(batches, 100):
+            for d, t, y in zip(doc, text, learn, strict=True):
+                w = raw(t).lower().split()
+                a = np.empty(len(w) + 1, "uint64")
+                a[:-1] = np.fromiter(map(hashes.__getitem__, w), "uint64", len(w))
+                a[-1] = end
+                ids.append(d)
+                parts.append(a)
+                learns.append(y)
+                size += len(a)
+                if size >= most:
+                    yield from post()
+                    ids, parts, learns, size = [], [], [], 0
+            hashes.trim(200_000)
         if ids:
-            yield scored(held, ids, b)
+            yield from post()
 
-    return run
+    return ask
 
 
-def in_blocks(docs: DataFrame, chars: int = BLOCK_CHARS) -> DataFrame:
-    """``docs`` with the number of its block: the partition it is read in.
+def _asked(to, bucket, block, payload):
+    return pa.RecordBatch.from_arrays([pa.array(to, pa.int64()), pa.array(bucket, pa.int32()), pa.array(block, pa.int64()), pa.array(payload, pa.list_(pa.binary()))], names=["to", "bucket", "block", "payload"])
 
-    Partitions of over ``chars`` characters on average are dealt anew, by id.
+
+def _answer(order: int):
+    """Per bucket: total counts of each kind, to every block in the order it asked.
+
+    Blocks themselves pass through.  A row without a block carries (tokens, distinct
+    keys, keys seen once) of the bucket, per kind.
     """
-    total = docs.agg(F.coalesce(F.sum(F.char_length("text")), F.lit(0))).first()[0]
-    parts = max(1, docs.rdd.getNumPartitions())
-    if total > parts * chars:
-        docs = docs.repartition(math.ceil(total / chars), "doc_id")
-    return docs.withColumn("block", F.spark_partition_id())
+
+    def settle(bucket, held):
+        import numpy as np
+
+        answers, stats = [[] for _ in held], []
+        for kind in range(order):
+            got = [spread(p[kind]) for _, p in held]
+            keys, where = np.unique(np.concatenate([k for k, _ in got]), return_inverse=True)
+            total = np.bincount(where, np.concatenate([c for _, c in got]), len(keys)).astype("int64")
+            at = 0
+            for out, (k, _) in zip(answers, got, strict=True):
+                out.append(squeeze_numbers(total[where[at : at + len(k)]]))
+                at += len(k)
+            stats.append((int(total.sum()), int((total > 0).sum()), int((total == 1).sum())))
+        for lo in range(0, len(held), 64):
+            part = held[lo : lo + 64]
+            yield _answered([b for b, _ in part], [bucket] * len(part), answers[lo : lo + 64], [None] * len(part))
+        yield _answered([None], [bucket], [None], [[x for s in stats for x in s]])
+
+    def run(batches):
+        key, held = None, []
+        for _, bucket, block, payload in rows(batches, 64):
+            for now, b, p in zip(bucket, block, payload, strict=True):
+                if now < 0:
+                    yield _answered([b], [-1], [p], [None])
+                    continue
+                if now != key:
+                    if held:
+                        yield from settle(key, held)
+                    key, held = now, []
+                held.append((b, p))
+        if held:
+            yield from settle(key, held)
+
+    return run
+
+
+def _answered(block, bucket, payload, stats):
+    return pa.RecordBatch.from_arrays(
+        [pa.array(block, pa.int64()), pa.array(bucket, pa.int32()), pa.array(payload, pa.list_(pa.binary())), pa.array(stats, pa.list_(pa.int64()))], names=["block", "bucket", "payload", "stats"]
+    )
+
+
+def _score(order: int, n: int, v: int, starts: int, again: list[float]):
+    def scored(b: Block, answers: list[list[bytes]]):
+        import numpy as np
+
+        counts, place = [], []
+        for kind, (at, key) in enumerate(b.grams(order)):
+            by = np.argsort(key)
+            key = key[by]
+            new = np.ones(len(key), bool)
+            new[1:] = key[1:] != key[:-1]
+            where = np.full(len(b.token), -1, "int32")
+            where[at[by]] = np.cumsum(new, dtype="int32") - 1
+            got = [spread_numbers(a[kind]) for a in answers]
+            total = np.concatenate(got) if got else np.empty(0, "int64")
+            if len(total) != int(new.sum()):
+                raise RuntimeError("a block was answered in part")
+            counts.append(total)
+            place.append(where)
+        model = BackoffAutomaton(b, counts, place, n, v, starts, again)
+        add = lambda x: np.add.reduceat(x, b.start)
+        word = place[0]
+        cols = (b.ids, b.length, add((counts[0][word] > 0).astype("int64")), add(model.base[word]), model.traverse())
+        types = (pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64())
+        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, types, strict=True)], names=["doc_id", "n_tokens", "n_known", "base_score", "score"])
+
+    def run(batches):
+        mine, held, number = None, [], None
+        for block, bucket, payload in rows(batches, 64):
+            for now, at, p in zip(block, bucket, payload, strict=True):
+                if now != number:
+                    if mine is not None:
+                        yield scored(mine, held)
+                    mine, held, number = None, [], now
+                if at < 0:
+                    mine = Block.unpacked(p)
+                else:
+                    held.append(p)
+        if mine is not None:
+            yield scored(mine, held)
+
+    return run
 
 
-def score_documents(docs: DataFrame, folds: int = FOLDS, held_out: int = HELD_OUT, chars: int = BLOCK_CHARS) -> DataFrame:
+def score_documents(docs: DataFrame, folds: int = FOLDS, held_out: int = HELD_OUT, order: int = ORDER, block_tokens: int = BLOCK_TOKENS, bucket_keys: int = BUCKET_KEYS) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) of all documents.
 
     Documents whose crc32(doc_id as text) modulo ``folds`` is ``held_out`` are scored
     but not learnt from.  A null text is empty: its end is its only token.  Repeated rows
-    count and are scored as often as they occur.  Without training documents every token
-    is unknown.
+    count and are scored as often as they occur; a null id counts as an empty one.
+    Without training documents every token is unknown.  An empty table gives no rows.
     """
+    if not 1 <= order <= 5:
+        raise ValueError("order is 1 to 5")
     out = F.pmod(F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))), F.lit(folds)) == held_out
-    given = in_blocks(docs.select("doc_id", "text"), chars).select("block", "doc_id", "text", (~out).alias("learn"))
-    learnt = docs.select("doc_id").where(~out).count()
-    blocks = max(1, given.rdd.getNumPartitions())
-    buckets = max(1, width(docs.sparkSession))
-    asked = given.select("block", "text", "learn").mapInArrow(_texts(buckets, None), "bucket int, kind int, block int, payload binary")
-    answered = cut(asked.repartition(buckets, "bucket").sortWithinPartitions("bucket", "kind", "block").mapInArrow(_answer, "block int, kind int, bucket int, payload binary, n long, v long, once long"))
-    stats = {r["kind"]: r for r in answered.where("block < 0").groupBy("kind").agg(F.sum("n").alias("n"), F.sum("v").alias("v"), F.sum("once").alias("once")).collect()}
-    n, v = (stats[0]["n"], stats[0]["v"]) if 0 in stats else (0, 0)
-    again = 1 - stats[1]["once"] / stats[1]["n"] if 1 in stats and stats[1]["n"] else 0.0
-    null = lambda t: F.lit(None).cast(t)
-    counts = answered.where("block >= 0").select("block", "kind", "bucket", "payload", null("long").alias("doc_id"), null("string").alias("text"), null("boolean").alias("learn"))
-    texts = given.select("block", F.lit(-1).alias("kind"), F.lit(-1).alias("bucket"), null("binary").alias("payload"), "doc_id", "text", "learn")
-    sent = counts.union(texts).repartition(blocks, "block").sortWithinPartitions("block")
-    got = sent.mapInArrow(_score(buckets, n, v, learnt, again), "doc_id long, n_tokens long, n_known long, base_score double, score double")
-    known = F.pmod(F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))), F.lit(folds)) == held_out
-    return got.select("doc_id", known.alias("held_out"), "n_tokens", "n_known", F.lit(n).cast("long").alias("train_tokens"), "base_score", "score")
+    given = docs.select("doc_id", "text", (~out).alias("learn"))
+    size = given.agg(F.coalesce(F.sum(F.char_length("text")), F.lit(0)).alias("chars"), F.count_if("learn").alias("starts")).first()
+    parts = width(docs.sparkSession)
+    # words of six characters and a space; a few buckets a task even tasks out
+    buckets = max(3 * parts, math.ceil(size["chars"] / 7 / bucket_keys))
+    tasks = max(parts, math.ceil(buckets / 3))
+    asked = given.mapInArrow(_ask(order, buckets, block_tokens), "to long, bucket int, block long, payload array<binary>")
+    answered = cut(asked.repartition(tasks, "to").sortWithinPartitions("bucket", "block").mapInArrow(_answer(order), "block long, bucket int, payload array<binary>, stats array<long>"))
+    sums = [F.coalesce(F.sum(F.col("stats")[i]), F.lit(0)) for i in range(3 * order)]
+    got = answered.where("block is null").agg(*[s.alias(f"s{i}") for i, s in enumerate(sums)]).first()
+    n, v = got[0], got[1]
+    again = [1 - got[3 * k + 2] / got[3 * k] if got[3 * k] else 0.0 for k in range(order)]
+    sent = answered.where("block is not null").select("block", "bucket", "payload").repartition(tasks, "block").sortWithinPartitions("block", "bucket")
+    scores = sent.mapInArrow(_score(order, n, v, size["starts"], again), "doc_id long, n_tokens long, n_known long, base_score double, score double")
+    return scores.select("doc_id", out.alias("held_out"), "n_tokens", "n_known", F.lit(n).cast("long").alias("train_tokens"), "base_score", "score")

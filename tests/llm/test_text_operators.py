@@ -325,35 +325,81 @@ def test_shards_meet_quotas():
 # language model
 
 
-def test_scores_match_the_automaton(docs, texts):
-    from recurgraph.llm.lm_scoring import TRUST, BackoffAutomaton, score_documents
+def test_scores_match_a_brute_force_model(docs, texts):
+    from recurgraph.llm.lm_scoring import TRUST, score_documents
 
-    got = rows(score_documents(clashing(docs)))
-    train = [d for d in texts if zlib.crc32(str(d).encode()) % 5 != 1]
+    doubled = clashing(docs).union(clashing(docs).where("doc_id % 9 = 0"))  # repeated rows count
+    ids = [*texts, *(d for d in texts if d % 9 == 0)]
     tokens = {d: [*(t or "").encode().lower().split(), 0] for d, t in texts.items()}
-    one, two, ctx = Counter(), Counter(), Counter()
-    for d in train:
-        one.update(tokens[d])
-        before = [1, *tokens[d][:-1]]
-        two.update(zip(before, tokens[d]))
-        ctx.update(before)
-    n, v = sum(one.values()), len(one)
-    again = 1 - sum(c == 1 for c in two.values()) / sum(two.values())
-    root = {w: math.log10((c + 0.5) / (n + 0.5 * (v + 1))) for w, c in one.items()}
-    unknown = math.log10(0.5 / (n + 0.5 * (v + 1)))
-    t = {h: again * c / (c + TRUST) for h, c in ctx.items()}
-    arcs = {(h, w): math.log10(t[h] * c / ctx[h] + (1 - t[h]) * 10 ** root[w]) for (h, w), c in two.items()}
-    model = BackoffAutomaton(root, unknown, {h: math.log10(1 - x) for h, x in t.items()}, arcs)
-    for state in [1, *list(ctx)[:5]]:  # weights of a state add up to one, unknown included
-        assert sum(10 ** model.score([w], state) for w in one) + 10 ** model.score(["?"], state) == pytest.approx(1)
-    for d, g in got.items():
-        assert (g["held_out"], g["n_tokens"], g["n_known"], g["train_tokens"]) == (d not in train, len(tokens[d]), sum(w in one for w in tokens[d]), n)
-        assert g["base_score"] == pytest.approx(sum(root.get(w, unknown) for w in tokens[d]))
-        assert g["score"] == pytest.approx(model.score(tokens[d], 1))
-    held = [g for g in got.values() if g["held_out"]]
-    assert sum(g["score"] for g in held) > sum(g["base_score"] for g in held)
-    small = rows(score_documents(docs, chars=2000))
-    assert all(small[d]["score"] == pytest.approx(g["score"]) for d, g in got.items())
+    train = [d for d in ids if zlib.crc32(str(d).encode()) % 5 != 1]
+    for order in (1, 2, 3, 4):
+        grams = [Counter() for _ in range(order)]
+        for d in train:
+            w = [1, *tokens[d]]  # 1: the start
+            for k in range(order):
+                grams[k].update(tuple(w[i - k : i + 1]) for i in range(max(1, k), len(w)))
+        n, v = sum(grams[0].values()), len(grams[0])
+        again = [1 - sum(c == 1 for c in g.values()) / sum(g.values()) for g in grams]
+        seen = lambda h: len(train) if h == (1,) else grams[len(h) - 1][h]
+
+        def p(h, w):
+            if not h:
+                return (grams[0][(w,)] + 0.5) / (n + 0.5 * (v + 1))
+            c = seen(h)
+            t = again[len(h)] * c / (c + TRUST) if c else 0.0
+            return (t * grams[len(h)][(*h, w)] / c if c else 0.0) + (1 - t) * p(h[1:], w)
+
+        for h in ((1,), (b"w3",), (1, b"w3"), (b"w3", b"w4")):  # a context's weights add up to one
+            if len(h) < order:
+                assert sum(p(h, w) for (w,) in grams[0]) + p(h, b"?") == pytest.approx(1)
+        got = rows(score_documents(doubled, order=order, block_tokens=700 if order == 3 else 10**6, bucket_keys=200))
+        for d, g in got.items():
+            w = [1, *tokens[d]]
+            want = sum(math.log10(p(tuple(w[max(0, i - order + 1) : i]), w[i])) for i in range(1, len(w)))
+            assert (g["held_out"], g["n_tokens"], g["n_known"], g["train_tokens"]) == (d not in train, len(w) - 1, sum((x,) in grams[0] for x in w[1:]), n)
+            assert g["base_score"] == pytest.approx(sum(math.log10(p((), x)) for x in w[1:]))
+            assert g["score"] == pytest.approx(want)
+        if order == 3:
+            held = [g for g in got.values() if g["held_out"]]
+            assert sum(g["score"] for g in held) > sum(g["base_score"] for g in held)
+            assert score_documents(doubled).count() == len(ids)
+
+
+def test_the_automaton_carries_its_state_over_pieces():
+    from recurgraph.llm.lm_scoring import BackoffAutomaton, Block
+
+    r = random.Random(15)
+    parts = [np.array([r.randrange(6) for _ in range(n)], "uint64") for n in (900, 1, 40, 333)]
+    block = Block.of([1, 2, 3, None], parts, [True, True, False, True])
+    back = Block.unpacked(block.packed())
+    assert back.ids == block.ids and (back.token == block.token).all() and (back.learn == block.learn).all()
+    counts, place = [], []
+    for at, key in block.grams(3):
+        keys, where = np.unique(key, return_inverse=True)
+        counts.append(np.array([r.randrange(4) for _ in keys]))
+        p = np.full(len(block.token), -1)
+        p[at] = where
+        place.append(p)
+    for k in (1, 2):  # what was seen holds only what was seen
+        for p in np.flatnonzero(place[k] >= 0):
+            least = counts[k - 1][place[k - 1][p]]
+            before = 9 if k == 1 and p in block.start else counts[k - 1][place[k - 1][p - 1]]
+            counts[k][place[k][p]] = min(counts[k][place[k][p]], least, before)
+    model = BackoffAutomaton(block, counts, place, 100, 6, 9, [0.0, 0.7, 0.6])
+    whole = model.traverse(piece=10**6)
+    for piece in (3, 7, 100):
+        assert model.traverse(piece) == pytest.approx(whole)
+
+
+def test_key_lists_survive_packing():
+    from recurgraph.llm.lm_scoring import spread, squeeze
+
+    r = np.random.default_rng(3)
+    for n in (0, 1, 2, 1000):
+        keys = np.unique(r.integers(0, 2**64, n, dtype="uint64"))
+        counts = r.integers(0, 70_000, len(keys))
+        a, b = spread(squeeze(keys, counts))
+        assert (a == keys).all() and (b == counts).all()
 
 
 # embeddings
