@@ -8,11 +8,14 @@ for unknown words.  One left-to-right traversal of a text carries the state, fol
 failure arcs until the token has an arc, and adds up weights.
 
 Nothing of the model's size gathers in one place.  A task cuts its texts into blocks of
-bounded size; a block asks for its distinct n-grams, as sorted 64-bit keys in ranges that
-are dealt to buckets; a bucket adds up the training counts of a key over all blocks and
-answers every block in the order asked.  From the answers the block builds the states,
-arcs and failure arcs that its texts can reach, and traverses them.  Texts are read once:
-a block travels as word numbers.  Counts cover all training documents, with no cut-off.
+bounded size; a block asks for its distinct n-grams, as sorted keys in ranges that are
+dealt to buckets; a bucket adds up the training counts of a key over all blocks and answers
+every block in the order asked.  From the answers the block builds the states, arcs and
+failure arcs that its texts can reach, and traverses them.  A block travels to its answers
+as word numbers, not as text.  Counts cover all training documents, with no cut-off.
+
+Keys are hashes with so many bits that two n-grams of the input share one with a chance
+of about 2 ** -24, whatever its size.
 """
 
 from __future__ import annotations
@@ -31,7 +34,7 @@ from recurgraph.runtime import cut, width
 
 ORDER = 3
 #: A block closes when it holds so many tokens; a bucket is meant to hold so many keys of a kind.
-BLOCK_TOKENS, BUCKET_KEYS = 2_500_000, 1_000_000
+BLOCK_TOKENS, BUCKET_KEYS = 3_000_000, 1_000_000
 FOLDS, HELD_OUT = 5, 1
 #: What follows a context is trusted once the context was seen a few times: the weight of
 #: its own counts is the share of training n-grams seen more than once, times c / (c + TRUST).
@@ -58,21 +61,21 @@ def _bytes_of(most: int) -> int:
     return max(1, (int(most).bit_length() + 7) // 8)
 
 
-def squeeze(keys, counts) -> bytes:
+def squeeze(keys, counts=None) -> bytes:
     """Sorted keys, as steps, and their counts, by byte planes; only planes that shrink are deflated."""
     import numpy as np
 
     if not len(keys):
         return b""
     step = np.diff(keys)
-    m, c = _bytes_of(step.max() if len(step) else 0), _bytes_of(counts.max())
+    m, c = _bytes_of(step.max() if len(step) else 0), 0 if counts is None else _bytes_of(counts.max())
     planes = _planes(step, m)
-    small = zlib.compress(planes[0].tobytes() + _planes(counts, c).tobytes(), 1)
+    small = zlib.compress(planes[0].tobytes() + (_planes(counts, c).tobytes() if c else b""), 1)
     return _HEAD.pack(len(keys), m, c, int(keys[0]), len(small)) + small + planes[1:].tobytes()
 
 
 def spread(data: bytes):
-    """What ``squeeze`` was given."""
+    """The keys and counts that ``squeeze`` was given."""
     import numpy as np
 
     if not data:
@@ -102,30 +105,35 @@ def spread_numbers(data: bytes):
     return _numbers(a.reshape(data[0], -1)).astype("int64")
 
 
-def bucket_of(keys, buckets: int):
+def key_bits(chars: int) -> int:
+    """Bits of a key: those of the number of tokens (a token takes about 5 characters) and 24."""
+    return min(62, max(40, int(chars).bit_length() + 22))
+
+
+def bucket_of(keys, bits: int, buckets: int):
     """Ranges of keys: buckets ascend with the keys."""
     import numpy as np
 
-    return ((keys >> np.uint64(32)) * np.uint64(buckets)) >> np.uint64(32)
+    return ((keys >> np.uint64(bits - 32)) * np.uint64(buckets)) >> np.uint64(32)
 
 
 class Block:
-    """Tokens of a block's texts as 64-bit keys; the end of a text is a token, its start a state."""
+    """Tokens of a block's texts as keys; the end of a text is a token, its start a state."""
 
-    def __init__(self, ids, token, length, learn):
+    def __init__(self, ids, token, length, learn, bits: int):
         import numpy as np
 
-        self.ids, self.token, self.length, self.learn = ids, token, length, learn
+        self.ids, self.token, self.length, self.learn, self.bits = ids, token, length, learn, bits
         self.start = np.cumsum(length) - length
 
     @classmethod
-    def of(cls, ids: list, parts: list, learn: list) -> Block:
+    def of(cls, ids: list, parts: list, learn: list, bits: int) -> Block:
         import numpy as np
 
-        return cls(ids, np.concatenate(parts), np.array([len(p) for p in parts], "int64"), np.array(learn, bool))
+        return cls(ids, np.concatenate(parts) >> np.uint64(64 - bits), np.array([len(p) for p in parts], "int64"), np.array(learn, bool), bits)
 
     def packed(self) -> list[bytes]:
-        """Words, most frequent first, and the tokens as their numbers."""
+        """Words by classes of like counts, the most frequent first, and the tokens as their numbers."""
         import numpy as np
 
         order = np.argsort(self.token)
@@ -133,40 +141,45 @@ class Block:
         new = np.ones(len(given), bool)
         new[1:] = given[1:] != given[:-1]
         edge = np.flatnonzero(new)
-        by = np.argsort(-np.diff(np.append(edge, len(given))), kind="stable")
+        rare = -np.frexp(np.diff(np.append(edge, len(given))))[1]
+        by = np.argsort(rare, kind="stable")
         rank = np.empty(len(edge), "int64")
         rank[by] = np.arange(len(edge))
         code = np.empty(len(given), "int64")
         code[order] = rank[np.cumsum(new) - 1]
+        words, kinds = given[edge][by], np.flatnonzero(np.diff(rare[by])) + 1
         ids = np.array([i or 0 for i in self.ids], "int64")
-        return [given[edge][by].tobytes(), squeeze_numbers(code), squeeze_numbers(self.length), self.learn.tobytes(), ids.tobytes(), bytes(i is None for i in self.ids)]
+        return [squeeze_numbers(code), squeeze_numbers(self.length), self.learn.tobytes(), ids.tobytes(), bytes(i is None for i in self.ids), *(squeeze(w) for w in np.split(words, kinds))]
 
     @classmethod
-    def unpacked(cls, data: list[bytes]) -> Block:
+    def unpacked(cls, data: list[bytes], bits: int) -> Block:
         import numpy as np
 
-        ids = [None if gone else i for i, gone in zip(np.frombuffer(data[4], "int64").tolist(), data[5], strict=True)]
-        return cls(ids, np.frombuffer(data[0], "uint64")[spread_numbers(data[1])], spread_numbers(data[2]), np.frombuffer(data[3], bool))
+        ids = [None if gone else i for i, gone in zip(np.frombuffer(data[3], "int64").tolist(), data[4], strict=True)]
+        words = np.concatenate([spread(d)[0] for d in data[5:]])
+        return cls(ids, words[spread_numbers(data[0])], spread_numbers(data[1]), np.frombuffer(data[2], bool), bits)
 
     def grams(self, order: int):
         """(positions, keys) of the n-grams of 1 .. ``order`` tokens that end at a position.
 
         A word pair may begin at the start of a text, longer ones begin at its tokens or
-        start.  Keys have their lowest bit free.
+        start.
         """
         import numpy as np
 
         place = np.arange(len(self.token)) - np.repeat(self.start, self.length)
-        word, key = _mix(self.token), self.token
-        for kind in range(order):
-            if kind:
-                before = np.empty_like(key)
-                before[1:] = key[:-1]
-                if kind == 1:
-                    before[self.start] = token_key(b"begin")
-                key = _mix(before * np.uint64(0xD6E8FEB86659FD93) + word)
+        word, key, drop = _mix(self.token), self.token, np.uint64(64 - self.bits)
+        yield np.arange(len(key)), key
+        for kind in range(1, order):
+            before = np.empty_like(key)
+            before[1:] = key[:-1]
+            if kind == 1:
+                before[self.start] = token_key(b"begin")
+            before *= np.uint64(0xD6E8FEB86659FD93)
+            before += word
+            key = _mix(before)
             at = np.flatnonzero(place >= kind - 1)
-            yield at, key[at] & ~np.uint64(1)
+            yield at, key[at] >> drop
 
     def asked(self, order: int):
         """Per kind: the distinct keys, ascending, and their training counts in the block."""
@@ -174,12 +187,12 @@ class Block:
 
         learn = np.repeat(self.learn, self.length).astype("uint64")
         for at, key in self.grams(order):
-            key |= learn[at]  # one sort orders the keys and tells what is learnt
+            key = key << np.uint64(1) | learn[at]  # one sort orders the keys and tells what is learnt
             key.sort()
             bare = key >> np.uint64(1)
             edge = np.flatnonzero(np.concatenate([[True], bare[1:] != bare[:-1]])) if len(key) else np.empty(0, "int64")
             count = np.add.reduceat((key & np.uint64(1)).astype("int64"), edge) if len(edge) else np.empty(0, "int64")
-            yield key[edge] & ~np.uint64(1), count
+            yield bare[edge], count
 
 
 def token_key(mark: bytes):
@@ -285,75 +298,87 @@ class BackoffAutomaton:
         return np.bincount(text, total, len(b.length))
 
 
-def _ask(order: int, buckets: int, most: int):
+def blocks_of(batches, bits: int, most: int):
+    """(number, block): the rows of a partition, in order, cut where a block is full."""
+    import numpy as np
+
+    number, hashes = None, WordHashes()
+    end = token_key(b"end")
+    ids, parts, learns, size = [], [], [], 0
+    for doc, text, learn, part in rows(batches, 100):
+        number = part[0] << 24 if number is None and part else number
+        for d, t, y in zip(doc, text, learn, strict=True):
+            w = raw(t).lower().split()
+            a = np.empty(len(w) + 1, "uint64")
+            a[:-1] = np.fromiter(map(hashes.__getitem__, w), "uint64", len(w))
+            a[-1] = end
+            ids.append(d)
+            parts.append(a)
+            learns.append(y)
+            size += len(a)
+            if size >= most:
+                yield number, Block.of(ids, parts, learns, bits)
+                number, ids, parts, learns, size = number + 1, [], [], [], 0
+        hashes.trim(200_000)
+    if ids:
+        yield number, Block.of(ids, parts, learns, bits)
+
+
+def _ask(order: int, bits: int, buckets: int, most: int):
     def ask(batches):
         import numpy as np
-        from pyspark import TaskContext
-
-        number, hashes = TaskContext.get().partitionId() << 24, WordHashes()
-        end = token_key(b"end")
-        ids, parts, learns, size = [], [], [], 0
 
-        def post():
-            nonlocal number
-            b = Block.of(ids, parts, learns)
+        for number, b in blocks_of(batches, bits, most):
             cells: dict[int, list[bytes]] = {}
             for kind, (keys, count) in enumerate(b.asked(order)):
-                edge = np.searchsorted(bucket_of(keys, buckets), np.arange(buckets + 1, dtype="uint64"))
+                edge = np.searchsorted(bucket_of(keys, bits, buckets), np.arange(buckets + 1, dtype="uint64"))
                 for bucket, (lo, hi) in enumerate(zip(edge.tolist(), edge[1:].tolist(), strict=False)):
                     if hi > lo:
                         cells.setdefault(bucket, [b""] * order)[kind] = squeeze(keys[lo:hi], count[lo:hi])
-            yield _asked([number], [-1], [number], [b.packed()])
-            items = list(cells.items())
+            items = sorted(cells.items())
             for lo in range(0, len(items), 64):
                 part = items[lo : lo + 64]
-                yield _asked([k for k, _ in part], [k for k, _ in part], [number] * len(part), [c for _, c in part])
-            number += 1
-
-        for doc, text, learn in rows(batches, 100):
-            for d, t, y in zip(doc, text, learn, strict=True):
-                w = raw(t).lower().split()
-                a = np.empty(len(w) + 1, "uint64")
-                a[:-1] = np.fromiter(map(hashes.__getitem__, w), "uint64", len(w))
-                a[-1] = end
-                ids.append(d)
-                parts.append(a)
-                learns.append(y)
-                size += len(a)
-                if size >= most:
-                    yield from post()
-                    ids, parts, learns, size = [], [], [], 0
-            hashes.trim(200_000)
-        if ids:
-            yield from post()
+                yield _sent([number] * len(part), [k for k, _ in part], [c for _, c in part])
 
     return ask
 
 
-def _asked(to, bucket, block, payload):
-    return pa.RecordBatch.from_arrays([pa.array(to, pa.int64()), pa.array(bucket, pa.int32()), pa.array(block, pa.int64()), pa.array(payload, pa.list_(pa.binary()))], names=["to", "bucket", "block", "payload"])
+def _pack(bits: int, most: int):
+    def pack(batches):
+        for number, b in blocks_of(batches, bits, most):
+            yield _sent([number], [-1], [b.packed()])
+
+    return pack
+
+
+def _sent(block, bucket, payload):
+    return pa.RecordBatch.from_arrays([pa.array(block, pa.int64()), pa.array(bucket, pa.int32()), pa.array(payload, pa.list_(pa.binary()))], names=["block", "bucket", "payload"])
 
 
 def _answer(order: int):
     """Per bucket: total counts of each kind, to every block in the order it asked.
 
-    Blocks themselves pass through.  A row without a block carries (tokens, distinct
-    keys, keys seen once) of the bucket, per kind.
+    Each answer ends in the sum of the keys, which tells whether the block asked for what
+    it is.  A row without a block carries (tokens, distinct keys, keys seen once) of the
+    bucket, per kind.
     """
 
     def settle(bucket, held):
         import numpy as np
 
-        answers, stats = [[] for _ in held], []
+        answers, sums, stats = [[] for _ in held], [0] * len(held), []
         for kind in range(order):
             got = [spread(p[kind]) for _, p in held]
             keys, where = np.unique(np.concatenate([k for k, _ in got]), return_inverse=True)
             total = np.bincount(where, np.concatenate([c for _, c in got]), len(keys)).astype("int64")
             at = 0
-            for out, (k, _) in zip(answers, got, strict=True):
-                out.append(squeeze_numbers(total[where[at : at + len(k)]]))
+            for i, (k, _) in enumerate(got):
+                answers[i].append(squeeze_numbers(total[where[at : at + len(k)]]))
+                sums[i] = (sums[i] + int(k.sum())) % 2**64
                 at += len(k)
             stats.append((int(total.sum()), int((total > 0).sum()), int((total == 1).sum())))
+        for a, x in zip(answers, sums, strict=True):
+            a.append(x.to_bytes(8, "little"))
         for lo in range(0, len(held), 64):
             part = held[lo : lo + 64]
             yield _answered([b for b, _ in part], [bucket] * len(part), answers[lo : lo + 64], [None] * len(part))
@@ -361,11 +386,8 @@ def _answer(order: int):
 
     def run(batches):
         key, held = None, []
-        for _, bucket, block, payload in rows(batches, 64):
+        for block, bucket, payload in rows(batches, 64):
             for now, b, p in zip(bucket, block, payload, strict=True):
-                if now < 0:
-                    yield _answered([b], [-1], [p], [None])
-                    continue
                 if now != key:
                     if held:
                         yield from settle(key, held)
@@ -383,11 +405,11 @@ def _answered(block, bucket, payload, stats):
     )
 
 
-def _score(order: int, n: int, v: int, starts: int, again: list[float]):
+def _score(order: int, bits: int, n: int, v: int, starts: int, again: list[float]):
     def scored(b: Block, answers: list[list[bytes]]):
         import numpy as np
 
-        counts, place = [], []
+        counts, place, check = [], [], -sum(int.from_bytes(a[-1], "little") for a in answers)
         for kind, (at, key) in enumerate(b.grams(order)):
             by = np.argsort(key)
             key = key[by]
@@ -397,10 +419,13 @@ def _score(order: int, n: int, v: int, starts: int, again: list[float]):
             where[at[by]] = np.cumsum(new, dtype="int32") - 1
             got = [spread_numbers(a[kind]) for a in answers]
             total = np.concatenate(got) if got else np.empty(0, "int64")
+            check += int(key[new].sum())
             if len(total) != int(new.sum()):
-                raise RuntimeError("a block was answered in part")
+                raise RuntimeError("a block's texts changed between two reads")
             counts.append(total)
             place.append(where)
+        if check % 2**64:
+            raise RuntimeError("a block's texts changed between two reads")
         model = BackoffAutomaton(b, counts, place, n, v, starts, again)
         add = lambda x: np.add.reduceat(x, b.start)
         word = place[0]
@@ -417,7 +442,7 @@ def _score(order: int, n: int, v: int, starts: int, again: list[float]):
                         yield scored(mine, held)
                     mine, held, number = None, [], now
                 if at < 0:
-                    mine = Block.unpacked(p)
+                    mine = Block.unpacked(p, bits)
                 else:
                     held.append(p)
         if mine is not None:
@@ -433,22 +458,25 @@ def score_documents(docs: DataFrame, folds: int = FOLDS, held_out: int = HELD_OU
     but not learnt from.  A null text is empty: its end is its only token.  Repeated rows
     count and are scored as often as they occur; a null id counts as an empty one.
     Without training documents every token is unknown.  An empty table gives no rows.
+    The table is read twice and must hold the same rows per partition each time.
     """
     if not 1 <= order <= 5:
         raise ValueError("order is 1 to 5")
     out = F.pmod(F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))), F.lit(folds)) == held_out
-    given = docs.select("doc_id", "text", (~out).alias("learn"))
+    given = docs.select("doc_id", "text", (~out).alias("learn"), F.spark_partition_id().alias("part"))
     size = given.agg(F.coalesce(F.sum(F.char_length("text")), F.lit(0)).alias("chars"), F.count_if("learn").alias("starts")).first()
-    parts = width(docs.sparkSession)
+    parts, bits = width(docs.sparkSession), key_bits(size["chars"])
     # words of six characters and a space; a few buckets a task even tasks out
     buckets = max(3 * parts, math.ceil(size["chars"] / 7 / bucket_keys))
     tasks = max(parts, math.ceil(buckets / 3))
-    asked = given.mapInArrow(_ask(order, buckets, block_tokens), "to long, bucket int, block long, payload array<binary>")
-    answered = cut(asked.repartition(tasks, "to").sortWithinPartitions("bucket", "block").mapInArrow(_answer(order), "block long, bucket int, payload array<binary>, stats array<long>"))
+    schema = "block long, bucket int, payload array<binary>"
+    asked = given.mapInArrow(_ask(order, bits, buckets, block_tokens), schema)
+    answered = cut(asked.repartition(tasks, "bucket").sortWithinPartitions("bucket", "block").mapInArrow(_answer(order), f"{schema}, stats array<long>"))
     sums = [F.coalesce(F.sum(F.col("stats")[i]), F.lit(0)) for i in range(3 * order)]
     got = answered.where("block is null").agg(*[s.alias(f"s{i}") for i, s in enumerate(sums)]).first()
     n, v = got[0], got[1]
     again = [1 - got[3 * k + 2] / got[3 * k] if got[3 * k] else 0.0 for k in range(order)]
-    sent = answered.where("block is not null").select("block", "bucket", "payload").repartition(tasks, "block").sortWithinPartitions("block", "bucket")
-    scores = sent.mapInArrow(_score(order, n, v, size["starts"], again), "doc_id long, n_tokens long, n_known long, base_score double, score double")
+    blocks = given.mapInArrow(_pack(bits, block_tokens), schema)
+    sent = answered.where("block is not null").select("block", "bucket", "payload").union(blocks).repartition(tasks, "block").sortWithinPartitions("block", "bucket")
+    scores = sent.mapInArrow(_score(order, bits, n, v, size["starts"], again), "doc_id long, n_tokens long, n_known long, base_score double, score double")
     return scores.select("doc_id", out.alias("held_out"), "n_tokens", "n_known", F.lit(n).cast("long").alias("train_tokens"), "base_score", "score")

@@ -370,8 +370,8 @@ def test_the_automaton_carries_its_state_over_pieces():
 
     r = random.Random(15)
     parts = [np.array([r.randrange(6) for _ in range(n)], "uint64") for n in (900, 1, 40, 333)]
-    block = Block.of([1, 2, 3, None], parts, [True, True, False, True])
-    back = Block.unpacked(block.packed())
+    block = Block.of([1, 2, 3, None], parts, [True, True, False, True], 64)
+    back = Block.unpacked(block.packed(), 64)
     assert back.ids == block.ids and (back.token == block.token).all() and (back.learn == block.learn).all()
     counts, place = [], []
     for at, key in block.grams(3):
