@@ -34,7 +34,7 @@ from recurgraph.runtime import cut, width
 
 ORDER = 3
 #: A block closes when it holds so many tokens; a bucket is meant to hold so many keys of a kind.
-BLOCK_TOKENS, BUCKET_KEYS = 3_000_000, 1_000_000
+BLOCK_TOKENS, BUCKET_KEYS = 1_500_000, 1_000_000
 FOLDS, HELD_OUT = 5, 1
 #: What follows a context is trusted once the context was seen a few times: the weight of
 #: its own counts is the share of training n-grams seen more than once, times c / (c + TRUST).
