@@ -1,18 +1,20 @@
 """Toxicity by nearest labelled examples under exact TF-IDF cosine.
 
-The labelled examples are a bounded sample (``MOST_EXAMPLES``), so their index is small
-and is sent to every task.  Terms are all words and word beginnings of the examples; their
-document frequencies are counted over all documents.  A third of the examples stays out of
-the index and calibrates the votes.  Terms of few examples are posting lists; terms of many
-keep a dense row and their largest weight in each block of examples.  Lists are added up
-first, and common terms only for examples whose upper bound can still change the nearest
-ones, so the neighbours and their cosines are exact.  Terms that no example has are no part
-of a text's norm.
+The labelled examples are a bounded sample, as many toxic ones as clean ones where there
+are enough, so their index is small and is sent to every task.  Terms are all words and
+word beginnings of the examples; their document frequencies are counted over all
+documents.  Terms of few examples are posting lists; terms of many keep a dense row and
+their largest weight in each block of examples.  Lists are added up first, and a block's
+common terms only where its upper bound can still change the nearest ones, so the
+neighbours and their cosines are exact.  Terms that no example has are no part of a text's
+norm.  Cosine-weighted votes of the neighbours are turned into a probability by a logistic
+curve, fitted to a second bounded sample in its natural proportion that is not indexed.
 """
 
 from __future__ import annotations
 
 import math
+import uuid
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -21,13 +23,15 @@ from pyspark.sql import functions as F
 from recurgraph.llm.common import raw, remainder, rows
 
 FOLDS, HELD_OUT = 3, 1
-#: Bound: labelled examples.
-MOST_EXAMPLES = 10_000
-NEIGHBOURS, BLOCK = 15, 64
+#: Bounds on labelled rows: indexed examples, half of them toxic, and rows for the calibration.
+MOST_EXAMPLES, MOST_CALIBRATION = 3_000, 2_000
+#: One in so many examples votes, and this many at least.
+VOTERS, LEAST_VOTERS, BLOCK = 20, 15, 64
 #: A term of more than one in so many examples is common.
-COMMON = 4
+COMMON = 8
 #: Lengths in bytes of the word beginnings that are terms too; one example in so many calibrates.
 BEGINNINGS, CALIBRATES = range(4, 10), 3
+EVIDENCE = 15
 #: ASCII punctuation parts words.
 MARKS = bytes.maketrans(b"!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~", b" " * 32)
 
@@ -74,158 +78,170 @@ def ranges(start, size):
 
 
 class BlockMaxIndex:
-    """Unit vectors of examples: posting lists of rare terms, and dense rows of common ones
-    with their largest weights by block."""
+    """Unit vectors of examples, one after the other: posting lists of rare terms, and dense
+    rows of common ones with their largest weights by block."""
 
-    def __init__(self, vectors: list, terms: int, block: int = BLOCK):
+    def __init__(self, term, weight, size, terms: int, block: int = BLOCK):
         import numpy as np
 
-        self.block, self.n = block, len(vectors)
-        pairs = [self._arrays(v) for v in vectors]
-        size = np.array([len(t) for t, _ in pairs], "int64")
-        term = np.concatenate([np.empty(0, "int32"), *(t for t, _ in pairs)]).astype("int32")
-        weight = np.concatenate([np.empty(0), *(w for _, w in pairs)])
+        self.block, self.n = block, len(size)
         order = np.argsort(term, kind="stable")
-        term, weight, self.example = term[order], weight[order], np.repeat(np.arange(self.n, dtype="int32"), size)[order]
+        term, weight, example = term[order], weight[order], np.repeat(np.arange(self.n, dtype="int32"), size)[order]
         self.size = np.bincount(term, minlength=terms)
         common = np.flatnonzero(self.size * COMMON > self.n)
         self.row = np.full(terms, -1, "int32")
         self.row[common] = np.arange(len(common))
-        dense, at = self.row[term] >= 0, self.row[term]
-        self.held = (self.example[dense], at[dense], weight[dense], len(common))
-        self.common = self._dense()
-        self.norm = np.sqrt((self.common**2).sum(axis=1))
-        self.top = np.zeros((-(-max(1, self.n) // block), len(common)))
-        np.maximum.at(self.top, (self.example[dense] // block, at[dense]), weight[dense])
-        self.example, self.weight = self.example[~dense], weight[~dense]
+        at = self.row[term]
+        dense = at >= 0
+        self.common = np.zeros((self.n, len(common)))
+        self.common[example[dense], at[dense]] = weight[dense]
+        self.edge = np.arange(0, self.n, block)
+        self.top = np.maximum.reduceat(self.common, self.edge, axis=0) if self.n else self.common
+        self.norm = np.maximum.reduceat(np.sqrt((self.common**2).sum(axis=1)), self.edge) if self.n else np.zeros(0)
+        self.example, self.weight = example[~dense], weight[~dense]
         self.size[common] = 0
         self.start = np.cumsum(self.size) - self.size
 
-    def _dense(self):
+    def nearest(self, queries: list, k: int) -> list[tuple]:
+        """For each query (terms, weights) the k examples of largest positive cosine (ties:
+        smallest number), exact: (cosines, examples)."""
         import numpy as np
 
-        example, at, weight, width = self.held
-        out = np.zeros((self.n, width))
-        out[example, at] = weight
+        if not self.n:
+            return [(np.zeros(0), np.zeros(0, "int64"))] * len(queries)
+        got, heavy = np.zeros((len(queries), self.n)), np.zeros((len(queries), self.common.shape[1]))
+        for i, (terms, weights) in enumerate(queries):
+            size, row = self.size[terms], self.row[terms]
+            posts = ranges(self.start[terms], size)
+            got[i] = np.bincount(self.example[posts], self.weight[posts] * np.repeat(weights, size), self.n)
+            heavy[i, row[row >= 0]] = weights[row >= 0]
+        bound = np.minimum(heavy @ self.top.T, np.sqrt((heavy**2).sum(axis=1))[:, None] * self.norm)
+        least = np.partition(got, self.n - k, axis=1)[:, self.n - k] if k < self.n else np.zeros(len(queries))
+        may = np.maximum.reduceat(got, self.edge, axis=1) + bound >= least[:, None] - 1e-11
+        for j, lo in enumerate(self.edge.tolist()):
+            asks = np.flatnonzero(may[:, j])
+            hi = min(self.n, lo + self.block)
+            got[asks, lo:hi] += heavy[asks] @ self.common[lo:hi].T
+            got[~may[:, j], lo:hi] = 0.0  # none of these is among the nearest
+        got = np.round(got, 12)
+        out = []
+        for full in got:
+            at = np.flatnonzero(full >= max(1e-12, np.partition(full, self.n - k)[self.n - k] if k < self.n else 0.0))
+            best = at[np.lexsort((at, -full[at]))[:k]]
+            out.append((full[best], best))
         return out
 
-    def __getstate__(self):
-        return {k: v for k, v in self.__dict__.items() if k != "common"}
 
-    def __setstate__(self, state):
-        self.__dict__.update(state)
-        self.common = self._dense()
+_BUILT: dict[str, BlockMaxIndex] = {}
 
-    @staticmethod
-    def _arrays(v):
-        import numpy as np
 
-        return v if isinstance(v, tuple) else (np.fromiter(v.keys(), "int32", len(v)), np.fromiter(v.values(), float, len(v)))
+def built(key: str, *arrays) -> BlockMaxIndex:
+    """One index per worker process, kept between the tasks of a query."""
+    if key not in _BUILT:
+        _BUILT.clear()
+        _BUILT[key] = index_of(*arrays)
+    return _BUILT[key]
 
-    def nearest(self, query, k: int) -> list[tuple[float, int]]:
-        """The k examples of largest positive cosine (ties: smallest number), exact."""
-        import numpy as np
 
-        terms, weights = self._arrays(query)
-        if not self.n or not len(terms):
-            return []
-        size, row = self.size[terms], self.row[terms]
-        posts = ranges(self.start[terms], size)
-        got = np.bincount(self.example[posts], self.weight[posts] * np.repeat(weights, size), self.n)
-        rows, heavy = row[row >= 0], weights[row >= 0]
-        if len(rows):
-            bound = np.repeat(np.einsum("ij,j->i", self.top[:, rows], heavy), self.block)[: self.n]
-            bound = got + np.minimum(bound, self.norm * math.sqrt(heavy @ heavy))
-            least = np.partition(got, self.n - k)[self.n - k] if k < self.n else 0.0
-            may = np.flatnonzero((bound >= least - 1e-11) & (bound > 0))
-            full = got[may] + np.einsum("ij,j->i", self.common[may[:, None], rows], heavy)  # no threads of BLAS
-        else:
-            may = np.flatnonzero(got > 0)
-            full = got[may]
-        full = np.round(full, 12)
-        if len(full) > k:
-            keep = full >= np.partition(full, len(full) - k)[len(full) - k]
-            may, full = may[keep], full[keep]
-        best = np.lexsort((may, -full))[:k]
-        return [(float(full[i]), int(may[i])) for i in best if full[i] > 0]
-
-
-def weighted(counts: dict[int, int], idf: list[float]) -> dict[int, float]:
-    """Unit TF-IDF vector with tf = 1 + ln(count)."""
-    v = {t: (1 + math.log(c)) * idf[t] for t, c in counts.items()}
-    norm = math.sqrt(sum(w * w for w in v.values()))
-    return {t: w / norm for t, w in v.items()} if norm else {}
+def index_of(term, count, size, idf) -> BlockMaxIndex:
+    """The index of examples given as terms with counts."""
+    import numpy as np
+
+    owner = np.repeat(np.arange(len(size)), size)
+    weight = (1 + np.log(count)) * idf[term]
+    norm = np.sqrt(np.bincount(owner, weight**2, len(size)))
+    return BlockMaxIndex(term, weight / np.where(norm > 0, norm, 1.0)[owner], size, len(idf))
 
 
 def unit(terms, counts, idf):
-    """The same on arrays of terms and counts: (terms, weights)."""
+    """Unit TF-IDF vector, with tf = 1 + ln(count): (terms, weights)."""
     import numpy as np
 
     w = (1 + np.log(counts)) * idf[terms]
     return terms, w / (math.sqrt(w @ w) or 1.0)
 
 
-def votes(near: list[tuple[float, int]], toxic: list[int]) -> tuple[float, float]:
+def votes(near, toxic) -> tuple[float, float]:
     """Cosine-weighted votes for and against."""
-    for_ = sum(c * toxic[i] for c, i in near)
-    return for_, sum(c for c, _ in near) - for_
+    cosine, example = near
+    for_ = float(cosine @ toxic[example])
+    return for_, float(cosine.sum()) - for_
 
 
-def calibrate(votes_: list[tuple[float, float]], toxic: list[int], rounds: int = 30) -> list[float]:
-    """Logistic coefficients (intercept, for, against) by Newton steps with a weak ridge."""
+def calibrate(votes_: list[tuple[float, float]], toxic, rounds: int = 50) -> list[float]:
+    """Logistic coefficients (intercept, for, against) by Newton steps.
+
+    Votes are scaled to unit deviation for a weak ridge towards small slopes of the right sign.
+    """
     import numpy as np
 
-    x = np.array([(1.0, *v) for v in votes_]).reshape(-1, 3)
+    x = np.array(votes_, float).reshape(-1, 2)
+    scale = np.where(x.std(axis=0) > 1e-9, x.std(axis=0), 1.0) if len(x) else np.ones(2)
+    x = np.column_stack([np.ones(len(x)), x / scale])
     y, w = np.array(toxic, float), np.array([-2.0, 1.0, -1.0])
     start = w.copy()
     for _ in range(rounds):
         p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
-        grad = x.T @ (y - p) - 0.1 * (w - start)
-        step = np.linalg.solve((x * (p * (1 - p))[:, None]).T @ x + 0.1 * np.eye(3), grad)
+        grad = x.T @ (y - p) - 0.05 * (w - start)
+        step = np.linalg.solve((x * (p * (1 - p))[:, None]).T @ x + 0.05 * np.eye(3), grad)
         w = w + np.clip(step, -2, 2)
         if np.abs(step).max() < 1e-9:
             break
-    return [float(v) for v in w]
+    return [float(w[0]), float(w[1] / scale[0]), float(w[2] / scale[1])]
+
+
+def bounded_labels(labels: DataFrame, folds: int, held_out: int, examples: int, calibration: int) -> DataFrame:
+    """(_id, toxic, test): at most ``examples`` rows to index, half of each label, and at most
+    ``calibration`` others, of smallest id hash; all outside the held-out fold."""
+    test = (F.pmod(F.xxhash64("_id", F.lit(8)), F.lit(CALIBRATES)) == 0).alias("test")
+    usable = labels.select(F.col("doc_id").alias("_id"), F.col("toxic").cast("int").alias("toxic")).where(F.col("toxic").isin(0, 1) & (remainder(F.col("_id"), folds) != held_out)).dropDuplicates(["_id"]).select("_id", "toxic", test)
+    order = (F.xxhash64("_id"), "_id")
+    parts = [usable.where("test").orderBy(*order).limit(calibration), *(usable.where(~F.col("test") & (F.col("toxic") == y)).orderBy(*order).limit(examples // 2) for y in (0, 1))]
+    return labels.sparkSession.createDataFrame([r for p in parts for r in p.collect()], "_id long, toxic int, test boolean")
 
 
-def toxicity_scores(docs: DataFrame, labels: DataFrame, folds: int = FOLDS, held_out: int = HELD_OUT, examples: int = MOST_EXAMPLES, cutoff: float = 0.7) -> DataFrame:
+def toxicity_scores(docs: DataFrame, labels: DataFrame, folds: int = FOLDS, held_out: int = HELD_OUT, examples: int = MOST_EXAMPLES, calibration: int = MOST_CALIBRATION, neighbours: int | None = None, cutoff: float = 0.7) -> DataFrame:
     """(doc_id, held_out, score, predicted, neighbours, evidence) of every document.
 
     Learns from labelled documents outside the held-out fold.  A text without index
     terms (empty and null texts too) has no neighbour and gets the score of no votes; an
-    example's own row scores without itself.  ``evidence`` lists the nearest examples.
+    example's own row scores without itself.  ``evidence`` lists the nearest 15 examples.
+    Repeated rows are scored alike; of repeated ids one labelled text is learnt from.
     Without usable labels every score is 0.
     """
     import numpy as np
 
-    spark = docs.sparkSession
     out = remainder(F.col("doc_id"), folds) == held_out
-    usable = labels.select(F.col("doc_id").alias("_id"), F.col("toxic").cast("int").alias("toxic")).where(F.col("toxic").isin(0, 1) & (remainder(F.col("_id"), folds) != held_out)).dropDuplicates(["_id"])
-    # at most ``examples`` rows, those of smallest id hash
-    sample = spark.createDataFrame(usable.orderBy(F.xxhash64("_id"), "_id").limit(examples).collect(), "_id long, toxic int")
-    calibrates = F.pmod(F.xxhash64(F.col("doc_id"), F.lit(8)), F.lit(CALIBRATES)) == 0
-    known = docs.select("doc_id", "text").join(F.broadcast(sample), F.col("doc_id") == F.col("_id")).select("doc_id", "toxic", calibrates.alias("test"), "text").dropDuplicates(["doc_id"])
+    sample = bounded_labels(labels, folds, held_out, examples, calibration)
+    known = docs.select("doc_id", "text").join(F.broadcast(sample), F.col("doc_id") == F.col("_id")).select("doc_id", "toxic", "test", "text").dropDuplicates(["doc_id"])
     known = known.mapInArrow(_example_terms, "doc_id long, toxic int, test boolean, terms array<long>, counts array<int>").toArrow()  # bounded by the sample
-    hashes, sizes = known["terms"].combine_chunks(), known["terms"].combine_chunks().value_lengths().to_numpy(zero_copy_only=False)
-    vocabulary, numbers = np.unique(hashes.flatten().to_numpy().view("uint64"), return_inverse=True)
-    number, numbers, counts = len(vocabulary), numbers.astype("int32"), known["counts"].combine_chunks().flatten().to_numpy()
-    offsets, doc_ids = np.concatenate([[0], np.cumsum(sizes)]).astype("int64"), known["doc_id"].to_numpy()
-    test, label = known["test"].to_pylist(), known["toxic"].to_pylist()
-    del known, hashes
+    known = known.sort_by("doc_id").combine_chunks()
+    column = lambda c: known[c].combine_chunks() if known.num_rows else pa.array([], known.schema.field(c).type)
+    hashes = column("terms")
+    sizes = hashes.value_lengths().to_numpy(zero_copy_only=False).astype("int64")
+    doc_ids, test, label = (column(c).to_numpy(zero_copy_only=False) for c in ("doc_id", "test", "toxic"))
+    test = test.astype(bool)
+    counts = column("counts").flatten().to_numpy()
+    owner = np.repeat(np.arange(len(sizes)), sizes)
+    mine = ~test[owner]  # terms of what is indexed
+    vocabulary, term = np.unique(hashes.flatten().to_numpy().view("uint64")[mine], return_inverse=True)
+    term, count, size, number = term.astype("int32"), counts[mine].astype("int32"), sizes[~test], len(vocabulary)
+    texts = hashes.flatten().to_numpy().view("uint64"), counts, np.concatenate([[0], np.cumsum(sizes)]).astype("int64")
+    del known, hashes, column
 
     def texts_terms(batches):
         import itertools
 
         terms = WordTerms(vocabulary)
-        for ids, bodies in rows(batches, 200):
-            for d, body in zip(ids, bodies, strict=True):
-                yield d, np.fromiter(itertools.chain.from_iterable(map(terms.__getitem__, words_of(body))), "int32")
+        for ids, bodies in rows(batches, 100):
+            yield ids, [np.fromiter(itertools.chain.from_iterable(map(terms.__getitem__, words_of(body))), "int32") for body in bodies]
 
     def frequencies(batches):
         seen = np.zeros(number + 1, "int64")  # the last one counts the documents
         for _, have in texts_terms(batches):
-            seen[have] += 1  # a term that comes twice counts once
-            seen[number] += 1
+            for terms in have:
+                seen[terms] += 1  # a term that comes twice counts once
+            seen[number] += len(have)
         at = np.flatnonzero(seen)
         for lo in range(0, len(at), 50_000):
             part = at[lo : lo + 50_000]
@@ -235,32 +251,36 @@ def toxicity_scores(docs: DataFrame, labels: DataFrame, folds: int = FOLDS, held
     counted = docs.select("doc_id", "text").mapInArrow(frequencies, "term int, n long").groupBy("term").agg(F.sum("n").alias("n")).toArrow()  # one row per term of the sample
     df[counted["term"].to_numpy()] = counted["n"].to_numpy()
     idf = np.log(1 + df[number] / np.maximum(1, df[:number]))
-    vector = lambda i: unit(numbers[offsets[i] : offsets[i + 1]], counts[offsets[i] : offsets[i + 1]], idf)
-    order = np.argsort(doc_ids).tolist()
-    indexed, tests = [i for i in order if not test[i]], [i for i in order if test[i]]
-    toxic, ids, n = [label[i] for i in indexed], doc_ids[indexed].tolist() if indexed else [], len(indexed)
-    place, index = {d: i for i, d in enumerate(ids)}, BlockMaxIndex([vector(i) for i in indexed], number)
-    fit = calibrate([votes(index.nearest(vector(i), NEIGHBOURS), toxic) for i in tests], [label[i] for i in tests])
+    ids, toxic = doc_ids[~test], label[~test]
+    place = {d: i for i, d in enumerate(ids.tolist())}
+    k = neighbours or max(LEAST_VOTERS, len(ids) // VOTERS)
+    index = index_of(term, count, size, idf)
+
+    def asked(i):
+        h = texts[0][texts[2][i] : texts[2][i + 1]]
+        at = np.minimum(vocabulary.searchsorted(h), max(0, number - 1))
+        hit = vocabulary[at] == h if number else np.zeros(len(h), bool)
+        return unit(at[hit], texts[1][texts[2][i] : texts[2][i + 1]][hit], idf)
+
+    tests = np.flatnonzero(test).tolist()
+    near = [x for lo in range(0, len(tests), 100) for x in index.nearest([asked(i) for i in tests[lo : lo + 100]], k)]
+    fit = calibrate([votes(x, toxic) for x in near], label[test])
+    key = uuid.uuid4().hex
+    del index, near, texts, counts, owner, mine
 
     def score(batches):
-        out: tuple[list, list, list] = ([], [], [])
-
-        def flush():
-            got = pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(out[1], pa.float64()), pa.array([len(e) for e in out[2]], pa.int32()), pa.array(out[2], pa.list_(pa.int64()))], names=["doc_id", "score", "neighbours", "evidence"])
-            for o in out:
-                o.clear()
-            return got
-
-        for d, have in texts_terms(batches):
-            near = index.nearest(unit(*np.unique(have, return_counts=True), idf), NEIGHBOURS + 1)
-            near = [x for x in near if x[1] != place.get(d)][:NEIGHBOURS]
-            yes, no = votes(near, toxic)
-            out[0].append(d)
-            out[1].append(1 / (1 + math.exp(-max(-30.0, min(30.0, fit[0] + fit[1] * yes + fit[2] * no)))) if n else 0.0)
-            out[2].append([ids[i] for _, i in near])
-            if len(out[0]) >= 2000:
-                yield flush()
-        yield flush()
+        index = built(key, term, count, size, idf)
+        for given, have in texts_terms(batches):
+            near = index.nearest([unit(*np.unique(h, return_counts=True), idf) for h in have], k + 1)
+            scores, many, evidence = [], [], []
+            for d, (cosine, example) in zip(given, near, strict=True):
+                other = example != place.get(d, -1)
+                cosine, example = cosine[other][:k], example[other][:k]
+                yes, no = votes((cosine, example), toxic)
+                scores.append(1 / (1 + math.exp(-max(-30.0, min(30.0, fit[0] + fit[1] * yes + fit[2] * no)))) if len(ids) else 0.0)
+                many.append(len(example))
+                evidence.append(ids[example[:EVIDENCE]])
+            yield pa.RecordBatch.from_arrays([pa.array(given, pa.int64()), pa.array(scores, pa.float64()), pa.array(many, pa.int32()), pa.array(evidence, pa.list_(pa.int64()))], names=["doc_id", "score", "neighbours", "evidence"])
 
     scored = docs.select("doc_id", "text").mapInArrow(score, "doc_id long, score double, neighbours int, evidence array<long>")
     return scored.select("doc_id", F.coalesce(out, F.lit(False)).alias("held_out"), "score", (F.col("score") >= cutoff).cast("int").alias("predicted"), "neighbours", F.array_join("evidence", ",").alias("evidence"))

@@ -468,18 +468,56 @@ def test_repeated_passages_are_found_where_they_stand(docs, texts):
     assert sorted(map(tuple, again)) == sorted(map(tuple, got))
 
 
-def test_block_max_search_is_exact():
-    from recurgraph.llm.toxicity import BlockMaxIndex, weighted
+def brute_nearest(vectors, query, k):
+    full = sorted(((round(sum(w * v.get(t, 0.0) for t, w in query.items()), 12), -i) for i, v in enumerate(vectors)), reverse=True)
+    return [-i for c, i in full[:k] if c > 0]
+
+
+@pytest.mark.parametrize("terms,bent", [(20, 1), (400, 3)])
+def test_block_max_search_is_exact(terms, bent):
+    from recurgraph.llm.toxicity import BlockMaxIndex, unit
 
     r = random.Random(6)
-    idf = [1 + r.random() for _ in range(20)]
-    vecs = [weighted({r.randrange(20): r.randint(1, 4) for _ in range(r.randint(0, 5))}, idf) for _ in range(300)]
-    index = BlockMaxIndex(vecs, 20, block=16)
-    for _ in range(40):
-        q = weighted({r.randrange(20): r.randint(1, 4) for _ in range(4)}, idf)
-        full = sorted(((round(sum(w * v.get(t, 0.0) for t, w in q.items()), 12), -i) for i, v in enumerate(vecs)), reverse=True)
-        want = [(c, -i) for c, i in full[:9] if c > 0]
-        assert [i for _, i in index.nearest(q, 9)] == [i for _, i in want]
+    idf = np.array([1 + r.random() for _ in range(terms)])
+
+    def vector(most):
+        c = {int(r.random() ** bent * terms): r.randint(1, 4) for _ in range(most)}
+        t, w = unit(np.array(sorted(c), "int64"), np.array([c[x] for x in sorted(c)]), idf)
+        return t, w, dict(zip(t.tolist(), w.tolist()))
+
+    vectors = [vector(r.randint(0, 12)) for _ in range(500)]
+    index = BlockMaxIndex(np.concatenate([t for t, _, _ in vectors]), np.concatenate([w for _, w, _ in vectors]), np.array([len(t) for t, _, _ in vectors]), terms, block=16)
+    assert (index.row >= 0).sum() < terms or terms == 20
+    asked = [vector(8) for _ in range(60)]
+    for (_, got), (_, _, q) in zip(index.nearest([x[:2] for x in asked], 9), asked, strict=True):
+        assert got.tolist() == brute_nearest([v for _, _, v in vectors], q, 9)
+
+
+def test_toxicity_equals_brute_force_votes(spark):
+    """The whole query: terms, document frequencies, neighbours, votes and held-out rows."""
+    from recurgraph.llm.toxicity import bounded_labels, terms_of, toxicity_scores, words_of
+
+    r = random.Random(16)
+    data = [(i, None if i == 7 else " ".join(words(r.randint(0, 30), r).split() + ["vile"] * (i % 4 == 0)), "en", "s", 1) for i in range(150)]
+    docs, labels = spark.createDataFrame(data, SCHEMA), spark.createDataFrame([(i, 1, int(i % 4 == 0)) for i in range(150)], "doc_id long, quality int, toxic int")
+    tf = {d: Counter(x for w in words_of(t) for x in terms_of(w)) for d, t, *_ in data}
+    picked = {x["_id"]: (x.toxic, x.test) for x in bounded_labels(labels, 3, 1, 3000, 2000).collect()}
+    assert not any(zlib.crc32(str(d).encode()) % 3 == 1 for d in picked)
+    mine = sorted(d for d, (_, test) in picked.items() if not test)
+    terms = {x for d in mine for x in tf[d]}
+    df = Counter(x for d in [*tf, 3] for x in tf[d] if x in terms)  # a row that comes twice counts twice
+
+    def vector(d):
+        v = {x: (1 + math.log(c)) * math.log(1 + (len(data) + 1) / df[x]) for x, c in tf[d].items() if x in terms}
+        norm = math.sqrt(sum(w * w for w in v.values()))
+        return {x: w / norm for x, w in v.items()}
+
+    vectors = [vector(d) for d in mine]
+    got = rows(toxicity_scores(docs.union(docs.where("doc_id = 3")), labels))
+    for d, g in got.items():
+        near = [mine[i] for i in brute_nearest(vectors, vector(d), 16) if mine[i] != d][:15]
+        assert g["neighbours"] == len(near) and g["evidence"] == ",".join(map(str, near))
+    assert all(got[i]["predicted"] == (i % 4 == 0) for i in range(150) if got[i]["held_out"])
 
 
 def test_toxicity_on_held_out(spark):
@@ -505,7 +543,7 @@ def test_toxicity_on_held_out(spark):
 
 
 def test_toxicity_uses_every_term_of_the_examples(spark):
-    from recurgraph.llm.toxicity import BlockMaxIndex, toxicity_scores, weighted
+    from recurgraph.llm.toxicity import toxicity_scores
 
     r = random.Random(9)
     data, labels = [], []
@@ -518,14 +556,6 @@ def test_toxicity_uses_every_term_of_the_examples(spark):
     assert all(g["neighbours"] > 0 for g in got.values())
     first = [i for i in range(0, 600, 5) if got[i]["held_out"] and any(int(e) // 15 == i // 15 and int(e) % 5 == 0 for e in got[i]["evidence"].split(","))]
     assert len(first) >= 0.6 * sum(got[i]["held_out"] for i in range(0, 600, 5))
-    idf = [1 + r.random() for _ in range(400)]
-    vecs = [weighted({int(r.random() ** 3 * 400): r.randint(1, 4) for _ in range(12)}, idf) for _ in range(500)]
-    index = BlockMaxIndex(vecs, 400, block=16)
-    assert 0 < (index.row >= 0).sum() < 100  # rare and common terms
-    for _ in range(60):
-        q = weighted({int(r.random() ** 3 * 400): r.randint(1, 4) for _ in range(8)}, idf)
-        full = sorted(((round(sum(w * v.get(t, 0.0) for t, w in q.items()), 12), -i) for i, v in enumerate(vecs)), reverse=True)
-        assert [i for _, i in index.nearest(q, 9)] == [-i for c, i in full[:9] if c > 0]
 
 
 def test_every_passage_of_49_words_has_a_common_run():
