@@ -59,15 +59,23 @@ class WordTerms(dict):
     def __init__(self, vocabulary):
         self.vocabulary = vocabulary  # sorted hashes
 
-    def __missing__(self, word: bytes) -> tuple[int, ...]:
+    def learn(self, texts: list[list[bytes]], most: int = 300_000) -> None:
+        """Look up the words that are new, all at once."""
+        import itertools
+
         import numpy as np
+        import xxhash
 
-        if len(self) > 200_000:
+        if len(self) > most:
             self.clear()
-        h = np.array(hashes_of(word), "uint64")
-        at = np.minimum(self.vocabulary.searchsorted(h), len(self.vocabulary) - 1)
-        got = self[word] = tuple(at[self.vocabulary[at] == h].tolist()) if len(self.vocabulary) else ()
-        return got
+        new = [w for w in set(itertools.chain.from_iterable(texts)) if w not in self]
+        terms = [terms_of(w) for w in new]
+        h = np.fromiter(map(xxhash.xxh3_64_intdigest, itertools.chain.from_iterable(terms)), "uint64", sum(map(len, terms)))
+        at = np.minimum(self.vocabulary.searchsorted(h), max(0, len(self.vocabulary) - 1))
+        hit = self.vocabulary[at] == h if len(self.vocabulary) else np.zeros(len(h), bool)
+        edge = np.concatenate([[0], np.cumsum(hit)])[np.concatenate([[0], np.cumsum([len(t) for t in terms], dtype="int64")])].tolist()
+        found = at[hit].tolist()
+        self.update(zip(new, (tuple(found[lo:hi]) for lo, hi in zip(edge, edge[1:], strict=False)), strict=True))
 
 
 def ranges(start, size):
@@ -234,7 +242,9 @@ def toxicity_scores(docs: DataFrame, labels: DataFrame, folds: int = FOLDS, held
 
         terms = WordTerms(vocabulary)
         for ids, bodies in rows(batches, 100):
-            yield ids, [np.fromiter(itertools.chain.from_iterable(map(terms.__getitem__, words_of(body))), "int32") for body in bodies]
+            words = [words_of(body) for body in bodies]
+            terms.learn(words)
+            yield ids, [np.fromiter(itertools.chain.from_iterable(map(terms.__getitem__, w)), "int32") for w in words]
 
     def frequencies(batches):
         seen = np.zeros(number + 1, "int64")  # the last one counts the documents
