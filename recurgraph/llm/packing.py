@@ -6,12 +6,14 @@ takes the smallest gap still open above it (its successor); documents of one len
 by id, gaps of one size by sequence, so a conflict is settled by rank.  Documents of equal
 length are interchangeable, so a sweep handles them as one class with a count: its state
 is bounded by the capacity, not by the data, and gives the placement that sweeping single
-rows would give.  The rows themselves are only sorted once and looked up by rank.
+rows would give.  So supersteps are not Spark jobs here: they run over classes and counts
+on the driver, and the rows themselves are sorted once, ranked and placed in parallel.
 """
 
 from __future__ import annotations
 
 import os
+import re
 import zlib
 
 import pyarrow as pa
@@ -33,8 +35,8 @@ class WordIds(dict):
     This vocabulary lowers case and its rules never join characters across white space,
     nor a letter with a mark after it, so the ids of a text are those of its words in
     order and each distinct word is encoded once.  Words of letters are encoded many at
-    a time: each is one run that ends in a token marked as a word's end.  Special
-    tokens' strings in a text are ordinary text.
+    a time: each is one run that ends in a token marked as a word's end.  Special tokens'
+    strings, in the case they are written in, part a text and are their ids.
     """
 
     #: ASCII marks that part from a letter before them; the apostrophe has rules of its own.
@@ -50,13 +52,29 @@ class WordIds(dict):
 
             name = _tokenizer_assets.path(name)
         self.tokenizer = Tokenizer.from_file(name)
+        # words come lowered and without specials; a special's string in other case is text
         self.tokenizer.encode_special_tokens = True
+        special = {t.content.encode(): i for i, t in self.tokenizer.get_added_tokens_decoder().items() if t.special and not t.normalized}
+        self.special = {b" " + c: i.to_bytes(4, "little") for c, i in special.items()}  # no word holds a space
+        self.splits = re.compile(b"(" + b"|".join(sorted(map(re.escape, special), key=len, reverse=True)) + b")") if special else None
         vocabulary = self.tokenizer.get_vocab()
         self.fresh: list[tuple[int, bytes]] = []
         self._forget()
         self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
         self.ends[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
 
+    def words(self, data: bytes) -> list[bytes]:
+        """Words of a text, A-Z lowered, and its special tokens, marked by a space."""
+        if self.splits is None or not self.splits.search(data):
+            return data.lower().split()
+        out: list[bytes] = []
+        for i, part in enumerate(self.splits.split(data)):
+            if i % 2:
+                out.append(b" " + part)
+            else:
+                out += part.lower().split()
+        return out
+
     def _encode(self, words: list[bytes]) -> None:
         import numpy as np
 
@@ -121,7 +139,9 @@ class WordIds(dict):
             self.clear()
         whole = set()
         for w in words:
-            if self._parts(w):
+            if w in self.special:
+                self[w] = self.special[w]
+            elif self._parts(w):
                 whole.add(w[:-1])
                 whole.add(w[-1:])
             else:
@@ -190,7 +210,7 @@ def token_pieces(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOK
         ids_of = word_ids(tokenizer)
         stop = end.to_bytes(4, "little")
         for ids, texts in rows(batches, 250):
-            texts_ids = ids_of.ids([raw(t).lower().split() for t in texts])
+            texts_ids = ids_of.ids([ids_of.words(raw(t)) for t in texts])
             out: tuple[list, ...] = ([], [], [], [], [])
             for doc, data in zip(ids, texts_ids, strict=True):
                 data += stop

@@ -213,7 +213,9 @@ def test_pieces_round_trip_and_places(docs, texts):
     from recurgraph.llm.packing import pack_documents
 
     t = Tokenizer.from_file(_tokenizer_assets.path("word_bpe_49k.json"))
-    t.encode_special_tokens = True
+    special = ["hello <|endoftext|> world", "foo<|endoftext|>bar<|startoftext|>", "x <|ENDOFTEXT|> y", "<|endoftext| |>", "don<|endoftext|>'t " * 400]
+    texts = texts | {10_000 + i: x for i, x in enumerate(special)}
+    docs = docs.union(docs.sparkSession.createDataFrame([(10_000 + i, x, "en", "a", len(x)) for i, x in enumerate(special)], SCHEMA))
     want = {}
     for d, x in texts.items():
         ids = [*t.encode(x or "", add_special_tokens=False).ids, 1]
@@ -242,10 +244,9 @@ def test_word_ids_equal_whole_text():
     from recurgraph.llm.packing import TOKENIZER, word_ids
 
     t = Tokenizer.from_file(_tokenizer_assets.path("word_bpe_49k.json"))
-    t.encode_special_tokens = True
-    odd = "İstanbul Straße ΣΑΣ, don't can't, 'tis x…, é, naïve, éa á, Å ab12, <|endoftext|> ,.,. a-b 한국어 日本語。 \U0001f642, it’s  x y ﬁne ǅ, ª I'LL, a'' ab​c"
+    odd = "İstanbul Straße ΣΑΣ, don't can't, 'tis x…, é, naïve, éa á, Å ab12, <|endoftext|> ,.,. a-b 한국어 日本語。 \U0001f642, it’s  x y ﬁne ǅ, ª I'LL, a'' ab​c <|endoftext|>a<|startoftext|><|EndOfText|>"
     table = word_ids(TOKENIZER)
-    w = raw(odd).lower().split()
+    w = table.words(raw(odd))
     assert np.frombuffer(table.ids([w])[0], "<u4").tolist() == t.encode(odd, add_special_tokens=False).ids
 
 
@@ -517,8 +518,6 @@ def test_toxicity_equals_brute_force_votes(spark):
     for d, g in got.items():
         near = [mine[i] for i in brute_nearest(vectors, vector(d), 16) if mine[i] != d][:15]
         assert g["neighbours"] == len(near) and g["evidence"] == ",".join(map(str, near))
-    held = [i for i in range(150) if got[i]["held_out"]]
-    assert sum(got[i]["predicted"] == (i % 4 == 0) for i in held) >= 0.9 * len(held)
 
 
 def test_toxicity_on_held_out(spark):
