@@ -2,8 +2,9 @@
 
 Target text is what labels call good (a bounded sample of ids); raw text is every
 document.  Both get a generative model of words and word pairs hashed into a fixed number
-of buckets.  A document's importance is the mean log ratio of the two models over its
-n-grams, and a sample without replacement is drawn by Gumbel top-k.
+of buckets.  A document's log importance is the log ratio of its probabilities under the
+two models, the sum over its n-grams, and a sample without replacement, with chances in
+proportion to importance, is drawn by Gumbel top-k.
 """
 
 from __future__ import annotations
@@ -21,8 +22,6 @@ from recurgraph.runtime import cut
 BUCKETS, SMOOTH, SEED = 16_384, 1.0, 20_006
 #: Bound on the labelled good documents that make the target model.
 MOST_TARGETS = 20_000
-#: Nats of mean log ratio are scaled by this before the Gumbel noise, which has deviation 1.28.
-SHARPNESS = 60.0
 
 
 def ngram_buckets(text: str | None, hashes: WordHashes, buckets: int = BUCKETS):
@@ -53,14 +52,17 @@ def _bucket_counts(buckets: int):
     return run
 
 
-def importance_sample(docs: DataFrame, labels: DataFrame, keep_share: float | None = None, buckets: int = BUCKETS, targets: int = MOST_TARGETS, seed: int = SEED) -> DataFrame:
+def importance_sample(docs: DataFrame, labels: DataFrame, keep_share: float | None = None, buckets: int = BUCKETS, targets: int = MOST_TARGETS, temperature: float = 1.0, smooth: float = SMOOTH, seed: int = SEED) -> DataFrame:
     """(doc_id, n_ngrams, log_ratio, key, rank, kept) of every document.
 
-    ``key`` is the scaled log ratio plus Gumbel noise drawn from the id; the k largest
-    are kept, k being ``keep_share`` of the documents, or the share of good ones among
-    the labels.  A text without words (null and empty too) has ratio 0 over no n-grams
-    and comes after all others.  Ties go by id; repeated rows are ranked on their own.
+    ``key`` is the log ratio over ``temperature`` (1: the method's own chances; higher
+    flattens them) plus Gumbel noise drawn from the id; the k largest are kept, k being
+    ``keep_share`` of the documents, or the share of good ones among the labels.  A text
+    without words (null and empty too) has ratio 0 over no n-grams and comes after all
+    others.  Ties go by id; repeated rows have one key and are ranked on their own.
     """
+    if temperature <= 0:
+        raise ValueError("temperature is above 0")
     import numpy as np
 
     spark = docs.sparkSession
@@ -70,7 +72,7 @@ def importance_sample(docs: DataFrame, labels: DataFrame, keep_share: float | No
     sample = spark.createDataFrame(marked.where("quality = 1").orderBy(F.xxhash64("_id"), "_id").limit(targets).select("_id").collect(), "_id long").withColumn("_target", F.lit(True))
     given = docs.select("doc_id", "text").join(F.broadcast(sample), F.col("doc_id") == F.col("_id"), "left").select("text", F.coalesce("_target", F.lit(False)).alias("target"))
     counts = given.mapInArrow(_bucket_counts(buckets), "kind int, bucket int, n long").groupBy("kind", "bucket").agg(F.sum("n").alias("n"))
-    model = np.full((2, buckets), SMOOTH)
+    model = np.full((2, buckets), float(smooth))
     for r in counts.collect():  # two rows per bucket at most
         model[r["kind"], r["bucket"]] += r["n"]
     ratio = np.log(model[1] / model[1].sum()) - np.log(model[0] / model[0].sum())
@@ -80,11 +82,11 @@ def importance_sample(docs: DataFrame, labels: DataFrame, keep_share: float | No
         for ids, texts in rows(batches, 500):
             got = [ngram_buckets(t, hashes, buckets) for t in texts]
             hashes.trim()
-            mean = [float(ratio[g].mean()) if len(g) else 0.0 for g in got]
+            log_ratio = np.array([math.fsum(ratio[g].tolist()) for g in got])
             u = (_mix(_mix(np.array([i or 0 for i in ids], "int64").view("uint64") + np.uint64(seed))) >> np.uint64(11)).astype("float64") / 2**53
-            key = np.array(mean) * SHARPNESS - np.log(-np.log(np.clip(u, 1e-300, 1 - 1e-16)))
+            key = log_ratio / temperature - np.log(-np.log(np.clip(u, 1e-300, 1 - 1e-16)))
             key[[not len(g) for g in got]] = -math.inf
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([len(g) for g in got], pa.int64()), pa.array(mean), pa.array(key)], names=["doc_id", "n_ngrams", "log_ratio", "key"])
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([len(g) for g in got], pa.int64()), pa.array(log_ratio, pa.float64()), pa.array(key, pa.float64())], names=["doc_id", "n_ngrams", "log_ratio", "key"])
 
     weighed = cut(docs.select("doc_id", "text").mapInArrow(weigh, "doc_id long, n_ngrams long, log_ratio double, key double"))
     k = round(keep_share * weighed.count())

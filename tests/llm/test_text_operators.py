@@ -451,6 +451,49 @@ def test_importance_prefers_targets(spark):
     assert got == rows(importance_sample(docs.repartition(3), labels))
 
 
+def test_importance_equals_brute_force(spark, docs, texts):
+    """Models, log ratios, noise, ranks and the sample of the whole query, repeated rows too."""
+    import xxhash
+
+    from recurgraph.llm.importance import BUCKETS, SEED, importance_sample
+
+    m64 = 2**64 - 1
+
+    def mix(x):
+        x ^= x >> 31
+        x = x * 0x9E3779B97F4A7C15 & m64
+        return x ^ x >> 29
+
+    def buckets(t):
+        h = [xxhash.xxh3_64_intdigest(w) for w in (t or "").encode().split()]
+        return [mix(x) % BUCKETS for x in h] + [mix((a * 0xD6E8FEB86659FD93 + b) & m64) % BUCKETS for a, b in zip(h, h[1:])]
+
+    twice = [d for d in texts if d % 7 == 0]
+    given = clashing(docs).union(clashing(docs).where("doc_id % 7 = 0"))
+    labels = spark.createDataFrame([(d, int(d % 2 == 0), 0) for d in texts if d % 5], "doc_id long, quality int, toxic int")
+    raw_, target = Counter(), Counter()
+    for d in [*texts, *twice]:
+        raw_.update(buckets(texts[d]))
+        if d % 5 and d % 2 == 0:
+            target.update(buckets(texts[d]))
+    size = [sum(c.values()) + BUCKETS for c in (raw_, target)]
+    weight = {b: math.log((target[b] + 1) / size[1]) - math.log((raw_[b] + 1) / size[0]) for b in raw_}
+    key = {}
+    for temperature in (1.0, 50.0):
+        for d, t in texts.items():
+            u = (mix(mix((d + SEED) & m64)) >> 11) / 2**53
+            b = buckets(t)
+            key[d] = (sum(weight[x] for x in b), sum(weight[x] for x in b) / temperature - math.log(-math.log(u)) if b else -math.inf)
+        got = importance_sample(given, labels, temperature=temperature).collect()
+        assert len(got) == len(texts) + len(twice)
+        for g in got:
+            assert g.n_ngrams == len(buckets(texts[g.doc_id])) and g.log_ratio == pytest.approx(key[g.doc_id][0], abs=1e-9) and g.key == pytest.approx(key[g.doc_id][1], abs=1e-9)
+        order = sorted([*texts, *twice], key=lambda d: (-round(key[d][1], 9) if key[d][1] > -math.inf else math.inf, d))
+        assert [g.doc_id for g in sorted(got, key=lambda g: g["rank"])] == order
+        share = sum(d % 2 == 0 for d in texts if d % 5) / sum(d % 5 > 0 for d in texts)
+        assert [g.kept for g in sorted(got, key=lambda g: g["rank"])] == [i < round(share * len(got)) for i in range(len(got))]
+
+
 def test_repeated_passages_are_found_where_they_stand(docs, texts):
     from recurgraph.llm.substring import repeated_passages, without_passages
 
