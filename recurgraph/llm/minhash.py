@@ -8,9 +8,14 @@ Posting lists of over ``max_list`` documents are skipped, so no list emits a squ
 large group.  A pair that meets in at least one short list is kept whenever its short
 collisions plus the skipped coordinates it could share reach the threshold.  A pair that
 could meet in skipped lists only has two documents with a threshold's worth of skipped
-coordinates each; those documents are compared, exactly and all with all, in clusters cut
+coordinates each.  Those documents, the crowd, are merged by a prefix filter on their full
+sets: shingles are ordered by how many crowd documents hold them, rarest first, and two
+sets of similarity t share one among the first share 1 - t of each, the smaller one
+among the first (1 - t) / (1 + t) of its own.  What many documents share as boilerplate
+stands last and brings nothing together.  Where even a prefix list is long its documents
+are near copies of each other in the main; they are compared, exactly, in clusters cut
 into chunks of bounded size, with chunks of one known component left out.  No partner is
-dropped on either way.
+dropped on any way.
 """
 
 from __future__ import annotations
@@ -232,6 +237,94 @@ def shingle_sets(docs: DataFrame, ids: DataFrame, words: int = WORDS) -> DataFra
     return docs.select("doc_id", "text").join(ids.select(F.col("doc").alias("doc_id")), "doc_id", "left_semi").mapInArrow(sets, "doc long, n long, items binary")
 
 
+def _shingle_postings(batches):
+    """Sets to rows (val, doc, n), one per shingle."""
+    import numpy as np
+
+    for docs_, ns, items in rows(batches, 200):
+        val = np.frombuffer(b"".join(items), "int64")
+        yield pa.RecordBatch.from_arrays([pa.array(val), pa.array(np.repeat(np.array(docs_, "int64"), ns)), pa.array(np.repeat(np.array(ns, "int64"), ns))], names=["val", "doc", "n"])
+
+
+def _holders(batches):
+    """Postings, sorted by value, with the length ``c`` of their list in this partition;
+    ``border`` marks the first and the last list, which may go on next door."""
+    import numpy as np
+
+    val, doc, n = ([np.empty(0, "int64")] for _ in range(3))  # the list that is still open
+
+    def marked(val, doc, n, c, border):
+        return pa.RecordBatch.from_arrays([pa.array(val), pa.array(doc), pa.array(n), pa.array(c, pa.int64()), pa.array(border)], names=["val", "doc", "n", "c", "border"])
+
+    first = True
+    for b in batches:
+        if not b.num_rows:
+            continue
+        for old, i in ((val, 0), (doc, 1), (n, 2)):
+            old.append(b.column(i).to_numpy())
+        if val[-1][-1] == val[0][0] if len(val[0]) else False:
+            continue  # one list all through
+        v, d, m = (np.concatenate(x) for x in (val, doc, n))
+        edge = np.flatnonzero(np.concatenate([[True], v[1:] != v[:-1]]))
+        size = np.diff(np.append(edge, len(v)))
+        done = int(edge[-1])
+        border = np.zeros(done, bool)
+        if first and len(edge) > 1:
+            border[: int(edge[1])] = True
+            first = False
+        yield marked(v[:done], d[:done], m[:done], np.repeat(size[:-1], size[:-1]), border)
+        val, doc, n = [v[done:]], [d[done:]], [m[done:]]
+    v, d, m = (np.concatenate(x) for x in (val, doc, n))
+    yield marked(v, d, m, np.full(len(v), len(v)), np.ones(len(v), bool))
+
+
+def _prefixes(percent: int):
+    """Postings, sorted by document and rank, to those inside the prefix of their document;
+    ``leads`` marks the shorter prefix that the smaller set of a pair needs."""
+
+    def run(batches):
+        import numpy as np
+
+        last, at = None, 0
+        for b in batches:
+            if not b.num_rows:
+                continue
+            doc, val, n, c = (b.column(i).to_numpy() for i in range(4))
+            new = np.concatenate([[doc[0] != last], doc[1:] != doc[:-1]])
+            start = np.where(new, np.arange(len(doc)), 0)
+            rank = np.arange(len(doc)) - np.maximum.accumulate(start)
+            head = int(np.argmax(new)) if new.any() else len(doc)
+            rank[:head] += at
+            last, at = int(doc[-1]), int(rank[-1]) + 1
+            keep = (rank <= n + (-percent * n) // 100) & (c > 1)
+            leads = rank <= n + (-2 * percent * n) // (100 + percent)
+            yield pa.RecordBatch.from_arrays([pa.array(x[keep]) for x in (val, doc, n, leads)], names=["val", "doc", "n", "leads"])
+
+    return run
+
+
+def crowd_meetings(sets: DataFrame, percent: int = PERCENT, max_list: int = MAX_LIST) -> tuple[DataFrame, DataFrame]:
+    """Pairs (x, y) and clusters (cluster, doc, n) that hold every similar pair of
+    ``sets(doc, n, items)``, by prefix filter."""
+    w = width(sets.sparkSession)
+    held = sets.mapInArrow(_shingle_postings, "val long, doc long, n long").repartitionByRange(w, "val", "doc").sortWithinPartitions("val", "doc")
+    held = cut(held.mapInArrow(_holders, "val long, doc long, n long, c long, border boolean"))
+    border = held.where("border").groupBy("val").agg(F.count(F.lit(1)).alias("all"))  # two lists a partition at most
+    ranked = held.join(F.broadcast(border), "val", "left").select("doc", "val", "n", F.coalesce("all", "c").alias("c"))
+    ranked = ranked.repartition(w, "doc").sortWithinPartitions("doc", "c", "val")
+    posted = cut(ranked.mapInArrow(_prefixes(percent), "val long, doc long, n long, leads boolean"))
+    able = posted.where("leads").select("val").distinct()
+    lists = posted.join(able, "val", "left_semi").select("val", "doc", "n").repartitionByRange(w, "val", "doc").sortWithinPartitions("val", "doc")
+    met = cut(lists.mapInArrow(_sweep(percent, max_list), "hot boolean, x long, y long"))
+    pairs = met.where("not hot").select("x", "y").distinct()
+    hot = met.where("hot").select(F.col("x").alias("val"), F.col("y").alias("doc"))
+    # a list of one has nothing to compare
+    centre = hot.groupBy("val").agg(F.min("doc").alias("centre"), F.count(F.lit(1)).alias("c")).where("c > 1")
+    star = hot.join(centre, "val").where("doc != centre").select(F.col("doc").alias("a"), F.col("centre").alias("b")).distinct()
+    groups = connected_components(star).select(F.col("component").alias("cluster"), F.col("node").alias("doc"))
+    return pairs, cut(groups.join(sets.select("doc", "n"), "doc").select("cluster", "doc", "n"))
+
+
 def verify_pairs(pairs: DataFrame, sets: DataFrame, percent: int = PERCENT) -> DataFrame:
     """The rows of ``pairs(x, y)`` whose full sets reach the similarity.
 
@@ -347,8 +440,8 @@ def near_duplicate_components(docs: DataFrame, words: int = WORDS, percent: int
 
     Linked: 100 x intersection >= percent x union of the distinct shingles.  Texts
     without words (null, empty, blank) have an empty set and link with nothing; texts of
-    fewer words than a shingle are one shingle.  Repeated rows of one id count once; rows
-    without an id have no result.
+    fewer words than a shingle are one shingle.  A row that comes twice is
+    returned twice and counts once; rows without an id have no result.
     ``kept`` marks the smallest document of each component.
     """
     if not 0 < matches <= k <= 64:
@@ -366,16 +459,10 @@ def near_duplicate_components(docs: DataFrame, words: int = WORDS, percent: int
     hx, hy = skipped.toDF("x", "hx"), skipped.toDF("y", "hy")
     counted = counted.join(hx, "x", "left").join(hy, "y", "left").fillna(0, ["hx", "hy"])
     pairs = cut(counted.where(F.col("c") + F.least("hx", "hy") >= matches).select("x", "y"))
-    # documents of skipped lists: clusters of those that meet there; two that share enough
-    # coordinates, all of them skipped, share one of the first k - matches + 1
-    theirs = hot.where(F.col("val").bitwiseAND(63) <= k - matches).join(crowd, "doc", "left_semi")
-    centre = theirs.groupBy("val").agg(F.min("doc").alias("centre"))
-    groups = connected_components(theirs.join(centre, "val").select(F.col("doc").alias("a"), F.col("centre").alias("b")).distinct())
-    sizes = reps.select("doc", "n")
-    members = cut(groups.select(F.col("component").alias("cluster"), F.col("node").alias("doc")).join(sizes, "doc"))
-    involved = pairs.select(F.col("x").alias("doc")).union(pairs.select("y")).union(members.select("doc")).distinct()
+    involved = pairs.select(F.col("x").alias("doc")).union(pairs.select("y")).union(crowd).distinct()
     sets = cut(shingle_sets(docs, involved, words).dropDuplicates(["doc"]))
-    links = verify_pairs(pairs, sets, percent).union(compare_clusters(members, sets, percent, chunk))
+    more, members = crowd_meetings(sets.join(crowd, "doc", "left_semi"), percent, max_list)
+    links = verify_pairs(pairs.union(more).distinct(), sets, percent).union(compare_clusters(members, sets, percent, chunk))
     found = connected_components(links).toDF("rep", "component")
     named = classes.join(found, "rep", "left").select("f1", "f2", F.coalesce("component", "rep").alias("component"))
     out = signed.select("doc", "n", "f1", "f2").join(named, ["f1", "f2"], "left")

@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 from recurgraph.llm.common import fresh, raw, rows
 from recurgraph.llm.components import connected_components
 from recurgraph.llm.line_dedup import later_occurrences
-from recurgraph.llm.minhash import CHUNK_SHINGLES, MAX_LIST, PERCENT, WORDS, WordHashes, _coordinates, _mix, _sweep, compare_clusters, verify_pairs
+from recurgraph.llm.minhash import CHUNK_SHINGLES, MAX_LIST, PERCENT, WORDS, WordHashes, _coordinates, _mix, _sweep, compare_clusters, crowd_meetings, verify_pairs
 from recurgraph.runtime import cut, width
 
 BANDS, ROWS = 8, 3
@@ -207,18 +207,17 @@ def repeated_paragraphs(docs: DataFrame, percent: int = PERCENT, bands: int = BA
     post = listed.select(F.explode("vals").alias("val"), "id", "n")
     met = cut(post.repartitionByRange(n, "val", "id").sortWithinPartitions("val", "id").mapInArrow(_sweep(percent, max_list), "hot boolean, x long, y long").distinct())
     pairs = met.where("not hot").select("x", "y")
-    # skipped lists: what meets there is compared in clusters; a list of one has nothing to compare
+    # skipped lists: what meets there meets again by prefixes; a list of one has nothing to compare
     hot = met.where("hot").select(F.col("x").alias("val"), F.col("y").alias("id"))
-    heads = hot.groupBy("val").agg(F.min("id").alias("centre"), F.count(F.lit(1)).alias("c")).where("c > 1")
-    star = hot.join(heads, "val").where("id != centre").select(F.col("id").alias("a"), F.col("centre").alias("b")).distinct()
-    clusters = cut(connected_components(star).select(F.col("component").alias("cluster"), F.col("node").alias("doc")))
-    involved = pairs.select(F.col("x").alias("id")).union(pairs.select("y")).union(clusters.select("doc")).distinct()
+    many = hot.groupBy("val").agg(F.count(F.lit(1)).alias("c")).where("c > 1")
+    crowd = cut(hot.join(many, "val", "left_semi").select("id").distinct())
+    involved = pairs.select(F.col("x").alias("id")).union(pairs.select("y")).union(crowd).distinct()
     # one document holds each class's text
     holders = listed.join(involved, "id", "left_semi").groupBy("id").agg(F.min("doc").alias("doc"))
     wanted = holders.groupBy("doc").agg(F.collect_list("id").alias("wanted"))
     sets = cut(texts.join(wanted, texts["doc_id"] == wanted["doc"]).select("text", "wanted").mapInArrow(_sets, "doc long, n long, items binary").dropDuplicates(["doc"]))
-    members = clusters.join(sets.select("doc", "n"), "doc").select("cluster", "doc", "n")
-    links = verify_pairs(pairs, sets, percent).union(compare_clusters(cut(members), sets, percent, chunk))
+    more, members = crowd_meetings(sets.join(crowd, F.col("doc") == F.col("id"), "left_semi"), percent, max_list)
+    links = verify_pairs(pairs.union(more).distinct(), sets, percent).union(compare_clusters(members, sets, percent, chunk))
     found = cut(connected_components(links).toDF("id", "component"))
     copies = listed.groupBy("id").agg(F.min("doc").alias("d0"), F.max("doc").alias("d1"))
     known = copies.join(found, "id", "left").where("component is not null or d0 < d1").select("id", F.coalesce("component", "id").alias("component"), "d0", "d1")

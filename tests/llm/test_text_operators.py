@@ -193,6 +193,50 @@ def test_near_duplicates_match_brute_force(docs, texts, options):
         assert {r.doc_id for r in keep_one_of_each(docs).collect()} == {d for d in texts if want[d] == d}
 
 
+def test_boilerplate_brings_no_comparisons(spark, monkeypatch):
+    """Documents that share 60 per cent of their words, and groups of near copies among them."""
+    from recurgraph.llm import minhash
+
+    r = random.Random(17)
+    plate, data = " ".join(f"b{i}" for i in range(120)), []
+    for i in range(300):
+        own = " ".join(f"u{i // 6 if i < 60 else i}x{j}" for j in range(80))
+        if i < 60 and i % 6:
+            own = own.replace(f"x{r.randrange(80)}", "zz")
+        data.append((i, f"{plate} {own}", "en", "s", 1))
+    docs = spark.createDataFrame([*data, *data[:5]], SCHEMA)  # rows that come twice
+    compared, verified = [], []
+    chunks, pairs = minhash.compare_clusters, minhash.verify_pairs
+    monkeypatch.setattr(minhash, "compare_clusters", lambda members, *a: (compared.append(members.count()), chunks(members, *a))[1])
+    monkeypatch.setattr(minhash, "verify_pairs", lambda x, *a: (verified.append(x.count()), pairs(x, *a))[1])
+    got = rows(minhash.near_duplicate_components(docs))
+    assert {d: g["component_id"] for d, g in got.items()} == {i: i - i % 6 if i < 60 else i for i in range(300)}
+    # first and last lists of four partitions count as long ones
+    assert compared[0] <= 8 * 6 and verified[0] <= 10 * 15 + 50
+
+
+@pytest.mark.parametrize("partitions,max_list", [(1, 2), (4, 2), (40, 3), (4, 10**6)])
+def test_prefix_meetings_lose_no_similar_pair(spark, texts, partitions, max_list):
+    from recurgraph.llm.minhash import WordHashes, crowd_meetings, shingle_set
+
+    sets = {d: shingle_set((t or "").encode(), WordHashes()) for d, t in texts.items()}
+    sets = {d: x for d, x in sets.items() if len(x)}
+    spark.conf.set("spark.sql.shuffle.partitions", partitions)
+    try:
+        df = spark.createDataFrame([(d, len(x), bytearray(x.tobytes())) for d, x in sets.items()], "doc long, n long, items binary")
+        pairs, members = crowd_meetings(df, 75, max_list)
+        met = {(p.x, p.y) for p in pairs.collect()}
+        cluster = {m.doc: m.cluster for m in members.collect()}
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", 4)
+    ids = sorted(sets)
+    for i, a in enumerate(ids):
+        for b in ids[i + 1 :]:
+            both = len(np.intersect1d(sets[a], sets[b]))
+            if 100 * both >= 75 * (len(sets[a]) + len(sets[b]) - both):
+                assert (a, b) in met or (a in cluster and cluster[a] == cluster.get(b))
+
+
 def test_components_on_a_path_and_a_star(spark):
     from recurgraph.llm.components import connected_components
 
