@@ -16,7 +16,18 @@ from recurgraph.functions import periodicity as per
 Times = tuple[int, ...]
 
 
+#: Sets of more bits are unpacked at once.
+WIDE = 1024
+
+
 def bits(mask: int) -> Iterator[int]:
+    """Members of a set, ascending."""
+    if mask.bit_length() > WIDE:
+        import numpy as np
+
+        data = np.frombuffer(mask.to_bytes(-(-mask.bit_length() // 8), "little"), "uint8")
+        yield from np.flatnonzero(np.unpackbits(data, bitorder="little")).tolist()
+        return
     while mask:
         low = mask & -mask
         yield low.bit_length() - 1
@@ -58,13 +69,34 @@ class LocalGraph:
             seen |= front
         return seen
 
-    def core(self, mask: int, times, k: int, q: int | None = None, connected: bool = False) -> int:
-        """Largest subset that is a k-core at each of ``times``; 0 once it would lose q."""
+    def among(self, mask: int) -> LocalGraph:
+        """The induced graph of a vertex set, with bits for its members only."""
+        members = list(bits(mask))
+        new = {i: j for j, i in enumerate(members)}
+        out = LocalGraph([], self.length)
+        out.ids = [self.ids[i] for i in members]
+        out.at = {x: j for j, x in enumerate(out.ids)}
+        out.everything = (1 << len(members)) - 1
+        for t, a in self.adj.items():
+            mine = {}
+            for i in a.keys() & new.keys():
+                if near := a[i] & mask:
+                    mine[new[i]] = sum(1 << new[j] for j in bits(near))
+            if mine:
+                out.adj[t] = mine
+        return out
+
+    def core(self, mask: int, times, k: int, q: int | None = None, connected: bool = False, touched: int | None = None) -> int:
+        """Largest subset that is a k-core at each of ``times``; 0 once it would lose q.
+
+        ``touched``: the only vertices that may have lost a neighbour since ``mask`` was a
+        part of a k-core.
+        """
         keep = 1 << q if q is not None else 0
         if times and (mask.bit_count() <= k or keep & ~mask):
             return 0
         held = [self.adj.get(t, {}) for t in times]
-        todo = mask
+        todo = mask if touched is None else mask & touched
         while True:
             while todo:
                 bad = 0
@@ -129,6 +161,90 @@ def pair_coreness(a: dict[int, int], b: dict[int, int]) -> dict[int, int]:
     return out
 
 
+def trimmed(t, u, v, q: int, k: int):
+    """Edges (t, u, v) of the k-cores at the timestamps where q is in one, between vertices
+    that are there at two timestamps or more; what falls away can shrink the cores again."""
+    import numpy as np
+
+    order = np.argsort(t, kind="stable")
+    t = t[order]
+    known, at = np.unique(np.concatenate([u[order], v[order], [q]]), return_inverse=True)
+    a, b, q = at[: len(t)], at[len(t) : -1], int(at[-1])
+    n = len(known)
+    while True:
+        edge = np.flatnonzero(np.concatenate([t[:1] == t[:1], t[1:] != t[:-1]]))
+        held, kept = np.zeros(n, "int64"), np.zeros(len(t), bool)
+        for lo, hi in zip(edge.tolist(), [*edge[1:].tolist(), len(t)], strict=True):
+            x, y, mine = a[lo:hi], b[lo:hi], np.arange(lo, hi)
+            while True:
+                low = np.bincount(x, minlength=n) + np.bincount(y, minlength=n) < k
+                left = ~(low[x] | low[y])
+                if left.all():
+                    break
+                x, y, mine = x[left], y[left], mine[left]
+            inside = np.zeros(n, bool)
+            inside[x], inside[y] = True, True
+            if inside[q]:
+                held += inside
+                kept[mine] = True
+        able = held >= 2
+        kept &= able[a] & able[b]
+        if kept.all() or not able[q]:
+            break
+        t, a, b = t[kept], a[kept], b[kept]
+    if not able[q]:
+        t, a, b = t[:0], a[:0], b[:0]
+    return t, known[a], known[b]
+
+
+def core_arrays(u, v, k: int):
+    """Vertices of the k-core of one snapshot, given as edge arrays."""
+    import numpy as np
+
+    if not len(u):
+        return np.empty(0, "int64")
+    known, at = np.unique(np.concatenate([u, v]), return_inverse=True)
+    a, b = at[: len(u)], at[len(u) :]
+    alive = np.ones(len(known), bool)
+    while True:
+        degree = np.bincount(a, minlength=len(known)) + np.bincount(b, minlength=len(known))
+        drop = alive & (degree < k)
+        if not drop.any():
+            return known[alive]
+        alive &= ~drop
+        left = alive[a] & alive[b]
+        a, b = a[left], b[left]
+
+
+def pair_coreness_arrays(first, second, least: int = 2):
+    """(vertices, coreness): as ``pair_coreness``, for large snapshots given as (u, v) arrays.
+
+    Edges lose their ends of low degree a round at a time; only coreness from ``least``
+    on is told.
+    """
+    import numpy as np
+
+    known = np.intersect1d(np.unique(np.concatenate(first)), np.unique(np.concatenate(second)))
+    sides = []
+    for u, v in (first, second):
+        a, b = np.searchsorted(known, u), np.searchsorted(known, v)
+        ok = (known[np.minimum(a, len(known) - 1)] == u) & (known[np.minimum(b, len(known) - 1)] == v) if len(known) else np.zeros(len(u), bool)
+        sides.append((a[ok], b[ok]))
+    n, level = len(known), least
+    core, alive = np.zeros(n, "int32"), np.ones(n, bool)
+    while alive.any():
+        low = np.minimum(*(np.bincount(a, minlength=n) + np.bincount(b, minlength=n) for a, b in sides))
+        drop = alive & (low < level)
+        if not drop.any():
+            core[alive] = level
+            level += 1
+            continue
+        alive &= ~drop
+        sides = [(a[k], b[k]) for a, b in sides for k in (alive[a] & alive[b],)]
+    kept = core >= least
+    return known[kept], core[kept]
+
+
 class Search:
     """One query on one graph: parameters, work counters and the answer so far."""
 
@@ -149,18 +265,40 @@ class Search:
         self.at_q: list[int] = []
         self.cores: dict[int, int] = {}
         if self.q is not None:
-            for t in sorted(graph.adj):
-                c = self.joint(graph.everything, (t,))
-                if c:
-                    self.at_q.append(t)
-                    self.cores[t] = c
+            self._start(graph)
         self.calls = 0
 
-    def joint(self, mask: int, times) -> int:
+    def _start(self, graph: LocalGraph) -> None:
+        """Cores around q at its timestamps."""
+        self.at_q, self.cores = [], {}
+        for t in sorted(graph.adj):
+            if c := self.joint(graph.everything, (t,)):
+                self.at_q.append(t)
+                self.cores[t] = c
+
+    def trim(self) -> None:
+        """Leave out vertices that share a core with q at fewer than two timestamps: they
+        are in no joint core of two."""
+        while self.q is not None:
+            once = twice = 0
+            for c in self.cores.values():
+                twice |= once & c
+                once |= c
+            if not twice >> self.q & 1:
+                self.at_q, self.cores = [], {}
+                return
+            if twice == self.g.everything:
+                return
+            name = self.g.ids[self.q]
+            self.g = self.g.among(twice)
+            self.q = self.g.at[name]
+            self._start(self.g)
+
+    def joint(self, mask: int, times, touched: int | None = None) -> int:
         self.calls += 1
         if self.q is None or not mask >> self.q & 1:
             return 0
-        return self.g.core(mask, times, self.k, self.q, self.connected)
+        return self.g.core(mask, times, self.k, self.q, self.connected, touched)
 
     def pair_may(self, s: int, t: int) -> bool:
         return self.pairs is None or t in self.pairs.get(s, ()) or s in self.pairs.get(t, ())
@@ -338,7 +476,10 @@ class Search:
                 del lists[x]
             for t in ts:
                 was = cores.get(t, 0)
-                cores[t] = self.joint(was & alive, (t,))
+                near = 0
+                for x in bits(was & mask):
+                    near |= self.g.adj[t].get(x, 0)
+                cores[t] = self.joint(was & alive, (t,), near)
                 for x in bits(was & ~cores[t] & alive):
                     old = lists[x]
                     same[old].discard(x)
@@ -359,29 +500,29 @@ class Search:
             return memo[s, t]
 
         scored = []
-        for sl in self.sublists(ts, self.least_size(), compatible, tau):
+        for part in self.sublists(ts, self.least_size(), compatible, tau):
             self.generated += 1
-            s = self.score(sl) if self.bound(sl) >= self.best - 1e-12 else 0.0
+            s = self.score(part) if self.bound(part) >= self.best - 1e-12 else 0.0
             if s > 0 and s >= self.best - 1e-12:
-                scored.append((s, sl))
+                scored.append((s, part))
         scored.sort(key=lambda x: (-x[0], x[1]))
-        for s, sl in scored:
+        for s, part in scored:
             if s < self.best - 1e-12 or (self.first_only and s <= self.best + 1e-12):
                 break
             seed = alive
-            for t in sl:
+            for t in part:
                 seed &= cores.get(t, 0)
-            com = self.joint(seed, sl)
-            if not com:
+            found = self.joint(seed, part)
+            if not found:
                 continue
-            inside = set(sl)
-            fresh = [t for t in ts if t not in inside and t not in deferred.get(sl, ())]
-            if any(self.pair_may(sl[0], t) and self.joint(com, (*sl, t)) == com for t in fresh):
-                deferred.pop(sl, None)  # not the whole series of its joint core
-            elif com & mask:
-                self._answer(com, sl)
+            inside = set(part)
+            fresh = [t for t in ts if t not in inside and t not in deferred.get(part, ())]
+            if any(self.pair_may(part[0], t) and self.joint(found, (*part, t)) == found for t in fresh):
+                deferred.pop(part, None)  # not the whole series of its joint core
+            elif found & mask:
+                self._answer(found, part)
             else:
-                deferred.setdefault(sl, set()).update(fresh)
+                deferred.setdefault(part, set()).update(fresh)
 
     def _answer(self, com: int, sl: Times) -> None:
         if not self.whole or self.joint(self.g.everything, sl) == com:

@@ -2,50 +2,86 @@
 
 from __future__ import annotations
 
+import math
+import time
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from recurgraph.operators.peeling import core_edges
+from recurgraph.runtime import cut
+
 
+#: Edges that one task of the build is meant to hold, and vertices up to which masks are faster.
+TASK_EDGES, MASK_VERTICES = 2_000_000, 256
 
-def _pairs_kernel(first: str | None):
+
+def _pairs_kernel(least: int):
     def run(key, pdf):
+        import numpy as np
         import pandas as pd
 
-        from recurgraph.kernels import LocalGraph, pair_coreness
+        from recurgraph.kernels import LocalGraph, pair_coreness, pair_coreness_arrays
 
         i, j, blocks = int(key[0]), int(key[1]), int(pdf["blocks"].iloc[0])
-        g = LocalGraph(zip(pdf["t"], pdf["u"], pdf["v"], strict=True), 0)
-        times = sorted(g.adj)
-        out = []
-        for s in times:
-            for t in times:
-                if s < t and {s % blocks, t % blocks} == {i, j}:
-                    out += [(g.ids[x], c, s, t) for x, c in pair_coreness(g.adj[s], g.adj[t]).items() if c >= 2]
-        return pd.DataFrame(out, columns=["u", "k", "ts", "te"]).astype({"u": "int64", "k": "int32", "ts": "int32", "te": "int32"})
+        fresh = {int(t) for t in pdf["t"][pdf["fresh"]].unique()}
+        by = {int(t): (g["u"].to_numpy(), g["v"].to_numpy()) for t, g in pdf.groupby("t")}
+        small = pd.unique(pdf[["u", "v"]].to_numpy().ravel())
+        small = LocalGraph(zip(pdf["t"], pdf["u"], pdf["v"], strict=True), 0) if len(small) <= MASK_VERTICES else None
+        out = ([], [], [], [])
+        for s in sorted(by):
+            for t in sorted(by):
+                if s < t and {s % blocks, t % blocks} == {i, j} and (s in fresh or t in fresh):
+                    if small is None:
+                        who, core = pair_coreness_arrays(by[s], by[t], least)
+                    else:
+                        got = [(small.ids[x], c) for x, c in pair_coreness(small.adj[s], small.adj[t]).items() if c >= least]
+                        who, core = np.array([x for x, _ in got], "int64"), np.array([c for _, c in got], "int32")
+                    for o, x in zip(out, (who, core, np.full(len(who), s, "int32"), np.full(len(who), t, "int32")), strict=True):
+                        o.append(x)
+        whole = [np.concatenate(o) if o else np.empty(0, "int32") for o in out]
+        return pd.DataFrame(dict(zip(("u", "k", "ts", "te"), whole, strict=True))).astype({"u": "int64", "k": "int32", "ts": "int32", "te": "int32"})
 
     return run
 
 
-def build_pair_index(edges: DataFrame, blocks: int = 8, times: DataFrame | None = None) -> DataFrame:
-    """(u, k, ts, te): for every pair of snapshots ts < te the coreness k >= 2 of each vertex.
+def build_pair_index(edges: DataFrame, blocks: int | None = None, times: DataFrame | None = None, least: int = 2, fresh: DataFrame | None = None) -> DataFrame:
+    """(u, k, ts, te): for every pair of snapshots ts < te the coreness k >= ``least`` of each vertex.
 
     Snapshots are dealt into blocks; a task holds two blocks and peels each of its pairs
-    once, so an edge travels once per block and not once per pair.  ``times(t)`` limits
-    the index to pairs that a query needs.
+    once, so an edge travels once per block and not once per pair.  The number of blocks
+    follows the edges (``TASK_EDGES`` a task).  ``times(t)`` limits the index to pairs that
+    a query needs, ``fresh(t)`` to pairs with one of its timestamps.
     """
-    kept = edges if times is None else edges.join(F.broadcast(times), "t", "left_semi")
-    kept = core_edges(kept, 2)
+    kept = edges.select("t", "u", "v") if times is None else edges.select("t", "u", "v").join(times.select("t").distinct(), "t", "left_semi")
+    kept = core_edges(kept, least)
+    if blocks is None:
+        kept = cut(kept)
+        blocks = max(8, math.ceil(2 * kept.count() / TASK_EDGES))
+    if fresh is None:
+        kept = kept.withColumn("fresh", F.lit(True))
+    else:
+        new = fresh.select("t").distinct().withColumn("fresh", F.lit(True))  # a row per snapshot
+        kept = kept.join(new, "t", "left").fillna(False, ["fresh"])
     mine = F.pmod(F.col("t"), F.lit(blocks))
     other = F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))
-    dealt = kept.select("t", "u", "v", mine.alias("b"), other.alias("o")).select("t", "u", "v", F.least("b", "o").alias("i"), F.greatest("b", "o").alias("j"), F.lit(blocks).alias("blocks"))
-    return dealt.groupBy("i", "j").applyInPandas(_pairs_kernel(None), "u long, k int, ts int, te int")
+    dealt = kept.select("t", "u", "v", "fresh", mine.alias("b"), other.alias("o"))
+    dealt = dealt.select("t", "u", "v", "fresh", F.least("b", "o").alias("i"), F.greatest("b", "o").alias("j"), F.lit(blocks).alias("blocks"))
+    return dealt.groupBy("i", "j").applyInPandas(_pairs_kernel(least), "u long, k int, ts int, te int")
 
 
 def pair_coreness_of(edges: DataFrame, pairs: DataFrame, blocks: int = 8) -> DataFrame:
     """(u, k, ts, te) for the rows of ``pairs(ts, te)`` only."""
-    times = pairs.select(F.col("ts").alias("t")).union(pairs.select("te")).distinct()
-    return build_pair_index(edges, blocks, times).join(F.broadcast(pairs), ["ts", "te"], "left_semi").select("u", "k", "ts", "te")
+    times = pairs.select(F.col("ts").alias("t")).union(pairs.select("te"))
+    return build_pair_index(edges, blocks, times).join(pairs, ["ts", "te"], "left_semi").select("u", "k", "ts", "te")
+
+
+def pairs_of_queries(index: DataFrame, queries: DataFrame) -> DataFrame:
+    """(q, k, pairs): for each distinct (q, k) the pairs of timestamps at which the index
+    gives q a coreness of at least k, as an array of (ts, te)."""
+    asked = queries.select(F.col("q").cast("long").alias("q"), F.col("k").cast("int").alias("k")).distinct()
+    rows = index.select(F.col("u").alias("q"), F.col("k").alias("core"), "ts", "te")
+    return asked.join(rows, "q").where("core >= k").groupBy("q", "k").agg(F.collect_list(F.struct("ts", "te")).alias("pairs"))
 
 
 def compress_pair_index(index: DataFrame) -> DataFrame:
@@ -81,9 +117,18 @@ def index_stats(index: DataFrame, compressed: DataFrame) -> DataFrame:
     return joined.select("pairs", "vertices", "lists", "alpha", (F.col("pairs") * 20).alias("plain_bytes"), (F.col("lists") * 16 + F.col("ends") * 4).alias("compressed_bytes"))
 
 
+def build_and_write(edges: DataFrame, path: str, **options) -> dict[str, float]:
+    """Build the compressed index into Parquet at ``path``: seconds, rows and bytes on disk."""
+    began = time.perf_counter()
+    write_pair_index(compress_pair_index(build_pair_index(edges, **options)), path)
+    took = time.perf_counter() - began
+    spark = edges.sparkSession
+    folder = spark._jvm.org.apache.hadoop.fs.Path(path)
+    size = folder.getFileSystem(spark._jsc.hadoopConfiguration()).getContentSummary(folder).getLength()
+    return {"build_seconds": took, "lists": spark.read.parquet(path).count(), "disk_bytes": int(size)}
+
+
 def extend_pair_index(index: DataFrame, edges: DataFrame, new_times: DataFrame) -> DataFrame:
-    """``index`` with the pairs that end or start in ``new_times(t)``; older pairs never change."""
-    fresh = build_pair_index(edges)
-    new = F.broadcast(new_times.select(F.col("t").alias("n")))
-    touched = fresh.join(new, (F.col("ts") == F.col("n")) | (F.col("te") == F.col("n")), "left_semi")
-    return index.union(touched)
+    """``index`` with the pairs that end or start in ``new_times(t)``; older pairs never
+    change and are not peeled again."""
+    return index.union(build_pair_index(edges, fresh=new_times))

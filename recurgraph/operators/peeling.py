@@ -37,10 +37,9 @@ def _peel(k: int):
     def run(key, pdf):
         import pandas as pd
 
-        from recurgraph.kernels import LocalGraph
+        from recurgraph.kernels import core_arrays
 
-        g = LocalGraph(zip(pdf["t"], pdf["u"], pdf["v"], strict=True), int(key[0]))
-        got = g.members(g.core(g.everything, (int(key[0]),), k))
+        got = core_arrays(pdf["u"].to_numpy(), pdf["v"].to_numpy(), k)
         return pd.DataFrame({"t": [int(key[0])] * len(got), "u": got}).astype({"t": "int32", "u": "int64"})
 
     return run
@@ -70,12 +69,11 @@ def core_edges(edges: DataFrame, k: int, strategy: str = "local") -> DataFrame:
 def _numbers(key, pdf):
     import pandas as pd
 
-    from recurgraph.kernels import LocalGraph
+    from recurgraph.kernels import pair_coreness_arrays
 
-    t = int(key[0])
-    g = LocalGraph(zip(pdf["t"], pdf["u"], pdf["v"], strict=True), t)
-    got = g.core_numbers(t)
-    return pd.DataFrame({"t": [t] * len(got), "u": [g.ids[i] for i in got], "core": list(got.values())}).astype({"t": "int32", "u": "int64", "core": "int32"})
+    t, one = int(key[0]), (pdf["u"].to_numpy(), pdf["v"].to_numpy())
+    u, core = pair_coreness_arrays(one, one, 1)
+    return pd.DataFrame({"t": [t] * len(u), "u": u, "core": core}).astype({"t": "int32", "u": "int64", "core": "int32"})
 
 
 def core_numbers(edges: DataFrame, strategy: str = "local", max_rounds: int = 500) -> DataFrame:
