@@ -8,6 +8,7 @@ from __future__ import annotations
 
 import heapq
 import math
+import time
 from collections.abc import Iterator
 from itertools import combinations
 
@@ -248,7 +249,7 @@ def pair_coreness_arrays(first, second, least: int = 2):
 class Search:
     """One query on one graph: parameters, work counters and the answer so far."""
 
-    def __init__(self, graph: LocalGraph, q: int, k: int, eps: float, objective: str = "local", gamma: float = 0.9, connectivity: str = "definition", detector: str = "all", rank: str = "literal", band: str = "hull", global_mode: str = "disjoint", min_period: int = 2, pairs: dict[int, set[int]] | None = None, first_only: bool = False, budget: int = 2_000_000, jump: bool = True, whole: bool = True):
+    def __init__(self, graph: LocalGraph, q: int, k: int, eps: float, objective: str = "local", gamma: float = 0.9, connectivity: str = "definition", detector: str = "all", rank: str = "literal", band: str = "hull", global_mode: str = "disjoint", min_period: int = 2, pairs: dict[int, set[int]] | None = None, first_only: bool = False, budget: int = 2_000_000, jump: bool = True, whole: bool = True, seconds: float = math.inf):
         self.g, self.k, self.eps, self.objective, self.gamma = graph, k, eps, objective, gamma
         self.connected = connectivity == "query_component"
         self.detect = dict(detector=detector, rank=rank, band=band, least=min_period)
@@ -257,6 +258,7 @@ class Search:
         #: whole: an answer of the vertex search is a joint core of the whole graph; without,
         #: of what deletion has left, which can recur more often than any joint core does.
         self.jump, self.whole = jump, whole
+        self.ends = time.perf_counter() + seconds
         self.q = graph.at.get(q)
         self.calls = self.generated = self.candidates = 0
         self.status = "ok"
@@ -322,7 +324,7 @@ class Search:
         return tuple(t for t in self.at_q if self.g.is_core(mask, t, self.k, self.q, self.connected))
 
     def over_budget(self) -> bool:
-        if self.calls + self.generated > self.budget:
+        if self.calls + self.generated > self.budget or time.perf_counter() > self.ends:
             self.status = "budget"
         return self.status == "budget"
 
@@ -565,11 +567,11 @@ class Search:
 class Budget:
     """Steps left; a search that runs out says so instead of going on for hours."""
 
-    def __init__(self, steps: int):
-        self.left = steps
+    def __init__(self, steps: int, seconds: float = math.inf):
+        self.left, self.ends = steps, time.perf_counter() + seconds
 
     def spend(self) -> bool:
-        self.left -= 1
+        self.left = self.left - 1 if time.perf_counter() < self.ends else -1
         return self.left >= 0
 
 
@@ -627,7 +629,7 @@ def mine_progression(g: LocalGraph, q: int, k: int, sigma: int, tolerance: float
     return None
 
 
-def search_progression(g: LocalGraph, q: int, k: int, tolerance: float = 0.0, steps: int = 50_000) -> tuple[int, Times, int, str] | None:
+def search_progression(g: LocalGraph, q: int, k: int, tolerance: float = 0.0, steps: int = 10_000_000, seconds: float = math.inf) -> tuple[int, Times, int, str] | None:
     """(core, progression, length, status) of the longest feasible progression, by binary
     search on its length; status ``budget`` if the work ran out before an end.
 
@@ -637,7 +639,7 @@ def search_progression(g: LocalGraph, q: int, k: int, tolerance: float = 0.0, st
     if q not in g.at:
         return None
     at = tuple(t for t in sorted(g.adj) if g.core(g.everything, (t,), k, g.at[q]))
-    low, high, best, budget = 3, len(at), None, Budget(steps)
+    low, high, best, budget = 3, len(at), None, Budget(steps, seconds)
     while low <= high:
         mid = (low + high) // 2
         if got := mine_progression(g, q, k, mid, tolerance, at, budget):
@@ -646,7 +648,9 @@ def search_progression(g: LocalGraph, q: int, k: int, tolerance: float = 0.0, st
             high = mid - 1
     if tolerance:
         top = best[2] if best else 2
-        for sigma in range(min(len(at), top + 3), top, -1):
+        for sigma in range(len(at), top, -1):
+            if budget.left < 0:
+                break
             if got := mine_progression(g, q, k, sigma, tolerance, at, budget):
                 best = (*got, sigma)
                 break

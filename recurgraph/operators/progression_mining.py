@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from recurgraph.operators.peeling import core_edges
+from recurgraph.operators.searches import graphs_of_queries
 from recurgraph.runtime import cut
 
 SCHEMA = "query_id int, q long, k int, sigma int, progression array<int>, members array<long>, series array<int>, status string, seconds double"
@@ -31,9 +31,12 @@ def progression_pairs(series: DataFrame) -> DataFrame:
     return series.select("set_id", "series").mapInPandas(run, f"set_id {dict(series.dtypes)['set_id']}, longest int")
 
 
-def search_progression(edges: DataFrame, queries: DataFrame, tolerance: float = 0.0, batch: int = 16) -> DataFrame:
+def search_progression(edges: DataFrame, queries: DataFrame, tolerance: float = 0.0, **limits) -> DataFrame:
     """For each query the longest progression (0: exact, 0.1: loose) whose common edges
-    hold a connected k-core around q; ``series`` is the support of that core's edges."""
+    hold a connected k-core around q; ``series`` is the support of that core's edges.
+
+    ``limits``: steps or seconds a query may take; status ``budget`` past them.
+    """
 
     def run(left, right):
         import time
@@ -42,31 +45,27 @@ def search_progression(edges: DataFrame, queries: DataFrame, tolerance: float =
 
         from recurgraph import kernels as kn
 
-        g = kn.LocalGraph(zip(left["t"], left["u"], left["v"], strict=True), 0)
-        out = []
-        for r in right.sort_values("query_id").itertuples():
-            began = time.perf_counter()
-            got = kn.search_progression(g, r.q, r.k, tolerance)
-            took = time.perf_counter() - began
-            if got is None or not got[0]:
-                out.append((r.query_id, r.q, r.k, None, None, None, None, got[3] if got else "ok", took))
-                continue
+        q, k = int(right["q"].iloc[0]), int(right["k"].iloc[0])
+        began = time.perf_counter()
+        t, u, v = kn.trimmed(*(left[c].to_numpy() for c in ("t", "u", "v")), q, k) if len(left) else ((), (), ())
+        g = kn.LocalGraph(((int(x), int(y), int(z)) for x, y, z in zip(t, u, v, strict=True)), 0)
+        got = kn.search_progression(g, q, k, tolerance, **limits)
+        if got is None or not got[0]:
+            row = (q, k, None, None, None, None, got[3] if got else "ok")
+        else:
             mask, seq, sigma, status = got
             shared = {i: m for i, m in g.adj[seq[0]].items() if mask >> i & 1}
             for t in seq:
                 shared = {i: m & g.adj[t].get(i, 0) & mask for i, m in shared.items()}
             support = [t for t in sorted(g.adj) if all(m & g.adj[t].get(i, 0) == m for i, m in shared.items())]
-            out.append((r.query_id, r.q, r.k, sigma, list(seq), g.members(mask), support, status, took))
-        return pd.DataFrame(out, columns=["query_id", "q", "k", "sigma", "progression", "members", "series", "status", "seconds"]).astype({"sigma": "Int32"})
+            row = (q, k, sigma, list(seq), g.members(mask), support, status)
+        names = ["q", "k", "sigma", "progression", "members", "series", "status", "seconds"]
+        return pd.DataFrame([(*row, time.perf_counter() - began)], columns=names).astype({"sigma": "Int32"})
 
-    asked = queries.select("query_id", F.col("q").cast("long").alias("q"), "k", F.floor(F.col("query_id") / batch).cast("int").alias("batch"))
-    ks = [r["k"] for r in asked.select("k").distinct().collect()]  # a few small numbers
-    if not ks:
+    asked = cut(queries.select("query_id", F.col("q").cast("long").alias("q"), F.col("k").cast("int").alias("k")))
+    if asked.isEmpty():
         return edges.sparkSession.createDataFrame([], SCHEMA)
-    reduced = None
-    for k in ks:
-        p = core_edges(edges, k).withColumn("k", F.lit(k))
-        reduced = p if reduced is None else reduced.union(p)
-    groups = cut(asked.select("k", "batch").distinct())  # a row per k and batch of queries
-    sent = reduced.join(F.broadcast(groups), "k")
-    return sent.groupBy("k", "batch").cogroup(asked.groupBy("k", "batch")).applyInPandas(run, SCHEMA)
+    distinct = asked.select("q", "k").distinct()
+    graphs = graphs_of_queries(cut(edges.select("t", "u", "v")), distinct)
+    found = graphs.groupBy("q", "k").cogroup(distinct.groupBy("q", "k")).applyInPandas(run, SCHEMA.removeprefix("query_id int, "))
+    return asked.join(found, ["q", "k"]).select("query_id", "q", "k", "sigma", "progression", "members", "series", "status", "seconds")

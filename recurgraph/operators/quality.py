@@ -83,12 +83,17 @@ def agreement(results: dict[str, DataFrame]) -> DataFrame:
 
 
 def timings(results: dict[str, DataFrame], cap: float = 7200.0) -> DataFrame:
-    """(method, queries, mean_seconds, core_calls): INF (null) where a query hit its budget or the cap."""
+    """(method, queries, distinct, unfinished, mean_seconds, ended_seconds, core_calls,
+    candidates, sublists), over distinct queries; mean_seconds is INF (null) where one of them did not end or the
+    mean is over the cap, ended_seconds is the mean of those that did."""
     out = None
     for name, df in sorted(results.items()):
         one = df.where("rank = 1")
-        mean = F.when((F.max((F.col("status") != "ok").cast("int")) == 1) | (F.avg("seconds") > cap), F.lit(None)).otherwise(F.avg("seconds"))
-        got = one.agg(F.count(F.lit(1)).alias("queries"), mean.alias("mean_seconds"), F.sum("core_calls").alias("core_calls"), F.sum("candidates").alias("candidates"), F.sum("sublists").alias("sublists")).select(F.lit(name).alias("method"), "*")
+        first = one.groupBy("q", "k").agg(F.count(F.lit(1)).alias("asked"), *[F.first(c).alias(c) for c in ("status", "seconds", "core_calls", "candidates", "sublists")])
+        open_ = F.count_if(F.col("status") != "ok")
+        mean = F.when((open_ > 0) | (F.avg("seconds") > cap), F.lit(None)).otherwise(F.avg("seconds"))
+        got = first.agg(F.coalesce(F.sum("asked"), F.lit(0)).alias("queries"), F.count(F.lit(1)).alias("distinct"), open_.alias("unfinished"), mean.alias("mean_seconds"), F.avg(F.when(F.col("status") == "ok", F.col("seconds"))).alias("ended_seconds"), *[F.sum(c).alias(c) for c in ("core_calls", "candidates", "sublists")])
+        got = got.select(F.lit(name).alias("method"), "*")
         out = got if out is None else out.union(got)
     return out
 

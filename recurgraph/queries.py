@@ -194,29 +194,37 @@ def period_accuracy(spark: SparkSession, d: str) -> DataFrame:
 
 # joint cores
 
-_PAIR_CANDS = "SELECT ta * 1000 + tb AS cand, 2 AS n, 6 AS k, UNNEST([ta, tb]) AS t FROM (SELECT a.t AS ta, b.t AS tb FROM (SELECT DISTINCT t FROM {c} WHERE u = 3) a JOIN (SELECT DISTINCT t FROM {c} WHERE u = 3) b ON a.t < b.t)".format(c=ora.core("nation_week", 6))
-_LEVEL2 = f"""WITH j AS (SELECT * FROM {ora.joint('nation_week', _PAIR_CANDS)}) SELECT CAST(cand // 1000 AS VARCHAR) || ',' || CAST(cand % 1000 AS VARCHAR) AS ts, {ora.text('u', 'u')} AS members FROM j GROUP BY cand HAVING bool_or(u = 3)"""
+_AT = f"SELECT DISTINCT t FROM {ora.core('user_day', 4)} WHERE u = 2"
+_PAIR_CANDS = f"SELECT ta * 1000 + tb AS cand, 2 AS n, 3 AS k, UNNEST([ta, tb]) AS t FROM (SELECT a.t AS ta, b.t AS tb FROM ({_AT}) a JOIN ({_AT}) b ON a.t < b.t)"
+_THREE_CANDS = f"SELECT (ta * 1000 + tb) * 1000 + tc AS cand, 3 AS n, 3 AS k, UNNEST([ta, tb, tc]) AS t FROM (SELECT a.t AS ta, b.t AS tb, c.t AS tc FROM ({_AT}) a JOIN ({_AT}) b ON a.t < b.t JOIN ({_AT}) c ON b.t < c.t)"
+_LEVEL2 = f"""WITH j AS (SELECT * FROM {ora.joint('user_day', _PAIR_CANDS, rounds=45)}) SELECT CAST(cand // 1000 AS VARCHAR) || ',' || CAST(cand % 1000 AS VARCHAR) AS ts, {ora.text('u', 'u')} AS members FROM j GROUP BY cand HAVING bool_or(u = 2)"""
+_LEVEL3 = f"""WITH j AS (SELECT * FROM {ora.joint('user_day', _THREE_CANDS, rounds=45)}) SELECT CAST(cand // 1000000 AS VARCHAR) || ',' || CAST(cand // 1000 % 1000 AS VARCHAR) || ',' || CAST(cand % 1000 AS VARCHAR) AS ts, {ora.text('u', 'u')} AS members FROM j GROUP BY cand HAVING bool_or(u = 2)"""
 
 
 def _weeks(spark: SparkSession, d: str) -> DataFrame:
     return cut(w.nation_week(spark, d))
 
 
+def _days(spark: SparkSession, d: str) -> DataFrame:
+    """A whole workload graph of 30 snapshots, which SQL can peel for every pair and triple."""
+    return cut(w.user_day(spark, d))
+
+
 def _listed(df: DataFrame) -> DataFrame:
     return df.select(joined("ts").alias("ts"), joined("members").alias("members"))
 
 
-add("time_level2", lambda s, d: _listed(se.seed_pairs(_weeks(s, d), _asked(s, (3, 6)), 6)), _LEVEL2)
-add("time_level2_indexed", lambda s, d: _listed(se.seed_pairs(e := _weeks(s, d), _asked(s, (3, 6)), 6, index=cut(pi.build_pair_index(e)))), _LEVEL2)
-add("time_level3", lambda s, d: _listed(se.grow_level(e := _weeks(s, d), se.seed_pairs(e, _asked(s, (3, 6)), 6), 6)))  # no SQL: millions of triples
+add("time_level2", lambda s, d: _listed(se.seed_pairs(_days(s, d), _asked(s, (2, 3)), 3)), _LEVEL2)
+add("time_level2_indexed", lambda s, d: _listed(se.seed_pairs(e := _days(s, d), _asked(s, (2, 3)), 3, index=cut(pi.build_pair_index(e)))), _LEVEL2)
+add("time_level3", lambda s, d: _listed(se.grow_level(e := _days(s, d), se.seed_pairs(e, _asked(s, (2, 3)), 3), 3)), _LEVEL3)
 
 
 @named("SELECT CAST(0 AS BIGINT) AS violations")
 def monotone_violations(spark: SparkSession, d: str) -> DataFrame:
     """More timestamps never give a vertex outside the smaller set's joint core."""
-    e = _weeks(spark, d)
-    two = se.seed_pairs(e, _asked(spark, (3, 6)), 6)
-    both = two.union(se.grow_level(e, two, 6)).select("q", "ts", "members").withColumn("cand_id", F.array_join("ts", ","))
+    e = _days(spark, d)
+    two = se.seed_pairs(e, _asked(spark, (2, 3)), 3)
+    both = two.union(se.grow_level(e, two, 3)).select("q", "ts", "members").withColumn("cand_id", F.array_join("ts", ","))
     return cs.monotone_violations(both).agg(F.count(F.lit(1)).alias("violations"))
 
 
@@ -241,6 +249,7 @@ def _worked(method: str, objective: str) -> Query:
 for _m in ("time", "i_time", "vertex", "i_vertex", "b_vertex", "ib_vertex", "closed", "exhaustive"):
     for _o in ("local", "global", "emergent"):
         add(f"search_{_m}_{_o}", _worked(_m, _o), ora.worked_search(_o))
+add("search_vertex_distributed", lambda s, d: _answers(se.search_vertex_distributed(w.worked(s), _asked(s, (2, 2)), 2, 10, eps=0.8, detector="all")), ora.worked_search("local"))
 add("search_time_distributed", lambda s, d: _answers(se.search_time_distributed(w.worked(s), _asked(s, (2, 2)), 2, 10, eps=0.8, detector="all")), ora.worked_search("local"))
 add("search_exhaustive_all_sets", lambda s, d: _answers(se.search(w.counter(s), _asked(s, (1, 2)), 6, "exhaustive_all", eps=0.8, detector="all")))
 
@@ -260,12 +269,15 @@ add("planted_global", _planted_search("ib_vertex", "global"))
 add("planted_emergent", _planted_search("ib_vertex", "emergent"))
 
 
-@named()
+_FOUR = "('closed', 'i_time'), ('closed', 'ib_vertex'), ('closed', 'time'), ('i_time', 'ib_vertex'), ('i_time', 'time'), ('ib_vertex', 'time')"
+
+
+@named(f"SELECT a, b, CAST(6 AS BIGINT) AS queries, CAST(1.0 AS DOUBLE) AS equal FROM (VALUES {_FOUR}) v(a, b)")
 def agreement(spark: SparkSession, d: str) -> DataFrame:
-    """Share of queries for which methods find one best score."""
-    e = _weeks(spark, d)
-    q = w.sample_queries(e, 7, 6)
-    return ql.agreement({m: cut(se.search(e, q, w.LENGTH["nation_week"], m, eps=0.2, detector="spectral")) for m in ("time", "i_time", "ib_vertex", "closed")})
+    """Share of queries for which methods find one best score: all of them."""
+    e = _days(spark, d)
+    q, index = w.sample_queries(e, 5, 6), cut(pi.build_pair_index(e))
+    return ql.agreement({m: cut(se.search(e, q, w.LENGTH["user_day"], m, eps=0.2, detector="spectral", index=index)) for m in ("time", "i_time", "ib_vertex", "closed")})
 
 
 # pair-core index
@@ -275,17 +287,30 @@ _PAIRK = """SELECT k * 1000000 + ta * 1000 + tb AS cand, 2 AS n, k, UNNEST([ta,
 
 def _index_sql(name: str, where: str, top: int) -> str:
     e = f"(SELECT * FROM {ora.EDGES[name]} WHERE {where})"
-    return f"(SELECT u, CAST(max(cand // 1000000) AS INTEGER) AS k, CAST(cand // 1000 % 1000 AS INTEGER) AS ts, CAST(cand % 1000 AS INTEGER) AS te FROM {ora.joint(name, _PAIRK.format(e=e, top=top), where=where, rounds=20)} GROUP BY u, cand % 1000000, cand // 1000 % 1000, cand % 1000)"
+    return f"(SELECT u, CAST(max(cand // 1000000) AS INTEGER) AS k, CAST(cand // 1000 % 1000 AS INTEGER) AS ts, CAST(cand % 1000 AS INTEGER) AS te FROM {ora.joint(name, _PAIRK.format(e=e, top=top), where=where, rounds=45)} GROUP BY u, cand % 1000000, cand // 1000 % 1000, cand % 1000)"
+
+
+_DAYS = _index_sql("user_day", "TRUE", 6)
+_DAY_LISTS = f"(SELECT u, k, ts, list(te ORDER BY te) AS tes FROM {_DAYS} GROUP BY u, k, ts)"
+add("pair_index", lambda s, d: pi.build_pair_index(_days(s, d)), f"SELECT u, k, ts, te FROM {_DAYS}")
+add("pair_index_compressed", lambda s, d: pi.compress_pair_index(pi.build_pair_index(_days(s, d))).select("u", "k", "ts", joined("te_list").alias("te_list")), f"SELECT u, k, ts, array_to_string(tes, ',') AS te_list FROM {_DAY_LISTS}")
+add("pair_index_lookup", lambda s, d: pi.pairs_at_least(pi.compress_pair_index(pi.build_pair_index(_days(s, d))), 90, 2), f"SELECT u, ts, te FROM {_DAYS} WHERE u = 90 AND k >= 2")
+add("pair_index_roundtrip", lambda s, d: pi.expand_pair_index(pi.compress_pair_index(pi.build_pair_index(_days(s, d)))), f"SELECT u, k, ts, te FROM {_DAYS}")
+add("pair_index_weeks", lambda s, d: pi.build_pair_index(_weeks(s, d)))  # 59 thousand pairs: no SQL
+
+
+@named(f"SELECT u, k, ts, te FROM {_DAYS}")
+def pair_index_extended(spark: SparkSession, d: str) -> DataFrame:
+    """The index of the first 20 days, extended by the other ten."""
+    e = _days(spark, d)
+    new = e.where("t > 20").select("t").distinct()
+    return pi.extend_pair_index(cut(pi.build_pair_index(e.where("t <= 20"))), e, new)
 
 
-# no SQL on the whole graph: it peels every pair of weeks for every k; pair_index_worked has SQL
-add("pair_index", lambda s, d: pi.build_pair_index(_weeks(s, d)))
-add("pair_index_compressed", lambda s, d: pi.compress_pair_index(pi.build_pair_index(_weeks(s, d))).select("u", "k", "ts", joined("te_list").alias("te_list")))
-add("pair_index_lookup", lambda s, d: pi.pairs_at_least(pi.compress_pair_index(pi.build_pair_index(_weeks(s, d))), 3, 5))
-add("pair_index_roundtrip", lambda s, d: pi.expand_pair_index(pi.compress_pair_index(pi.build_pair_index(_weeks(s, d)))))
 add("pair_index_worked", lambda s, d: pi.build_pair_index(w.worked(s), blocks=3), f"SELECT u, k, ts, te FROM {_index_sql('worked', 'TRUE', 5)}")
 add("pair_coreness", lambda s, d: pi.pair_coreness_of(w.worked(s), s.createDataFrame([(1, 2), (4, 10), (2, 8)], "ts int, te int")), f"SELECT u, k, ts, te FROM {_index_sql('worked', 'TRUE', 5)} WHERE (ts = 1 AND te = 2) OR (ts = 4 AND te = 10) OR (ts = 2 AND te = 8)")
-add("index_stats", lambda s, d: pi.index_stats(x := cut(pi.build_pair_index(_weeks(s, d))), pi.compress_pair_index(x)))
+add("index_stats", lambda s, d: pi.index_stats(x := cut(pi.build_pair_index(_days(s, d))), pi.compress_pair_index(x)), f"""SELECT a.pairs, a.vertices, b.lists, b.alpha, a.pairs * 20 AS plain_bytes, b.lists * 16 + b.ends * 4 AS compressed_bytes
+FROM (SELECT count(*) AS pairs, count(DISTINCT u) AS vertices FROM {_DAYS}) a, (SELECT count(*) AS lists, CAST(max(len(tes)) AS INTEGER) AS alpha, CAST(sum(len(tes)) AS BIGINT) AS ends FROM {_DAY_LISTS}) b""")
 
 
 # presence lists and their sublists
