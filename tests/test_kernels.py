@@ -159,3 +159,48 @@ def test_edges_of_the_domain(g):
     tight = Search(g, 2, 2, 0.8, budget=5)
     tight.by_time()
     assert tight.status == "budget"
+
+
+def random_edges(r, n, length, m):
+    import numpy as np
+
+    rows = sorted({(r.randint(1, length), *sorted(r.sample(range(n), 2))) for _ in range(m)})
+    return tuple(np.array(c) for c in zip(*rows))
+
+
+def test_array_forms_equal_masks():
+    import random
+
+    from recurgraph.kernels import core_arrays, pair_coreness_arrays
+
+    r = random.Random(31)
+    for _ in range(20):
+        t, u, v = random_edges(r, 14, 2, r.randint(20, 120))
+        g = LocalGraph(zip(t.tolist(), u.tolist(), v.tolist()), 2)
+        sides = [(u[t == x], v[t == x]) for x in (1, 2)]
+        who, core = pair_coreness_arrays(*sides, 2)
+        want = {g.ids[i]: c for i, c in pair_coreness(g.adj.get(1, {}), g.adj.get(2, {})).items() if c >= 2}
+        assert dict(zip(who.tolist(), core.tolist())) == want
+        assert core_arrays(*sides[0], 3).tolist() == g.members(g.core(g.everything, (1,), 3))
+
+
+def test_trimming_changes_no_answer():
+    import random
+
+    from recurgraph.kernels import trimmed
+
+    r = random.Random(32)
+    for _ in range(30):
+        t, u, v = random_edges(r, 12, 8, 160)
+        whole = Search(LocalGraph(zip(t.tolist(), u.tolist(), v.tolist()), 8), 3, 2, 0.4, detector="all")
+        less = Search(LocalGraph(zip(*(c.tolist() for c in trimmed(t, u, v, 3, 2))), 8), 3, 2, 0.4, detector="all")
+        less.trim()
+        for s in (whole, less):
+            s.by_vertex(15, True)
+        assert whole.best == less.best
+        assert [(whole.g.members(m), ts) for m, ts in whole.optima()] == [(less.g.members(m), ts) for m, ts in less.optima()]
+
+
+def test_wide_sets_list_their_members():
+    members = [0, 5, 1023, 1024, 4000, 9999]
+    assert list(bits(sum(1 << i for i in members))) == members

@@ -203,28 +203,22 @@ def test_entry_and_names(spark):
     assert entry.entry(spark).count() > 0
 
 
-def test_registered_levels_and_index_see_every_week(spark, small, monkeypatch):
-    from itertools import combinations
-
-    from recurgraph import kernels as kn
-    from recurgraph import queries as qs
-    from recurgraph.plans.experiments import x9_index
-
-    weeks = {5: range(7), 100: range(8), 200: range(7), 300: range(1, 8)}
-    data = [(t, a, b) for t, m in weeks.items() for a, b in combinations(m, 2)]
-    monkeypatch.setattr(qs.w, "nation_week", lambda s, d: s.createDataFrame(data, "t int, u long, v long"))
-    monkeypatch.setitem(qs.w.WORKLOADS, "nation_week", qs.w.nation_week)
-    for name, size in (("time_level2", 2), ("time_level2_indexed", 2), ("time_level3", 3)):
-        want = set()
-        for ts in combinations(weeks, size):
-            both = set.intersection(*(set(weeks[t]) for t in ts))
-            if len(both) >= 7 and 3 in both:  # cliques: common members are a 6-core or none
-                want.add((",".join(map(str, ts)), ",".join(map(str, sorted(both)))))
-        assert {tuple(r) for r in qs.PLANS[name](spark, small).collect()} == want and want, name
-    g = kn.LocalGraph(data, 0)
-    want = {(g.ids[x], c, s, t) for s, t in combinations(weeks, 2) for x, c in kn.pair_coreness(g.adj[s], g.adj[t]).items() if c >= 2}
-    for name in ("pair_index", "pair_index_roundtrip"):
-        assert {tuple(r) for r in qs.PLANS[name](spark, small).collect()} == want
-    assert {(r.ts, r.te) for r in qs.PLANS["pair_index_lookup"](spark, small).collect()} == set(combinations(weeks, 2))
-    assert qs.PLANS["index_stats"](spark, small).first()["pairs"] == len(want)
-    assert x9_index(spark, small, ("nation_week",)).first()["pairs"] == len(want)
+def test_searches_with_index_read_its_rows(spark, worked, ask):
+    """An empty index gives no seeds; the rows of the query vertex give the answers."""
+    from recurgraph.operators import pair_index as pi
+    from recurgraph.operators.searches import search
+
+    none = spark.createDataFrame([], "u long, k int, ts int, te int")
+    mine = pi.build_pair_index(worked).where("u = 2")
+    for method in ("i_time", "i_vertex", "ib_vertex"):
+        lost = search(worked, ask((2, 2)), 10, method, eps=0.8, detector="all", tau=15, index=none).first()
+        assert lost.score is None and lost.members is None
+        got = search(worked, ask((2, 2), (2, 2)), 10, method, eps=0.8, detector="all", tau=3, index=mine).collect()
+        assert [(r.query_id, r.score, r.members) for r in sorted(got)] == [(0, 3.0, [1, 2, 3, 4, 5, 6]), (1, 3.0, [1, 2, 3, 4, 5, 6])]
+
+
+def test_a_query_beyond_a_worker_takes_the_loop(worked, ask):
+    from recurgraph.operators.searches import search
+
+    got = search(worked, ask((2, 2)), 10, "vertex", eps=0.8, detector="all", local_edges=3).first()
+    assert (got.score, got.members, got.series) == (3.0, [1, 2, 3, 4, 5, 6], [1, 4, 7, 10])
