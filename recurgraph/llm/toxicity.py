@@ -78,6 +78,17 @@ class WordTerms(dict):
         self.update(zip(new, (tuple(found[lo:hi]) for lo, hi in zip(edge, edge[1:], strict=False)), strict=True))
 
 
+_WORDS: dict[str, WordTerms] = {}
+
+
+def known_words(key: str, vocabulary) -> WordTerms:
+    """One table per worker process, kept between the tasks of a query; ``learn`` bounds it."""
+    if key not in _WORDS:
+        _WORDS.clear()
+        _WORDS[key] = WordTerms(vocabulary)
+    return _WORDS[key]
+
+
 def ranges(start, size):
     """The numbers of the ranges of ``size`` from ``start``, one after the other."""
     import numpy as np
@@ -237,10 +248,12 @@ def toxicity_scores(docs: DataFrame, labels: DataFrame, folds: int = FOLDS, held
     texts = hashes.flatten().to_numpy().view("uint64"), counts, np.concatenate([[0], np.cumsum(sizes)]).astype("int64")
     del known, hashes, column
 
+    key = uuid.uuid4().hex
+
     def texts_terms(batches):
         import itertools
 
-        terms = WordTerms(vocabulary)
+        terms = known_words(key, vocabulary)
         for ids, bodies in rows(batches, 100):
             words = [words_of(body) for body in bodies]
             terms.learn(words)
@@ -275,7 +288,6 @@ def toxicity_scores(docs: DataFrame, labels: DataFrame, folds: int = FOLDS, held
     tests = np.flatnonzero(test).tolist()
     near = [x for lo in range(0, len(tests), 100) for x in index.nearest([asked(i) for i in tests[lo : lo + 100]], k)]
     fit = calibrate([votes(x, toxic) for x in near], label[test])
-    key = uuid.uuid4().hex
     del index, near, texts, counts, owner, mine
 
     def score(batches):
