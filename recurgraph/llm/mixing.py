@@ -4,6 +4,8 @@ The words of each source, documents in id order, form one stream that is cut int
 of fixed length.  Every output shard draws how many of its slots each source fills; a
 source's slots, numbered through the shards, map to its blocks by a pseudorandom
 permutation per pass over them, and blocks join the text spans that they cover by index.
+Shards are as many as the slots ask for.  The driver draws for a bounded number of groups
+of neighbouring shards, and the workers draw the shards of each group from its counts.
 """
 
 from __future__ import annotations
@@ -16,11 +18,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from recurgraph.llm.common import fresh, raw, rows, running_sums
-from recurgraph.runtime import cut
+from recurgraph.runtime import cut, width
 
 WEIGHTS, SHARE, MOST = (5, 2, 1), 1.5, 2
 BLOCK, SEED = 32, 20_021
-SHARD_SLOTS, MOST_SHARDS = 8192, 4096
+#: Slots of a shard; groups of shards that the driver draws at most; slots made at once in a worker.
+SHARD_SLOTS, MOST_GROUPS, AT_ONCE = 8192, 4096, 65_536
 
 
 def source_targets(sizes: list[int], weights: list[int], share: float = SHARE, most: int = MOST) -> list[float]:
@@ -69,32 +72,61 @@ def permuted(index, size, key):
     return out.astype("int64")
 
 
-def draw_shards(quotas: list[int], seed: int = SEED, slots: int = SHARD_SLOTS, most: int = MOST_SHARDS) -> list[tuple[int, int, int, int]]:
-    """(shard, source, first, count): multinomial draws per shard, given each source's total.
+def share(total: int, parts: int, first: int, last: int) -> int:
+    """What parts ``first`` to ``last`` - 1 get of ``total`` cut evenly into ``parts``."""
+    return total * last // parts - total * first // parts
+
+
+def draw_counts(quotas: list[int], wants: list[int], seed) -> list[list[int]]:
+    """Multinomial draws of ``wants`` slots, given each source's total: counts by source.
 
     A multinomial draw conditioned on the totals is multivariate hypergeometric, so the
-    shards vary as independent draws would while every source ends at its quota.
+    draws vary as independent ones would while every source ends at its quota.
     """
     import numpy as np
 
-    left = np.array(quotas, "int64")
-    total = int(left.sum())
-    shards = min(most, max(1, -(-total // slots)))
-    r, taken, out = np.random.default_rng(seed), np.zeros(len(left), "int64"), []
-    for shard in range(shards):
-        want = total * (shard + 1) // shards - total * shard // shards
-        got = np.zeros(len(left), "int64")
-        rest, need = int(left.sum()), want
-        for i in range(len(left)):  # the hypergeometric draw, source by source
-            rest -= int(left[i])
-            got[i] = _hypergeometric(r, int(left[i]), rest, need)
-            need -= int(got[i])
-        out += [(shard, i, int(taken[i]), int(got[i])) for i in range(len(left)) if got[i]]
-        left -= got
-        taken += got
+    left, r, out = list(quotas), np.random.default_rng(seed), []
+    for need in wants:
+        got, rest = [], sum(left)
+        for mine in left:  # the hypergeometric draw, source by source
+            rest -= mine
+            got.append(_hypergeometric(r, mine, rest, need))
+            need -= got[-1]
+        left = [x - y for x, y in zip(left, got, strict=True)]
+        out.append(got)
     return out
 
 
+def draw_groups(quotas: list[int], seed: int = SEED, slots: int = SHARD_SLOTS, groups: int = MOST_GROUPS) -> tuple[int, list[tuple[int, int, list[int], list[int]]]]:
+    """Number of shards, and groups of them: (first shard, end, first slot and slots of each source)."""
+    total = sum(quotas)
+    shards = max(1, -(-total // slots))
+    n = min(groups, shards)
+    edges = [shards * g // n for g in range(n + 1)]
+    wants = [share(total, shards, lo, hi) for lo, hi in zip(edges, edges[1:], strict=False)]
+    taken, out = [0] * len(quotas), []
+    for lo, hi, got in zip(edges, edges[1:], draw_counts(quotas, wants, seed), strict=False):
+        out.append((lo, hi, list(taken), got))
+        taken = [x + y for x, y in zip(taken, got, strict=True)]
+    return shards, out
+
+
+def draw_shards(group: tuple[int, int, list[int], list[int]], total: int, shards: int, seed: int = SEED):
+    """(shard, source, first slot, slots) of the shards of a group, one at a time.
+
+    Draws of draws from the same totals are distributed as draws from the totals are.
+    """
+    lo, hi, first, count = group
+    taken = list(first)
+    wants = [share(total, shards, i, i + 1) for i in range(lo, hi)]
+    drawn = [count] if hi - lo == 1 else draw_counts(count, wants, (seed, lo))
+    for shard, got in enumerate(drawn, lo):
+        for source, n in enumerate(got):
+            if n:
+                yield shard, source, taken[source], n
+                taken[source] += n
+
+
 def _hypergeometric(r, good: int, bad: int, draws: int) -> int:
     """numpy's draw, by its binomial limit where totals pass numpy's bound of 10^9."""
     if not good or not draws:
@@ -114,14 +146,14 @@ def _sized(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", F.col("source").cast("string"), "text").mapInArrow(count, "doc_id long, source string, size long")
 
 
-def mix_sources(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, share: float = SHARE, most: int = MOST, block: int = BLOCK, seed: int = SEED) -> tuple[DataFrame, DataFrame]:
+def mix_sources(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, share: float = SHARE, most: int = MOST, block: int = BLOCK, seed: int = SEED, slots: int = SHARD_SLOTS, groups: int = MOST_GROUPS) -> tuple[DataFrame, DataFrame]:
     """The mix and the documents it draws from.
 
     First: (shard, slot, pass, row, doc_id, first_word, n_words), a row for each span of
     a document in a slot; slots follow each other in a pseudorandom order within a shard.
     Second: (row, doc_id, size, source_size, target), a row per document.  Sources are
     ordered by code point with null last.  Weights and totals of sources are a table of
-    one row per source on the driver.  Empty texts and tables give no spans.
+    one row per source on the driver, and the draws one of at most ``groups`` rows.  Empty texts and tables give no spans.
     """
     spark = docs.sparkSession
     sized = running_sums(_sized(docs).withColumn("_null", F.col("source").isNull()), ["_null", "source", "doc_id"], "size")
@@ -137,21 +169,37 @@ def mix_sources(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, share: floa
     last = F.floor((F.col("at") + F.col("size") - 1) / block)
     spans = sized.where("size > 0").select("sid", "row", "doc_id", "at", "size", F.explode(F.sequence(F.floor(F.col("at") / block), last)).alias("block"))
     spans = spans.select("sid", "block", "row", "doc_id", F.greatest(F.lit(0), F.col("block") * block - F.col("at")).alias("first_word"), F.least(F.col("size"), (F.col("block") + 1) * block - F.col("at")).alias("_end"))
-    cells = spark.createDataFrame([(sh, s, f, c, blocks[s]) for sh, s, f, c in draw_shards(quotas, seed)] if sum(quotas) else [], "shard int, sid int, first long, n long, blocks long")
-    uses = cells.repartition(max(1, spark.sparkContext.defaultParallelism)).select("shard", "sid", "blocks", F.explode(F.sequence("first", F.col("first") + F.col("n") - 1)).alias("use"))
+    total = sum(quotas)
+    shards, drawn = draw_groups(quotas, seed, slots, groups) if total else (0, [])
+    cells = spark.createDataFrame(drawn, "lo long, hi long, first array<long>, n array<long>")
+    cells = cells.repartition(max(1, min(len(drawn), max(width(spark), spark.sparkContext.defaultParallelism))))
 
-    def slots(batches):
+    def fill(batches):
         import numpy as np
 
-        for b in batches:
-            shard, sid, size, use = (b.column(i).to_numpy() for i in range(4))
-            turn = use // np.maximum(size, 1)
-            key = sid.astype("int64") * 1_000_003 + turn * 7_919 + seed
+        def made(held):
+            shard, sid, first, n = (np.array(x, "int64") for x in zip(*held, strict=True))
+            use = np.repeat(first - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+            shard, sid = np.repeat(shard, n), np.repeat(sid, n)
+            size = np.array(blocks, "int64")[sid]
+            turn = use // size
+            key = sid * 1_000_003 + turn * 7_919 + seed
             where = permuted(use - turn * size, size, key)
             order = permuted(use, np.full(len(use), 1 << 40), key + 17)  # place within the shard
-            yield pa.RecordBatch.from_arrays([pa.array(shard), pa.array(sid), pa.array(turn.astype("int32")), pa.array(where), pa.array(order)], names=["shard", "sid", "pass", "block", "slot"])
-
-    drawn = uses.mapInArrow(slots, "shard int, sid int, pass int, block long, slot long")
+            return pa.RecordBatch.from_arrays([pa.array(shard), pa.array(sid.astype("int32")), pa.array(turn.astype("int32")), pa.array(where), pa.array(order)], names=["shard", "sid", "pass", "block", "slot"])
+
+        held, n = [], 0
+        for group in (g for part in rows(batches, 1) for g in zip(*part, strict=True)):
+            for cell in draw_shards(group, total, shards, seed):
+                held.append(cell)
+                n += cell[3]
+                if n >= AT_ONCE:
+                    yield made(held)
+                    held, n = [], 0
+        if held:
+            yield made(held)
+
+    drawn = cells.mapInArrow(fill, "shard long, sid int, pass int, block long, slot long")
     mix = drawn.hint("merge").join(spans, ["sid", "block"])  # both grow with the data: no side is broadcast
     mix = mix.select("shard", "slot", "pass", "row", "doc_id", "first_word", (F.col("_end") - F.col("first_word")).alias("n_words"))
     return mix, sized.select("row", "doc_id", "size", "source_size", "target")

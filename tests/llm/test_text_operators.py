@@ -356,15 +356,31 @@ def test_permutation_is_a_bijection():
         assert sorted(p.tolist()) == list(range(n))
 
 
-def test_shards_meet_quotas():
-    from recurgraph.llm.mixing import draw_shards
-
-    out = draw_shards([500, 0, 300, 7], slots=50)
-    total = Counter()
-    for _, s, first, n in out:
-        assert first == total[s]
-        total[s] += n
+@pytest.mark.parametrize("groups", [1, 4, 100])
+def test_shards_meet_quotas(groups):
+    from recurgraph.llm.mixing import draw_groups, draw_shards
+
+    quotas = [500, 0, 300, 7]
+    shards, drawn = draw_groups(quotas, slots=50, groups=groups)
+    assert len(drawn) == min(groups, shards) == min(groups, 17)
+    total, per = Counter(), Counter()
+    for group in drawn:
+        for shard, s, first, n in draw_shards(group, sum(quotas), shards):
+            assert first == total[s]
+            total[s] += n
+            per[shard] += n
     assert total == {0: 500, 2: 300, 3: 7}
+    assert set(per) == set(range(17)) and max(per.values()) - min(per.values()) <= 1
+
+
+def test_many_shards_in_few_groups_take_the_same(docs):
+    from recurgraph.llm.mixing import mix_counts, mix_sources
+
+    few = {"slots": 16, "groups": 3}
+    assert rows(mix_counts(docs, **few)) == rows(mix_counts(docs))
+    mix, _ = mix_sources(docs, **few)
+    per = [r["n"] for r in mix.select("shard", "slot").distinct().groupBy("shard").count().toDF("shard", "n").collect()]
+    assert len(per) > 3 and set(per) <= {14, 15, 16}
 
 
 # language model
