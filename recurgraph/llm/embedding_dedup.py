@@ -22,8 +22,12 @@ COSINE, RECALL, CHUNK, SEED = 0.9, 0.995, 2048, 20_004
 
 
 def tables_for(rows: int, cosine: float = COSINE, recall: float = RECALL) -> tuple[int, int]:
-    """Signs per key, and tables that find a pair at ``cosine`` with probability ``recall``."""
-    bits = min(16, max(6, round(math.log2(max(rows, 1) / 64 + 1))))
+    """Signs per key, and tables that find a pair at ``cosine`` with probability ``recall``.
+
+    Signs grow with the rows, so that a bucket of unlike vectors holds some 64 of them at
+    any size; a key is a 32-bit integer, which serves 10^11 vectors.
+    """
+    bits = min(31, max(6, round(math.log2(max(rows, 1) / 64 + 1))))
     same = (1 - math.acos(cosine) / math.pi) ** bits
     return bits, math.ceil(math.log(1 - recall) / math.log(1 - same))
 
@@ -48,7 +52,7 @@ def _prepare(bits: int, tables: int, seed: int):
                 if len(v) not in planes:
                     planes[len(v)] = np.random.default_rng((seed, len(v))).standard_normal((tables * bits, len(v)))
                 sign = (planes[len(v)] @ v >= 0).reshape(tables, bits)
-                keys = (sign << np.arange(bits)).sum(axis=1).astype(">i4")
+                keys = (sign.astype("int64") << np.arange(bits)).sum(axis=1).astype(">i4")
                 f = xxhash.xxh3_128_digest(v.tobytes())
                 for o, e in zip(out, (vec, len(v), int.from_bytes(f[:8], "little", signed=True), int.from_bytes(f[8:], "little", signed=True), v.tobytes(), keys.tobytes()), strict=True):
                     o.append(e)
