@@ -9,7 +9,8 @@ A passage may also stand inside a longer paragraph.  Runs of 25 words whose own
 chooses them (one in eight), and the run of least hash of every 25 neighbouring runs, are
 posted by that hash; those that a smaller document holds too are repeats, found by one
 ordered sweep.  Every passage of 49 words or more holds such a least run, and those of one
-passage touch each other; up to 24 words at either end of it can stay.
+passage touch each other; up to 24 words at either end of it can stay.  With
+``neighbouring=1`` every run is posted, which finds all repeated runs to their ends.
 """
 
 from __future__ import annotations
@@ -45,7 +46,7 @@ class Paragraphs:
     shingles are ``shingles[start : start + count]``, the distinct ones marked by ``new``.
     """
 
-    def __init__(self, texts, hashes: WordHashes, words: int = WORDS):
+    def __init__(self, texts, hashes: WordHashes, words: int = WORDS, least: int = LEAST_WORDS):
         import numpy as np
 
         every, lines, per_text = [], [], []
@@ -62,7 +63,7 @@ class Paragraphs:
         n = len(h)
         hi = np.cumsum(lines, dtype="int64")
         lo = np.concatenate([[0], hi[:-1]]) if n else hi
-        keep = hi - lo >= LEAST_WORDS
+        keep = hi - lo >= max(least, words)
         lo, hi = lo[keep], hi[keep]
         text_end = np.cumsum(per_text)
         self.row = np.searchsorted(text_end, lo, "right")
@@ -121,14 +122,14 @@ def rolling(h, n: int, factor: int):
     return out
 
 
-def _listed(bands: int, per: int):
+def _listed(bands: int, per: int, least: int):
     """(id, doc, first, words, n, vals): paragraphs with their sets' sizes and band values."""
     def run(batches):
         import numpy as np
 
         salt, factor = _coordinates(bands * per)
         for ids, texts in rows(batches, 200):
-            p = Paragraphs(texts, _HASHES)
+            p = Paragraphs(texts, _HASHES, least=least)
             if not len(p.count):
                 continue
             f, n = p.ids()
@@ -144,51 +145,60 @@ def _listed(bands: int, per: int):
     return run
 
 
-def _sets(batches):
-    import numpy as np
+def _sets(least: int):
+    def run(batches):
+        import numpy as np
 
-    for texts, wanted in rows(batches, 100):
-        p = Paragraphs(texts, _HASHES)
-        if not len(p.count):
-            continue
-        f, n = p.ids()
-        want = [set(w) for w in wanted]
-        keep = [i for i, (x, r) in enumerate(zip(f.tolist(), p.row.tolist(), strict=True)) if x in want[r]]
-        items = [np.unique(p.shingles[p.start[i] : p.start[i] + p.count[i]]).tobytes() for i in keep]
-        yield pa.RecordBatch.from_arrays([pa.array(f[keep]), pa.array(n[keep]), pa.array(items, pa.binary())], names=["doc", "n", "items"])
+        for texts, wanted in rows(batches, 100):
+            p = Paragraphs(texts, _HASHES, least=least)
+            if not len(p.count):
+                continue
+            f, n = p.ids()
+            want = [set(w) for w in wanted]
+            keep = [i for i, (x, r) in enumerate(zip(f.tolist(), p.row.tolist(), strict=True)) if x in want[r]]
+            items = [np.unique(p.shingles[p.start[i] : p.start[i] + p.count[i]]).tobytes() for i in keep]
+            yield pa.RecordBatch.from_arrays([pa.array(f[keep]), pa.array(n[keep]), pa.array(items, pa.binary())], names=["doc", "n", "items"])
 
+    return run
+
+
+def _anchors(length: int, every: int, neighbouring: int):
+    """(h, g, doc, at): runs of ``length`` words that are chosen, by two hashes."""
+    if not 1 <= neighbouring <= length:
+        raise ValueError("neighbouring must be 1 to run, so that chosen runs touch")
+    return lambda batches: _chosen_runs(batches, length, every, neighbouring)
 
-def _anchors(batches):
-    """(h, g, doc, at): runs of words that their hash chooses, by two hashes."""
+
+def _chosen_runs(batches, length: int, every: int, neighbouring: int):
     import numpy as np
 
     for ids, texts in rows(batches, 300):
-        every, per_text = [], []
+        all_words, per_text = [], []
         for text in texts:
             w = raw(text).lower().split()
-            every += w
+            all_words += w
             per_text.append(len(w))
-        h = np.fromiter(map(_HASHES.__getitem__, every), "uint64", len(every))
-        del every
+        h = np.fromiter(map(_HASHES.__getitem__, all_words), "uint64", len(all_words))
+        del all_words
         _HASHES.trim(600_000)
         out: tuple[list, ...] = ([], [], [], [])
-        if len(h) >= RUN:
+        if len(h) >= length:
             keys = []
             for factor in (0xD6E8FEB86659FD93, 0xA0761D6478BD642F):
-                total = np.zeros(len(h) - RUN + 1, "uint64")
-                for i in range(RUN):
+                total = np.zeros(len(h) - length + 1, "uint64")
+                for i in range(length):
                     total = total * np.uint64(factor) + h[i : i + len(total)]
                 keys.append(_mix(total))
             end = np.cumsum(per_text)
-            chosen = keys[0] % np.uint64(EVERY) == 0
-            if len(h) >= RUN + NEIGHBOURING - 1:
-                window = np.arange(len(h) - RUN - NEIGHBOURING + 2)
-                window = window[window + RUN + NEIGHBOURING - 1 <= end[np.searchsorted(end, window, "right")]]  # inside one text
-                least = np.lib.stride_tricks.sliding_window_view(keys[0], NEIGHBOURING)[window].argmin(axis=1)
+            chosen = keys[0] % np.uint64(every) == 0
+            if len(h) >= length + neighbouring - 1:
+                window = np.arange(len(h) - length - neighbouring + 2)
+                window = window[window + length + neighbouring - 1 <= end[np.searchsorted(end, window, "right")]]  # inside one text
+                least = np.lib.stride_tricks.sliding_window_view(keys[0], neighbouring)[window].argmin(axis=1)
                 chosen[window + least] = True
             at = np.flatnonzero(chosen)
             row = np.searchsorted(end, at, "right")
-            inside = at + RUN <= end[row]
+            inside = at + length <= end[row]
             at, row = at[inside], row[inside]
             first = at - (end[row] - np.array(per_text)[row])
             out = (keys[0][at].view("int64"), keys[1][at].view("int64"), np.array(ids, "int64")[row], first)
@@ -196,14 +206,15 @@ def _anchors(batches):
         yield pa.RecordBatch.from_arrays([pa.array(o, t) for o, t in zip(out, types, strict=True)], names=["h", "g", "doc", "at"])
 
 
-def repeated_paragraphs(docs: DataFrame, percent: int = PERCENT, bands: int = BANDS, per: int = ROWS, max_list: int = MAX_LIST, chunk: int = CHUNK_SHINGLES) -> DataFrame:
+def repeated_paragraphs(docs: DataFrame, percent: int = PERCENT, bands: int = BANDS, per: int = ROWS, max_list: int = MAX_LIST, chunk: int = CHUNK_SHINGLES, least_words: int = LEAST_WORDS) -> DataFrame:
     """(doc, first, words, component, keeper): paragraphs similar to one of another document.
 
-    ``keeper`` is the smallest document of the component.
+    ``keeper`` is the smallest document of the component.  Paragraphs under ``least_words``
+    words (5 at least, the words of a shingle) are not compared.
     """
     n = width(docs.sparkSession)
     texts = docs.select("doc_id", "text").where("doc_id is not null and text is not null")
-    listed = cut(texts.mapInArrow(_listed(bands, per), "id long, doc long, first int, words int, n long, vals array<long>"))
+    listed = cut(texts.mapInArrow(_listed(bands, per, least_words), "id long, doc long, first int, words int, n long, vals array<long>"))
     post = listed.select(F.explode("vals").alias("val"), "id", "n")
     met = cut(post.repartitionByRange(n, "val", "id").sortWithinPartitions("val", "id").mapInArrow(_sweep(percent, max_list), "hot boolean, x long, y long").distinct())
     pairs = met.where("not hot").select("x", "y")
@@ -215,7 +226,7 @@ def repeated_paragraphs(docs: DataFrame, percent: int = PERCENT, bands: int = BA
     # one document holds each class's text
     holders = listed.join(involved, "id", "left_semi").groupBy("id").agg(F.min("doc").alias("doc"))
     wanted = holders.groupBy("doc").agg(F.collect_list("id").alias("wanted"))
-    sets = cut(texts.join(wanted, texts["doc_id"] == wanted["doc"]).select("text", "wanted").mapInArrow(_sets, "doc long, n long, items binary").dropDuplicates(["doc"]))
+    sets = cut(texts.join(wanted, texts["doc_id"] == wanted["doc"]).select("text", "wanted").mapInArrow(_sets(least_words), "doc long, n long, items binary").dropDuplicates(["doc"]))
     more, members = crowd_meetings(sets.join(crowd, F.col("doc") == F.col("id"), "left_semi"), percent, max_list)
     links = verify_pairs(pairs.union(more).distinct(), sets, percent).union(compare_clusters(members, sets, percent, chunk))
     found = cut(connected_components(links).toDF("id", "component"))
@@ -226,18 +237,19 @@ def repeated_paragraphs(docs: DataFrame, percent: int = PERCENT, bands: int = BA
     return listed.join(known.select("id", "component"), "id").join(spread, "component").select("doc", "first", "words", "component", "keeper")
 
 
-def repeated_passages(docs: DataFrame, least: int = PASSAGE_WORDS, **options) -> DataFrame:
+def repeated_passages(docs: DataFrame, least: int = PASSAGE_WORDS, run: int = RUN, every: int = EVERY, neighbouring: int = NEIGHBOURING, **options) -> DataFrame:
     """(doc_id, first_word, n_words, kept_doc_id, kept_doc_ids, n_parts): passages to remove.
 
     A passage is a run of touching paragraphs, and runs inside them, that smaller
     documents keep (``kept_doc_ids``; most of its parts by ``kept_doc_id``), of at least
-    ``least`` words.  Texts without words, and repeats inside one document only,
+    ``least`` words.  Of the runs of ``run`` words inside paragraphs one in ``every`` is
+    looked for, and the least of ``neighbouring`` ones (1: all runs).  Texts without words, and repeats inside one document only,
     have none.  Rows that share an id count as one document.
     """
     texts = docs.select("doc_id", "text").where("doc_id is not null and text is not null")
-    inside = later_occurrences(texts.mapInArrow(_anchors, "h long, g long, doc long, at int"), ranges=False)
+    inside = later_occurrences(texts.mapInArrow(_anchors(run, every, neighbouring), "h long, g long, doc long, at int"), ranges=False)
     gone = repeated_paragraphs(docs, **options).where("doc != keeper").select("doc", "first", (F.col("first") + F.col("words")).alias("stop"), "keeper")
-    gone = gone.union(inside.select("doc", "at", F.col("at") + RUN, "keeper"))
+    gone = gone.union(inside.select("doc", "at", F.col("at") + run, "keeper"))
     order = Window.partitionBy("doc").orderBy("first", "stop")
     reached = F.max("stop").over(order.rowsBetween(Window.unboundedPreceding, -1))
     runs = gone.withColumn("_new", F.coalesce((F.col("first") > reached).cast("int"), F.lit(0)))

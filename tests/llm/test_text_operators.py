@@ -495,6 +495,15 @@ def test_embeddings_match_brute_force(spark):
 # importance, passages, toxicity
 
 
+def test_tables_grow_with_the_rows():
+    from recurgraph.llm.embedding_dedup import tables_for
+
+    sizes = [tables_for(n) for n in (100, 10**5, 10**7, 10**9, 10**11)]
+    assert [b for b, _ in sizes] == [6, 11, 17, 24, 31]
+    for bits, tables in sizes:
+        assert 1 - (1 - (1 - math.acos(0.9) / math.pi) ** bits) ** tables >= 0.995
+
+
 def test_importance_prefers_targets(spark):
     from recurgraph.llm.importance import importance_sample
 
@@ -572,6 +581,28 @@ def test_repeated_passages_are_found_where_they_stand(docs, texts):
     assert sorted(map(tuple, again)) == sorted(map(tuple, got))
 
 
+@pytest.mark.parametrize("length", [51, 80])
+def test_passages_with_every_run_equal_brute_force(spark, length):
+    from recurgraph.llm.substring import repeated_passages
+
+    r = random.Random(length)
+    some = lambda n: [f"u{r.random()}" for _ in range(n)]
+    passages = [some(length) for _ in range(6)]
+    bodies = [some(r.randint(40, 80)) + passages[i % 6] + some(r.randint(40, 80)) + (passages[i % 5] if i % 4 == 0 else []) for i in range(30)]
+    df = spark.createDataFrame([(i, " ".join(b)) for i, b in enumerate(bodies)] * 2, "doc_id long, text string").repartition(4)  # repeated rows
+    seen, want = {}, defaultdict(set)
+    for i, b in enumerate(bodies):
+        for at in range(len(b) - 24):
+            if seen.setdefault(tuple(b[at : at + 25]), i) < i:
+                want[i].update(range(at, at + 25))
+    got, default = {}, {}
+    for into, options in ((got, {"neighbouring": 1}), (default, {})):
+        for x in repeated_passages(df, **options).collect():
+            into.setdefault(x.doc_id, set()).update(range(x.first_word, x.first_word + x.n_words))
+    assert got == dict(want)
+    assert set(default) == set(want) and all(default[i] <= want[i] for i in want)
+
+
 def brute_nearest(vectors, query, k):
     full = sorted(((round(sum(w * v.get(t, 0.0) for t, w in query.items()), 12), -i) for i, v in enumerate(vectors)), reverse=True)
     return [-i for c, i in full[:k] if c > 0]
@@ -664,13 +695,13 @@ def test_toxicity_uses_every_term_of_the_examples(spark):
 def test_every_passage_of_49_words_has_a_common_run():
     import pyarrow as pa
 
-    from recurgraph.llm.substring import _anchors
+    from recurgraph.llm.substring import EVERY, NEIGHBOURING, RUN, _anchors
 
     r = random.Random(12)
     for _ in range(200):
         passage = words(49, r)
         texts = [f"{words(r.randint(0, 60), r)} {passage} {words(r.randint(0, 60), r)}" for _ in range(2)]
-        (got,) = _anchors([pa.RecordBatch.from_arrays([pa.array([1, 2]), pa.array(texts)], names=["doc_id", "text"])])
+        (got,) = _anchors(RUN, EVERY, NEIGHBOURING)([pa.RecordBatch.from_arrays([pa.array([1, 2]), pa.array(texts)], names=["doc_id", "text"])])
         h, doc = got.column("h").to_pylist(), got.column("doc").to_pylist()
         assert {x for x, d in zip(h, doc) if d == 1} & {x for x, d in zip(h, doc) if d == 2}
 
@@ -678,10 +709,10 @@ def test_every_passage_of_49_words_has_a_common_run():
 def test_chosen_runs_of_one_passage_touch():
     import pyarrow as pa
 
-    from recurgraph.llm.substring import RUN, _anchors
+    from recurgraph.llm.substring import EVERY, NEIGHBOURING, RUN, _anchors
 
     r = random.Random(13)
-    (got,) = _anchors([pa.RecordBatch.from_arrays([pa.array([1]), pa.array([" ".join(f"{r.random()}" for _ in range(20_000))])], names=["doc_id", "text"])])
+    (got,) = _anchors(RUN, EVERY, NEIGHBOURING)([pa.RecordBatch.from_arrays([pa.array([1]), pa.array([" ".join(f"{r.random()}" for _ in range(20_000))])], names=["doc_id", "text"])])
     at = got.column("at").to_pylist()
     assert max(b - a for a, b in zip(at, at[1:])) <= RUN
 
