@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -32,6 +32,12 @@ def rows(batches: Iterator[pa.RecordBatch], size: int = 2000) -> Iterator[tuple[
             yield tuple(part.column(i).to_pylist() for i in range(part.num_columns))
 
 
+def remove_folder(spark: SparkSession, path: str) -> None:
+    """Delete a folder of any file system that Spark writes to."""
+    target = spark._jvm.org.apache.hadoop.fs.Path(path)
+    target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
+
+
 def fresh(names: list[str], base: str) -> str:
     """``base``, with underscores until no column has that name."""
     taken = {n.lower() for n in names}
