@@ -97,7 +97,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op10_line_dedup": OP10_SQL}
+    return {"op4_embedding_dedup": OP4_SQL, "op9_minhash": OP9_SQL, "op10_line_dedup": OP10_SQL}
 
 
 OP10_SQL = r"""
@@ -120,3 +120,57 @@ SELECT doc_id, COUNT(*) AS n_lines, CAST(SUM(CASE WHEN gone THEN 1 ELSE 0 END) A
        sha256(COALESCE(string_agg(CASE WHEN NOT gone THEN line END, chr(10) ORDER BY pos), '')) AS kept_sha256
 FROM marked GROUP BY doc_id
 """
+
+#: Components by the smallest id that recursion reaches over ``link(a, b)``, given both ways.
+_REACHED = """
+reach(id, root) AS (
+  SELECT {id}, {id} FROM {table}
+  UNION
+  SELECT r.id, l.b FROM reach r JOIN link l ON r.root = l.a
+), component AS (SELECT id, MIN(root) AS root FROM reach GROUP BY id)"""
+
+OP4_SQL = (
+    """
+WITH RECURSIVE vectors AS (
+  SELECT vec_id, CAST(embedding AS DOUBLE[]) AS e FROM embeddings
+), valid AS (
+  SELECT vec_id, e, sqrt(list_inner_product(e, e)) AS norm FROM vectors
+  WHERE len(e) > 0 AND len(list_filter(e, lambda x: x IS NULL OR NOT isfinite(x))) = 0
+    AND len(list_filter(e, lambda x: x <> 0)) > 0
+), link AS (
+  SELECT x.vec_id AS a, y.vec_id AS b FROM valid x JOIN valid y ON x.vec_id <> y.vec_id AND len(x.e) = len(y.e)
+  WHERE list_inner_product(x.e, y.e) >= 0.9 * x.norm * y.norm
+), """
+    + _REACHED.format(id="vec_id", table="embeddings")
+    + """, counts AS (SELECT a, COUNT(*) AS n FROM link GROUP BY a)
+SELECT vec_id, COALESCE(n, 0) AS n_links, root AS component_id, vec_id = root AS kept
+FROM embeddings JOIN component ON vec_id = id LEFT JOIN counts ON vec_id = a
+"""
+)
+
+OP9_SQL = (
+    r"""
+WITH RECURSIVE worded AS (
+  SELECT doc_id, regexp_extract_all(translate(COALESCE(text, ''),
+    'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^ 	-]+') AS w
+  FROM documents
+), shingle AS MATERIALIZED (
+  SELECT DISTINCT doc_id, UNNEST(CASE WHEN len(w) = 0 THEN []
+    WHEN len(w) < 5 THEN [array_to_string(w, ' ')]
+    ELSE list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' ')) END) AS s
+  FROM worded
+), sizes AS (
+  SELECT doc_id, COUNT(*) AS n FROM shingle GROUP BY doc_id
+), met AS (
+  SELECT x.doc_id AS a, y.doc_id AS b, COUNT(*) AS c
+  FROM shingle x JOIN shingle y ON x.s = y.s AND x.doc_id <> y.doc_id GROUP BY 1, 2
+), link AS MATERIALIZED (
+  SELECT a, b FROM met JOIN sizes x ON a = x.doc_id JOIN sizes y ON b = y.doc_id
+  WHERE 100 * c >= 75 * (x.n + y.n - c)
+), """
+    + _REACHED.format(id="doc_id", table="documents")
+    + """
+SELECT d.doc_id, COALESCE(n, 0) AS n_shingles, root AS component_id, d.doc_id = root AS kept
+FROM documents d JOIN component ON d.doc_id = id LEFT JOIN sizes s ON s.doc_id = d.doc_id
+"""
+)
