@@ -222,3 +222,17 @@ def test_a_query_beyond_a_worker_takes_the_loop(worked, ask):
 
     got = search(worked, ask((2, 2)), 10, "vertex", eps=0.8, detector="all", local_edges=3).first()
     assert (got.score, got.members, got.series) == (3.0, [1, 2, 3, 4, 5, 6], [1, 4, 7, 10])
+
+
+@pytest.mark.parametrize("name", ["search_exhaustive_local", "search_exhaustive_global", "search_exhaustive_emergent"])
+def test_exhaustive_searches_equal_their_sql(spark, small, name):
+    test_oracles(spark, small, name)
+
+
+def test_exhaustive_over_all_sets(spark, ask):
+    """A set that is no joint core recurs more often; a vertex without edges has no answer."""
+    from recurgraph.operators.searches import search
+
+    got = search(w.counter(spark), ask((1, 2), (1, 3), (9, 2)), 6, "exhaustive_all", eps=0.8, detector="all").collect()
+    assert {(r.k, r.score, tuple(r.members), tuple(r.series)) for r in got if r.score} == {(2, 3.0, (1, x, y), (1, 3, 5)) for x, y in ((2, 3), (2, 4), (3, 4))} | {(3, 3.0, (1, 2, 3, 4), (1, 3, 5))}
+    assert [(r.q, r.k) for r in got if r.score is None] == [(9, 2)]
