@@ -236,3 +236,32 @@ def test_exhaustive_over_all_sets(spark, ask):
     got = search(w.counter(spark), ask((1, 2), (1, 3), (9, 2)), 6, "exhaustive_all", eps=0.8, detector="all").collect()
     assert {(r.k, r.score, tuple(r.members), tuple(r.series)) for r in got if r.score} == {(2, 3.0, (1, x, y), (1, 3, 5)) for x, y in ((2, 3), (2, 4), (3, 4))} | {(3, 3.0, (1, 2, 3, 4), (1, 3, 5))}
     assert [(r.q, r.k) for r in got if r.score is None] == [(9, 2)]
+
+
+def test_index_from_groups_equals_that_from_edges(spark, small):
+    """Groups (one empty, one alone, one very large among small ones) against their edges."""
+    import numpy as np
+
+    from recurgraph import kernels as kn
+    from recurgraph.operators import pair_index as pi
+
+    groups = w.user_day_groups(spark, small).cache()
+    edges = w.user_day(spark, small).cache()
+    want = listed(pi.build_pair_index(edges))
+    assert listed(pi.build_pair_index(groups)) == want
+    new = edges.where("t > 20").select("t").distinct()
+    assert listed(pi.extend_pair_index(pi.build_pair_index(groups.where("t <= 20")), groups, new)) == want
+    assert pi.build_pair_index(groups.where("t > 99")).count() == 0
+    rng = np.random.default_rng(3)
+    known = np.arange(5, 905, 3)
+    for sizes in ([2] * 40 + [1, 0], [250, 3, 4], [12] * 30):
+        some = [rng.choice(known, s, replace=False) for s in sizes]
+        pairs = sorted({(x, y) for g in some for x in g.tolist() for y in g.tolist() if x != y})
+        for cells in (1, 1000, 2**23):
+            start, near = kn.lists_of_groups(some, known, cells)
+            assert [(known[i], known[j]) for i in range(len(known)) for j in sorted(near[start[i] : start[i + 1]])] == pairs
+    a, b = ([(x, y) for x in range(40) for y in range(x) if rng.random() < 0.4] for _ in "ab")
+    one, two = (kn.neighbour_lists(*np.array(e).T, 40) for e in (a, b))
+    u, core = kn.pair_coreness_arrays(np.array(a).T, np.array(b).T, 3)
+    got = kn.pair_coreness_lists(one, two, 3)
+    assert dict(zip(u.tolist(), core.tolist())) == {i: c for i, c in enumerate(got.tolist()) if c}
