@@ -265,3 +265,34 @@ def test_index_from_groups_equals_that_from_edges(spark, small):
     u, core = kn.pair_coreness_arrays(np.array(a).T, np.array(b).T, 3)
     got = kn.pair_coreness_lists(one, two, 3)
     assert dict(zip(u.tolist(), core.tolist())) == {i: c for i, c in enumerate(got.tolist()) if c}
+
+
+MOVED = ["edges_worked", "candidate_record", "pair_index_worked", "pair_coreness", "recurring_runs", "recurring_runs_loose", "score_emergent", "score_global_all_runs", "parent_lists"]
+
+
+@pytest.mark.parametrize("name", MOVED)
+def test_queries_on_given_tables_equal_their_sql(spark, small, name):
+    import __spark_entry__ as entry
+
+    test_oracles(spark, small, name)
+    assert entry.queries()[name](spark, small).count() > 0
+
+
+def test_scores_and_accuracy_of_given_series(spark, small):
+    import __spark_entry__ as entry
+
+    from recurgraph import queries as graph
+    from recurgraph.functions import periodicity as per
+    from recurgraph.operators import quality as q
+
+    series = {r.u: tuple(r.ts) for r in graph._user_series(spark, small).collect()}
+    runs = {u: per.recurring_runs(ts, 30, 0.8, per.periods(ts, 30, "all")) for u, ts in series.items()}
+    got = {r.sid: r.score for r in entry.queries()["score_global_disjoint"](spark, small).collect()}
+    assert got == {u: float(per.score_global(r)) for u, r in runs.items()} and any(got.values())
+    spectral = {u: set(per.periods(ts, 30)) for u, ts in series.items()}
+    true = {u: {r[0] for r in x} for u, x in runs.items()}
+    hit = sum(len(spectral[u] & true[u]) for u in series)
+    a = entry.queries()["period_accuracy"](spark, small).first()
+    assert a.precision == pytest.approx(hit / sum(map(len, spectral.values()))) and a.recall == pytest.approx(hit / sum(map(len, true.values())))
+    none = q.period_accuracy(spark.createDataFrame([([],)], "series array<int>"), 30).first()
+    assert none.precision is None and none.recall is None
