@@ -125,7 +125,7 @@ class WordIds(dict):
 
         self.keys, self.start, self.size, self.data = np.empty(0, "uint64"), np.empty(0, "int64"), np.empty(0, "int64"), bytearray()
 
-    def learn(self, words: set[bytes], most: int = 150_000) -> None:
+    def learn(self, words: set[bytes], most: int = 450_000) -> None:
         """Encode what is new; a word that ends in a mark is put together from its parts.
 
         The table holds the words of late; all encoded words are kept by hash in sorted

@@ -782,3 +782,38 @@ def test_pipeline_stages(spark, small):
         before = after
     packed = p.run(spark, small).collect()
     assert {r.doc_id for r in packed} == {r.doc_id for r in before.select("doc_id").collect()}
+
+
+def test_terms_of_words_in_bytes():
+    """Words looked up at once give the terms that one look-up each gives; what is beyond the bound starts anew."""
+    import numpy as np
+    import xxhash
+
+    from recurgraph.llm import toxicity as tx
+
+    words = [b"a", b"four", b"fives", b"beginning", b"beginnings-of-ten", "größe".encode(), b"x" * 40, b"absent"]
+    assert tx.terms_of(b"beginning") == [b"beginning", b"begi ", b"begin ", b"beginn ", b"beginni ", b"beginnin "] and tx.terms_of(b"abc") == [b"abc"]
+    assert len(tx.terms_of(b"x" * 40)) == 7
+    vocabulary = np.unique(np.array([h for w in words[:-1] for h in tx.hashes_of(w)], "uint64"))
+    for known in (vocabulary, vocabulary[:0]):
+        table = tx.WordTerms(known)
+        table.learn([words[:3], words, []], most=2)
+        table.learn([words], most=2)
+        assert set(table) == set(words)
+        for w in words:
+            want = [i for t in tx.terms_of(w) for i in np.flatnonzero(known == np.uint64(xxhash.xxh3_64_intdigest(t))).tolist()]
+            assert isinstance(table[w], bytes) and np.frombuffer(table[w], "int32").tolist() == want
+
+
+def test_encoded_words_stay_up_to_the_bound():
+    """A table over its bound forgets, one below it does not; ids are the same."""
+    from recurgraph.llm.packing import TOKENIZER, WordIds
+
+    w = WordIds(TOKENIZER)
+    many = [f"w{i}x{i * 7}".encode() for i in range(160_000)]
+    first = w.ids([many[:50]])
+    w.learn(set(many))
+    w.learn({b"another"})
+    assert len(w) > 150_000 and w.ids([many[:50]]) == first
+    w.learn({b"third"}, most=1000)
+    assert len(w) == 1 and w.ids([many[:50]]) == first
