@@ -296,3 +296,14 @@ def test_scores_and_accuracy_of_given_series(spark, small):
     assert a.precision == pytest.approx(hit / sum(map(len, spectral.values()))) and a.recall == pytest.approx(hit / sum(map(len, true.values())))
     none = q.period_accuracy(spark.createDataFrame([([],)], "series array<int>"), 30).first()
     assert none.precision is None and none.recall is None
+
+
+def test_pairs_read_off_the_index_equal_joint_cores(spark, worked, ask):
+    from recurgraph.operators import pair_index as pi
+    from recurgraph.operators import searches as se
+
+    key = lambda df: sorted((r.query_id, r.q, tuple(r.ts), tuple(r.members)) for r in df.collect())
+    for k in (2, 3):
+        asked = ask((2, k), (5, k), (99, k), (2, k))
+        want = key(se.seed_pairs(worked, asked, k))
+        assert want and key(se.indexed_pairs(pi.build_pair_index(worked), asked, k)) == want
