@@ -217,6 +217,26 @@ def test_searches_with_index_read_its_rows(spark, worked, ask):
         assert [(r.query_id, r.score, r.members) for r in sorted(got)] == [(0, 3.0, [1, 2, 3, 4, 5, 6]), (1, 3.0, [1, 2, 3, 4, 5, 6])]
 
 
+def test_graphs_from_the_index_hold_joint_cores_only(spark, ask):
+    """Vertices that share cores with q, but no joint core of two timestamps, are left out;
+    answers do not change."""
+    from recurgraph.operators import pair_index as pi
+    from recurgraph.operators import searches as se
+
+    a, b = [(2, 3), (3, 4), (2, 4)], [(1, 5), (5, 6), (1, 6)]  # q = 1 keeps its triangle with 5 and 6
+    rows = [(t, *e) for t in (1, 3, 5, 7) for e in b] + [(t, x, y) for t, ring in ((1, (2, 3, 7)), (3, (2, 4, 8)), (5, (3, 4, 9))) for x, y in ((ring[0], ring[1]), (ring[1], ring[2]), (ring[0], ring[2]))] + [(9, *e) for e in a]
+    edges, asked = spark.createDataFrame(rows, "t int, u long, v long"), ask((1, 2)).select("q", "k")
+    index = pi.build_pair_index(edges)
+    assert {r.u for r in se.graphs_of_queries(edges, asked).collect()} >= {2, 3, 4}
+    got = se.graphs_from_index(edges, index, asked)
+    assert listed(got.select("t", "u", "v")) == sorted((t, *e) for t in (1, 3, 5, 7) for e in b)
+    for method in ("i_time", "i_vertex", "ib_vertex"):
+        for objective in ("local", "global", "emergent"):
+            x, y = (se.search(edges, ask((1, 2), (2, 2)), 9, method, eps=0.8, detector="all", objective=objective, index=i) for i in (None, index))
+            cols = ("query_id", "score", "period", "run_start", "blocks", "members", "series", "rank", "status")
+            assert sorted(map(str, x.select(*cols).collect())) == sorted(map(str, y.select(*cols).collect()))
+
+
 def test_a_query_beyond_a_worker_takes_the_loop(worked, ask):
     from recurgraph.operators.searches import search
 
