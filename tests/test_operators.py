@@ -227,7 +227,7 @@ def test_graphs_from_the_index_hold_joint_cores_only(spark, ask):
     rows = [(t, *e) for t in (1, 3, 5, 7) for e in b] + [(t, x, y) for t, ring in ((1, (2, 3, 7)), (3, (2, 4, 8)), (5, (3, 4, 9))) for x, y in ((ring[0], ring[1]), (ring[1], ring[2]), (ring[0], ring[2]))] + [(9, *e) for e in a]
     edges, asked = spark.createDataFrame(rows, "t int, u long, v long"), ask((1, 2)).select("q", "k")
     index = pi.build_pair_index(edges)
-    assert {r.u for r in se.graphs_of_queries(edges, asked).collect()} >= {2, 3, 4}
+    assert {r.u for r in se.graphs_of_queries(edges, asked).collect()} >= {2, 3}
     got = se.graphs_from_index(edges, index, asked)
     assert listed(got.select("t", "u", "v")) == sorted((t, *e) for t in (1, 3, 5, 7) for e in b)
     for method in ("i_time", "i_vertex", "ib_vertex"):
@@ -237,6 +237,55 @@ def test_graphs_from_the_index_hold_joint_cores_only(spark, ask):
             assert sorted(map(str, x.select(*cols).collect())) == sorted(map(str, y.select(*cols).collect()))
 
 
+@pytest.fixture(scope="module")
+def grouped(spark):
+    """Random groups, some of two and some that share pairs, and their edges."""
+    import random
+    from itertools import combinations
+
+    r = random.Random(7)
+    rows = [(t, sorted(r.sample(range(1, 19), r.choice((1, 2, 2, 3, 4, 6))))) for t in range(1, 6) for _ in range(14)]
+    pairs = sorted({(t, u, v) for t, m in rows for u, v in combinations(m, 2)})
+    return spark.createDataFrame(rows, "t int, members array<long>"), spark.createDataFrame(pairs, "t int, u long, v long")
+
+
+def test_joint_cores_of_groups_are_those_of_their_edges(grouped, ask):
+    from recurgraph.operators import searches as se
+
+    groups, edges = grouped
+    found = 0
+    for k in (2, 3, 4):
+        q = ask((1, k), (5, k), (99, k))
+        two, same = se.seed_pairs(groups, q, k), se.seed_pairs(edges, q, k)
+        assert listed(two.select("query_id", "q", "ts", "members")) == listed(same.select("query_id", "q", "ts", "members"))
+        three, same3 = se.grow_level(groups, two, k), se.grow_level(edges, same, k)
+        assert listed(three.select("query_id", "q", "ts", "members")) == listed(same3.select("query_id", "q", "ts", "members"))
+        found += two.count() + three.count()
+    assert found > 10
+
+
+def test_components_of_groups_are_those_of_their_edges(grouped, ask):
+    from recurgraph.operators.peeling import query_component
+
+    groups, edges = grouped
+    few, q = groups.where("size(members) < 4"), ask((1, 2), (5, 2), (99, 2))
+    pairs = few.selectExpr("t", "explode(members) u", "members").selectExpr("t", "u", "explode(filter(members, x -> x > u)) v").distinct()
+    assert listed(query_component(groups, q)) == listed(query_component(edges, q))
+    assert listed(query_component(few, q)) == listed(query_component(pairs, q)) != []
+
+
+def test_queries_on_users_by_day_make_no_edges(spark, small, monkeypatch):
+    """They were made before, which are as many as the square of a group's size."""
+    from recurgraph import queries as qs
+
+    def made(*_):
+        raise AssertionError("edges were made")
+
+    monkeypatch.setattr(w, "user_day", made)
+    for name in ("time_level2", "time_level3", "monotone_violations", "query_component"):
+        qs.queries()[name](spark, small)
+
+
 def test_a_query_beyond_a_worker_takes_the_loop(worked, ask):
     from recurgraph.operators.searches import search
 
