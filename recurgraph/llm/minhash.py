@@ -278,6 +278,46 @@ def _holders(batches):
     yield marked(v, d, m, np.full(len(v), len(v)), np.ones(len(v), bool))
 
 
+def _packed(batches):
+    """What ``_holders`` tells, a row per some hundred thousand postings: their columns as
+    compressed bytes, and the values of lists at a border with their numbers of postings."""
+    import numpy as np
+
+    held, many = [], 0
+
+    def flush():
+        cols = [np.concatenate([b.column(i).to_numpy() for b in held]) for i in range(4)]
+        # bytes of equal weight together: values are sorted, numbers small
+        data = b"".join(np.ascontiguousarray(c.view("uint8").reshape(-1, 8).T).tobytes() for c in cols)
+        border = np.concatenate([b.column(4).to_numpy(zero_copy_only=False) for b in held])
+        vals, counts = np.unique(cols[0][border], return_counts=True)
+        types = (pa.int64(), pa.binary(), pa.list_(pa.int64()), pa.list_(pa.int64()))
+        row = (len(cols[0]), pa.compress(data, codec="zstd", asbytes=True), vals, counts)
+        return pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, types, strict=True)], names=["size", "data", "vals", "counts"])
+
+    for b in _holders(batches):
+        if b.num_rows:
+            held.append(b)
+            many += b.num_rows
+        if many >= 200_000:
+            yield flush()
+            held, many = [], 0
+    if held:
+        yield flush()
+
+
+def _unpacked(batches):
+    """The postings of ``_packed`` rows: (val, doc, n, c)."""
+    import numpy as np
+
+    for sizes, data in rows(batches, 1):
+        size = sizes[0]
+        every = np.frombuffer(pa.decompress(data[0], 32 * size, codec="zstd", asbytes=True), "uint8").reshape(4, 8, size)
+        cols = [np.ascontiguousarray(c.T).view("int64").ravel() for c in every]
+        for lo in range(0, size, 20_000):
+            yield pa.RecordBatch.from_arrays([pa.array(c[lo : lo + 20_000]) for c in cols], names=["val", "doc", "n", "c"])
+
+
 def _prefixes(percent: int):
     """Postings, sorted by document and rank, to those inside the prefix of their document;
     ``leads`` marks the shorter prefix that the smaller set of a pair needs."""
@@ -308,9 +348,10 @@ def crowd_meetings(sets: DataFrame, percent: int = PERCENT, max_list: int = MAX_
     ``sets(doc, n, items)``, by prefix filter."""
     w = width(sets.sparkSession)
     held = sets.mapInArrow(_shingle_postings, "val long, doc long, n long").repartitionByRange(w, "val", "doc").sortWithinPartitions("val", "doc")
-    held = cut(held.mapInArrow(_holders, "val long, doc long, n long, c long, border boolean"))
-    border = held.where("border").groupBy("val").agg(F.count(F.lit(1)).alias("all"))  # two lists a partition at most
-    ranked = held.join(F.broadcast(border), "val", "left").select("doc", "val", "n", F.coalesce("all", "c").alias("c"))
+    held = cut(held.mapInArrow(_packed, "size long, data binary, vals array<long>, counts array<long>"))
+    border = held.select(F.explode(F.arrays_zip("vals", "counts")).alias("p")).groupBy(F.col("p.vals").alias("val")).agg(F.sum("p.counts").alias("all"))  # two lists a partition at most
+    postings = held.select("size", "data").mapInArrow(_unpacked, "val long, doc long, n long, c long")
+    ranked = postings.join(F.broadcast(border), "val", "left").select("doc", "val", "n", F.coalesce("all", "c").alias("c"))
     ranked = ranked.repartition(w, "doc").sortWithinPartitions("doc", "c", "val")
     posted = cut(ranked.mapInArrow(_prefixes(percent), "val long, doc long, n long, leads boolean"))
     able = posted.where("leads").select("val").distinct()

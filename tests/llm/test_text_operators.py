@@ -817,3 +817,22 @@ def test_encoded_words_stay_up_to_the_bound():
     assert len(w) > 150_000 and w.ids([many[:50]]) == first
     w.learn({b"third"}, most=1000)
     assert len(w) == 1 and w.ids([many[:50]]) == first
+
+
+def test_postings_survive_their_packing():
+    """Lists that go on over batches and values of either sign; a border list is counted whole."""
+    import numpy as np
+    import pyarrow as pa
+
+    from recurgraph.llm.minhash import _holders, _packed, _unpacked
+
+    val = np.sort(np.random.default_rng(3).integers(-(2**63), 2**63 - 1, 400).repeat(np.arange(400) % 5))
+    doc, n = np.arange(len(val)) % 97, np.arange(len(val)) % 31
+    batches = lambda: (pa.RecordBatch.from_arrays([pa.array(x[lo : lo + 150]) for x in (val, doc, n)], names=["val", "doc", "n"]) for lo in range(0, len(val), 150))
+    plain = pa.Table.from_batches([b for b in _holders(batches()) if b.num_rows])
+    packed = list(_packed(batches()))
+    got = pa.Table.from_batches(list(_unpacked(b.select(["size", "data"]) for b in packed)))
+    assert got.to_pydict() == plain.drop_columns(["border"]).to_pydict() and got.num_rows == len(val)
+    border = plain.filter(plain["border"])["val"].value_counts().to_pylist()
+    assert sorted((x["values"], x["counts"]) for x in border) == sorted((v, c) for b in packed for v, c in zip(b["vals"].to_pylist()[0], b["counts"].to_pylist()[0], strict=True))
+    assert sum(b.nbytes for b in packed) < 0.6 * plain.nbytes
