@@ -28,6 +28,8 @@ from recurgraph.runtime import cut, width
 BANDS, ROWS = 8, 3
 #: Paragraphs under this many words have too few shingles to compare.
 LEAST_WORDS = 8
+#: Shingle sets that a task remembers, to post each once.
+TOLD = 300_000
 #: Touching repeated paragraphs are one passage; shorter passages stay.
 PASSAGE_WORDS = 25
 #: Words of a run that is looked for inside paragraphs, and one in so many is posted.
@@ -123,11 +125,15 @@ def rolling(h, n: int, factor: int):
 
 
 def _listed(bands: int, per: int, least: int):
-    """(id, doc, first, words, n, vals): paragraphs with their sets' sizes and band values."""
+    """(id, doc, first, words, n, vals): paragraphs with their sets' sizes and band values.
+
+    A set that the task has told lately has no band values again: one posting of it is enough.
+    """
     def run(batches):
         import numpy as np
 
         salt, factor = _coordinates(bands * per)
+        told: set[int] = set()
         for ids, texts in rows(batches, 200):
             p = Paragraphs(texts, _HASHES, least=least)
             if not len(p.count):
@@ -139,7 +145,13 @@ def _listed(bands: int, per: int, least: int):
                 for c in range(band * per, band * per + per):
                     val = _mix(val * np.uint64(0xD6E8FEB86659FD93) + np.minimum.reduceat((p.shingles ^ salt[c, 0]) * factor[c, 0], p.start))
                 vals[:, band] = val
-            lists = pa.ListArray.from_arrays(pa.array(np.arange(0, bands * len(f) + 1, bands, dtype="int32")), pa.array(vals.ravel().view("int64")))
+            if len(told) > TOLD:
+                told.clear()
+            once = np.zeros(len(f), bool)
+            values, place = np.unique(f, return_index=True)
+            once[place[[x not in told for x in values.tolist()]]] = True
+            told.update(f[once].tolist())
+            lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(bands * once)]).astype("int32")), pa.array(vals[once].ravel().view("int64")))
             yield pa.RecordBatch.from_arrays([pa.array(f), pa.array(np.array(ids, "int64")[p.row]), pa.array(p.first.astype("int32")), pa.array(p.size.astype("int32")), pa.array(n), lists], names=["id", "doc", "first", "words", "n", "vals"])
 
     return run

@@ -836,3 +836,20 @@ def test_postings_survive_their_packing():
     border = plain.filter(plain["border"])["val"].value_counts().to_pylist()
     assert sorted((x["values"], x["counts"]) for x in border) == sorted((v, c) for b in packed for v, c in zip(b["vals"].to_pylist()[0], b["counts"].to_pylist()[0], strict=True))
     assert sum(b.nbytes for b in packed) < 0.6 * plain.nbytes
+
+
+def test_a_paragraph_is_posted_once_a_task(monkeypatch):
+    """Copies of a line are all listed, but only the first has band values; forgetting repeats one."""
+    import pyarrow as pa
+
+    from recurgraph.llm import substring
+
+    line, other = "one two three four five six seven eight nine", "ten nine eight seven six five four three two"
+    texts = [f"{line}\n{other}\n{line}", line, other, f"{other} more"]
+    batches = lambda: iter([pa.RecordBatch.from_arrays([pa.array([i]), pa.array([t])], names=["doc_id", "text"]) for i, t in enumerate(texts)])
+    got = pa.Table.from_batches(list(substring._listed(8, 3, 8)(batches())))
+    vals = dict(zip(zip(got["doc"].to_pylist(), got["first"].to_pylist(), strict=True), got["vals"].to_pylist(), strict=True))
+    assert {k: len(v) for k, v in vals.items()} == {(0, 0): 8, (0, 9): 8, (0, 18): 0, (1, 0): 0, (2, 0): 0, (3, 0): 8}
+    monkeypatch.setattr(substring, "TOLD", 0)
+    again = pa.Table.from_batches(list(substring._listed(8, 3, 8)(batches())))
+    assert [len(v) for v in again["vals"].to_pylist()] == [8, 8, 0, 8, 8, 8] and again["id"].equals(got["id"])
