@@ -376,3 +376,48 @@ def test_pairs_read_off_the_index_equal_joint_cores(spark, worked, ask):
         asked = ask((2, k), (5, k), (99, k), (2, k))
         want = key(se.seed_pairs(worked, asked, k))
         assert want and key(se.indexed_pairs(pi.build_pair_index(worked), asked, k)) == want
+
+
+@pytest.mark.parametrize("tolerance", [0.0, 0.3])
+def test_progressions_need_their_own_edges_only(spark, ask, tolerance):
+    """Of each query's graph only what three timestamps of a progression share is sent to a
+    task (it was all core edges before); groups give the answers of their edges, and those
+    are the answers of the search on the whole graph."""
+    import random
+    from itertools import combinations
+
+    from recurgraph import kernels as kn
+    from recurgraph.operators import progression_mining as pm
+
+    r = random.Random(11)
+    given = [(t, sorted(r.sample(range(1, 11), r.choice((2, 3, 5))))) for t in range(1, 10) for _ in range(5)]
+    rows = sorted({(t, u, v) for t, m in given for u, v in combinations(m, 2)})
+    groups, edges = spark.createDataFrame(given, "t int, members array<long>"), spark.createDataFrame(rows, "t int, u long, v long")
+    found = 0
+    for k in (1, 2):
+        q = ask((1, k), (5, k), (99, k))
+        sent = pm.graphs_of_progressions(edges, q.select("q", "k"), tolerance)
+        assert sent.where("q = 1").count() < len(rows)
+        got, same = (pm.search_progression(e, q, tolerance).drop("seconds").orderBy("query_id").collect() for e in (edges, groups))
+        assert got == same and [r.q for r in got] == [1, 5, 99]
+        for r in got:
+            want = kn.search_progression(kn.LocalGraph(rows, 0), r.q, k, tolerance)
+            if want is None or not want[0]:
+                assert r.sigma is None and r.members is None and r.series is None
+                continue
+            found += 1
+            assert (r.sigma, tuple(r.progression), len(r.members)) == (want[2], want[1], want[0].bit_count()) and set(r.progression) <= set(r.series)
+    assert found
+
+
+def test_triples_in_rows_are_found_both_ways():
+    import numpy as np
+
+    from recurgraph import kernels as kn
+
+    rng = np.random.default_rng(5)
+    held = rng.random((60, 70)) < rng.random((60, 1)) * 0.3
+    every = [(a, b, c) for a in range(70) for b in range(a + 1, 70) for c in range(b + 1, 70)]
+    for wanted in ([], [every[i] for i in rng.choice(len(every), 40, replace=False)], every[::7]):
+        at, abc = kn.triples_in(held, wanted, cells=500)
+        assert sorted(zip(at.tolist(), map(tuple, abc.tolist()))) == [(r, w) for r in range(60) for w in sorted(wanted) if held[r, list(w)].all()]
