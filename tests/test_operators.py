@@ -2,6 +2,7 @@
 
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
 from recurgraph.sources import workloads as w
 
@@ -421,3 +422,34 @@ def test_triples_in_rows_are_found_both_ways():
     for wanted in ([], [every[i] for i in rng.choice(len(every), 40, replace=False)], every[::7]):
         at, abc = kn.triples_in(held, wanted, cells=500)
         assert sorted(zip(at.tolist(), map(tuple, abc.tolist()))) == [(r, w) for r in range(60) for w in sorted(wanted) if held[r, list(w)].all()]
+
+
+def test_searches_without_index_peel_their_own_pairs_only(spark, grouped, ask, monkeypatch):
+    """The whole index was built before, or all core edges of q sent; pairs and vertices are
+    those of the index."""
+    from recurgraph.operators import pair_index as pi
+    from recurgraph.operators import searches as se
+
+    edges = grouped[1]
+    far = edges.select("t", (F.col("u") + 100).alias("u"), (F.col("v") + 100).alias("v")).where("t != 2")  # a part of its own
+    both = edges.union(far).cache()
+    index = pi.build_pair_index(both).cache()
+    asked = ask((1, 2), (5, 2), (5, 3), (105, 3), (999, 2)).select("q", "k")
+    packed = pi.packed_snapshots(both, asked).cache()
+    cores = pi.pair_cores_of_queries(packed, asked).cache()
+    got = {(r.q, r.k, s, t) for r in cores.collect() for s, t in zip(r.ts, r.te)}
+    want = {(r.q, r.k, p.ts, p.te) for r in pi.pairs_of_queries(index, asked).collect() for p in r.pairs}
+    assert got == want and {x[:2] for x in got} == {(1, 2), (5, 2), (5, 3), (105, 3)}
+    edge = lambda df: {(r.q, r.k, r.u) for r in df.select("q", "k", F.explode(F.array("u", "v")).alias("u")).collect()}
+    assert edge(pi.graphs_of_pair_cores(packed, cores)) == edge(se.graphs_from_index(both, index, asked))
+
+    def built(*_, **__):
+        raise AssertionError("the whole index was built")
+
+    q = ask((1, 2), (5, 3))
+    cols = ("query_id", "score", "members", "series", "rank")
+    known = sorted(map(str, se.search(both, q, 5, "i_time", eps=0.8, detector="all", index=index).select(*cols).collect()))
+    monkeypatch.setattr(se, "build_pair_index", built)
+    monkeypatch.setattr(se, "graphs_of_queries", built)
+    for method in ("i_time", "closed", "time"):
+        assert sorted(map(str, se.search(both, q, 5, method, eps=0.8, detector="all").select(*cols).collect())) == known
