@@ -27,6 +27,9 @@ CAPACITY, END = 4096, 1
 TOKENIZER = "word_bpe_49k.json"
 #: Encoded words that a worker keeps, at about 30 bytes each.
 MOST_WORDS = 2_500_000
+#: Bytes of text whose words are looked up together.
+TEXT_BYTES = 8_000_000
+SPACES = re.compile(rb"[\x20\x09-\x0d]")
 
 
 class WordIds(dict):
@@ -60,6 +63,7 @@ class WordIds(dict):
         vocabulary = self.tokenizer.get_vocab()
         self.fresh: list[tuple[int, bytes]] = []
         self._forget()
+        self.marks = np.isin(np.arange(256), list(self.MARKS))
         self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
         self.ends[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
 
@@ -104,12 +108,14 @@ class WordIds(dict):
 
     def _keep(self) -> None:
         """Move what was encoded lately into the sorted arrays of the store."""
+        if self.fresh:
+            if len(self.keys) > MOST_WORDS:
+                self._forget()
+            self._merge()
+
+    def _merge(self) -> None:
         import numpy as np
 
-        if not self.fresh:
-            return
-        if len(self.keys) > MOST_WORDS:
-            self._forget()
         h = np.fromiter((k for k, _ in self.fresh), "uint64", len(self.fresh))
         n = np.fromiter((len(x) for _, x in self.fresh), "int64", len(self.fresh))
         at = len(self.data) + np.cumsum(n) - n
@@ -125,6 +131,42 @@ class WordIds(dict):
 
         self.keys, self.start, self.size, self.data = np.empty(0, "uint64"), np.empty(0, "int64"), np.empty(0, "int64"), bytearray()
 
+    def _encode_new(self, words: list[bytes]) -> None:
+        letters, rest = [], []
+        for w in words:
+            plain = w.isalpha() or (not w.isascii() and b"\xed" not in w and w.decode().isalpha() and w.decode().lower().isalpha())
+            (letters if plain else rest).append(w)
+        self._encode_letters(letters)
+        self._encode(rest)
+
+    def stored(self, words: list[bytes]):
+        """Places and sizes in ``data`` of the ids of distinct ``words``; what is new is encoded."""
+        import numpy as np
+        import xxhash
+
+        self._keep()
+        if len(self.keys) > MOST_WORDS:
+            self._forget()
+        h = np.fromiter(map(xxhash.xxh3_64_intdigest, words), "uint64", len(words))
+        order = np.argsort(h)  # near keys are asked one after the other
+        sought = h[order]
+        i = np.searchsorted(self.keys, sought)
+        miss = np.ones(len(words), bool)
+        inside = i < len(self.keys)
+        miss[inside] = self.keys[i[inside]] != sought[inside]
+        if miss.any():
+            new = [words[j] for j in order[miss].tolist()]
+            own = [w for w in new if w not in self]
+            self._encode_new(own)
+            self.fresh = list(zip(sought[miss].tolist(), map(self.__getitem__, new), strict=True))
+            for w in own:
+                del self[w]
+            self._merge()
+            i = np.searchsorted(self.keys, sought)
+        start, size = np.empty(len(words), "int64"), np.empty(len(words), "int64")
+        start[order], size[order] = self.start[i], self.size[i]
+        return start, size
+
     def learn(self, words: set[bytes], most: int = 450_000) -> None:
         """Encode what is new; a word that ends in a mark is put together from its parts.
 
@@ -158,12 +200,7 @@ class WordIds(dict):
             for j, lo, n in zip(np.flatnonzero(hit).tolist(), self.start[i[hit]].tolist(), self.size[i[hit]].tolist(), strict=True):
                 self[asked[j]] = bytes(data[lo : lo + n])
         new = [(asked[j], k) for j, k in zip(np.flatnonzero(~hit).tolist(), h[~hit].tolist(), strict=True)]
-        letters, rest = [], []
-        for w, _ in new:
-            plain = w.isalpha() or (not w.isascii() and b"\xed" not in w and w.decode().isalpha() and w.decode().lower().isalpha())
-            (letters if plain else rest).append(w)
-        self._encode_letters(letters)
-        self._encode(rest)
+        self._encode_new([w for w, _ in new])
         self.fresh += [(k, self[w]) for w, k in new]
         if len(self.fresh) > 60_000:
             self._keep()
@@ -188,6 +225,77 @@ class WordIds(dict):
             out.append(b"".join(known))
         return out
 
+    def ids_of_texts(self, texts: list[bytes]) -> list[bytes]:
+        """Ids of the words and special tokens of each text, in order.
+
+        Texts go together up to ``TEXT_BYTES``, and longer ones in runs that end at white
+        space: each distinct word of those is looked up once in the store, and its ids are
+        dealt to where it stands.
+        """
+        out: list[list[bytes]] = [[] for _ in texts]
+        held: list[tuple[int, bytes]] = []
+        size = 0
+
+        def deal() -> None:
+            for (i, _), x in zip(held, self._dealt([x for _, x in held]), strict=True):
+                out[i].append(x)
+            held.clear()
+
+        for i, text in enumerate(texts):
+            at = 0
+            while at < len(text):
+                stop = SPACES.search(text, at + TEXT_BYTES) if len(text) - at > TEXT_BYTES else None
+                to = stop.start() if stop else len(text)
+                part, at = text[at:to], to
+                if self.splits is not None and self.splits.search(part):
+                    deal()
+                    size = 0
+                    out[i] += self.ids([self.words(part)])
+                    continue
+                if size + len(part) > TEXT_BYTES:
+                    deal()
+                    size = 0
+                held.append((i, part))
+                size += len(part)
+        deal()
+        return [x[0] if len(x) == 1 else b"".join(x) for x in out]
+
+    def _dealt(self, texts: list[bytes]) -> list[bytes]:
+        """Ids of the words of each text without special tokens."""
+        import numpy as np
+
+        if not texts:
+            return []
+        data = np.frombuffer(b" " + b" ".join(texts).lower() + b" ", "uint8")
+        held = (data > 32) | (data < 9) | ((data > 13) & (data < 32))
+        edge = np.flatnonzero(held[1:] != held[:-1]) + 1
+        if not len(edge):
+            return [b""] * len(texts)
+        at = np.zeros(len(edge) // 2 + 1, "int64")
+        np.cumsum(edge[1::2] - edge[::2], out=at[1:])
+        letters = data[held]
+        # a letter and then one mark: two words
+        last = at[1:] - 1
+        parts = self.marks[letters[last]] & (last > at[:-1])
+        before = letters[last[parts] - 1]
+        parts[parts] = (before >= 97) & (before <= 122)
+        ends = np.zeros(len(letters) + 1, bool)
+        ends[at], ends[last[parts]] = True, True
+        spans = np.flatnonzero(ends)
+        words = pa.Array.from_buffers(pa.binary(), len(spans) - 1, [None, pa.py_buffer(spans.astype("int32")), pa.py_buffer(letters)]).dictionary_encode()
+        each = words.dictionary
+        bounds, chars = np.frombuffer(each.buffers()[1], "int32")[each.offset : each.offset + len(each) + 1].tolist(), each.buffers()[2].to_pybytes()
+        start, size = self.stored([chars[lo:hi] for lo, hi in zip(bounds, bounds[1:])])
+        code = words.indices.to_numpy()
+        many = size[code] // 4
+        end = np.zeros(len(code) + 1, "int64")
+        np.cumsum(many, out=end[1:])
+        place = np.repeat(start[code] // 4 - end[:-1], many) + np.arange(end[-1])
+        ids = np.frombuffer(self.data, "<u4")[place]
+        first = 1 + np.cumsum([0, *(len(x) + 1 for x in texts)])
+        cuts = end[np.searchsorted(spans, at[np.searchsorted(edge[::2], first)])].tolist()
+        return [ids[lo:hi].tobytes() for lo, hi in zip(cuts, cuts[1:])]
+
 
 _KNOWN: dict[str, WordIds] = {}
 
@@ -209,8 +317,8 @@ def token_pieces(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOK
     def pieces(batches):
         ids_of = word_ids(tokenizer)
         stop = end.to_bytes(4, "little")
-        for ids, texts in rows(batches, 250):
-            texts_ids = ids_of.ids([ids_of.words(raw(t)) for t in texts])
+        for ids, texts in rows(batches, 1000):
+            texts_ids = ids_of.ids_of_texts([raw(t) for t in texts])
             out: tuple[list, ...] = ([], [], [], [], [])
             for doc, data in zip(ids, texts_ids, strict=True):
                 data += stop

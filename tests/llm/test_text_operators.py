@@ -853,3 +853,21 @@ def test_a_paragraph_is_posted_once_a_task(monkeypatch):
     monkeypatch.setattr(substring, "TOLD", 0)
     again = pa.Table.from_batches(list(substring._listed(8, 3, 8)(batches())))
     assert [len(v) for v in again["vals"].to_pylist()] == [8, 8, 0, 8, 8, 8] and again["id"].equals(got["id"])
+
+
+def test_packing_looks_a_distinct_word_up_once(monkeypatch):
+    """Of texts that go together; ids equal those of single words, also where a long text is cut."""
+    from recurgraph.llm import packing
+
+    table, other = packing.WordIds(packing.TOKENIZER), packing.WordIds(packing.TOKENIZER)
+    odd = [b"", b" \t\n ", b"One, two; three...\nIt's 42% x! ,", "\u00c4rger \u00fcber\u00a0all, caf\u00e9, \u65e5\u672c \x1c z,".encode(), b"a <|endoftext|> B,<|ENDOFTEXT|> c", b"end. " * 5000]
+    want = other.ids([other.words(x) for x in odd])
+    asked = []
+    encode = packing.WordIds.stored
+    monkeypatch.setattr(packing.WordIds, "stored", lambda self, words: asked.append(len(words)) or encode(self, words))
+    assert table.ids_of_texts(odd) == want
+    assert sum(asked) < 50
+    monkeypatch.setattr(packing, "TEXT_BYTES", 7)
+    assert table.ids_of_texts(odd) == want
+    monkeypatch.setattr(packing, "MOST_WORDS", 2)
+    assert table.ids_of_texts(odd) == want
