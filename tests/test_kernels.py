@@ -204,3 +204,34 @@ def test_trimming_changes_no_answer():
 def test_wide_sets_list_their_members():
     members = [0, 5, 1023, 1024, 4000, 9999]
     assert list(bits(sum(1 << i for i in members))) == members
+
+
+@pytest.mark.parametrize("connectivity", ["definition", "query_component"])
+def test_groups_are_searched_as_their_edges(connectivity):
+    """Masks of groups give what masks of neighbours give, in cores, parts and answers."""
+    from recurgraph.kernels import GroupGraph
+
+    r, found = random.Random(5), 0
+    for _ in range(12):
+        given = [(t, r.sample(range(2, 16), r.choice((1, 2, 3, 4, 6)))) for t in range(1, 9) for _ in range(6)]
+        rows = {(t, *sorted(p)) for t, m in given for p in combinations(m, 2)}
+        g, e = GroupGraph(*zip(*given), 8), LocalGraph(sorted(rows), 8)
+        assert g.ids == e.ids and g.everything == e.everything
+        for k in (1, 2, 3):
+            for _ in range(20):
+                mask, q = r.getrandbits(len(g.ids)) | 1, r.choice((None, 0))
+                times = tuple(sorted(r.sample(range(1, 9), 2)))
+                joined = connectivity != "definition"
+                assert g.core(mask, times, k, q, joined) == e.core(mask, times, k, q, joined)
+                assert g.is_core(mask, 1, 1, q, joined) == e.is_core(mask, 1, 1, q, joined)
+                assert g.reach(1, mask, 0) == e.reach(1, mask, 0)
+                assert g.among(mask).members(g.among(mask).core(g.among(mask).everything, times, k)) == e.members(e.core(mask, times, k))
+            for method in ("by_time", "by_closure", "by_vertex"):
+                a, b = (Search(x, g.ids[0], k, 0.5, connectivity=connectivity) for x in (g, e))
+                for s in (a, b):
+                    s.trim()
+                    getattr(s, method)()
+                answers = [[(s.g.members(m), ts) for m, ts in s.optima()] for s in (a, b)]
+                assert a.best == b.best and answers[0] == answers[1]
+                found += a.best > 0
+    assert found

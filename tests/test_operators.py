@@ -453,3 +453,20 @@ def test_searches_without_index_peel_their_own_pairs_only(spark, grouped, ask, m
     monkeypatch.setattr(se, "graphs_of_queries", built)
     for method in ("i_time", "closed", "time"):
         assert sorted(map(str, se.search(both, q, 5, method, eps=0.8, detector="all").select(*cols).collect())) == known
+
+
+def test_agreement_makes_no_edges(spark, small, monkeypatch):
+    """Groups are searched with the answers of their edges, by all methods, and no edge is made."""
+    from recurgraph.operators import searches as se
+    from recurgraph.queries import PLANS
+
+    edges, groups = w.user_day(spark, small).cache(), w.user_day_groups(spark, small).cache()
+    q = w.sample_queries(groups, 2, 4)
+    assert q.collect() == w.sample_queries(edges, 2, 4).collect() and q.count() == 4
+    for method in ("time", "i_time", "ib_vertex", "closed"):
+        got, want = (se.search(x, q, 30, method, eps=0.2, detector="spectral").select("query_id", "q", "score", "members", "series", "rank", "status").orderBy("query_id", "rank").collect() for x in (groups, edges))
+        assert got == want
+    monkeypatch.setattr(w, "user_day", None)
+    monkeypatch.setattr(w, "_pairs", None)
+    rows = PLANS["agreement"](spark, small).collect()
+    assert len(rows) == 6 and all(r.equal in (1.0, None) for r in rows)
