@@ -235,3 +235,33 @@ def test_groups_are_searched_as_their_edges(connectivity):
                 assert a.best == b.best and answers[0] == answers[1]
                 found += a.best > 0
     assert found
+
+
+def test_progression_edges_come_in_bounded_frames(monkeypatch):
+    """A batch of dense pairs makes many rows: they leave some at a time, and none is lost."""
+    import numpy as np
+    import pandas as pd
+
+    from recurgraph.operators import progression_mining as pm
+
+    r = np.random.default_rng(3)
+    times = list(range(1, 41))
+    wanted = [(a, a + s, a + 2 * s) for a in times for s in range(1, 20) if a + 2 * s <= 40]
+    held = r.random((300, 40)) < np.linspace(0, 1, 300)[:, None]
+    words = (held * (1 << np.arange(40, dtype="int64"))).sum(1)
+    pairs = pd.DataFrame({"u": np.arange(300), "v": np.arange(300) + 1000, "w0": words})
+    want = sorted((a, b, c, i, i + 1000) for i in range(300) for a, b, c in wanted if held[i, a - 1] and held[i, b - 1] and held[i, c - 1])
+    monkeypatch.setattr(pm, "EMITTED", 2000)
+    frames = list(pm._emitted(times, wanted)([pairs]))
+    assert sorted(map(tuple, pd.concat(frames).to_numpy().tolist())) == want
+    assert max(map(len, frames)) <= 2000 + len(wanted)
+
+
+def test_graph_of_arrays():
+    import numpy as np
+
+    r = random.Random(8)
+    rows = [(r.randint(1, 4), r.randint(1, 30), r.randint(1, 30)) for _ in range(200)]
+    a, b = LocalGraph(rows, 5), LocalGraph.of_arrays(*np.array(rows).T, 5)
+    assert (a.ids, a.at, a.adj, a.everything) == (b.ids, b.at, b.adj, b.everything)
+    assert LocalGraph.of_arrays(*np.empty((3, 0), "int64"), 5).adj == {}
