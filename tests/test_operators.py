@@ -337,6 +337,55 @@ def test_index_from_groups_equals_that_from_edges(spark, small):
     assert dict(zip(u.tolist(), core.tolist())) == {i: c for i, c in enumerate(got.tolist()) if c}
 
 
+@pytest.mark.parametrize("kept", [None, 0, 300])
+def test_groups_are_peeled_without_their_edges(kept):
+    """Counting by group gives what lists of neighbours give, whether neighbours in several
+    groups are kept, or too many and counted again; a snapshot takes memory for its members
+    (it was 8 bytes an edge before)."""
+    import tracemalloc
+
+    import numpy as np
+
+    from recurgraph import kernels as kn
+
+    rng = np.random.default_rng(5)
+    for n in [1, 2, 9, 30, 60] * 8:
+        one, two = ([np.sort(rng.choice(n, int(rng.integers(0, n + 1)), replace=False)) for _ in range(int(rng.integers(0, 8)))] for _ in "ab")
+        want = kn.pair_coreness_lists(kn.lists_of_groups(one, np.arange(n)), kn.lists_of_groups(two, np.arange(n)), 2)
+        assert kn.pair_coreness_groups(kn.CountedGroups(one, n, kept), kn.CountedGroups(two, n, kept), 2).tolist() == want.tolist()
+    tracemalloc.start()
+    halves = [np.arange(0, 3000), np.arange(2990, 6000)]  # 9 million edges
+    core = kn.pair_coreness_groups(*(kn.CountedGroups(halves, 6000) for _ in "ab"))
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert set(core[:2990]) == {2999} and set(core[2990:]) == {3009} and peak < 8e6
+
+
+def test_snapshots_travel_once_for_each_other_at_most(spark, monkeypatch):
+    """A graph of many members and few snapshots has no more blocks than snapshots (each
+    of its groups was sent 8 times or more before)."""
+    from recurgraph.operators import pair_index as pi
+
+    groups = spark.createDataFrame([(t, [x, x + 1, x + 2, 50]) for t in (4, 5, 6) for x in range(t, 30)], "t int, members array<long>")
+    edges = groups.select("t", F.explode("members").alias("u"), "members").select("t", "u", F.explode("members").alias("v")).where("u < v").distinct()
+    want = listed(pi.build_pair_index(edges, blocks=1))
+    for limit in ("TASK_MEMBERS", "TASK_EDGES"):
+        monkeypatch.setattr(pi, limit, 1, raising=False)
+    for graph in (groups, edges):
+        assert listed(pi.build_pair_index(graph)) == want and want
+
+    def held(least):
+        def run(key, pdf):
+            return pdf.assign(u=pdf["blocks"], k=len(pdf), ts=key[0], te=key[1])[["u", "k", "ts", "te"]].astype({"u": "int64", "k": "int32", "ts": "int32", "te": "int32"}).head(1)
+
+        return run
+
+    monkeypatch.setattr(pi, "_pairs_kernel", held)
+    for graph in (groups, edges):
+        got = pi.build_pair_index(graph).collect()
+        assert {r.u for r in got} == {3} and sum(r.k for r in got) == 3 * graph.count()
+
+
 MOVED = ["edges_worked", "candidate_record", "pair_index_worked", "pair_coreness", "recurring_runs", "recurring_runs_loose", "score_emergent", "score_global_all_runs", "parent_lists"]
 
 
