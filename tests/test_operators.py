@@ -386,6 +386,19 @@ def test_snapshots_travel_once_for_each_other_at_most(spark, monkeypatch):
         assert {r.u for r in got} == {3} and sum(r.k for r in got) == 3 * graph.count()
 
 
+def test_cores_are_read_off_the_index_where_it_lies(spark, worked, ask):
+    """Neither the rows of the index nor those of its pairs travel to be joined (the index
+    was sorted and sent twice before)."""
+    from recurgraph.operators import pair_index as pi
+    from recurgraph.operators import searches as se
+
+    index = spark.createDataFrame(pi.build_pair_index(worked, blocks=2).collect(), "u long, k int, ts int, te int")
+    got = se.indexed_pairs(index, ask((2, 3)), 3)
+    plan = got._jdf.queryExecution().sparkPlan().toString()
+    assert plan.count("BroadcastHashJoin") == 2 and "SortMergeJoin" not in plan
+    assert listed(got.select("ts", "members")) == listed(se.seed_pairs(worked, ask((2, 3)), 3).select("ts", "members"))
+
+
 MOVED = ["edges_worked", "candidate_record", "pair_index_worked", "pair_coreness", "recurring_runs", "recurring_runs_loose", "score_emergent", "score_global_all_runs", "parent_lists"]
 
 
